@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from . import mixing, winnow
+from . import mixing, mpeg, sharding, winnow
 
 QUERIES = {
+    "op1_mpeg_audio": mpeg.op1_mpeg_audio,
     "op2_winnowing": winnow.op2_winnowing,
     "op3_mixing": mixing.op3_mixing,
+    "op4_sharding": sharding.op4_sharding,
 }
 ORACLES = {"op2_winnowing": winnow.OP2_SQL, "op3_mixing": mixing.OP3_SQL}
