@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing, mpeg, sharding, winnow
+from . import mixing, mpeg, sharding, winnow, wrapper
 
 QUERIES = {
     "op1_mpeg_audio": mpeg.op1_mpeg_audio,
     "op2_winnowing": winnow.op2_winnowing,
     "op3_mixing": mixing.op3_mixing,
     "op4_sharding": sharding.op4_sharding,
+    "op9_wrapper": wrapper.op9_wrapper,
 }
 ORACLES = {"op2_winnowing": winnow.OP2_SQL, "op3_mixing": mixing.OP3_SQL}
