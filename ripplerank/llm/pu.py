@@ -34,7 +34,7 @@ from . import words as tw
 MOST_POSITIVE = 10_000
 MOST_UNLABELLED = 20_000
 THRESHOLD = 0.3
-STEPS = 12
+STEPS = 6
 
 
 def _class(chars: str) -> np.ndarray:
@@ -120,7 +120,7 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def _fit(steps: np.ndarray, width: int, gradient, rounds: int, rate: float = 0.05, decay: float = 1e-3) -> tuple[np.ndarray, float]:
+def _fit(steps: np.ndarray, width: int, gradient, rounds: int, rate: float = 0.02, decay: float = 1e-3) -> tuple[np.ndarray, float]:
     """Adam on sums of step weights; ``gradient`` maps scores to the risk's slope in each."""
     n, k = steps.shape
     flat = steps.ravel()
@@ -136,15 +136,11 @@ def _fit(steps: np.ndarray, width: int, gradient, rounds: int, rate: float = 0.0
 
 
 def class_prior(pos: np.ndarray, unl: np.ndarray) -> float:
-    """Least ratio of unlabelled to positive texts among the surest, over cuts that leave enough of both.
-
-    The ratio is widened by one deviation, so that a lucky small cell does not set it.
-    """
-    cuts = np.quantile(pos, np.linspace(0.0, 0.9, 46))
+    """Least ratio of unlabelled to positive texts among the surest, over cuts that leave 3 in 10 positives or more."""
+    cuts = np.quantile(pos, np.linspace(0.0, 0.7, 36))
     p = np.array([(pos >= c).mean() for c in cuts])
     u = np.array([(unl >= c).mean() for c in cuts])
-    wide = np.sqrt(np.maximum(u * (1 - u), 1e-12) / len(unl)) + np.sqrt(np.maximum(p * (1 - p), 1e-12) / len(pos))
-    return float(np.clip(np.min((u + wide) / p), 0.05, 0.99))
+    return float(np.clip(np.min(u / p), 0.05, 0.99))
 
 
 class Model:
@@ -157,7 +153,7 @@ class Model:
         return _sigmoid(self.weights[self.steps(x)].sum(axis=1) + self.bias)
 
 
-def learn(pos: np.ndarray, unl: np.ndarray, rounds: int = 400) -> Model:
+def learn(pos: np.ndarray, unl: np.ndarray, rounds: int = 600) -> Model:
     """The model of least non-negative risk for descriptions of positive and unlabelled texts."""
     if not len(pos) or not len(unl):
         return Model(None, np.zeros(0), 0.0, 0.5)
@@ -165,25 +161,29 @@ def learn(pos: np.ndarray, unl: np.ndarray, rounds: int = 400) -> Model:
     both = np.concatenate([steps(pos), steps(unl)])
     a, b = slice(0, len(pos)), slice(len(pos), len(both))
 
-    def plain(z: np.ndarray) -> np.ndarray:
-        s = _sigmoid(z)
-        s[a] = (s[a] - 1) / (2 * len(pos))
-        s[b] /= 2 * len(unl)
-        return s
+    # Each half is told apart by the model of the other half: on its own rows a model sees less overlap than there is.
+    z = np.empty(len(both))
+    for half in (0, 1):
+        mine = np.arange(len(both)) % 2 == half
+        of_pos = np.flatnonzero(~mine) < len(pos)
+        n1, n0 = max(1, of_pos.sum()), max(1, (~of_pos).sum())
+
+        def plain(z: np.ndarray, of_pos=of_pos, n1=n1, n0=n0) -> np.ndarray:
+            return np.where(of_pos, (_sigmoid(z) - 1) / (2 * n1), _sigmoid(z) / (2 * n0))
 
-    w, c = _fit(both, steps.width, plain, rounds // 2)
-    z = w[both].sum(axis=1) + c
+        w, c = _fit(both[~mine], steps.width, plain, rounds // 2)
+        z[mine] = w[both[mine]].sum(axis=1) + c
     prior = class_prior(z[a], z[b])
 
     def nonnegative(z: np.ndarray) -> np.ndarray:
+        # The loss is the sigmoid, which is bounded: one sure mistake cannot outweigh the rest.
         s = _sigmoid(z)
-        soft = np.logaddexp(0, z)
-        left = soft[b].mean() - prior * soft[a].mean()
-        out = np.empty(len(z))
-        out[a] = prior * (s[a] - 1) / len(pos)
+        slope = s * (1 - s)
+        left = s[b].mean() - prior * s[a].mean()
         sign = 1.0 if left >= 0 else -1.0  # below zero the step goes back up
-        out[b] = sign * s[b] / len(unl)
-        out[a] = (out[a] if left >= 0 else 0.0) - sign * prior * s[a] / len(pos)
+        out = np.empty(len(z))
+        out[b] = sign * slope[b] / len(unl)
+        out[a] = -((prior if left >= 0 else 0.0) + sign * prior) * slope[a] / len(pos)
         return out
 
     w, c = _fit(both, steps.width, nonnegative, rounds)
