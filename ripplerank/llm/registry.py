@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import doubling, jaccard, mixing, mpeg, pu, sharding, toxicity, winnow, wrapper
+from . import doubling, jaccard, lm, mixing, mpeg, pu, sharding, toxicity, winnow, wrapper
 
 QUERIES = {
     "op1_mpeg_audio": mpeg.op1_mpeg_audio,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_mixing": mixing.op3_mixing,
     "op4_sharding": sharding.op4_sharding,
     "op5_jaccard": jaccard.op5_jaccard,
+    "op6_lm": lm.op6_lm,
     "op7_doubling": doubling.op7_doubling,
     "op8_quality": pu.op8_quality,
     "op9_wrapper": wrapper.op9_wrapper,
