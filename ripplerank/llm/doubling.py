@@ -65,16 +65,15 @@ def second(h: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
     return (tw.mix(out) >> np.uint64(32)).astype(np.uint32)
 
 
-def _rows(part, docs, groups, shards):
-    """Rows of settled places: one per document, dealt by slice so that no partition fills."""
-    parts, ids, keys, blobs = [], [], [], []
-    salt = int(tw.mix(np.array([len(docs[0]) + int(docs[1][0] if len(docs[1]) else 0)], dtype=np.uint64))[0] % np.uint64(shards)) if len(docs[0]) else 0
+def _rows(keys: np.ndarray, ids: np.ndarray, groups, shards: int):
+    """Rows of settled places: one per document, dealt by its key so that no partition fills."""
+    parts, of, named, blobs = [], [], [], []
     for i, places in groups:
-        parts.append((salt + i) % shards)
-        ids.append(int(docs[0][i]))
-        keys.append(int(docs[1][i]))
+        parts.append(int((keys[i] ^ i) % shards))
+        of.append(int(ids[i]))
+        named.append(int(keys[i]))
         blobs.append(places.astype(np.uint32).tobytes())
-    return parts, ids, keys, blobs
+    return parts, of, named, blobs
 
 
 _SENT = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("id", T.LongType()), T.StructField("key", T.LongType()), T.StructField("blob", T.BinaryType()), T.StructField("settled", T.BooleanType())])
@@ -129,7 +128,7 @@ def _send(n: int, length: int, final: bool, shards: int, with_places: bool):
                 later = order[(~fresh) & ((ids[d][order] != ids[d][head]) | (place[order] != place[head]))]
             else:
                 later = order[again[group]]
-            parts, rid, rkey, blobs = _rows(None, (ids, keys), _grouped(d[later], place[later]), shards)
+            parts, rid, rkey, blobs = _rows(keys, ids, _grouped(d[later], place[later]), shards)
             settled = [True] * len(parts)
             shard = (h[lead] % np.uint64(shards)).astype(np.int64)
             o = np.argsort(shard, kind="stable")
