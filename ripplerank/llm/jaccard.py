@@ -105,7 +105,7 @@ def _send(shards: int, ngram: int):
             at = at[np.argsort(doc[at], kind="stable")]
             t = _token(shard[at], low[at])
             edge = np.flatnonzero(np.append(True, doc[at][1:] != doc[at][:-1])) if len(at) else at
-            for a, e in zip(edge, np.append(edge[1:], len(at)), strict=True):
+            for a, e in zip(edge, np.append(edge, len(at))[1:], strict=True):
                 d = doc[at[a]]
                 out.append((int((keys[d] ^ d) % shards), int(ids[d]), int(keys[d]), int(sizes[d]), t[a:e].tobytes(), np.full(e - a, 255, np.uint8).tobytes(), True))
             yield _batch(out)
