@@ -30,7 +30,11 @@ MOST_EXAMPLES = 20_000
 MOST_TERMS = 4096
 LEAST_CHI = 24.0
 LEAST_DOCS = 4
+#: A term makes a label so many times as likely or unlikely as it is anyway, or is not used.
+LEAST_LIFT = 3.0
 NEIGHBOURS = 15
+#: About as many examples fit the curve.
+MOST_CALIBRATION = 4000
 BLOCK = 64
 
 
@@ -73,19 +77,17 @@ class Index:
         self.docs, self.toxic = np.empty_like(docs), np.empty_like(toxic)
         self.docs[place], self.toxic[place] = docs, toxic
         at = place[at]
-        order = np.lexsort((at, term))
-        self.at, self.weight = at[order], weight[order]
-        self.starts = np.searchsorted(term[order], np.arange(len(terms) + 1))
         self.blocks = -(-len(docs) // BLOCK)
-        self.bounds = np.zeros((len(terms), self.blocks), np.float32) if len(terms) * self.blocks <= 1 << 25 else None
-        self.parts = []
-        for t in range(len(terms)):
-            s = slice(self.starts[t], self.starts[t + 1])
-            b = self.at[s] // BLOCK
-            ids, edge = np.unique(b, return_index=True)
-            top = np.maximum.reduceat(self.weight[s], edge) if len(edge) else np.zeros(0)
-            self.parts.append((ids, top, np.append(edge, len(b)) + self.starts[t]))
-        self.bounds = None
+        # For each term, the blocks that hold it and its largest weight in each.
+        order = np.lexsort((at, term))
+        t, b, w = term[order], at[order] // BLOCK, weight[order]
+        edge = np.flatnonzero(np.append(True, (t[1:] != t[:-1]) | (b[1:] != b[:-1]))) if len(t) else np.zeros(0, np.int64)
+        self.list_block, self.list_top = b[edge], np.maximum.reduceat(w, edge) if len(edge) else np.zeros(0)
+        self.lists = np.searchsorted(t[edge], np.arange(len(terms) + 1))
+        # For each block, its examples' terms and weights.
+        order = np.lexsort((term, at))
+        self.row, self.row_term, self.row_weight = at[order], term[order], weight[order]
+        self.rows = np.searchsorted(self.row, np.arange(self.blocks + 1) * BLOCK)
         self.none_rate, self.curve = 0.0, (-4.0, 8.0, 0.0)
 
     def vector(self, term: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -102,28 +104,29 @@ class Index:
         """The k examples of largest positive cosine, ties by id order in the index."""
         bound = np.zeros(self.blocks)
         for t, q in zip(p, w, strict=True):
-            ids, top, _ = self.parts[t]
-            bound[ids] += q * top
+            s = slice(self.lists[t], self.lists[t + 1])
+            bound[self.list_block[s]] += q * self.list_top[s]
         live = np.flatnonzero(bound > 0)
         live = live[np.argsort(-bound[live], kind="stable")]
-        best, score, least = np.zeros(0, np.int64), np.zeros(0), 0.0
-        for b in live:
-            if len(best) == k and bound[b] + 1e-9 < least:
-                break
-            inside = np.zeros(BLOCK)
-            for t, q in zip(p, w, strict=True):
-                ids, _, edge = self.parts[t]
-                i = np.searchsorted(ids, b)
-                if i < len(ids) and ids[i] == b:
-                    s = slice(edge[i], edge[i + 1])
-                    inside[self.at[s] - b * BLOCK] += q * self.weight[s]
-            hit = np.flatnonzero(inside > 0)
-            hit = hit[hit + b * BLOCK != without]
-            best, score = np.append(best, hit + b * BLOCK), np.append(score, inside[hit])
+        query = np.zeros(len(self.terms))
+        query[p] = w
+        best, score, least, at, many = np.zeros(0, np.int64), np.zeros(0), 0.0, 0, 4
+        while at < len(live) and (len(best) < k or bound[live[at]] + 1e-9 >= least):
+            # A few blocks at once, the more the further down.
+            part = live[at : at + many]
+            part = part[(bound[part] + 1e-9 >= least) | (len(best) < k)]
+            at, many = at + many, many * 2
+            inside = [slice(self.rows[b], self.rows[b + 1]) for b in part]
+            gain = query[np.concatenate([self.row_term[s] for s in inside])] * np.concatenate([self.row_weight[s] for s in inside])
+            row = np.concatenate([self.row[s] for s in inside])
+            new = np.flatnonzero(np.append(True, row[1:] != row[:-1]))
+            cosine, row = np.add.reduceat(gain, new), row[new]
+            hit = (cosine > 0) & (row != without)
+            best, score = np.append(best, row[hit]), np.append(score, cosine[hit])
             if len(best) > k:
                 order = np.lexsort((best, -np.round(score, 12)))[:k]
                 best, score = best[order], score[order]
-            least = score.min() if len(best) == k else 0.0
+            least = score.min() if len(best) >= k else 0.0
         order = np.lexsort((best, -np.round(score, 12)))
         return best[order], score[order]
 
@@ -135,10 +138,10 @@ class Index:
         return float(1 / (1 + np.exp(-np.clip(a + b * vote + c * top, -40, 40))))
 
     def calibrate(self, at: np.ndarray, term: np.ndarray, count: np.ndarray, place: np.ndarray, k: int) -> None:
-        """Fits the curve to the examples, each searched without itself."""
+        """Fits the curve to examples, each searched without itself; the examples come in order of id, so every n-th is a fair part."""
         edge = np.searchsorted(at, np.arange(len(place) + 1))
         x, y, none = [], [], []
-        for d in range(len(place)):
+        for d in range(0, len(place), max(1, len(place) // MOST_CALIBRATION)):
             s = slice(edge[d], edge[d + 1])
             best, score = self.nearest(*self.vector(self.terms[term[s]], count[s]), k, place[d]) if edge[d] < edge[d + 1] else (np.zeros(0, np.int64), np.zeros(0))
             (none if not len(best) else y).append(int(self.toxic[place[d]]))
@@ -173,7 +176,8 @@ def build(docs: DataFrame, labels: DataFrame, most: int = MOST_EXAMPLES, k: int
     b, c = F.col("df") - F.col("a"), F.lit(n1) - F.col("a")
     d = F.lit(n0) - b
     chi = F.lit(n) * F.pow(F.col("a") * d - b * c, F.lit(2.0)) / F.greatest(F.col("df") * (F.lit(n) - F.col("df")) * n1 * n0, F.lit(1e-9))
-    chosen = df.withColumn("chi", chi).filter((F.col("df") >= LEAST_DOCS) & (F.col("chi") >= LEAST_CHI)).orderBy(F.desc("chi"), "term").limit(MOST_TERMS)
+    lift = (F.col("a") / F.col("df")) / F.lit(max(n1 / n, 1e-9))
+    chosen = df.withColumn("chi", chi).filter((F.col("df") >= LEAST_DOCS) & (F.col("chi") >= LEAST_CHI) & ((lift >= LEAST_LIFT) | (lift <= 1 / LEAST_LIFT))).orderBy(F.desc("chi"), "term").limit(MOST_TERMS)
     got = chosen.select("term", "df").orderBy("term").toArrow()
     terms, dfs = np.asarray(got.column("term")), np.asarray(got.column("df"))
     idf = np.log((1 + n) / (1 + dfs)) + 1
