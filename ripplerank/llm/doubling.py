@@ -65,29 +65,29 @@ def second(h: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
     return (tw.mix(out) >> np.uint64(32)).astype(np.uint32)
 
 
-def _rows(keys: np.ndarray, ids: np.ndarray, groups, shards: int):
-    """Rows of settled places: one per document, dealt by its key so that no partition fills."""
-    parts, of, named, blobs = [], [], [], []
-    for i, places in groups:
-        parts.append(int((keys[i] ^ i) % shards))
-        of.append(int(ids[i]))
-        named.append(int(keys[i]))
-        blobs.append(places.astype(np.uint32).tobytes())
-    return parts, of, named, blobs
+_SENT = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("slice", T.LongType()), T.StructField("kind", T.IntegerType()), T.StructField("blob", T.BinaryType())])
+_ARROW = pa.schema([("part", pa.int32()), ("slice", pa.int64()), ("kind", pa.int32()), ("blob", pa.binary())])
+_PLACES = T.StructType([T.StructField("p_id", T.LongType()), T.StructField("p_key", T.LongType()), T.StructField("places", T.BinaryType())])
+#: What a row holds: facts for a shard, settled places of a slice, or the documents of a slice.
+FACTS, PLACES, NAMES = 0, 1, 2
 
 
-_SENT = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("id", T.LongType()), T.StructField("key", T.LongType()), T.StructField("blob", T.BinaryType()), T.StructField("settled", T.BooleanType())])
-_PLACES = T.StructType([T.StructField("id", T.LongType()), T.StructField("key", T.LongType()), T.StructField("blob", T.BinaryType())])
+def runs(places: np.ndarray) -> bytes:
+    """Sorted distinct places as starts and lengths of their runs."""
+    if not len(places):
+        return b""
+    edge = np.flatnonzero(np.append(True, np.diff(places) != 1))
+    return np.concatenate([places[edge], np.diff(np.append(edge, len(places)))]).astype(np.uint32).tobytes()
 
 
-def _grouped(doc: np.ndarray, place: np.ndarray):
-    if not len(doc):
-        return
-    order = np.lexsort((place, doc))
-    doc, place = doc[order], place[order]
-    edge = np.flatnonzero(np.append(True, doc[1:] != doc[:-1]))
-    for a, b in zip(edge, np.append(edge[1:], len(doc)), strict=True):
-        yield int(doc[a]), place[a:b]
+def from_runs(blob: bytes) -> np.ndarray:
+    x = np.frombuffer(blob, np.uint32).astype(np.int64)
+    start, size = x[: len(x) // 2], x[len(x) // 2 :]
+    return np.repeat(start - np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64), size) + np.arange(size.sum()) if len(x) else x
+
+
+def _table(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _ARROW, strict=True)], schema=_ARROW)
 
 
 def _send(n: int, length: int, final: bool, shards: int, with_places: bool):
@@ -100,12 +100,11 @@ def _send(n: int, length: int, final: bool, shards: int, with_places: bool):
             starts = tw.whole(w, length)
             doc = w.doc[starts] if len(starts) else starts
             if with_places:  # windows whose representative at the level before survived
-                before = n // 2
-                rep, _ = representatives(w, before, length, starts)
+                rep, _ = representatives(w, n // 2, length, starts)
                 alive = np.zeros(len(w.hash) + 1, bool)
                 for d, blobs in enumerate(b.column(3).to_pylist()):
-                    for x in blobs or ():
-                        alive[w.first[d] + np.frombuffer(x, np.uint32)] = True
+                    for x in blobs:
+                        alive[w.first[d] + from_runs(x)] = True
                 keep = alive[rep]
                 starts, doc = starts[keep], doc[keep]
             if not len(starts):
@@ -120,85 +119,104 @@ def _send(n: int, length: int, final: bool, shards: int, with_places: bool):
             order = np.lexsort((place, keys[d], ids[d], more, h))
             fresh = ex.by_first(order, h, more)
             group = np.cumsum(fresh) - 1
-            sizes = np.bincount(group)
             lead = order[fresh]
-            again = sizes > 1
+            again = np.bincount(group) > 1
             if final:
                 head = lead[group]
                 later = order[(~fresh) & ((ids[d][order] != ids[d][head]) | (place[order] != place[head]))]
             else:
                 later = order[again[group]]
-            parts, rid, rkey, blobs = _rows(keys, ids, _grouped(d[later], place[later]), shards)
-            settled = [True] * len(parts)
+            name = ex.name_of(keys, ids)
+            rows = [(name % shards, name, NAMES, ex.pack(ids, keys))]
+            if len(later):
+                rows.append((name % shards, name, PLACES, ex.pack(d[later].astype(np.uint16), place[later].astype(np.uint32))))
             shard = (h[lead] % np.uint64(shards)).astype(np.int64)
             o = np.argsort(shard, kind="stable")
             cuts = np.searchsorted(shard[o], np.arange(shards + 1))
             for s in np.flatnonzero(np.diff(cuts)):
                 x = lead[o[cuts[s] : cuts[s + 1]]]
                 g = again[o[cuts[s] : cuts[s + 1]]]
-                of, local = np.unique(d[x], return_inverse=True)
-                blobs.append(ex.pack(h[x], more[x] if final else more[:0], local.astype(np.uint16), place[x].astype(np.uint32), g, ids[of], keys[of]))
-                parts.append(int(s))
-                rid.append(0)
-                rkey.append(0)
-                settled.append(False)
-            yield pa.RecordBatch.from_arrays([pa.array(parts, pa.int32()), pa.array(rid, pa.int64()), pa.array(rkey, pa.int64()), pa.array(blobs, pa.binary()), pa.array(settled, pa.bool_())], names=_SENT.names)
+                # Only the last level needs to know which document is first.
+                rows.append((int(s), name, FACTS, ex.pack(h[x], more[x] if final else more[:0], d[x].astype(np.uint16), place[x].astype(np.uint32), g, ids[d[x]] if final else ids[:0])))
+            yield _table(rows)
 
     return run
 
 
-def _settle(final: bool):
-    """In: all that was sent for some shards. Out: places that occur again, or, at the last level, that are not the first."""
+def _settle(final: bool, shards: int):
+    """In: all that was sent for some shards. Out, to each slice: places that occur again, or, at the last level, that are not the first."""
 
     def run(batches):
-        held = []
+        held, names = [], []
         for b in batches:
-            flags = np.asarray(b.column(4))
-            done = pa.array(np.flatnonzero(flags))
-            if len(done):
-                yield pa.RecordBatch.from_arrays([b.column(i).take(done) for i in (1, 2, 3)], names=_PLACES.names)
-            held += [ex.unpack(b.column(3)[int(i)].as_py(), "<u8", "<u4", "<u2", "<u4", "?", "<i8", "<i8") for i in np.flatnonzero(~flags)]
+            kind = np.asarray(b.column(2))
+            pass_on = np.flatnonzero(kind != FACTS)
+            if len(pass_on):
+                yield b.take(pa.array(pass_on))
+            for i in np.flatnonzero(kind == FACTS):
+                held.append(ex.unpack(b.column(3)[int(i)].as_py(), "<u8", "<u4", "<u2", "<u4", "?", "<i8"))
+                names.append(b.column(1)[int(i)].as_py())
         if not held:
             return
-        base = np.cumsum([0, *[len(x[5]) for x in held]])
+        sizes = np.array([len(x[0]) for x in held])
         h = np.concatenate([x[0] for x in held])
-        more = np.concatenate([x[1] for x in held]) if final else np.zeros(len(h), np.uint32)
-        doc = np.concatenate([x[2].astype(np.int64) + o for x, o in zip(held, base, strict=False)])
-        place = np.concatenate([x[3] for x in held])
-        again = np.concatenate([x[4] for x in held])
-        ids, keys = np.concatenate([x[5] for x in held]), np.concatenate([x[6] for x in held])
+        doc, place, again = (np.concatenate([x[j] for x in held]) for j in (2, 3, 4))
+        part = np.repeat(np.arange(len(held)), sizes)
+        more = np.concatenate([x[1] for x in held]) if final else None
+        ids = np.concatenate([x[5] for x in held]) if final else None
         held.clear()
-        order = np.lexsort((place, ids[doc], more, h)) if final else np.argsort(h, kind="stable")
-        fresh = ex.by_first(order, h, more)
-        group = np.cumsum(fresh) - 1
         if final:
-            head = order[fresh][group]
-            later = order[(ids[doc[order]] != ids[doc[head]]) | (place[order] != place[head])]
+            order = np.lexsort((place, ids, more, h))
+            fresh = ex.by_first(order, h, more)
+            head = order[fresh][np.cumsum(fresh) - 1]
+            later = order[(ids[order] != ids[head]) | (place[order] != place[head])]
         else:
-            # What repeats within its own slice was settled there.
-            later = order[(np.bincount(group) > 1)[group] & ~again[order]]
-            flagged = np.bincount(group, again[order]) > 0
-            alone = order[flagged[group] & ~again[order]]
-            later = np.union1d(later, alone)
-        rows = [(int(ids[d]), int(keys[d]), p.astype(np.uint32).tobytes()) for d, p in _grouped(doc[later], place[later])]
-        for at in range(0, len(rows), 4096):
-            a, k, p = zip(*rows[at : at + 4096], strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(p, pa.binary())], names=_PLACES.names)
+            order = np.argsort(h, kind="stable")
+            group = np.cumsum(ex.by_first(order, h)) - 1
+            # Of what repeats within its own slice all places were settled there.
+            repeated = (np.bincount(group) > 1) | (np.bincount(group, again[order]) > 0)
+            later = order[repeated[group] & ~again[order]]
+        later = later[np.argsort(part[later], kind="stable")]
+        cuts = np.searchsorted(part[later], np.arange(len(names) + 1))
+        rows = [(names[i] % shards, names[i], PLACES, ex.pack(doc[later[a:e]], place[later[a:e]])) for i, (a, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > a]
+        for at in range(0, len(rows), 256):
+            yield _table(rows[at : at + 256])
 
     return run
 
 
+def _gather(batches):
+    """In: all places of some slices. Out: a row for each document with places."""
+    names: dict[int, tuple] = {}
+    held: dict[int, list] = {}
+    for b in batches:
+        for name, kind, blob in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
+            if kind == NAMES:
+                names[name] = tuple(ex.unpack(blob.as_py(), "<i8", "<i8"))
+            else:
+                held.setdefault(name, []).append(ex.unpack(blob.as_py(), "<u2", "<u4"))
+    for name in sorted(held):
+        parts = held.pop(name)
+        ids, keys = names[name]
+        at = np.unique(np.concatenate([p[0].astype(np.uint64) << np.uint64(32) | p[1] for p in parts]))
+        doc, place = (at >> np.uint64(32)).astype(np.int64), (at & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        edge = np.flatnonzero(np.append(True, doc[1:] != doc[:-1]))
+        of = doc[edge]
+        yield pa.RecordBatch.from_arrays([pa.array(ids[of]), pa.array(keys[of]), pa.array([runs(place[a:e]) for a, e in zip(edge, np.append(edge, len(doc))[1:], strict=True)], pa.binary())], names=_PLACES.names)
+
+
 def _keyed(docs: DataFrame) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
     return docs.select(text.alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("id"), F.xxhash64(text).alias("key"))
 
 
 def _level(rows: DataFrame, n: int, length: int, shards: int, with_places: bool) -> DataFrame:
-    """(id, key, places) of the documents with places that survive the level."""
+    """(p_id, p_key, places) of the documents with places that survive the level."""
     final = n == length
     sent = rows.mapInArrow(_send(n, length, final, shards, with_places), _SENT).repartition(shards, "part")
-    got = sent.mapInArrow(_settle(final), _PLACES)
-    return cut(got.groupBy(F.col("id").alias("p_id"), F.col("key").alias("p_key")).agg(F.collect_list("blob").alias("places")), f"doubling-{n}")
+    back = sent.mapInArrow(_settle(final, shards), _SENT).repartition(shards, "slice")
+    # Rows alike in id and text share what any of them has.
+    return cut(back.mapInArrow(_gather, _PLACES).groupBy("p_id", "p_key").agg(F.collect_set("places").alias("places")), f"doubling-{n}")
 
 
 def repeats(docs: DataFrame, length: int = LENGTH, first: int = FIRST, shards: int | None = None) -> DataFrame:
@@ -224,12 +242,13 @@ def _strip(length: int):
             for text, at in zip(texts, places, strict=True):
                 words = (text.as_py() or "").encode("utf-8", "replace").split()
                 total.append(len(words))
-                if at.is_valid and len(at):
+                if at.is_valid:
                     step = np.zeros(len(words) + 1, np.int64)
-                    for x in at:
-                        p = np.frombuffer(x.as_py(), np.uint32).astype(np.int64)
-                        np.add.at(step, p, 1)
-                        np.add.at(step, p + length, -1)
+                    for blob in at.as_py():
+                        x = np.frombuffer(blob, np.uint32).astype(np.int64)
+                        start, size = x[: len(x) // 2], x[len(x) // 2 :]
+                        np.add.at(step, start, 1)
+                        np.add.at(step, start + size - 1 + length, -1)
                     hit = np.cumsum(step[:-1]) > 0
                     gone.append(int(hit.sum()))
                     words = [words[i] for i in np.flatnonzero(~hit)]

@@ -14,6 +14,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .words import mix
+
 #: Documents of a slice; places within it fit 16 bits.
 SLICE = 2048
 #: Most bytes of text in a slice, unless one document has more.
@@ -21,7 +23,7 @@ SLICE_BYTES = 8 << 20
 #: Bytes of input text that give one shard.
 SHARD_BYTES = 12 << 20
 #: Largest table, as written, that is broadcast to meet the documents.
-SMALL_BYTES = 24 << 20
+SMALL_BYTES = 48 << 20
 
 
 def pack(*arrays: np.ndarray) -> bytes:
@@ -85,6 +87,12 @@ def collect_garbage(df: DataFrame) -> None:
     df.sparkSession.sparkContext._jvm.System.gc()
 
 
+def name_of(keys: np.ndarray, ids: np.ndarray) -> int:
+    """A name of a slice by its rows, in order: a rerun task gives it again."""
+    x = mix(keys.view(np.uint64) ^ mix(ids.view(np.uint64) + np.arange(len(ids), dtype=np.uint64)))
+    return int(mix(x.sum(keepdims=True) + np.uint64(len(ids)))[0] >> np.uint64(1))
+
+
 def by_first(order: np.ndarray, *keys: np.ndarray) -> np.ndarray:
     """Where, in sorted order, a new combination of keys starts."""
     edge = np.ones(len(order), bool)
