@@ -244,7 +244,8 @@ def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> Da
     rows = docs.select(text.alias("text"), ident.alias("id"), F.coalesce(fold(ident, 7) != 2, F.lit(True)).alias("train"), F.xxhash64(text, ident).alias("key"))
     vocabulary = cut(rows.mapInArrow(_count(shards), _SENT).repartition(shards, "part").mapInArrow(_vocabulary, "v long, n long, words array<long>, counts array<long>"), "lm-words")
     v, n = vocabulary.agg(F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
-    hot = vocabulary.select(F.explode(F.arrays_zip("words", "counts")).alias("x")).select("x.words", "x.counts").filter(F.col("counts") * HOT >= n).collect()
+    often = F.filter(F.arrays_zip("words", "counts"), lambda x: x["counts"] * HOT >= n)
+    hot = vocabulary.select(F.explode(often).alias("x")).select("x.words", "x.counts").collect()
     ends = [c for w, c in hot if np.int64(w).view(np.uint64) == _END]
     texts = ends[0] if ends else rows.filter("train").count()
     ex.collect_garbage(docs)
