@@ -64,8 +64,10 @@ def keyed(docs: DataFrame) -> DataFrame:
     return docs.select(text.alias("text"), F.coalesce(F.col("doc_id").cast("long"), key.bitwiseAND(F.lit(NO_ID // 2 - 1)) + F.lit(NO_ID)).alias("id"), key.alias("key"))
 
 
-_SENT = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("id", T.LongType()), T.StructField("key", T.LongType()), T.StructField("n", T.LongType()), T.StructField("tokens", T.BinaryType()), T.StructField("classes", T.BinaryType()), T.StructField("done", T.BooleanType())])
-_PIECE = T.StructType([T.StructField("id", T.LongType()), T.StructField("key", T.LongType()), T.StructField("n", T.LongType()), T.StructField("tokens", T.BinaryType()), T.StructField("classes", T.BinaryType())])
+_SENT = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("slice", T.LongType()), T.StructField("kind", T.IntegerType()), T.StructField("blob", T.BinaryType())])
+_ARROW = pa.schema([("part", pa.int32()), ("slice", pa.int64()), ("kind", pa.int32()), ("blob", pa.binary())])
+#: What a row holds: tokens for a shard, hot tokens of a slice, the documents of a slice, or counted tokens of a slice.
+TOKENS, HOT_TOKENS, NAMES, COUNTED = 0, 1, 2, 3
 _SHIFT = np.uint64(48)
 _LOW = np.uint64((1 << 48) - 1)
 
@@ -74,6 +76,18 @@ def _token(shard: np.ndarray, low: np.ndarray) -> np.ndarray:
     return ((shard.astype(np.uint64) & np.uint64(0x7FFF)) << _SHIFT | low).astype(np.int64)
 
 
+def _six(low: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return (low & np.uint64(0xFFFFFFFF)).astype(np.uint32), (low >> np.uint64(32)).astype(np.uint16)
+
+
+def _whole(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return a.astype(np.uint64) | b.astype(np.uint64) << np.uint64(32)
+
+
+def _table(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _ARROW, strict=True)], schema=_ARROW)
+
+
 def _send(shards: int, ngram: int):
     def run(batches):
         for b in ex.slices(batches, 0):
@@ -84,80 +98,66 @@ def _send(shards: int, ngram: int):
                 continue
             sizes = np.bincount(doc, minlength=len(ids))
             order = np.argsort(h, kind="stable")
-            h, doc = h[order], doc[order]
+            h, doc = h[order], doc[order].astype(np.uint16)
             fresh = np.flatnonzero(np.append(True, h[1:] != h[:-1]))
             counts = np.diff(np.append(fresh, len(h)))
-            group = np.repeat(np.arange(len(fresh)), counts)
+            # Hashes are in order, and shards are ranges of them.
             shard = ((h >> np.uint64(40)) * np.uint64(shards) >> np.uint64(24)).astype(np.int64)
-            low = h & _LOW
-            hot = (counts >= HOT)[group]
-            out: list[tuple] = []
-            # Hashes are in order and shards are ranges of them.
+            low, hot = h & _LOW, np.repeat(counts >= HOT, counts)
+            name = ex.name_of(keys, ids)
+            rows = [(name % shards, name, NAMES, ex.pack(ids, keys, sizes.astype(np.uint32)))]
+            if hot.any():
+                rows.append((name % shards, name, HOT_TOKENS, ex.pack(doc[hot], _token(shard[hot], low[hot]))))
             cuts = np.searchsorted(shard, np.arange(shards + 1))
+            heads = np.searchsorted(fresh, cuts)
             for s in np.flatnonzero(np.diff(cuts)):
                 at = slice(cuts[s], cuts[s + 1])
-                cold = np.flatnonzero(~hot[at]) + cuts[s]
-                of, local = np.unique(doc[cold], return_inverse=True)
-                lead = fresh[(fresh >= cuts[s]) & (fresh < cuts[s + 1]) & (counts >= HOT)]
-                blob = ex.pack((low[cold] & np.uint64(0xFFFFFFFF)).astype(np.uint32), (low[cold] >> np.uint64(32)).astype(np.uint16), local.astype(np.uint16), ids[of], keys[of], sizes[of], low[lead], counts[group[lead]])
-                out.append((int(s), 0, 0, 0, blob, b"", False))
-            at = np.flatnonzero(hot)
-            at = at[np.argsort(doc[at], kind="stable")]
-            t = _token(shard[at], low[at])
-            edge = np.flatnonzero(np.append(True, doc[at][1:] != doc[at][:-1])) if len(at) else at
-            for a, e in zip(edge, np.append(edge, len(at))[1:], strict=True):
-                d = doc[at[a]]
-                out.append((int((keys[d] ^ d) % shards), int(ids[d]), int(keys[d]), int(sizes[d]), t[a:e].tobytes(), np.full(e - a, 255, np.uint8).tobytes(), True))
-            yield _batch(out)
+                cold = ~hot[at]
+                lead = fresh[heads[s] : heads[s + 1]][counts[heads[s] : heads[s + 1]] >= HOT]
+                rows.append((int(s), name, TOKENS, ex.pack(*_six(low[at][cold]), doc[at][cold], low[lead])))
+            yield _table(rows)
 
     return run
 
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.bool_())
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=_SENT.names)
-
-
-def _count(shard_at: int):
-    """In: all that was sent for some shards. Out: tokens of two documents or more, with their documents."""
+def _count(shards: int):
+    """In: all that was sent for some shards. Out, to each slice: tokens of two documents or more, with their documents and classes."""
 
     def run(batches):
         held: dict[int, list] = {}
         for b in batches:
-            done = np.asarray(b.column(6))
-            take = pa.array(np.flatnonzero(done))
-            if len(take):
-                yield pa.RecordBatch.from_arrays([b.column(i).take(take) for i in range(1, 6)], names=_PIECE.names)
-            for i in np.flatnonzero(~done):
-                held.setdefault(int(b.column(0)[int(i)].as_py()), []).append(b.column(4)[int(i)].as_py())
+            kind = np.asarray(b.column(2))
+            pass_on = np.flatnonzero(kind != TOKENS)
+            if len(pass_on):
+                yield b.take(pa.array(pass_on))
+            for i in np.flatnonzero(kind == TOKENS):
+                held.setdefault(b.column(0)[int(i)].as_py(), []).append((b.column(1)[int(i)].as_py(), b.column(3)[int(i)].as_py()))
         for s in sorted(held):
-            parts = [ex.unpack(x, "<u4", "<u2", "<u2", "<i8", "<i8", "<i8", "<u8", "<i8") for x in held.pop(s)]
-            base = np.cumsum([0, *[len(p[3]) for p in parts]])
-            low = np.concatenate([p[0].astype(np.uint64) | p[1].astype(np.uint64) << np.uint64(32) for p in parts])
-            doc = np.concatenate([p[2].astype(np.int64) + o for p, o in zip(parts, base, strict=False)])
-            ids, keys, sizes = (np.concatenate([p[j] for p in parts]) for j in (3, 4, 5))
-            hot_low, hot_count = np.concatenate([p[6] for p in parts]), np.concatenate([p[7] for p in parts])
+            rows = held.pop(s)
+            names = [n for n, _ in rows]
+            parts = [ex.unpack(x, "<u4", "<u2", "<u2", "<u8") for _, x in rows]
+            del rows
+            low = np.concatenate([_whole(p[0], p[1]) for p in parts])
+            doc = np.concatenate([p[2] for p in parts])
+            of = np.repeat(np.arange(len(parts), dtype=np.int32), [len(p[2]) for p in parts])
+            hot_low = np.unique(np.concatenate([p[3] for p in parts]))
             del parts
             order = np.argsort(low, kind="stable")
-            low, doc = low[order], doc[order]
+            low, doc, of = low[order], doc[order], of[order]
+            del order
             fresh = np.flatnonzero(np.append(True, low[1:] != low[:-1])) if len(low) else np.zeros(0, np.int64)
             counts = np.diff(np.append(fresh, len(low)))
-            hot_low = np.unique(hot_low) if len(hot_low) else hot_low
-            hot = np.isin(low[fresh], hot_low) if len(hot_low) else np.zeros(len(fresh), bool)
+            hot = np.isin(low[fresh], hot_low)
             rank = np.minimum(254, np.floor(np.log2(np.maximum(counts, 1)) * 4)).astype(np.uint8)
             rank[hot] = 255
             keep = np.repeat((counts > 1) | hot, counts)
-            group = np.repeat(np.arange(len(fresh)), counts)[keep]
-            doc, low = doc[keep], low[keep]
-            token, rank = _token(np.full(len(low), s), low), rank[group]
-            order = np.argsort(doc, kind="stable")
-            doc, token, rank = doc[order], token[order], rank[order]
-            edge = np.flatnonzero(np.append(True, doc[1:] != doc[:-1])) if len(doc) else np.zeros(0, np.int64)
-            ends = np.append(edge[1:], len(doc))
-            for at in range(0, len(edge), 4096):
-                e, f = edge[at : at + 4096], ends[at : at + 4096]
-                d = doc[e]
-                yield pa.RecordBatch.from_arrays([pa.array(ids[d]), pa.array(keys[d]), pa.array(sizes[d]), pa.array([token[x:y].tobytes() for x, y in zip(e, f, strict=True)], pa.binary()), pa.array([rank[x:y].tobytes() for x, y in zip(e, f, strict=True)], pa.binary())], names=_PIECE.names)
+            low, doc, of, rank = low[keep], doc[keep], of[keep], np.repeat(rank, counts)[keep]
+            order = np.argsort(of, kind="stable")
+            low, doc, of, rank = low[order], doc[order], of[order], rank[order]
+            cuts = np.searchsorted(of, np.arange(len(names) + 1))
+            out = [(names[i] % shards, names[i], COUNTED, ex.pack(*_six(low[a:e]), doc[a:e], rank[a:e], np.array([s], np.int64))) for i, (a, e) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if e > a]
+            for at in range(0, len(out), 256):
+                yield _table(out[at : at + 256])
 
     return run
 
@@ -166,27 +166,43 @@ _SET = T.StructType([T.StructField("id", T.LongType()), T.StructField("n", T.Lon
 
 
 def _decide(percent: int):
-    """Joins the pieces of a document; keeps it if its prefix holds a shared token, tokens rare first."""
+    """In: all of some slices. Out: the documents whose prefix holds a shared token, tokens rare first."""
 
     def run(batches):
+        names: dict[int, tuple] = {}
+        held: dict[int, list] = {}
         for b in batches:
-            out = []
-            for id_, key, n, tokens, classes in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
-                t = np.frombuffer(b"".join(tokens), np.int64)
-                c = np.frombuffer(b"".join(classes), np.uint8)
+            for name, kind, blob in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
+                x = blob.as_py()
+                if kind == NAMES:
+                    names[name] = tuple(ex.unpack(x, "<i8", "<i8", "<u4"))
+                elif kind == HOT_TOKENS:
+                    doc, token = ex.unpack(x, "<u2", "<i8")
+                    held.setdefault(name, []).append((doc, token, np.full(len(doc), 255, np.uint8)))
+                else:
+                    a, c, doc, rank, s = ex.unpack(x, "<u4", "<u2", "<u2", "u1", "<i8")
+                    held.setdefault(name, []).append((doc, _token(np.full(len(doc), s[0]), _whole(a, c)), rank))
+        for name in sorted(held):
+            parts = held.pop(name)
+            ids, keys, sizes = names[name]
+            doc, token, rank = (np.concatenate([p[j] for p in parts]) for j in range(3))
+            order = np.lexsort((token, rank, doc))
+            doc, token = doc[order], token[order]
+            edge = np.flatnonzero(np.append(True, doc[1:] != doc[:-1]))
+            rows = []
+            for lo, hi in zip(edge, np.append(edge, len(doc))[1:], strict=True):
+                d = doc[lo]
+                n, t = int(sizes[d]), token[lo:hi]
                 alone = n - len(t)
                 if alone >= prefix(n, percent):
                     continue
-                order = np.lexsort((t, c))
                 if alone:  # no other document has this set
-                    sig = tw.mix(np.array([id_, key], np.int64).view(np.uint64))
-                    sig = int((sig * np.array([3, 1], np.uint64)).sum().astype(np.int64))
+                    x = tw.mix(np.array([ids[d], keys[d]], np.int64).view(np.uint64)) * np.array([3, 1], np.uint64)
                 else:
-                    x = tw.mix(np.sort(t).view(np.uint64))
-                    sig = int((x * np.arange(1, 2 * len(x), 2, dtype=np.uint64)).sum().astype(np.int64))
-                out.append((id_, n, alone, sig, t[order]))
-            if out:
-                cols = list(zip(*out, strict=True))
+                    x = tw.mix(np.sort(t).view(np.uint64)) * np.arange(1, 2 * len(t), 2, dtype=np.uint64)
+                rows.append((int(ids[d]), n, alone, int(x.sum().astype(np.int64)), t))
+            if rows:
+                cols = list(zip(*rows, strict=True))
                 lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, cols[4])]), pa.int32()), pa.array(np.concatenate(cols[4])))
                 yield pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in cols[:4]], lists], names=_SET.names)
 
@@ -197,9 +213,7 @@ def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: in
     """(id, n, alone, sig, tokens) of the documents that can have a link."""
     shards = shards or ex.shards_for(docs)
     sent = keyed(docs).mapInArrow(_send(shards, ngram), _SENT).repartition(shards, "part")
-    pieces = sent.mapInArrow(_count(0), _PIECE)
-    joined = pieces.groupBy("id", "key", "n").agg(F.collect_list("tokens").alias("t"), F.collect_list("classes").alias("c"))
-    return joined.mapInArrow(_decide(percent), _SET)
+    return sent.mapInArrow(_count(shards), _SENT).repartition(shards, "slice").mapInArrow(_decide(percent), _SET)
 
 
 def _pairs(percent: int, every: bool):
