@@ -77,16 +77,16 @@ def precise_topk(graph: Graph, sources: DataFrame, k: int, rho: float = 1.0, par
         reverse_on = p.use_reverse and step > 0 and not (wide and p.gate == "budget") and opened is not None
         if step == 0 or not reverse_on:
             r_f = r_f if step == 0 else r_f / 4
-            walks_of = {s: max(64, int(p.walk_factor * pilot_walks * min(1.0, 4.0 ** (step - 3)))) for s in counts}
+            walks_of = {s: max(p.least_walks, int(p.walk_factor * pilot_walks * min(1.0, 4.0 ** (step - 3)))) for s in counts}
         else:
-            plan = {s: loop_schedule(m, n, c["n_open"], loop_no) for s, c in counts.items()}
+            plan = {s: loop_schedule(m, n, c["n_open"], loop_no, p.growth) for s, c in counts.items()}
             r_f = min(r_f, min(x["r_max_forward"] for x in plan.values())) if p.use_forward else r_f
-            walks_of = {s: max(64, int(p.walk_factor * x["n_walks"])) for s, x in plan.items()}
+            walks_of = {s: max(p.least_walks, int(p.walk_factor * x["n_walks"])) for s, x in plan.items()}
         n_walks = spark.createDataFrame([(s, int(w)) for s, w in walks_of.items()], "source long, n_walks long")
         forward = forward_push(graph, active, p.alpha, r_f, state=None if forward is None else forward.join(active, "source", "left_semi"), log=log)
         reverse = None
         if reverse_on:
-            r_b = loop_schedule(m, n, 1, loop_no)["r_max_reverse"]
+            r_b = loop_schedule(m, n, 1, loop_no, p.growth)["r_max_reverse"]
             reverse = grouped_reverse_push(graph, opened.select("source", F.col("node").alias("target")), p.alpha, r_b, pilot, p.push_rule, log=log)
             loop_no += 1
         starts = start_nodes(forward, n_walks, p.seed * 1009 + step)

@@ -13,27 +13,48 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.state import cut
+from ..plans.state import cut, size_checked
 from ..sources.graphs import Graph
 
 
+#: Rounds in one plan.
+CHAIN = 4
+
+
 def init_forward(graph: Graph, sources: DataFrame) -> DataFrame:
     return sources.select("source").join(graph.nodes, F.col("source") == F.col("node")).select("source", "node", F.col("out_deg").alias("deg"), F.lit(1.0).alias("residue"), F.lit(0.0).alias("reserve"))
 
 
 def forward_push(graph: Graph, sources: DataFrame, alpha: float, r_max: float, state: DataFrame | None = None, max_rounds: int = 500, log: list | None = None) -> DataFrame:
-    """(source, node, deg, residue, reserve), every residue at most r_max * deg."""
-    state = cut(init_forward(graph, sources) if state is None else state, "forward")
-    act = F.col("residue") > r_max * F.col("deg")
-    for _ in range(max_rounds):
-        n, visits = state.filter(act).agg(F.count("*"), F.sum("deg")).first()
-        if not n:
-            break
+    """(source, node, deg, residue, reserve), every residue at most r_max * deg.
+
+    A round is one join: a node meets the row that stays, and its edges if it
+    is active. CHAIN rounds are one plan, so that rounds without work cost
+    little and a query is a few jobs.
+    """
+    state = init_forward(graph, sources) if state is None else state
+    stays = F.col("dst").isNull()
+    edges = graph.push_edges
+    for i in range(0, max_rounds, CHAIN):
+        for _ in range(CHAIN):
+            act = state.withColumn("act", F.col("residue") > r_max * F.col("deg"))
+            met = act.join(edges, (F.col("node") == F.col("src")) & (stays | F.col("act")))
+            state = (
+                met.select(
+                    "source", F.coalesce("dst", "node").alias("node"), F.when(stays, F.col("deg")).otherwise(F.col("dst_deg")).alias("deg"),
+                    F.when(stays, F.when(F.col("act"), 0.0).otherwise(F.col("residue"))).otherwise((1 - alpha) * F.col("residue") / F.col("deg")).alias("residue"),
+                    F.when(stays, F.col("reserve") + F.when(F.col("act"), alpha * F.col("residue")).otherwise(0.0)).otherwise(0.0).alias("reserve"),
+                    F.when(stays & F.col("act"), F.col("deg")).otherwise(0).alias("work"),
+                )
+                .groupBy("source", "node")
+                .agg(F.max("deg").alias("deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"), F.sum("work").alias("work"))
+            )
+        state = cut(state, "forward")
         if log is not None:
-            log.append({"phase": "forward", "active": n, "edge_visits": visits})
-        kept = state.select("source", "node", "deg", F.when(act, 0.0).otherwise(F.col("residue")).alias("residue"), (F.col("reserve") + F.when(act, alpha * F.col("residue")).otherwise(0.0)).alias("reserve"))
-        sent = state.filter(act).select("source", "node", "residue").join(graph.out, F.col("node") == F.col("src")).select("source", F.col("dst").alias("node"), F.col("dst_deg").alias("deg"), ((1 - alpha) * F.col("residue") / F.col("out_deg")).alias("residue"), F.lit(0.0).alias("reserve"))
-        state = cut(kept.unionByName(sent).groupBy("source", "node").agg(F.max("deg").alias("deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve")), "forward")
+            log.append({"phase": "forward", "edge_visits": state.agg(F.sum("work")).first()[0] or 0})
+        state = state.select("source", "node", "deg", "residue", "reserve")
+        if state.filter(F.col("residue") > r_max * F.col("deg")).isEmpty():
+            break
     return state
 
 
@@ -51,20 +72,35 @@ def grouped_reverse_push(graph: Graph, targets: DataFrame, alpha: float, r_max:
     """
     if state is None:
         state = targets.select("source", "target").join(graph.nodes, F.col("target") == F.col("node")).select("source", "target", "node", "in_deg", F.lit(1.0).alias("residue"), F.lit(0.0).alias("reserve"))
-    flat = rule == "flat" or pilot is None
-    state = cut(state, "reverse")
-    for _ in range(max_rounds):
-        here = state.withColumn("pilot", F.lit(None).cast("double")) if flat else state.join(pilot, ["source", "node"], "left")
-        act = F.col("residue") > push_threshold("flat" if flat and rule == "flat" else rule, r_max, graph.n, F.col("in_deg"), F.col("pilot"))
-        marked = cut(here.select("source", "target", "node", "in_deg", "residue", "reserve", act.alias("act")), "reverse-marked")
-        n, visits = marked.filter("act").agg(F.count("*"), F.sum("in_deg")).first()
-        if not n:
-            return marked.drop("act")
+    uniform_rule = rule == "flat"
+    stays = F.col("to").isNull()
+    edges = graph.reverse_edges
+    over = F.col("residue") > push_threshold(rule, r_max, graph.n, F.col("in_deg"), F.col("pilot"))
+    rough = size_checked(pilot.select("source", "node", "pilot")) if pilot is not None else None
+
+    def with_pilot(df: DataFrame) -> DataFrame:
+        return df.withColumn("pilot", F.lit(None).cast("double")) if uniform_rule or rough is None else df.join(rough, ["source", "node"], "left")
+
+    for _ in range(0, max_rounds, CHAIN):
+        for _ in range(CHAIN):
+            act = with_pilot(state).withColumn("act", over)
+            met = act.join(edges, (F.col("node") == F.col("at")) & (stays | F.col("act")))
+            state = (
+                met.select(
+                    "source", "target", F.coalesce("to", "node").alias("node"), F.when(stays, F.col("in_deg")).otherwise(F.col("to_in")).alias("in_deg"),
+                    F.when(stays, F.when(F.col("act"), 0.0).otherwise(F.col("residue"))).otherwise((1 - alpha) * F.col("residue") / F.col("to_deg")).alias("residue"),
+                    F.when(stays, F.col("reserve") + F.when(F.col("act"), alpha * F.col("residue")).otherwise(0.0)).otherwise(0.0).alias("reserve"),
+                    F.when(stays & F.col("act"), F.col("in_deg")).otherwise(0).alias("work"),
+                )
+                .groupBy("source", "target", "node")
+                .agg(F.max("in_deg").alias("in_deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"), F.sum("work").alias("work"))
+            )
+        state = cut(state, "reverse")
         if log is not None:
-            log.append({"phase": "reverse", "active": n, "edge_visits": visits})
-        kept = marked.select("source", "target", "node", "in_deg", F.when(F.col("act"), 0.0).otherwise(F.col("residue")).alias("residue"), (F.col("reserve") + F.when(F.col("act"), alpha * F.col("residue")).otherwise(0.0)).alias("reserve"))
-        sent = marked.filter("act").select("source", "target", "node", "residue").join(graph.out, F.col("node") == F.col("dst")).select("source", "target", F.col("src").alias("node"), F.col("src_in").alias("in_deg"), ((1 - alpha) * F.col("residue") / F.col("out_deg")).alias("residue"), F.lit(0.0).alias("reserve"))
-        state = kept.unionByName(sent).groupBy("source", "target", "node").agg(F.max("in_deg").alias("in_deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"))
+            log.append({"phase": "reverse", "edge_visits": state.agg(F.sum("work")).first()[0] or 0})
+        state = state.select("source", "target", "node", "in_deg", "residue", "reserve")
+        if with_pilot(state).filter(over).isEmpty():
+            break
     return state
 
 

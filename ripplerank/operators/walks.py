@@ -10,6 +10,7 @@ each visit of such a walk; ``discount`` stops less often, with chance
 from __future__ import annotations
 
 import math
+from hashlib import md5
 
 import numpy as np
 import pandas as pd
@@ -20,7 +21,9 @@ from ..functions.rng import uniform
 from ..plans.state import cut
 from ..sources.graphs import Graph
 
-CHAIN = 12
+CHAIN = 5
+#: Most edges of a graph whose neighbour lists are sent to every worker (some 16 bytes each).
+MOST_LISTED = 4_000_000
 KINDS = ("endpoint", "discount", "visit")
 
 
@@ -96,13 +99,66 @@ def at_source(sources: DataFrame, n_walks: int) -> DataFrame:
     return numbered(sources.select("source", F.lit(n_walks).cast("long").alias("n_walks")), "source").select("source", "walk_id", F.col("source").alias("node"))
 
 
-def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint", seed: int = 42, max_steps: int = 240, log: list | None = None) -> DataFrame:
+def _draw(seed: int, purpose: str, source, walk_id, step: int) -> float:
+    return int(md5(f"{seed}:{purpose}:{source}:{walk_id}:{step}".encode()).hexdigest()[:8], 16) / 4294967296.0
+
+
+def _walk_small(graph: Graph, starts: DataFrame, alpha: float, kind: str, seed: int, max_steps: int) -> DataFrame:
+    """Whole walks in one map over the starts, on neighbour lists that every worker holds. Draws equal those of the joins."""
+    shared, stop, paths = graph.small_lists, stop_chance(kind, alpha), kind != "endpoint"
+    extra = [c for c in starts.columns if c not in ("source", "walk_id", "node")]
+    kinds = dict(starts.dtypes)
+    schema = f"source long, walk_id {kinds['walk_id']}, step int, node long, {'_path array<long>, ' if paths else ''}" + ", ".join(f"`{c}` {kinds[c]}" for c in extra)
+
+    def run(frames):
+        nodes, first, dst = shared.value
+        for f in frames:
+            at = np.searchsorted(nodes, f["node"].to_numpy())
+            source, name = f["source"].tolist(), f["walk_id"].tolist()
+            steps, trail = np.zeros(len(f), np.int32), [[int(n)] for n in f["node"]] if paths else []
+            live = list(range(len(f)))
+            for step in range(max_steps):
+                moved = []
+                for i in live:
+                    a, b = first[at[i]], first[at[i] + 1]
+                    if b > a and _draw(seed, "stop", source[i], name[i], step) >= stop:
+                        at[i] = dst[a + int(_draw(seed, "slot", source[i], name[i], step) * (b - a))]
+                        steps[i] += 1
+                        if paths:
+                            trail[i].append(int(nodes[at[i]]))
+                        moved.append(i)
+                live = moved
+                if not live:
+                    break
+            out = {"source": f["source"], "walk_id": f["walk_id"], "step": steps, "node": nodes[at]} | ({"_path": trail} if paths else {}) | {c: f[c] for c in extra}
+            yield pd.DataFrame(out)
+
+    spread = starts.repartition(starts.sparkSession.sparkContext.defaultParallelism, "source", "walk_id")
+    return spread.mapInPandas(run, schema.rstrip(", "))
+
+
+def _scored(done: DataFrame, alpha: float, kind: str, extra: list[str]) -> DataFrame:
+    if kind == "endpoint":
+        return done.select("source", "walk_id", "step", "node", F.lit(1.0).alias("weight"), *extra)
+    rows = done.select("source", "walk_id", *extra, F.posexplode("_path").alias("step", "node"))
+    return rows.select("source", "walk_id", "step", "node", weight_at(kind, alpha, F.col("step")).alias("weight"), *extra)
+
+
+def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint", seed: int = 42, max_steps: int = 240, log: list | None = None, engine: str = "auto") -> DataFrame:
     """(source, walk_id, step, node, weight): the last node of each walk (``endpoint``) or all its nodes.
 
-    Extra columns of ``starts`` are carried along.
+    Extra columns of ``starts`` are carried along. ``engine``: ``lists`` walks
+    on neighbour lists sent to every worker, for graphs of at most
+    ``MOST_LISTED`` edges; ``join`` joins the walkers with the edges step by
+    step, for any size; ``auto`` chooses. Both give the same walks.
     """
     if kind not in KINDS:
         raise ValueError(kind)
+    if engine == "lists" or engine == "auto" and graph.m <= MOST_LISTED:
+        done = cut(_walk_small(graph, starts, alpha, kind, seed, max_steps), "walk")
+        if log is not None:
+            log.append({"phase": "walk", "edge_visits": done.agg(F.sum("step")).first()[0] or 0})
+        return _scored(done, alpha, kind, [c for c in starts.columns if c not in ("source", "walk_id", "node")])
     paths = kind != "endpoint"
     extra = [c for c in starts.columns if c not in ("source", "walk_id", "node")]
     deg = graph.nodes.select(F.col("node").alias("_n"), F.col("out_deg").alias("_deg"))
@@ -131,11 +187,8 @@ def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint",
             break
     done = done.unionByName(live)  # cut off at max_steps
     if log is not None:
-        log.append({"phase": "walk", "active": done.count(), "edge_visits": done.agg(F.sum("_step")).first()[0] or 0})
-    if not paths:
-        return done.select("source", "walk_id", F.col("_step").alias("step"), "node", F.lit(1.0).alias("weight"), *extra)
-    rows = done.select("source", "walk_id", *extra, F.posexplode("_path").alias("step", "node"))
-    return rows.select("source", "walk_id", "step", "node", weight_at(kind, alpha, F.col("step")).alias("weight"), *extra)
+        log.append({"phase": "walk", "edge_visits": done.agg(F.sum("_step")).first()[0] or 0})
+    return _scored(done.withColumnRenamed("_step", "step"), alpha, kind, extra)
 
 
 def monte_carlo(graph: Graph, sources: DataFrame, n_walks: int, kind: str = "endpoint", alpha: float = 0.2, seed: int = 42) -> DataFrame:

@@ -23,6 +23,9 @@ class PprParams:
     #: Reverse work, in edge visits over the number of edges, above which the pilot is extended instead.
     reverse_budget: float = 8.0
     walk_factor: float = 1.0
+    #: Factor by which a round of the loop divides thresholds and multiplies walks.
+    growth: float = 2.0
+    least_walks: int = 64
     use_forward: bool = True
     use_reverse: bool = True
     use_envelope: bool = True
@@ -39,12 +42,12 @@ def pilot_schedule(m: int, n: int) -> dict[str, float]:
     return {"n_walks": math.ceil(4 * size), "r_max_forward": 4 / size}
 
 
-def loop_schedule(m: int, n: int, n_open: int, round_no: int) -> dict[str, float]:
+def loop_schedule(m: int, n: int, n_open: int, round_no: int, growth: float = 2.0) -> dict[str, float]:
     """Walks and thresholds of a round of the loop: halved, halved and doubled from their first values."""
     return {
-        "n_walks": math.ceil(max(n, 2) * math.log(max(n, 2)) / max(n_open, 1)) * 2**round_no,
-        "r_max_reverse": 1 / math.sqrt(m) / 2**round_no,
-        "r_max_forward": 1 / m / 2**round_no,
+        "n_walks": math.ceil(max(n, 2) * math.log(max(n, 2)) / max(n_open, 1)) * growth**round_no,
+        "r_max_reverse": 1 / math.sqrt(m) / growth**round_no,
+        "r_max_forward": 1 / m / growth**round_no,
     }
 
 

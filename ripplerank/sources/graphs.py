@@ -47,12 +47,35 @@ class Graph:
         stay = self.nodes.select(F.col("node").alias("src"), F.lit(None).cast("long").alias("dst"), F.greatest("out_deg", F.lit(1)).alias("out_deg"))
         return size_checked(cut(self.edges.select("src", "dst", "out_deg").unionByName(stay), "stay"))
 
+    @cached_property
+    def push_edges(self) -> DataFrame:
+        """(src, dst, dst_deg), and a row that stays (dst null) for each node."""
+        stay = self.nodes.select(F.col("node").alias("src"), F.lit(None).cast("long").alias("dst"), F.lit(None).cast("long").alias("dst_deg"))
+        return size_checked(cut(self.edges.select("src", "dst", "dst_deg").unionByName(stay), "push-edges"))
+
+    @cached_property
+    def reverse_edges(self) -> DataFrame:
+        """(at, to, to_deg, to_in) from each node to its in-neighbours, and a row that stays (to null)."""
+        none = F.lit(None).cast("long")
+        stay = self.nodes.select(F.col("node").alias("at"), none.alias("to"), none.alias("to_deg"), none.alias("to_in"))
+        back = self.edges.select(F.col("dst").alias("at"), F.col("src").alias("to"), F.col("out_deg").alias("to_deg"), F.col("src_in").alias("to_in"))
+        return size_checked(cut(back.unionByName(stay), "reverse-edges"))
+
     @cached_property
     def adjacency(self) -> DataFrame:
         """(src, slot, dst, dst_deg): neighbours numbered from 0 by id, so that walks are reproducible."""
         slot = F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1
         return size_checked(cut(self.edges.select("src", slot.cast("long").alias("slot"), "dst", "dst_deg"), "adjacency"))
 
+    @cached_property
+    def small_lists(self):
+        """Broadcast (nodes, first, dst): neighbours of node i are dst[first[i]:first[i+1]] as places in nodes. The caller checks the size."""
+        e = self.edges.select("src", "dst").toPandas()
+        nodes = np.sort(self.nodes.select("node").toPandas()["node"].to_numpy())
+        src, dst = np.searchsorted(nodes, e["src"]), np.searchsorted(nodes, e["dst"])
+        order = np.lexsort((dst, src))
+        return self.edges.sparkSession.sparkContext.broadcast((nodes, np.searchsorted(src[order], np.arange(len(nodes) + 1)), dst[order]))
+
     def bucketed(self, buckets: int, name: str) -> tuple[str, str]:
         """Saves the edges as two tables, bucketed by src and by dst: joins on either end then need no exchange of edges."""
         out = []
