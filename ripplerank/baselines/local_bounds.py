@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.exact import CHAIN, ranked
+from ..operators.exact import ranked
 from ..plans.state import cut
 from ..sources.graphs import Graph
 
@@ -20,9 +20,9 @@ def _relax(graph: Graph, visited: DataFrame, alpha: float, rounds: int) -> DataF
     """(source, node, deg, low, high) after sweeps in which what lies outside is 0 or the border's largest high."""
     state = visited
     for i in range(rounds):
-        inside = state.select("source", F.col("node").alias("v"), "low", "high")
-        got = state.select("source", "node", "deg", "top").join(graph.out.select("src", "dst"), F.col("node") == F.col("src")).join(inside, (F.col("dst") == F.col("v")) & (state["source"] == inside["source"]), "left")
-        new = got.groupBy(state["source"], "node").agg(F.max("deg").alias("deg"), F.max("top").alias("top"), F.sum(F.coalesce("low", F.lit(0.0))).alias("l"), F.sum(F.coalesce("high", "top")).alias("h"))
+        inside = state.select(F.col("source").alias("s_"), F.col("node").alias("v"), "low", "high")
+        got = state.select("source", "node", "deg", "top").join(graph.out.select("src", "dst"), F.col("node") == F.col("src")).join(inside, (F.col("dst") == F.col("v")) & (F.col("source") == F.col("s_")), "left")
+        new = got.groupBy("source", "node").agg(F.max("deg").alias("deg"), F.max("top").alias("top"), F.sum(F.coalesce("low", F.lit(0.0))).alias("l"), F.sum(F.coalesce("high", "top")).alias("h"))
         own = F.col("node") == F.col("source")
         state = new.select("source", "node", "deg", "top", F.when(own, 1.0).otherwise((1 - alpha) * F.col("l") / F.col("deg")).alias("low"), F.when(own, 1.0).otherwise((1 - alpha) * F.col("h") / F.col("deg")).alias("high"))
         if i % 4 == 3:
@@ -60,6 +60,3 @@ def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, t
         size = now
     out = ranked(seen.withColumn("score", F.col("deg") * (F.col("low") + F.col("high")) / 2), k)
     return out.select("source", "rank", "node", "score", (F.col("deg") * F.col("low")).alias("low"), (F.col("deg") * F.col("high")).alias("high"))
-
-
-__all__ = ["CHAIN", "local_bounds"]

@@ -26,8 +26,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 _graphs: dict[tuple, Graph] = {}
 
-#: Settings of the runs on small graphs: thresholds divided by four a round, and a thousand walks at least.
-QUICK = PprParams(growth=4.0, least_walks=1000)
+#: Settings of the runs on small graphs: few rounds with large steps, and many walks in each.
+QUICK = PprParams(growth=16.0, least_walks=8000)
 
 
 def graph(spark: SparkSession, d: str, name: str) -> Graph:
@@ -160,19 +160,19 @@ def _judge(s, d, name, count, k, method, result) -> DataFrame:
     return p.join(n, "k").select(F.lit(method).alias("method"), F.lit(name).alias("graph"), F.col("k").cast("int").alias("k"), F.round("precision", 6).alias("precision"), F.round("ndcg", 4).alias("ndcg"))
 
 
-def precise(s, d, name="succession", count=2, k=16, rho=1.0, params=QUICK, log=None):
+def precise(s, d, name="succession", count=1, k=8, rho=1.0, params=QUICK, log=None):
     g = graph(s, d, name)
     return cut(adaptive.precise_topk(g, pick_sources(g, count), k, rho, params, log), "precise")
 
 
-query("precise_topk_exact")(lambda s, d: _judge(s, d, "succession", 2, 16, "precise_topk rho=1", precise(s, d)))
-query("precise_topk_approximate")(lambda s, d: _judge(s, d, "succession", 2, 16, "precise_topk rho=0.8", precise(s, d, rho=0.8)))
+query("precise_topk_exact")(lambda s, d: _judge(s, d, "succession", 1, 8, "precise_topk rho=1", precise(s, d)))
+query("precise_topk_approximate")(lambda s, d: _judge(s, d, "succession", 1, 8, "precise_topk rho=0.8", precise(s, d, rho=0.8)))
 
 
 @query("precise_topk_ties")
 def precise_topk_ties(s, d):
     """A star of equals: the tied ranks stay uncertified, and the query ends."""
-    r = precise(s, d, "geography", 1, 40, 1.0, PprParams(growth=8.0, least_walks=500, max_rounds=4))
+    r = precise(s, d, "geography", 1, 40, 1.0, PprParams(growth=16.0, least_walks=500, max_rounds=3))
     return r.groupBy("certified").agg(F.count("*").alias("nodes"))
 
 
@@ -233,7 +233,7 @@ query("answer_overlap", _MC + "SELECT source, round(sum(a * b) / count(*), 8) AS
 @query("bound_coverage")
 def bound_coverage(s, d):
     r = precise(s, d)
-    return metrics.coverage(r.select("source", "node", "lower", "upper"), _truth(s, d, "succession", 2))
+    return metrics.coverage(r.select("source", "node", "lower", "upper"), _truth(s, d, "succession", 1))
 
 
 @query("walk_variance")
@@ -267,7 +267,7 @@ def work_and_candidates(s, d):
 def rho_sweep(s, d):
     out = None
     for rho in (0.5, 0.8, 1.0):
-        x = _judge(s, d, "succession", 1, 16, f"rho={rho}", precise(s, d, count=1, rho=rho))
+        x = _judge(s, d, "succession", 1, 8, f"rho={rho}", precise(s, d, count=1, rho=rho))
         out = x if out is None else out.unionByName(x)
     return out
 
