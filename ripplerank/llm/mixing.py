@@ -117,7 +117,7 @@ def plan(rows: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float =
         .groupBy(F.col("mix_source").alias("last_source"))
         .agg(F.max(_place()).alias("last"))
     )
-    return goal.join(last, F.col("mix_source").eqNullSafe(F.col("last_source")), "left").select("mix_source", "source_size", "target", "epochs", F.coalesce("end_cell", F.lit(cells)).alias("end_cell"), "last")
+    return goal.join(last, F.col("mix_source").eqNullSafe(F.col("last_source")), "left").select("mix_source", "source_size", "target", "epochs", F.when(F.col("rest") > 0, F.coalesce("end_cell", F.lit(cells))).otherwise(-1).alias("end_cell"), "last")
 
 
 def apply(rows: DataFrame, planned: DataFrame, cells: int = CELLS) -> DataFrame:
