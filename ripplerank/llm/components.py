@@ -4,10 +4,14 @@ Each round joins every node's larger neighbours, then its smaller ones, to
 the least node seen around it. The links end as stars around the least node
 of each component. Nothing is collected; every round is written to the
 shared folder, so its plan stays short and a lost executor costs a reread.
+A table of at most ``FEW`` links, counted first, is joined up in one task
+instead, which takes 30 MB for it.
 """
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,11 +22,35 @@ def _state(links: DataFrame) -> tuple:
     return tuple(links.agg(F.count("*"), F.sum(F.xxhash64("a", "b") % 1_000_003), F.bit_xor(F.xxhash64("b", "a"))).first())
 
 
-def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+FEW = 400_000
+
+
+def _join_up(batches):
+    """(node, least) of all the links of a few batches, by halving paths."""
+    held = [np.column_stack([np.asarray(b.column(0)), np.asarray(b.column(1))]) for b in batches]
+    if not held:
+        return
+    links = np.concatenate(held)
+    nodes, at = np.unique(links, return_inverse=True)
+    up = list(range(len(nodes)))
+    for a, b in at.reshape(-1, 2).tolist():
+        while up[a] != a:
+            up[a] = a = up[up[a]]
+        while up[b] != b:
+            up[b] = b = up[up[b]]
+        up[max(a, b)] = min(a, b)
+    for i in range(len(up)):  # a parent is never above its child
+        up[i] = up[up[i]]
+    yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(nodes[up])], names=["node", "least"])
+
+
+def components(links: DataFrame, most_rounds: int = 60, few: int = FEW) -> DataFrame:
     """(a, b) links of longs to (node, least): each node that has a link, with the least node of its component."""
     links = links.filter("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     links = cut(links, "links")
     before = _state(links)
+    if before[0] <= few:
+        return cut(links.coalesce(1).mapInArrow(_join_up, "node long, least long"), "components")
     for _ in range(most_rounds):
         # Large star: what lies above a node moves to the least around that node.
         both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -14,9 +14,10 @@ of the others the rest of the prefix is joined.
 2. Copies, documents of equal sets, become one set.
 3. Candidates share a prefix token and pass the length and positional
    filters. First only neighbours in each token's list (by length) are taken;
-   then, between sets that those links have not joined, all of them. Groups
-   of near copies thus cost links in proportion to their size, and no link
-   between components is lost.
+   then neighbours in a few random orders of each list that no link has
+   joined yet; last, all pairs of what is still apart. Groups of near
+   copies thus cost links in proportion to their size, and no link between
+   components is lost.
 4. A suffix filter bounds the overlap by counts of tokens in parts of the
    hash space; what is left is verified once per pair on the whole sets.
 
@@ -36,7 +37,7 @@ from pyspark.sql import types as T
 from . import exchange as ex
 from . import words as tw
 from .components import components
-from .scratch import cut
+from .scratch import cut, drop
 
 NGRAM = 5
 #: Similarity of 80 to 100.
@@ -216,24 +217,40 @@ def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: in
     return sent.mapInArrow(_count(shards), _SENT).repartition(shards, "slice").mapInArrow(_decide(percent), _SET)
 
 
-def _pairs(percent: int, every: bool):
-    """Candidates among the rows (token, set, n, pos, comp) of some tokens."""
+#: Random orders of a round between the first and the last.
+ORDERS = 8
+
+
+def _pairs(percent: int, mode: str, turn: int = 0):
+    """Candidates among the rows (token, set, n, pos, comp) of some tokens.
+
+    ``near``: neighbours by length. ``some``: neighbours in random orders
+    that are not joined. ``every``: all that are not joined.
+    """
 
     def fits(n, m, p, q):
         # m >= n; the pair's first common token bounds what can follow.
         return (n * 100 >= m * percent) & (1 + np.minimum(n - p - 1, m - q - 1) >= least_overlap(n, m, percent))
 
     def run(batches):
-        table = pa.Table.from_batches(batches)
-        if not table.num_rows:
+        held_batches = list(batches)
+        if not held_batches:
             return
+        table = pa.Table.from_batches(held_batches)
         token, rep, n, pos, comp = (np.asarray(table.column(i).combine_chunks()) for i in range(5))
         order = np.lexsort((rep, n, token))
         token, rep, n, pos, comp = (x[order] for x in (token, rep, n, pos, comp))
         found: list[np.ndarray] = []
-        if not every:
+        if mode == "near":
             ok = (token[1:] == token[:-1]) & fits(n[:-1], n[1:], pos[:-1], pos[1:]) & (rep[1:] != rep[:-1])
             found.append(np.column_stack([rep[:-1][ok], rep[1:][ok]]))
+        elif mode == "some":
+            for r in range(ORDERS):
+                o = np.lexsort((tw.mix(rep.view(np.uint64) + np.uint64(turn * ORDERS + r + 1)), token))
+                i, j = o[:-1], o[1:]
+                i, j = np.where(n[i] <= n[j], i, j), np.where(n[i] <= n[j], j, i)
+                ok = (token[i] == token[j]) & (comp[i] != comp[j]) & fits(n[i], n[j], pos[i], pos[j])
+                found.append(np.column_stack([rep[i][ok], rep[j][ok]]))
         else:
             edge = np.flatnonzero(np.append(True, token[1:] != token[:-1]))
             ends = np.append(edge[1:], len(token))
@@ -311,17 +328,20 @@ def links(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: i
     of = cut(of.select("rep", "n", "alone", "tokens").mapInArrow(_with_parts, "rep long, n long, alone long, tokens array<long>, parts binary"), "jaccard-of")
     copies = made.select("id", "sig", "n").join(named.select("sig", "n", "rep"), ["sig", "n"]).filter("id != rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     copies = cut(copies, "jaccard-copies")
+    drop(made)
     shared = F.slice("tokens", F.lit(1), (F.expr(f"n - (n * {percent} + 99) div 100 + 1 - alone").cast("int")))
     posts = of.select("rep", "n", "alone", F.posexplode(shared).alias("i", "token")).select("token", "rep", "n", (F.col("alone") + F.col("i")).alias("pos"))
-    first = posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(_pairs(percent, False), "a long, b long").distinct()
-    first = cut(first, "jaccard-neighbours")
-    near = cut(_verified(first, of, percent), "jaccard-links").unionByName(copies)
-    ex.collect_garbage(docs)
-    comp = components(near)
-    seen = posts.join(comp, F.col("rep") == F.col("node"), "left").select("token", "rep", "n", "pos", F.coalesce("least", "rep").alias("comp"))
-    rest = seen.repartition(shards, "token").mapInArrow(_pairs(percent, True), "a long, b long").distinct()
-    rest = cut(rest.join(first, ["a", "b"], "left_anti"), "jaccard-rest")
-    return cut(_verified(rest, of, percent), "jaccard-links").unionByName(comp.select(F.col("node").alias("a"), F.col("least").alias("b")).filter("a != b"))
+    tried = cut(posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(_pairs(percent, "near"), "a long, b long").distinct(), "jaccard-near")
+    found = cut(_verified(tried, of, percent), "jaccard-links").unionByName(copies)
+    for turn, mode in enumerate(("some", "every")):
+        ex.collect_garbage(docs)
+        comp = components(found)
+        seen = posts.join(comp, F.col("rep") == F.col("node"), "left").select("token", "rep", "n", "pos", F.coalesce("least", "rep").alias("comp"))
+        more = seen.repartition(shards, "token").mapInArrow(_pairs(percent, mode, turn), "a long, b long").distinct()
+        more = cut(more.join(tried, ["a", "b"], "left_anti"), f"jaccard-{mode}")
+        found = cut(_verified(more, of, percent), "jaccard-links").unionByName(comp.select(F.col("node").alias("a"), F.col("least").alias("b")).filter("a != b"))
+        tried = tried.unionByName(more)
+    return found
 
 
 def _sizes(ngram: int):

@@ -37,6 +37,15 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop(df: DataFrame) -> None:
+    """Deletes the files of a frame that ``cut`` gave and nothing reads any more."""
+    folders = {f.rsplit("/", 1)[0] for f in df.inputFiles()}
+    jvm, conf = df.sparkSession.sparkContext._jvm, df.sparkSession.sparkContext._jsc.hadoopConfiguration()
+    for f in folders:
+        at = jvm.org.apache.hadoop.fs.Path(f)
+        at.getFileSystem(conf).delete(at, True)
+
+
 def clear(mark: int = 0) -> None:
     """Deletes what was written since ``mark`` (see ``mark()``)."""
     while len(_made) > mark:
