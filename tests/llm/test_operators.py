@@ -156,8 +156,9 @@ def test_jaccard(spark):
 
 def test_components(spark):
     links = [(5, 4), (4, 3), (9, 8), (3, 3), (10, 9), (20, 10), (1, 2)]
-    got = {r[0]: r[1] for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
-    assert got == {3: 3, 4: 3, 5: 3, 8: 8, 9: 8, 10: 8, 20: 8, 1: 1, 2: 1}
+    for few in (0, 100):
+        got = {r[0]: r[1] for r in components(spark.createDataFrame(links, "a long, b long"), few=few).collect()}
+        assert got == {3: 3, 4: 3, 5: 3, 8: 8, 9: 8, 10: 8, 20: 8, 1: 1, 2: 1}
 
 
 def test_doubling(spark):
