@@ -27,7 +27,7 @@ ORACLES: dict[str, str] = {}
 _graphs: dict[tuple, Graph] = {}
 
 #: Settings of the runs on small graphs: few rounds with large steps, and many walks in each.
-QUICK = PprParams(growth=16.0, least_walks=8000)
+QUICK = PprParams(growth=16.0, least_walks=8000, reverse_budget=2.0)
 
 
 def graph(spark: SparkSession, d: str, name: str) -> Graph:
