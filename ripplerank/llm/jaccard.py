@@ -218,7 +218,7 @@ def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: in
 
 
 #: Random orders of a round between the first and the last.
-ORDERS = 8
+ORDERS = 2
 
 
 def _pairs(percent: int, mode: str, turn: int = 0):
