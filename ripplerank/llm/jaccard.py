@@ -14,10 +14,10 @@ of the others the rest of the prefix is joined.
 2. Copies, documents of equal sets, become one set.
 3. Candidates share a prefix token and pass the length and positional
    filters. First only neighbours in each token's list (by length) are taken;
-   then neighbours in a few random orders of each list that no link has
-   joined yet; last, all pairs of what is still apart. Groups of near
-   copies thus cost links in proportion to their size, and no link between
-   components is lost.
+   then every set with the few of its list that have fewest rarer tokens, if
+   no link has joined them yet; last, all pairs of what is still apart.
+   Groups of near copies thus cost links in proportion to their size, and no
+   link between components is lost.
 4. A suffix filter bounds the overlap by counts of tokens in parts of the
    hash space; what is left is verified once per pair on the whole sets.
 
@@ -217,15 +217,16 @@ def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: in
     return sent.mapInArrow(_count(shards), _SENT).repartition(shards, "slice").mapInArrow(_decide(percent), _SET)
 
 
-#: Random orders of a round between the first and the last.
-ORDERS = 2
+#: Sets of each list that all others of it are compared with in the middle round.
+LEADERS = 4
 
 
-def _pairs(percent: int, mode: str, turn: int = 0):
+def _pairs(percent: int, mode: str):
     """Candidates among the rows (token, set, n, pos, comp) of some tokens.
 
-    ``near``: neighbours by length. ``some``: neighbours in random orders
-    that are not joined. ``every``: all that are not joined.
+    ``near``: neighbours by length. ``lead``: all with the few that have the
+    least before the token, if not joined; the text that others were edited
+    from is among these. ``every``: all that are not joined.
     """
 
     def fits(n, m, p, q):
@@ -244,13 +245,19 @@ def _pairs(percent: int, mode: str, turn: int = 0):
         if mode == "near":
             ok = (token[1:] == token[:-1]) & fits(n[:-1], n[1:], pos[:-1], pos[1:]) & (rep[1:] != rep[:-1])
             found.append(np.column_stack([rep[:-1][ok], rep[1:][ok]]))
-        elif mode == "some":
-            for r in range(ORDERS):
-                o = np.lexsort((tw.mix(rep.view(np.uint64) + np.uint64(turn * ORDERS + r + 1)), token))
-                i, j = o[:-1], o[1:]
+        elif mode == "lead":
+            o = np.lexsort((rep, pos, token))
+            edge = np.flatnonzero(np.append(True, token[o][1:] != token[o][:-1]))
+            size = np.diff(np.append(edge, len(o)))
+            for r in range(LEADERS):
+                first = edge[size > r + 1] + r
+                follow = size[size > r + 1] - r - 1
+                i = np.repeat(first, follow)
+                j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(follow) - follow, follow)
+                i, j = o[i], o[j]
                 i, j = np.where(n[i] <= n[j], i, j), np.where(n[i] <= n[j], j, i)
-                ok = (token[i] == token[j]) & (comp[i] != comp[j]) & fits(n[i], n[j], pos[i], pos[j])
-                found.append(np.column_stack([rep[i][ok], rep[j][ok]]))
+                ok = (comp[i] != comp[j]) & fits(n[i], n[j], pos[i], pos[j])
+                found.append(np.unique(np.column_stack([rep[i][ok], rep[j][ok]]), axis=0))
         else:
             edge = np.flatnonzero(np.append(True, token[1:] != token[:-1]))
             ends = np.append(edge[1:], len(token))
@@ -333,11 +340,11 @@ def links(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: i
     posts = of.select("rep", "n", "alone", F.posexplode(shared).alias("i", "token")).select("token", "rep", "n", (F.col("alone") + F.col("i")).alias("pos"))
     tried = cut(posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(_pairs(percent, "near"), "a long, b long").distinct(), "jaccard-near")
     found = cut(_verified(tried, of, percent), "jaccard-links").unionByName(copies)
-    for turn, mode in enumerate(("some", "every")):
+    for mode in ("lead", "every"):
         ex.collect_garbage(docs)
         comp = components(found)
         seen = posts.join(comp, F.col("rep") == F.col("node"), "left").select("token", "rep", "n", "pos", F.coalesce("least", "rep").alias("comp"))
-        more = seen.repartition(shards, "token").mapInArrow(_pairs(percent, mode, turn), "a long, b long").distinct()
+        more = seen.repartition(shards, "token").mapInArrow(_pairs(percent, mode), "a long, b long").distinct()
         more = cut(more.join(tried, ["a", "b"], "left_anti"), f"jaccard-{mode}")
         found = cut(_verified(more, of, percent), "jaccard-links").unionByName(comp.select(F.col("node").alias("a"), F.col("least").alias("b")).filter("a != b"))
         tried = tried.unionByName(more)
