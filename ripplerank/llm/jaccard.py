@@ -213,8 +213,8 @@ def _decide(percent: int):
 def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> DataFrame:
     """(id, n, alone, sig, tokens) of the documents that can have a link."""
     shards = shards or ex.shards_for(docs)
-    sent = keyed(docs).mapInArrow(_send(shards, ngram), _SENT).repartition(shards, "part")
-    return sent.mapInArrow(_count(shards), _SENT).repartition(shards, "slice").mapInArrow(_decide(percent), _SET)
+    sent = keyed(docs).mapInArrow(tw.lean(_send(shards, ngram)), _SENT).repartition(shards, "part")
+    return sent.mapInArrow(tw.lean(_count(shards)), _SENT).repartition(shards, "slice").mapInArrow(tw.lean(_decide(percent)), _SET)
 
 
 #: Sets of each list that all others of it are compared with in the middle round.
@@ -338,13 +338,13 @@ def links(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: i
     drop(made)
     shared = F.slice("tokens", F.lit(1), (F.expr(f"n - (n * {percent} + 99) div 100 + 1 - alone").cast("int")))
     posts = of.select("rep", "n", "alone", F.posexplode(shared).alias("i", "token")).select("token", "rep", "n", (F.col("alone") + F.col("i")).alias("pos"))
-    tried = cut(posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(_pairs(percent, "near"), "a long, b long").distinct(), "jaccard-near")
+    tried = cut(posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(tw.lean(_pairs(percent, "near")), "a long, b long").distinct(), "jaccard-near")
     found = cut(_verified(tried, of, percent), "jaccard-links").unionByName(copies)
     for mode in ("lead", "every"):
         ex.collect_garbage(docs)
         comp = components(found)
         seen = posts.join(comp, F.col("rep") == F.col("node"), "left").select("token", "rep", "n", "pos", F.coalesce("least", "rep").alias("comp"))
-        more = seen.repartition(shards, "token").mapInArrow(_pairs(percent, mode), "a long, b long").distinct()
+        more = seen.repartition(shards, "token").mapInArrow(tw.lean(_pairs(percent, mode)), "a long, b long").distinct()
         more = cut(more.join(tried, ["a", "b"], "left_anti"), f"jaccard-{mode}")
         found = cut(_verified(more, of, percent), "jaccard-links").unionByName(comp.select(F.col("node").alias("a"), F.col("least").alias("b")).filter("a != b"))
         tried = tried.unionByName(more)
@@ -368,7 +368,7 @@ def classes(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards:
 def op5_jaccard(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     found = classes(docs)
-    rows = keyed(docs).select("text", "id").mapInArrow(_sizes(NGRAM), "id long, n_shingles long")
+    rows = keyed(docs).select("text", "id").mapInArrow(tw.lean(_sizes(NGRAM)), "id long, n_shingles long")
     out = ex.meet(rows, found, [("id", "node")], "left").withColumn("c", F.coalesce("least", "id"))
     return out.select(F.when(F.col("id") < NO_ID, F.col("id")).alias("doc_id"), "n_shingles", F.when(F.col("c") < NO_ID, F.col("c")).alias("component_id"))
 

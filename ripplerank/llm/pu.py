@@ -206,7 +206,7 @@ def train(docs: DataFrame, labels: DataFrame, most_positive: int = MOST_POSITIVE
     ids = good.unionByName(rest).groupBy("doc_id").agg(F.max("role").alias("role"))
     # At most most_positive + most_unlabelled ids; a repeated id gives one row.
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(ids), "doc_id").select("text", "doc_id", "role")
-    seen = chosen.mapInArrow(_described, "doc_id long, role int, x array<float>").groupBy("doc_id").agg(F.min("role").alias("role"), F.min("x").alias("x"))
+    seen = chosen.mapInArrow(tw.lean(_described), "doc_id long, role int, x array<float>").groupBy("doc_id").agg(F.min("role").alias("role"), F.min("x").alias("x"))
     got = seen.orderBy("doc_id").toArrow()
     if not got.num_rows:
         return learn(np.zeros((0, N_FEATURES)), np.zeros((0, N_FEATURES)))
@@ -229,7 +229,7 @@ def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(s, pa.float64())], names=[*inner, "made"])
 
     schema = T.StructType([*[T.StructField(n, f.dataType) for n, f in zip(inner, docs.schema.fields, strict=True)], T.StructField("made", T.DoubleType())])
-    return docs.toDF(*inner).mapInArrow(run, schema).toDF(*docs.columns, name)
+    return docs.toDF(*inner).mapInArrow(tw.lean(run), schema).toDF(*docs.columns, name)
 
 
 def op8_quality(spark, sf_dir: str) -> DataFrame:

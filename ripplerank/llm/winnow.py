@@ -189,10 +189,10 @@ def decontaminate(docs: DataFrame, bench: DataFrame, block_words: int = BLOCK_WO
     schema = T.StructType([T.StructField(n, f.dataType) for n, f in zip(inner, docs.schema.fields, strict=True)])
     first = True
     for block in blocks(bench, block_words):
-        out = out.mapInArrow(_pass(spark.sparkContext.broadcast(block), first, text_at, len(inner)), T.StructType([*schema.fields, T.StructField("hit", HIT)]))
+        out = out.mapInArrow(tw.lean(_pass(spark.sparkContext.broadcast(block), first, text_at, len(inner))), T.StructType([*schema.fields, T.StructField("hit", HIT)]))
         first = False
     if first:
-        out = out.mapInArrow(_pass(spark.sparkContext.broadcast(Block([])), True, text_at, len(inner)), T.StructType([*schema.fields, T.StructField("hit", HIT)]))
+        out = out.mapInArrow(tw.lean(_pass(spark.sparkContext.broadcast(Block([])), True, text_at, len(inner))), T.StructType([*schema.fields, T.StructField("hit", HIT)]))
     return out.toDF(*docs.columns, name)
 
 

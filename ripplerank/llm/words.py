@@ -9,6 +9,7 @@ pieces of ``PIECE`` bytes cut between words, however long a text is.
 
 from __future__ import annotations
 
+import ctypes
 from typing import NamedTuple
 
 import numpy as np
@@ -54,6 +55,25 @@ class Words(NamedTuple):
         return self.data[self.start[i] : self.end[i]].tobytes()
 
 
+def give_back() -> None:
+    """Returns freed memory to the system: a worker is kept for later tasks of any stage."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not glibc
+        return
+
+
+def lean(run):
+    """A map over batches that gives back its memory at its end."""
+
+    def call(batches):
+        yield from run(batches)
+        give_back()
+
+    return call
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit values that spreads every bit."""
     h = h ^ (h >> np.uint64(30))
