@@ -1,18 +1,23 @@
 """Toxicity by the nearest labelled examples.
 
 The examples are labelled texts outside the held-out fold, at most
-``MOST_EXAMPLES`` of them. Texts are TF-IDF vectors over the terms that tell
-the two labels apart (the largest chi-square values over document counts),
-scaled to length one. The cosine with the examples is exact: an inverted
-index keeps, for each term and block of examples, the largest weight; a
-query's bound on a block is the sum of its weights times those, blocks are
-visited from the highest bound down, and the search ends when no bound
-exceeds the k-th cosine found. The votes of the k nearest, weighted by
-cosine, are turned into a chance by a logistic curve fitted on the examples
-themselves, each left out of its own search.
-
-Nulls: a null text is scored as an empty one. A text without any of the
-terms has no neighbours and gets the share of toxic examples among those
+``MOST_EXAMPLES`` of them. Texts are TF-IDF vectors over all words of the
+examples, with document counts over all documents, scaled to length one. A
+word that no example has adds to no product and is left out of a text's
+length, which divides all its cosines alike. The cosine with the examples is
+exact: the words that most examples have are columns of a matrix, the others
+are posting lists, and the sum of both in single precision leaves only
+examples within its error of the k-th to be computed in double precision.
+
+Two votes of the k nearest, weighted by cosine, are turned into a chance by
+one logistic curve: among all words, and among the words that tell the two
+labels apart (the largest chi-square values over the examples), which a few
+words in a long text would not move otherwise. If some of the nearest equal
+the text, only those vote. The curve is fitted on the examples themselves,
+each left out of its own search.
+
+Nulls: a null text is scored as an empty one. A text without any word of the
+examples has no neighbours and gets the share of toxic examples among those
 that have none either. With no examples every score is 0.
 """
 
@@ -20,6 +25,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -33,9 +39,16 @@ LEAST_DOCS = 4
 #: A term makes a label so many times as likely or unlikely as it is anyway, or is not used.
 LEAST_LIFT = 3.0
 NEIGHBOURS = 15
+#: Where the curve is drawn to: a constant, vote and largest cosine over all terms, and the same over the telling ones.
+CENTRE = (-4.0, 8.0, 0.0, 8.0, 0.0)
 #: About as many examples fit the curve.
 MOST_CALIBRATION = 4000
-BLOCK = 64
+#: So many words of the most examples are columns of a matrix.
+HEAD = 512
+#: Texts searched at once.
+TEXTS = 64
+#: More than single precision can be off by in a cosine.
+MARGIN = 1e-4
 
 
 def term_counts(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -50,145 +63,224 @@ def term_counts(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return doc[at], term[at].view(np.int64), np.diff(np.append(at, len(doc)))
 
 
-def _terms(batches):
+def _blobs(values: np.ndarray, edge: np.ndarray) -> pa.Array:
+    return pa.Array.from_buffers(pa.binary(), len(edge) - 1, [None, pa.py_buffer((edge * values.itemsize).astype(np.int32)), pa.py_buffer(np.ascontiguousarray(values))])
+
+
+def _packed(batches):
+    """A text's words and their counts as two runs of bytes."""
     for b in batches:
         for lo in range(0, b.num_rows, 512):
             part = b.slice(lo, 512)
             doc, term, count = term_counts(part.column(0))
-            take = pa.array(doc)
-            yield pa.RecordBatch.from_arrays([part.column(1).take(take), part.column(2).take(take), pa.array(term), pa.array(count, pa.int32())], names=["doc_id", "toxic", "term", "count"])
+            edge = np.searchsorted(doc, np.arange(part.num_rows + 1))
+            yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), _blobs(term, edge), _blobs(count.astype(np.int32), edge)], names=["doc_id", "toxic", "term", "count"])
+
+
+def _known(terms: np.ndarray, term: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which of ``term`` are in ``terms``, and the positions of those."""
+    if not len(terms):
+        return np.zeros(len(term), bool), np.zeros(0, np.int64)
+    p = np.minimum(np.searchsorted(terms, term), len(terms) - 1)
+    known = terms[p] == term
+    return known, p[known]
+
+
+def _document_counts(shared):
+    """(place in the terms, documents) of a partition; place -1 counts its rows."""
+
+    def run(batches):
+        terms, rows = shared.value, 0
+        seen = np.zeros(len(terms), np.int64)
+        for b in batches:
+            rows += b.num_rows
+            for lo in range(0, b.num_rows, 512):
+                seen += np.bincount(_known(terms, term_counts(b.slice(lo, 512).column(0))[1])[1], minlength=len(terms))
+        at = np.flatnonzero(seen)
+        at, seen = np.append(at, -1), np.append(seen[at], rows)
+        for lo in range(0, len(at), 1 << 16):
+            yield pa.RecordBatch.from_arrays([pa.array(at[lo : lo + (1 << 16)], pa.int32()), pa.array(seen[lo : lo + (1 << 16)])], names=["place", "docs"])
+
+    return tw.lean(run)
+
+
+def _runs(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """All places of the runs, one after another."""
+    return np.arange(size.sum()) + np.repeat(start - (np.cumsum(size) - size), size)
 
 
 class Index:
-    """Unit vectors of the examples by term, in blocks, with the largest weight of each term in each block."""
-
-    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray):
-        """``at`` and ``term`` are positions in ``docs`` and ``terms``."""
-        self.terms, self.idf = terms, idf
-        weight = (1 + np.log(count)) * idf[term]
-        norm = np.sqrt(np.bincount(at, weight * weight, minlength=len(docs)))
-        weight = weight / norm[at]
-        # Examples with the same heaviest term stand together, so that blocks differ and bounds are tight.
-        order = np.lexsort((-weight, at))
-        head = np.full(len(docs), len(terms))
-        first = order[np.unique(at[order], return_index=True)[1]] if len(at) else order
-        head[at[first]] = term[first]
-        place = np.argsort(np.lexsort((docs, head)))
-        self.docs, self.toxic = np.empty_like(docs), np.empty_like(toxic)
-        self.docs[place], self.toxic[place] = docs, toxic
-        at = place[at]
-        self.blocks = -(-len(docs) // BLOCK)
-        # For each term, the blocks that hold it and its largest weight in each.
-        order = np.lexsort((at, term))
-        t, b, w = term[order], at[order] // BLOCK, weight[order]
-        edge = np.flatnonzero(np.append(True, (t[1:] != t[:-1]) | (b[1:] != b[:-1]))) if len(t) else np.zeros(0, np.int64)
-        self.list_block, self.list_top = b[edge], np.maximum.reduceat(w, edge) if len(edge) else np.zeros(0)
-        self.lists = np.searchsorted(t[edge], np.arange(len(terms) + 1))
-        # For each block, its examples' terms and weights.
-        order = np.lexsort((term, at))
-        self.row, self.row_term, self.row_weight = at[order], term[order], weight[order]
-        self.rows = np.searchsorted(self.row, np.arange(self.blocks + 1) * BLOCK)
-        self.none_rate, self.curve = 0.0, (-4.0, 8.0, 0.0)
-
-    def vector(self, term: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Positions and weights of a query's known terms."""
-        if not len(self.terms) or not len(term):
-            return np.zeros(0, np.int64), np.zeros(0)
-        p = np.minimum(np.searchsorted(self.terms, term), len(self.terms) - 1)
-        known = self.terms[p] == term
-        p = p[known]
-        w = (1 + np.log(count[known])) * self.idf[p]
-        return p, w / np.sqrt((w * w).sum()) if len(w) else w
+    """Unit vectors of the examples: a matrix of the commonest terms, posting lists of the others, and each example's own terms."""
+
+    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray, chosen: np.ndarray | None = None):
+        """``at`` and ``term`` are positions in ``docs`` and ``terms``, ordered by both; ``chosen`` are the positions of the telling terms."""
+        self.terms, self.idf, self.docs, self.toxic = terms, idf, docs, toxic
+        weight = (1 + np.log(count.astype(np.float64))) * idf[term]
+        weight = (weight / np.sqrt(np.bincount(at, weight * weight, minlength=len(docs)))[at]).astype(np.float32)
+        self.row_term, self.row_weight, self.row_count = term.astype(np.int32), weight, count.astype(np.min_scalar_type(count.max(initial=0)))
+        self.rows = np.searchsorted(at, np.arange(len(docs) + 1))
+        # The first example with the same terms and counts: equal vectors are multiplied once.
+        run = np.append(np.uint64(0), np.cumsum(tw.mix(term.astype(np.uint64) * np.uint64(1 << 32) + count.astype(np.uint64))))
+        _, first, back = np.unique(run[self.rows[1:]] - run[self.rows[:-1]], return_index=True, return_inverse=True)
+        self.same = first[back]
+        self.column = np.full(len(terms), -1, np.int32)
+        common = np.sort(np.argsort(-np.bincount(term, minlength=len(terms)), kind="stable")[:HEAD])
+        self.column[common] = np.arange(len(common))
+        column = self.column[term]
+        inside = column >= 0
+        self.head = np.zeros((len(docs), len(common)), np.float32)
+        self.head[at[inside], column[inside]] = weight[inside]
+        rest = np.flatnonzero(~inside)
+        rest = rest[np.argsort(term[rest], kind="stable")]
+        self.list_row, self.list_weight = at[rest].astype(np.min_scalar_type(len(docs))), weight[rest]
+        self.lists = np.searchsorted(term[rest], np.arange(len(terms) + 1))
+        #: The same examples over the telling terms alone, and the places there of this index's terms.
+        self.telling, self.chosen, self.told = None, chosen, np.full(len(terms), -1, np.int32)
+        if chosen is not None:
+            self.told[chosen] = np.arange(len(chosen))
+            s = self.told[term] >= 0
+            self.telling = Index(terms[chosen], idf[chosen], docs, toxic, at[s], self.told[term[s]], count[s])
+        self.none_rate, self.curve = 0.0, CENTRE
+
+    def __getstate__(self):
+        """What a worker builds the index from again: a fraction of its size."""
+        own = self.row_term, self.row_count
+        return self.terms, self.idf, self.docs, self.toxic, np.diff(self.rows), [(pa.compress(np.ascontiguousarray(x), "zstd", asbytes=True), x.dtype, x.nbytes) for x in own], self.chosen, self.none_rate, self.curve
+
+    def __setstate__(self, state):
+        terms, idf, docs, toxic, size, own, chosen, none_rate, curve = state
+        term, count = (np.frombuffer(pa.decompress(x, n, "zstd"), kind) for x, kind, n in own)
+        self.__init__(terms, idf, docs, toxic, np.repeat(np.arange(len(docs), dtype=np.int32), size), term, count, chosen)
+        self.none_rate, self.curve = none_rate, curve
+
+    @property
+    def row(self) -> np.ndarray:
+        return np.repeat(np.arange(len(self.docs)), np.diff(self.rows))
+
+    def vectors(self, doc: np.ndarray, p: np.ndarray, count: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Borders, positions and weights of n texts, from the known terms of each."""
+        w = (1 + np.log(count)) * self.idf[p]
+        return np.searchsorted(doc, np.arange(n + 1)), p, w / np.sqrt(np.bincount(doc, w * w, minlength=n))[doc]
 
     def nearest(self, p: np.ndarray, w: np.ndarray, k: int, without: int = -1) -> tuple[np.ndarray, np.ndarray]:
-        """The k examples of largest positive cosine, ties by id order in the index."""
-        bound = np.zeros(self.blocks)
-        for t, q in zip(p, w, strict=True):
-            s = slice(self.lists[t], self.lists[t + 1])
-            bound[self.list_block[s]] += q * self.list_top[s]
-        live = np.flatnonzero(bound > 0)
-        live = live[np.argsort(-bound[live], kind="stable")]
-        query = np.zeros(len(self.terms))
-        query[p] = w
-        best, score, least, at, many = np.zeros(0, np.int64), np.zeros(0), 0.0, 0, 4
-        while at < len(live) and (len(best) < k or bound[live[at]] + 1e-9 >= least):
-            # A few blocks at once, the more the further down.
-            part = live[at : at + many]
-            part = part[(bound[part] + 1e-9 >= least) | (len(best) < k)]
-            at, many = at + many, many * 2
-            inside = [slice(self.rows[b], self.rows[b + 1]) for b in part]
-            gain = query[np.concatenate([self.row_term[s] for s in inside])] * np.concatenate([self.row_weight[s] for s in inside])
-            row = np.concatenate([self.row[s] for s in inside])
-            new = np.flatnonzero(np.append(True, row[1:] != row[:-1]))
-            cosine, row = np.add.reduceat(gain, new), row[new]
-            hit = (cosine > 0) & (row != without)
-            best, score = np.append(best, row[hit]), np.append(score, cosine[hit])
-            if len(best) > k:
-                order = np.lexsort((best, -np.round(score, 12)))[:k]
-                best, score = best[order], score[order]
-            least = score.min() if len(best) >= k else 0.0
-        order = np.lexsort((best, -np.round(score, 12)))
-        return best[order], score[order]
+        """The k examples of largest positive cosine, ties by order in the index."""
+        return next(self.search(np.array([0, len(p)]), p, w, k, [without]))
+
+    def search(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int, without=None):
+        """``nearest`` of many texts."""
+        n, query = len(self.docs), np.zeros(len(self.terms))
+        for lo in range(0, len(edge) - 1, TEXTS):
+            cut = edge[lo : lo + TEXTS + 1]
+            many = len(cut) - 1
+            column = self.column[p[cut[0] : cut[-1]]]
+            at, inside = np.repeat(np.arange(many), np.diff(cut)), column >= 0
+            dense = np.zeros((many, self.head.shape[1]), np.float32)
+            dense[at[inside], column[inside]] = w[cut[0] : cut[-1]][inside]
+            rough = dense @ self.head.T
+            for i in range(many):
+                t, q = p[cut[i] : cut[i + 1]], w[cut[i] : cut[i + 1]]
+                rare = self.column[t] < 0
+                start, size = self.lists[t[rare]], self.lists[t[rare] + 1] - self.lists[t[rare]]
+                post = _runs(start, size)
+                s = rough[i]
+                if len(post):
+                    s += np.bincount(self.list_row[post], np.repeat(q[rare], size) * self.list_weight[post], minlength=n)
+                if without is not None and without[lo + i] >= 0:
+                    s[without[lo + i]] = 0
+                least = np.partition(s, n - k)[n - k] if n > k else 0.0
+                best = np.flatnonzero((s > 0) & (s >= least - MARGIN))
+                if not len(best):
+                    yield best, np.zeros(0)
+                    continue
+                one, back = np.unique(self.same[best], return_inverse=True)
+                size = self.rows[one + 1] - self.rows[one]
+                post = _runs(self.rows[one], size)
+                query[t] = q
+                cosine = np.add.reduceat(query[self.row_term[post]] * self.row_weight[post], np.cumsum(size) - size)[back]
+                query[t] = 0
+                order = np.lexsort((best, -np.round(cosine, 12)))[:k]
+                yield best[order], cosine[order]
 
     def votes(self, best: np.ndarray, score: np.ndarray) -> tuple[float, float]:
+        if not len(best):
+            return 0.0, 0.0
+        equal = score >= 1 - 1e-6
+        if equal.any():
+            best, score = best[equal], score[equal]
         return float((score * self.toxic[best]).sum() / (score.sum() + 0.25)), float(score[0])
 
-    def chance(self, vote: float, top: float) -> float:
-        a, b, c = self.curve
-        return float(1 / (1 + np.exp(-np.clip(a + b * vote + c * top, -40, 40))))
+    def judge(self, doc: np.ndarray, p: np.ndarray, count: np.ndarray, n: int, k: int, without=None):
+        """For each of n texts, its nearest examples, their cosines, and the votes over all and over the telling terms."""
+        told = self.told[p] >= 0
+        few = self.telling.search(*self.telling.vectors(doc[told], self.told[p[told]], count[told], n), k, without)
+        for (best, score), other in zip(self.search(*self.vectors(doc, p, count, n), k, without), few, strict=True):
+            yield best, score, (*self.votes(best, score), *self.votes(*other))
 
-    def calibrate(self, at: np.ndarray, term: np.ndarray, count: np.ndarray, place: np.ndarray, k: int) -> None:
+    def chance(self, votes) -> float:
+        return float(1 / (1 + np.exp(-np.clip(self.curve[0] + np.dot(self.curve[1:], votes), -40, 40))))
+
+    def calibrate(self, at: np.ndarray, term: np.ndarray, count: np.ndarray, k: int) -> None:
         """Fits the curve to examples, each searched without itself; the examples come in order of id, so every n-th is a fair part."""
-        edge = np.searchsorted(at, np.arange(len(place) + 1))
+        chosen = np.arange(0, len(self.docs), max(1, len(self.docs) // MOST_CALIBRATION))
+        place = np.full(len(self.docs), -1)
+        place[chosen] = np.arange(len(chosen))
+        s = place[at] >= 0
         x, y, none = [], [], []
-        for d in range(0, len(place), max(1, len(place) // MOST_CALIBRATION)):
-            s = slice(edge[d], edge[d + 1])
-            best, score = self.nearest(*self.vector(self.terms[term[s]], count[s]), k, place[d]) if edge[d] < edge[d + 1] else (np.zeros(0, np.int64), np.zeros(0))
-            (none if not len(best) else y).append(int(self.toxic[place[d]]))
+        for d, (best, _, votes) in zip(chosen, self.judge(place[at[s]], term[s], count[s], len(chosen), k, chosen), strict=True):
+            (y if len(best) else none).append(int(self.toxic[d]))
             if len(best):
-                x.append(self.votes(best, score))
+                x.append(votes)
         self.none_rate = float((sum(none) + 0.5) / (len(none) + 10.0))
         if len(set(y)) < 2:
             return
         x = np.column_stack([np.ones(len(x)), np.array(x)])
-        y, w = np.array(y, float), np.array(self.curve)
-        ridge = np.diag([0.01, 0.01, 0.1])
+        y, w = np.array(y, float), np.array(CENTRE)
+        ridge = np.diag([0.01, 0.01, 0.1, 0.01, 0.1])
         for _ in range(60):
             s = 1 / (1 + np.exp(-np.clip(x @ w, -40, 40)))
-            w = w - np.linalg.solve((x.T * (s * (1 - s) + 1e-6)) @ x + ridge, x.T @ (s - y) + ridge @ (w - np.array([-4.0, 8.0, 0.0])))
+            w = w - np.linalg.solve((x.T * (s * (1 - s) + 1e-6)) @ x + ridge, x.T @ (s - y) + ridge @ (w - np.array(CENTRE)))
         self.curve = tuple(w)
 
 
+def _telling(terms: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray) -> np.ndarray:
+    """Positions of the terms with the largest chi-square values among those that tell the labels apart."""
+    n, n1 = float(len(toxic)), float(toxic.sum())
+    n0 = n - n1
+    df, a = np.bincount(term, minlength=len(terms)).astype(float), np.bincount(term, toxic[at], minlength=len(terms))
+    b, c = df - a, n1 - a
+    chi = n * (a * (n0 - b) - b * c) ** 2 / np.maximum(df * (n - df) * n1 * n0, 1e-9)
+    lift = a / df / max(n1 / n, 1e-9)
+    chosen = np.flatnonzero((df >= LEAST_DOCS) & (chi >= LEAST_CHI) & ((lift >= LEAST_LIFT) | (lift <= 1 / LEAST_LIFT)))
+    return np.sort(chosen[np.lexsort((terms[chosen], -chi[chosen]))[:MOST_TERMS]])
+
+
 def build(docs: DataFrame, labels: DataFrame, most: int = MOST_EXAMPLES, k: int = NEIGHBOURS, seed: int = 23) -> Index | None:
     marks = labelled.training(labels.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic"), "toxic")
     marks = labelled.sample(marks, most, seed)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(marks), "doc_id").select("text", "doc_id", "toxic")
-    from .scratch import cut
-
-    pairs = cut(rows.mapInArrow(_terms, "doc_id long, toxic int, term long, count int").groupBy("doc_id", "toxic", "term").agg(F.max("count").alias("count")), "toxic-terms")
-    ids = pairs.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    sizes = {r[0]: r[1] for r in ids.groupBy("toxic").count().collect()}
-    n1, n0 = float(sizes.get(1, 0)), float(sizes.get(0, 0))
-    if not n1 + n0:
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(marks), "doc_id").select("text", "doc_id", F.col("toxic").cast("int").alias("toxic"))
+    got = rows.mapInArrow(tw.lean(_packed), "doc_id long, toxic int, term binary, count binary").toArrow()
+    if not got.num_rows:
         return None
-    n = n1 + n0
-    df = pairs.groupBy("term").agg(F.count("*").cast("double").alias("df"), F.sum(F.col("toxic").cast("double")).alias("a"))
-    b, c = F.col("df") - F.col("a"), F.lit(n1) - F.col("a")
-    d = F.lit(n0) - b
-    chi = F.lit(n) * F.pow(F.col("a") * d - b * c, F.lit(2.0)) / F.greatest(F.col("df") * (F.lit(n) - F.col("df")) * n1 * n0, F.lit(1e-9))
-    lift = (F.col("a") / F.col("df")) / F.lit(max(n1 / n, 1e-9))
-    chosen = df.withColumn("chi", chi).filter((F.col("df") >= LEAST_DOCS) & (F.col("chi") >= LEAST_CHI) & ((lift >= LEAST_LIFT) | (lift <= 1 / LEAST_LIFT))).orderBy(F.desc("chi"), "term").limit(MOST_TERMS)
-    got = chosen.select("term", "df").orderBy("term").toArrow()
-    terms, dfs = np.asarray(got.column("term")), np.asarray(got.column("df"))
-    idf = np.log((1 + n) / (1 + dfs)) + 1
-    kept = pairs.join(F.broadcast(chosen.select("term")), "term").select("doc_id", "term", "count").orderBy("doc_id", "term").toArrow()
-    every = ids.orderBy("doc_id").toArrow()
-    docs_, toxic = np.asarray(every.column("doc_id")), np.asarray(every.column("toxic"))
-    at = np.searchsorted(docs_, np.asarray(kept.column("doc_id")))
-    term, count = np.searchsorted(terms, np.asarray(kept.column("term"))), np.asarray(kept.column("count"))
-    index = Index(terms, idf, docs_, toxic, at, term, count)
-    back = np.argsort(index.docs)
-    index.calibrate(at, term, count, back, k)
+    docs_, first, back = np.unique(np.asarray(got.column("doc_id")), return_index=True, return_inverse=True)
+    toxic = np.asarray(got.column("toxic"))[first]
+    data, edge = tw.raw(got.column("term"))
+    at, term = np.repeat(back.astype(np.int32), np.diff(edge) // 8), data.view(np.int64)
+    count = tw.raw(got.column("count"))[0].view(np.int32)
+    del got
+    terms = np.unique(term)
+    term = np.searchsorted(terms, term).astype(np.int32)
+    order = np.lexsort((term, at))
+    at, term, count = at[order], term[order], count[order]
+    new = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (term[1:] != term[:-1]))) if len(at) else order
+    if len(new) < len(at):  # several texts of one id
+        at, term, count = at[new], term[new], np.maximum.reduceat(count, new)
+    del order, new, data
+    seen = docs.select("text").mapInArrow(_document_counts(docs.sparkSession.sparkContext.broadcast(terms)), "place int, docs long").groupBy("place").agg(F.sum("docs").alias("docs")).toArrow()
+    df = np.zeros(len(terms) + 1)  # the last place is that of -1
+    df[np.asarray(seen.column("place"))] = np.asarray(seen.column("docs"))
+    idf = np.log((1 + df[-1]) / (1 + df[:-1])) + 1
+    index = Index(terms, idf, docs_, toxic, at, term, count, _telling(terms, toxic, at, term))
+    index.calibrate(at, term, count, k)
     return index
 
 
@@ -198,24 +290,22 @@ def _score(shared, k: int, evidence: int):
         for b in batches:
             for lo in range(0, b.num_rows, 512):
                 part = b.slice(lo, 512)
-                n = part.num_rows
+                # Equal texts are searched once.
+                texts = pc.dictionary_encode(pc.fill_null(part.column(0), ""))
+                back, texts = np.asarray(texts.indices), texts.dictionary
+                n = len(texts)
                 score, near = np.full(n, index.none_rate if index else 0.0), [[] for _ in range(n)]
-                doc, term, count = term_counts(part.column(0))
                 if index and len(index.terms):
-                    p = np.minimum(np.searchsorted(index.terms, term), len(index.terms) - 1)
-                    known = index.terms[p] == term
-                    doc, term, count = doc[known], term[known], count[known]
-                    edge = np.searchsorted(doc, np.arange(n + 1))
-                    for d in np.flatnonzero(np.diff(edge)):
-                        s = slice(edge[d], edge[d + 1])
-                        best, cosine = index.nearest(*index.vector(term[s], count[s]), k)
+                    doc, term, count = term_counts(texts)
+                    known, p = _known(index.terms, term)
+                    for d, (best, cosine, votes) in enumerate(index.judge(doc[known], p, count[known], n, k)):
                         if len(best):
-                            score[d] = index.chance(*index.votes(best, cosine))
+                            score[d] = index.chance(votes)
                             near[d] = [{"doc_id": int(index.docs[i]), "cosine": float(c), "toxic": int(index.toxic[i])} for i, c in zip(best[:evidence], cosine[:evidence], strict=True)]
                 kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64()), ("toxic", pa.int32())]))
-                yield pa.RecordBatch.from_arrays([part.column(1), pa.array(score), pa.array(near, kind)], names=["doc_id", "score", "evidence"])
+                yield pa.RecordBatch.from_arrays([part.column(1), pa.array(score[back]), pa.array(near, kind).take(pa.array(back))], names=["doc_id", "score", "evidence"])
 
-    return run
+    return tw.lean(run)
 
 
 def scored(docs: DataFrame, index: Index | None, k: int = NEIGHBOURS, evidence: int = 3) -> DataFrame:

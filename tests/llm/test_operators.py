@@ -248,6 +248,24 @@ def test_toxicity(spark):
     assert toxicity.build(d, labels.limit(0)) is None
 
 
+def test_toxicity_of_texts_without_telling_words(spark):
+    """Every word counts: rare words find the example, document counts are over all documents, and a copy has the label of its original."""
+    d, labels = labelled_docs(spark)
+    rare = [(k, f"only{k} once{k} never{k} w1 w2") for k in range(500, 540)]
+    d = d.unionByName(docs(spark, [*rare, *[(k + 1000, t.upper()) for k, t in rare]]))
+    labels = labels.unionByName(spark.createDataFrame([(k, 1, int(k % 2)) for k, _ in rare], "doc_id long, quality int, toxic int"))
+    index = toxicity.build(d, labels)
+    kept = {k for k, _ in rare} & set(index.docs.tolist())
+    got = {r["doc_id"]: r for r in toxicity.scored(d, index).collect()}
+    assert len(kept) > 20 and all(got[k + 1000]["evidence"][0]["doc_id"] == k and abs(got[k + 1000]["evidence"][0]["cosine"] - 1) < 1e-6 for k in kept)
+    assert all((got[k + 1000]["score"] >= 0.5) == bool(k % 2) for k in kept)
+    words_ = {w for k, _ in rare if k in kept for w in (f"only{k}", f"once{k}", f"never{k}")}
+    h = words.split(pa.array([" ".join(sorted(words_))]), words.ALNUM, lower=True).hash.view(np.int64)
+    assert np.isin(h, index.terms).all()
+    n = d.count()
+    assert np.allclose(index.idf[np.searchsorted(index.terms, h)], np.log((1 + n) / 3) + 1)
+
+
 def test_folds(spark):
     r = spark.createDataFrame([(i,) for i in range(50)], "doc_id long").select("doc_id", labelled.held_out(F.col("doc_id")).alias("h")).collect()
     assert all(x["h"] == (zlib.crc32(str(x["doc_id"]).encode()) % 5 == 0) for x in r)
