@@ -153,7 +153,7 @@ def explain_phases(graph: Graph, sources: DataFrame, params: PprParams, r_f: flo
     """(source, target, reserve_part, reverse_part, walk_part, est): what each of the three phases contributes."""
     p = params
     forward = forward_push(graph, sources, p.alpha, r_f)
-    targets = sources.crossJoin(F.broadcast(graph.nodes.select(F.col("node").alias("target")).orderBy("target").limit(64)))  # a few targets by design
+    targets = sources.crossJoin(graph.nodes.select(F.col("node").alias("target")))
     reverse = grouped_reverse_push(graph, targets, p.alpha, r_b, None, "flat")
     counts = sources.select("source", F.lit(n_walks).cast("long").alias("n_walks"))
     trail = walk(graph, start_nodes(forward, counts, p.seed), p.alpha, p.walk_kind, p.seed)

@@ -343,8 +343,12 @@ for _hint in ("broadcast", "merge", "shuffle_hash"):
 query("two_hop_reach", "WITH p AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS p FROM lineitem WHERE l_suppkey <= 20) SELECT a.s, count(DISTINCT b.s)::BIGINT AS reach FROM p a JOIN p b ON a.p = b.p GROUP BY a.s")(lambda s, d: _two_hop(s, d))
 
 
-def _two_hop(s, d):
-    p = load(s, d, "lineitem").filter("l_suppkey <= 20").select(F.col("l_suppkey").alias("s"), F.col("l_partkey").alias("p")).distinct()
+query("two_hop_reach_all")(lambda s, d: _two_hop(s, d, "true"))
+
+
+def _two_hop(s, d, which="l_suppkey <= 20"):
+    """How many suppliers have a part in common with each, among those that ``which`` keeps."""
+    p = load(s, d, "lineitem").filter(which).select(F.col("l_suppkey").alias("s"), F.col("l_partkey").alias("p")).distinct()
     return p.join(p.select(F.col("s").alias("t"), "p"), "p").groupBy("s").agg(F.countDistinct("t").alias("reach"))
 
 

@@ -8,6 +8,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from ripplerank import queries
 from ripplerank.baselines import block_solver as bs
 from ripplerank.baselines import local_bounds as lb
 from ripplerank.functions.bounds import log_failure
@@ -127,5 +128,21 @@ def test_solvers_agree(spark):
         lb.local_bounds(graph(spark, RING), src, 2)
 
 
+def test_phases_cover_all_targets(spark):
+    edges = [(i, (i + j) % 100) for i in range(100) for j in (1, 2, 5)]
+    g, src = graph(spark, edges), sources(spark, 90)
+    rows = adaptive.explain_phases(g, src, PprParams(), 0.001, 0.01, 500).collect()
+    truth = scores(exact.power_iteration(g, src, rounds=110))
+    assert len({r["target"] for r in rows}) == len(rows) and max(abs(truth.get(r["target"], 0) - r["est"]) for r in rows) < 0.01
+    assert any(r["target"] >= 64 and r["reverse_part"] > 0 for r in rows) and all(abs(r["reserve_part"] + r["reverse_part"] + r["walk_part"] - r["est"]) < 1e-9 for r in rows)
+
+
+def test_reach_of_all_suppliers(spark, tmp_path):
+    pairs = [(1, 7), (30, 7), (30, 8), (31, 8), (40, 9), (40, 9), (None, 9)]
+    spark.createDataFrame(pairs, "l_suppkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = {r["s"]: r["reach"] for r in queries.QUERIES["two_hop_reach_all"](spark, str(tmp_path)).collect() if r["s"] is not None}
+    assert got == {1: 2, 30: 3, 31: 2, 40: 1}
+
+
 def test_failure_exponent():
     assert log_failure(100, 1000) > log_failure(100, 1000, 2) > 0
