@@ -31,7 +31,10 @@ def _relax(graph: Graph, visited: DataFrame, alpha: float, rounds: int) -> DataF
 
 
 def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, tau: float = 1e-5, most_rounds: int = 8, sweeps: int = 12) -> DataFrame:
-    """(source, rank, node, score, low, high); scores are deg * h, proportional to the exact ones."""
+    """(source, rank, node, score, low, high, certified); scores are deg * h, proportional to the exact ones.
+
+    A source is certified once the bounds tell its k nodes from all others, up to ``tau``; rounds can run out before.
+    """
     if graph.directed:
         raise ValueError("local bounds need an undirected graph")
     top_deg = graph.nodes.agg(F.max("out_deg")).first()[0]
@@ -54,9 +57,10 @@ def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, t
         kth = cand.filter(F.col("rank") == k).select("source", low.alias("kth"))
         rival = cand.filter(F.col("rank") > k).groupBy("source").agg(F.max(high).alias("rival"))
         left = sources.join(kth, "source", "left").join(rival, "source", "left").join(seen.groupBy("source").agg(F.max("top").alias("top")), "source", "left")
-        open_ = left.filter(F.coalesce(F.col("kth"), F.lit(0.0)) + tau < F.greatest(F.coalesce("rival", F.lit(0.0)), F.col("top") * top_deg)).count()
+        apart = left.select("source", (F.coalesce(F.col("kth"), F.lit(0.0)) + tau >= F.greatest(F.coalesce("rival", F.lit(0.0)), F.col("top") * top_deg)).alias("certified"))
+        open_ = apart.filter("not certified").count()
         if not open_ or (now == size and seen.agg(F.max(high - low)).first()[0] < tau):
             break
         size = now
     out = ranked(seen.withColumn("score", F.col("deg") * (F.col("low") + F.col("high")) / 2), k)
-    return out.select("source", "rank", "node", "score", (F.col("deg") * F.col("low")).alias("low"), (F.col("deg") * F.col("high")).alias("high"))
+    return out.join(apart, "source").select("source", "rank", "node", "score", (F.col("deg") * F.col("low")).alias("low"), (F.col("deg") * F.col("high")).alias("high"), "certified")

@@ -144,5 +144,14 @@ def test_reach_of_all_suppliers(spark, tmp_path):
     assert got == {1: 2, 30: 3, 31: 2, 40: 1}
 
 
+def test_local_bounds_say_if_certain(spark):
+    edges = [(i, i % 5 + 100) for i in range(30)] + [(100, 101), (101, 102), (102, 103), (103, 104)]
+    g, src = graph(spark, edges, directed=False), sources(spark, 3)
+    early, late = (lb.local_bounds(g, src, 2, most_rounds=r).collect() for r in (1, 8))
+    assert {r["certified"] for r in early} == {False} and {r["certified"] for r in late} == {True}
+    truth = exact.ranked(exact.power_iteration(g, src, rounds=110)).filter("rank <= 2").collect()
+    assert {r["node"] for r in late} == {r["node"] for r in truth}
+
+
 def test_failure_exponent():
     assert log_failure(100, 1000) > log_failure(100, 1000, 2) > 0
