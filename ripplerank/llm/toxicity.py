@@ -4,10 +4,16 @@ The examples are labelled texts outside the held-out fold, at most
 ``MOST_EXAMPLES`` of them. Texts are TF-IDF vectors over all words of the
 examples, with document counts over all documents, scaled to length one. A
 word that no example has adds to no product and is left out of a text's
-length, which divides all its cosines alike. The cosine with the examples is
-exact: the words that most examples have are columns of a matrix, the others
-are posting lists, and the sum of both in single precision leaves only
-examples within its error of the k-th to be computed in double precision.
+length, which divides all its cosines alike.
+
+The search is exact, over a block-max inverted index. Equal vectors are one;
+vectors of like direction form a block, which keeps the largest weight of each
+word. A text meets the block of its largest bound first, and then only blocks
+whose bound, the product with those largest weights, reaches the k-th best so
+far: those of other languages rarely do. Within a block the words that most
+vectors have are columns of a matrix, the others are posting lists, and the
+sum of both in single precision leaves only vectors within its error of the
+k-th to be computed in double precision.
 
 Two votes of the k nearest, weighted by cosine, are turned into a chance by
 one logistic curve: among all words, and among the words that tell the two
@@ -43,10 +49,12 @@ NEIGHBOURS = 15
 CENTRE = (-4.0, 8.0, 0.0, 8.0, 0.0)
 #: About as many examples fit the curve.
 MOST_CALIBRATION = 4000
-#: So many words of the most examples are columns of a matrix.
+#: So many words that most vectors of a cluster have are columns of its matrix.
 HEAD = 512
-#: Texts searched at once.
-TEXTS = 64
+#: Clusters that the examples' vectors fall into.
+CLUSTERS = 8
+#: Texts multiplied with a cluster at once.
+TEXTS = 32
 #: More than single precision can be off by in a cosine.
 MARGIN = 1e-4
 
@@ -109,31 +117,96 @@ def _runs(start: np.ndarray, size: np.ndarray) -> np.ndarray:
     return np.arange(size.sum()) + np.repeat(start - (np.cumsum(size) - size), size)
 
 
+def clusters(at: np.ndarray, term: np.ndarray, weight: np.ndarray, n: int, terms: int) -> np.ndarray:
+    """A cluster for each of n vectors, by their directions over the commonest terms; a vector without any is in the first."""
+    common = np.sort(np.argsort(-np.bincount(term, minlength=terms), kind="stable")[:HEAD])
+    column = np.full(terms, -1, np.int32)
+    column[common] = np.arange(len(common))
+    inside = column[term] >= 0
+    x = np.zeros((n, max(1, len(common))), np.float32)
+    x[at[inside], column[term[inside]]] = weight[inside]
+    x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-9)
+    rng, centre, near = np.random.default_rng(11), x[:1], np.full(n, 2.0)
+    while len(centre) < min(CLUSTERS, n):  # far vectors are likelier to start a cluster
+        near = np.minimum(near, np.maximum(1 - x @ centre[-1], 0))
+        if near.sum() < 1e-6:
+            break
+        centre = np.vstack([centre, x[rng.choice(n, p=near / near.sum())]])
+    for _ in range(8):
+        of = np.argmax(x @ centre.T, axis=1) if n else np.zeros(0, np.int64)
+        sums = np.stack([x[of == c].sum(axis=0) if (of == c).any() else centre[c] for c in range(len(centre))]) if n else centre
+        centre = sums / np.maximum(np.linalg.norm(sums, axis=1, keepdims=True), 1e-9)
+    return of.astype(np.int16)
+
+
+class Block:
+    """Vectors of one cluster: a matrix of its commonest terms, posting lists of the others."""
+
+    def __init__(self, vectors: np.ndarray, at: np.ndarray, term: np.ndarray, weight: np.ndarray, terms: int):
+        """``vectors`` are the cluster's vectors in the index; ``at`` counts within them."""
+        self.vectors = vectors
+        common = np.sort(np.argsort(-np.bincount(term, minlength=terms), kind="stable")[:HEAD])
+        self.column = np.full(terms, -1, np.int16)
+        self.column[common] = np.arange(len(common))
+        column = self.column[term]
+        inside = column >= 0
+        self.head = np.zeros((len(vectors), len(common)), np.float32)
+        self.head[at[inside], column[inside]] = weight[inside]
+        rest = np.flatnonzero(~inside)
+        rest = rest[np.argsort(term[rest], kind="stable")]
+        self.list_row, self.list_weight = at[rest].astype(np.min_scalar_type(len(vectors))), weight[rest]
+        self.lists = np.searchsorted(term[rest], np.arange(terms + 1)).astype(np.int32)
+
+    def rough(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray) -> np.ndarray:
+        """Products of texts with the cluster's vectors, in single precision."""
+        many, n = len(edge) - 1, len(self.vectors)
+        at, column = np.repeat(np.arange(many), np.diff(edge)), self.column[p]
+        inside = column >= 0
+        dense = np.zeros((many, self.head.shape[1]), np.float32)
+        dense[at[inside], column[inside]] = w[inside]
+        out = dense @ self.head.T
+        rare = np.flatnonzero(~inside)
+        start = self.lists[p[rare]]
+        size = self.lists[p[rare] + 1] - start
+        if size.any():
+            post = _runs(start, size)
+            key = np.repeat(at[rare] * n, size) + self.list_row[post]
+            out += np.bincount(key, np.repeat(w[rare].astype(np.float32), size) * self.list_weight[post], minlength=many * n).reshape(many, n)
+        return out
+
+
 class Index:
-    """Unit vectors of the examples: a matrix of the commonest terms, posting lists of the others, and each example's own terms."""
+    """Unit vectors of the examples, in clusters with the largest weight of every term.
 
-    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray, chosen: np.ndarray | None = None):
+    Equal vectors are held once, with the examples that have them.
+    """
+
+    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray, chosen: np.ndarray | None = None, cluster: np.ndarray | None = None):
         """``at`` and ``term`` are positions in ``docs`` and ``terms``, ordered by both; ``chosen`` are the positions of the telling terms."""
         self.terms, self.idf, self.docs, self.toxic = terms, idf, docs, toxic
         weight = (1 + np.log(count.astype(np.float64))) * idf[term]
         weight = (weight / np.sqrt(np.bincount(at, weight * weight, minlength=len(docs)))[at]).astype(np.float32)
         self.row_term, self.row_weight, self.row_count = term.astype(np.int32), weight, count.astype(np.min_scalar_type(count.max(initial=0)))
         self.rows = np.searchsorted(at, np.arange(len(docs) + 1))
-        # The first example with the same terms and counts: equal vectors are multiplied once.
         run = np.append(np.uint64(0), np.cumsum(tw.mix(term.astype(np.uint64) * np.uint64(1 << 32) + count.astype(np.uint64))))
-        _, first, back = np.unique(run[self.rows[1:]] - run[self.rows[:-1]], return_index=True, return_inverse=True)
-        self.same = first[back]
-        self.column = np.full(len(terms), -1, np.int32)
-        common = np.sort(np.argsort(-np.bincount(term, minlength=len(terms)), kind="stable")[:HEAD])
-        self.column[common] = np.arange(len(common))
-        column = self.column[term]
-        inside = column >= 0
-        self.head = np.zeros((len(docs), len(common)), np.float32)
-        self.head[at[inside], column[inside]] = weight[inside]
-        rest = np.flatnonzero(~inside)
-        rest = rest[np.argsort(term[rest], kind="stable")]
-        self.list_row, self.list_weight = at[rest].astype(np.min_scalar_type(len(docs))), weight[rest]
-        self.lists = np.searchsorted(term[rest], np.arange(len(terms) + 1))
+        _, self.first, self.same = np.unique(run[self.rows[1:]] - run[self.rows[:-1]], return_index=True, return_inverse=True)
+        # The examples of each vector, in order.
+        self.members = np.argsort(self.same, kind="stable")
+        self.member = np.searchsorted(self.same[self.members], np.arange(len(self.first) + 1))
+        size = np.diff(self.rows)[self.first]
+        post = _runs(self.rows[self.first], size)
+        v, t, w = np.repeat(np.arange(len(self.first)), size), term[post], weight[post]
+        self.cluster = clusters(v, t, w, len(self.first), len(terms)) if cluster is None else cluster
+        count_of = int(self.cluster.max(initial=0)) + 1
+        self.most = np.zeros((len(terms), count_of), np.float32)
+        np.maximum.at(self.most, (t, self.cluster[v]), w)
+        place = np.zeros(len(self.first), np.int64)
+        self.blocks = []
+        for c in range(count_of):
+            vectors = np.flatnonzero(self.cluster == c)
+            place[vectors] = np.arange(len(vectors))
+            mine = self.cluster[v] == c
+            self.blocks.append(Block(vectors, place[v[mine]], t[mine], w[mine], len(terms)))
         #: The same examples over the telling terms alone, and the places there of this index's terms.
         self.telling, self.chosen, self.told = None, chosen, np.full(len(terms), -1, np.int32)
         if chosen is not None:
@@ -145,12 +218,12 @@ class Index:
     def __getstate__(self):
         """What a worker builds the index from again: a fraction of its size."""
         own = self.row_term, self.row_count
-        return self.terms, self.idf, self.docs, self.toxic, np.diff(self.rows), [(pa.compress(np.ascontiguousarray(x), "zstd", asbytes=True), x.dtype, x.nbytes) for x in own], self.chosen, self.none_rate, self.curve
+        return self.terms, self.idf, self.docs, self.toxic, np.diff(self.rows), [(pa.compress(np.ascontiguousarray(x), "zstd", asbytes=True), x.dtype, x.nbytes) for x in own], self.chosen, self.cluster, self.none_rate, self.curve
 
     def __setstate__(self, state):
-        terms, idf, docs, toxic, size, own, chosen, none_rate, curve = state
+        terms, idf, docs, toxic, size, own, chosen, cluster, none_rate, curve = state
         term, count = (np.frombuffer(pa.decompress(x, n, "zstd"), kind) for x, kind, n in own)
-        self.__init__(terms, idf, docs, toxic, np.repeat(np.arange(len(docs), dtype=np.int32), size), term, count, chosen)
+        self.__init__(terms, idf, docs, toxic, np.repeat(np.arange(len(docs), dtype=np.int32), size), term, count, chosen, cluster)
         self.none_rate, self.curve = none_rate, curve
 
     @property
@@ -166,38 +239,65 @@ class Index:
         """The k examples of largest positive cosine, ties by order in the index."""
         return next(self.search(np.array([0, len(p)]), p, w, k, [without]))
 
+    def _candidates(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int) -> list[np.ndarray]:
+        """For each text, vectors among which the k nearest are.
+
+        No vector of a cluster can be nearer than the products with its largest
+        weights add up to: clusters whose bound is below the k-th so far are
+        passed over.
+        """
+        many, size = len(edge) - 1, np.diff(edge)
+        top = np.zeros((many, len(self.blocks)))
+        some = np.flatnonzero(size)
+        if len(some):
+            top[some] = np.add.reduceat(w[:, None] * self.most[p], edge[some], axis=0)
+        least, found = np.zeros(many), [[] for _ in range(many)]
+        kept = np.zeros((many, 0), np.float32)
+        home = np.argmax(top, axis=1)
+        for late in (False, True):
+            for c, block in enumerate(self.blocks):
+                which = np.flatnonzero((home != c) & (top[:, c] > 0) & (top[:, c] >= least - MARGIN) if late else (home == c) & (top[:, c] > 0))
+                for lo in range(0, len(which), TEXTS):
+                    texts = which[lo : lo + TEXTS]
+                    post = _runs(edge[texts], size[texts])
+                    s = block.rough(np.append(0, np.cumsum(size[texts])), p[post], w[post])
+                    best = np.partition(s, s.shape[1] - k, axis=1)[:, s.shape[1] - k :] if s.shape[1] > k else s
+                    if kept.shape[1] == 0:
+                        kept = np.zeros((many, k), np.float32)
+                    kept[texts] = np.sort(np.concatenate([kept[texts], best], axis=1), axis=1)[:, -k:]
+                    least[texts] = kept[texts, 0]
+                    t, x = np.nonzero((s > 0) & (s >= (least[texts] - MARGIN)[:, None]))
+                    cuts = np.searchsorted(t, np.arange(len(texts) + 1))
+                    for i, d in enumerate(texts):
+                        found[d].append((block.vectors[x[cuts[i] : cuts[i + 1]]], s[i, x[cuts[i] : cuts[i + 1]]]))
+        out = []
+        for d, parts in enumerate(found):
+            of, s = (np.concatenate([x[j] for x in parts]) if parts else np.zeros(0, np.int64) for j in (0, 1))
+            out.append(of[s >= least[d] - MARGIN])
+        return out
+
     def search(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int, without=None):
         """``nearest`` of many texts."""
-        n, query = len(self.docs), np.zeros(len(self.terms))
-        for lo in range(0, len(edge) - 1, TEXTS):
-            cut = edge[lo : lo + TEXTS + 1]
-            many = len(cut) - 1
-            column = self.column[p[cut[0] : cut[-1]]]
-            at, inside = np.repeat(np.arange(many), np.diff(cut)), column >= 0
-            dense = np.zeros((many, self.head.shape[1]), np.float32)
-            dense[at[inside], column[inside]] = w[cut[0] : cut[-1]][inside]
-            rough = dense @ self.head.T
-            for i in range(many):
-                t, q = p[cut[i] : cut[i + 1]], w[cut[i] : cut[i + 1]]
-                rare = self.column[t] < 0
-                start, size = self.lists[t[rare]], self.lists[t[rare] + 1] - self.lists[t[rare]]
-                post = _runs(start, size)
-                s = rough[i]
-                if len(post):
-                    s += np.bincount(self.list_row[post], np.repeat(q[rare], size) * self.list_weight[post], minlength=n)
-                if without is not None and without[lo + i] >= 0:
-                    s[without[lo + i]] = 0
-                least = np.partition(s, n - k)[n - k] if n > k else 0.0
-                best = np.flatnonzero((s > 0) & (s >= least - MARGIN))
-                if not len(best):
-                    yield best, np.zeros(0)
+        query = np.zeros(len(self.terms))
+        for lo in range(0, len(edge) - 1, 4 * TEXTS):
+            cut = edge[lo : lo + 4 * TEXTS + 1]
+            part = slice(cut[0], cut[-1])
+            # A text left out of its own search may be the only example of its vector.
+            for i, of in enumerate(self._candidates(cut - cut[0], p[part], w[part], k if without is None else k + 1)):
+                if not len(of):
+                    yield of, np.zeros(0)
                     continue
-                one, back = np.unique(self.same[best], return_inverse=True)
-                size = self.rows[one + 1] - self.rows[one]
-                post = _runs(self.rows[one], size)
-                query[t] = q
-                cosine = np.add.reduceat(query[self.row_term[post]] * self.row_weight[post], np.cumsum(size) - size)[back]
+                t, own = p[cut[i] : cut[i + 1]], self.first[of]
+                size = self.rows[own + 1] - self.rows[own]
+                post = _runs(self.rows[own], size)
+                query[t] = w[cut[i] : cut[i + 1]]
+                cosine = np.add.reduceat(query[self.row_term[post]] * self.row_weight[post], np.cumsum(size) - size)
                 query[t] = 0
+                size = np.minimum(np.diff(self.member)[of], k + 1)
+                best, cosine = self.members[_runs(self.member[of], size)], np.repeat(cosine, size)
+                if without is not None and without[lo + i] >= 0:
+                    other = best != without[lo + i]
+                    best, cosine = best[other], cosine[other]
                 order = np.lexsort((best, -np.round(cosine, 12)))[:k]
                 yield best[order], cosine[order]
 
