@@ -63,7 +63,9 @@ def term_counts(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(text, term, count) of the distinct terms of each text."""
     w = tw.split(texts, tw.ALNUM, lower=True)
     doc = w.doc
-    order = np.lexsort((w.hash, doc))
+    bits = np.uint64(max(1, len(texts).bit_length()))
+    # One key of the text and the hash's upper bits: a single sort.
+    order = np.argsort(doc.astype(np.uint64) << (np.uint64(64) - bits) | w.hash >> bits)
     doc, term = doc[order], w.hash[order]
     edge = np.ones(len(doc), bool)
     edge[1:] = (doc[1:] != doc[:-1]) | (term[1:] != term[:-1])
