@@ -54,7 +54,7 @@ HEAD = 512
 #: Clusters that the examples' vectors fall into.
 CLUSTERS = 8
 #: Texts multiplied with a cluster at once.
-TEXTS = 32
+TEXTS = 64
 #: More than single precision can be off by in a cosine.
 MARGIN = 1e-4
 
@@ -183,32 +183,39 @@ class Index:
     Equal vectors are held once, with the examples that have them.
     """
 
-    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray, chosen: np.ndarray | None = None, cluster: np.ndarray | None = None):
-        """``at`` and ``term`` are positions in ``docs`` and ``terms``, ordered by both; ``chosen`` are the positions of the telling terms."""
+    def __init__(self, terms: np.ndarray, idf: np.ndarray, docs: np.ndarray, toxic: np.ndarray, at: np.ndarray, term: np.ndarray, count: np.ndarray, chosen: np.ndarray | None = None, known: tuple | None = None):
+        """``at`` and ``term`` are positions in ``docs`` and ``terms``, ordered by both; ``chosen`` are the positions of the telling terms; ``known`` spares what another worker has found."""
         self.terms, self.idf, self.docs, self.toxic = terms, idf, docs, toxic
         weight = (1 + np.log(count.astype(np.float64))) * idf[term]
-        weight = (weight / np.sqrt(np.bincount(at, weight * weight, minlength=len(docs)))[at]).astype(np.float32)
-        self.row_term, self.row_weight, self.row_count = term.astype(np.int32), weight, count.astype(np.min_scalar_type(count.max(initial=0)))
+        weight /= np.sqrt(np.bincount(at, weight * weight, minlength=len(docs)))[at]
+        self.row_term, self.row_weight, self.row_count = term.astype(np.int32), weight.astype(np.float32), count.astype(np.min_scalar_type(count.max(initial=0)))
+        del weight
         self.rows = np.searchsorted(at, np.arange(len(docs) + 1))
-        run = np.append(np.uint64(0), np.cumsum(tw.mix(term.astype(np.uint64) * np.uint64(1 << 32) + count.astype(np.uint64))))
-        _, self.first, self.same = np.unique(run[self.rows[1:]] - run[self.rows[:-1]], return_index=True, return_inverse=True)
+        if known is None:
+            run = np.append(np.uint64(0), np.cumsum(tw.mix(term.astype(np.uint64) * np.uint64(1 << 32) + count.astype(np.uint64))))
+            _, self.first, self.same = np.unique(run[self.rows[1:]] - run[self.rows[:-1]], return_index=True, return_inverse=True)
+            del run
+        else:
+            self.first, self.same, self.cluster = known
         # The examples of each vector, in order.
         self.members = np.argsort(self.same, kind="stable")
         self.member = np.searchsorted(self.same[self.members], np.arange(len(self.first) + 1))
         size = np.diff(self.rows)[self.first]
-        post = _runs(self.rows[self.first], size)
-        v, t, w = np.repeat(np.arange(len(self.first)), size), term[post], weight[post]
-        self.cluster = clusters(v, t, w, len(self.first), len(terms)) if cluster is None else cluster
+        if known is None:
+            post = _runs(self.rows[self.first], size)
+            self.cluster = clusters(np.repeat(np.arange(len(self.first)), size), self.row_term[post], self.row_weight[post], len(self.first), len(terms))
+            del post
         count_of = int(self.cluster.max(initial=0)) + 1
         self.most = np.zeros((len(terms), count_of), np.float32)
-        np.maximum.at(self.most, (t, self.cluster[v]), w)
-        place = np.zeros(len(self.first), np.int64)
         self.blocks = []
         for c in range(count_of):
             vectors = np.flatnonzero(self.cluster == c)
-            place[vectors] = np.arange(len(vectors))
-            mine = self.cluster[v] == c
-            self.blocks.append(Block(vectors, place[v[mine]], t[mine], w[mine], len(terms)))
+            post = _runs(self.rows[self.first[vectors]], size[vectors])
+            t, w = self.row_term[post], self.row_weight[post]
+            most = np.zeros(len(terms), np.float32)
+            np.maximum.at(most, t, w)
+            self.most[:, c] = most
+            self.blocks.append(Block(vectors, np.repeat(np.arange(len(vectors)), size[vectors]), t, w, len(terms)))
         #: The same examples over the telling terms alone, and the places there of this index's terms.
         self.telling, self.chosen, self.told = None, chosen, np.full(len(terms), -1, np.int32)
         if chosen is not None:
@@ -220,12 +227,12 @@ class Index:
     def __getstate__(self):
         """What a worker builds the index from again: a fraction of its size."""
         own = self.row_term, self.row_count
-        return self.terms, self.idf, self.docs, self.toxic, np.diff(self.rows), [(pa.compress(np.ascontiguousarray(x), "zstd", asbytes=True), x.dtype, x.nbytes) for x in own], self.chosen, self.cluster, self.none_rate, self.curve
+        return self.terms, self.idf, self.docs, self.toxic, np.diff(self.rows), [(pa.compress(np.ascontiguousarray(x), "zstd", asbytes=True), x.dtype, x.nbytes) for x in own], self.chosen, (self.first, self.same, self.cluster), self.none_rate, self.curve
 
     def __setstate__(self, state):
-        terms, idf, docs, toxic, size, own, chosen, cluster, none_rate, curve = state
+        terms, idf, docs, toxic, size, own, chosen, known, none_rate, curve = state
         term, count = (np.frombuffer(pa.decompress(x, n, "zstd"), kind) for x, kind, n in own)
-        self.__init__(terms, idf, docs, toxic, np.repeat(np.arange(len(docs), dtype=np.int32), size), term, count, chosen, cluster)
+        self.__init__(terms, idf, docs, toxic, np.repeat(np.arange(len(docs), dtype=np.int32), size), term, count, chosen, known)
         self.none_rate, self.curve = none_rate, curve
 
     @property
@@ -239,10 +246,10 @@ class Index:
 
     def nearest(self, p: np.ndarray, w: np.ndarray, k: int, without: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """The k examples of largest positive cosine, ties by order in the index."""
-        return next(self.search(np.array([0, len(p)]), p, w, k, [without]))
+        return self.search(np.array([0, len(p)]), p, w, k, np.array([without]))[1:]
 
-    def _candidates(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int) -> list[np.ndarray]:
-        """For each text, vectors among which the k nearest are.
+    def _candidates(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """(text, vector), in order of texts: among these vectors the k nearest are.
 
         No vector of a cluster can be nearer than the products with its largest
         weights add up to: clusters whose bound is below the k-th so far are
@@ -253,7 +260,7 @@ class Index:
         some = np.flatnonzero(size)
         if len(some):
             top[some] = np.add.reduceat(w[:, None] * self.most[p], edge[some], axis=0)
-        least, found = np.zeros(many), [[] for _ in range(many)]
+        least, found = np.zeros(many), []
         kept = np.zeros((many, 0), np.float32)
         home = np.argmax(top, axis=1)
         for late in (False, True):
@@ -268,58 +275,70 @@ class Index:
                         kept = np.zeros((many, k), np.float32)
                     kept[texts] = np.sort(np.concatenate([kept[texts], best], axis=1), axis=1)[:, -k:]
                     least[texts] = kept[texts, 0]
-                    t, x = np.nonzero((s > 0) & (s >= (least[texts] - MARGIN)[:, None]))
-                    cuts = np.searchsorted(t, np.arange(len(texts) + 1))
-                    for i, d in enumerate(texts):
-                        found[d].append((block.vectors[x[cuts[i] : cuts[i + 1]]], s[i, x[cuts[i] : cuts[i + 1]]]))
-        out = []
-        for d, parts in enumerate(found):
-            of, s = (np.concatenate([x[j] for x in parts]) if parts else np.zeros(0, np.int64) for j in (0, 1))
-            out.append(of[s >= least[d] - MARGIN])
-        return out
-
-    def search(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int, without=None):
-        """``nearest`` of many texts."""
-        query = np.zeros(len(self.terms))
-        for lo in range(0, len(edge) - 1, 4 * TEXTS):
-            cut = edge[lo : lo + 4 * TEXTS + 1]
+                    t, x = np.nonzero(s >= np.maximum(least[texts] - MARGIN, 1e-12)[:, None])
+                    found.append((texts[t], block.vectors[x], s[t, x]))
+        if not found:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        text, vector, s = (np.concatenate(x) for x in zip(*found, strict=True))
+        near = np.flatnonzero(s >= least[text] - MARGIN)
+        near = near[np.argsort(text[near], kind="stable")]
+        return text[near], vector[near]
+
+    def search(self, edge: np.ndarray, p: np.ndarray, w: np.ndarray, k: int, without: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(text, example, cosine): ``nearest`` of many texts, in order of texts; ``without`` is an example that a text leaves out, or -1."""
+        query, out = np.zeros(len(self.terms)), []
+        for lo in range(0, len(edge) - 1, 2 * TEXTS):
+            cut = edge[lo : lo + 2 * TEXTS + 1]
             part = slice(cut[0], cut[-1])
             # A text left out of its own search may be the only example of its vector.
-            for i, of in enumerate(self._candidates(cut - cut[0], p[part], w[part], k if without is None else k + 1)):
-                if not len(of):
-                    yield of, np.zeros(0)
-                    continue
-                t, own = p[cut[i] : cut[i + 1]], self.first[of]
-                size = self.rows[own + 1] - self.rows[own]
-                post = _runs(self.rows[own], size)
-                query[t] = w[cut[i] : cut[i + 1]]
-                cosine = np.add.reduceat(query[self.row_term[post]] * self.row_weight[post], np.cumsum(size) - size)
-                query[t] = 0
-                size = np.minimum(np.diff(self.member)[of], k + 1)
-                best, cosine = self.members[_runs(self.member[of], size)], np.repeat(cosine, size)
-                if without is not None and without[lo + i] >= 0:
-                    other = best != without[lo + i]
-                    best, cosine = best[other], cosine[other]
-                order = np.lexsort((best, -np.round(cosine, 12)))[:k]
-                yield best[order], cosine[order]
-
-    def votes(self, best: np.ndarray, score: np.ndarray) -> tuple[float, float]:
-        if not len(best):
-            return 0.0, 0.0
-        equal = score >= 1 - 1e-6
-        if equal.any():
-            best, score = best[equal], score[equal]
-        return float((score * self.toxic[best]).sum() / (score.sum() + 0.25)), float(score[0])
-
-    def judge(self, doc: np.ndarray, p: np.ndarray, count: np.ndarray, n: int, k: int, without=None):
-        """For each of n texts, its nearest examples, their cosines, and the votes over all and over the telling terms."""
+            text, of = self._candidates(cut - cut[0], p[part], w[part], k if without is None else k + 1)
+            if not len(of):
+                continue
+            own = self.first[of]
+            size = self.rows[own + 1] - self.rows[own]
+            ends = np.cumsum(size)
+            post = _runs(self.rows[own], size)
+            term, product = self.row_term[post], self.row_weight[post].astype(np.float64)
+            edges = np.append(0, ends)[np.searchsorted(text, np.arange(len(cut)))]
+            for i in range(len(cut) - 1):
+                if edges[i] < edges[i + 1]:
+                    t = p[cut[i] : cut[i + 1]]
+                    query[t] = w[cut[i] : cut[i + 1]]
+                    product[edges[i] : edges[i + 1]] *= query[term[edges[i] : edges[i + 1]]]
+                    query[t] = 0
+            cosine = np.add.reduceat(product, ends - size)
+            size = np.minimum(np.diff(self.member)[of], k + 1)
+            text, best, cosine = np.repeat(text, size), self.members[_runs(self.member[of], size)], np.repeat(cosine, size)
+            if without is not None:
+                other = best != without[lo + text]
+                text, best, cosine = text[other], best[other], cosine[other]
+            order = np.lexsort((best, -np.round(cosine, 12), text))
+            text = text[order]
+            place = np.arange(len(text)) - np.searchsorted(text, text)
+            order, text = order[place < k], text[place < k]
+            out.append((text + lo, best[order], cosine[order]))
+        if not out:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
+    def votes(self, text: np.ndarray, best: np.ndarray, score: np.ndarray, n: int) -> np.ndarray:
+        """The toxic share of the nearest by cosine, and the largest cosine, for each of n texts."""
+        top = np.zeros(n)
+        np.maximum.at(top, text, score)
+        votes = np.flatnonzero((score >= 1 - 1e-6) | (top[text] < 1 - 1e-6))
+        text, best, score = text[votes], best[votes], score[votes]
+        total = np.bincount(text, score, minlength=n)
+        return np.column_stack([np.bincount(text, score * self.toxic[best], minlength=n) / (total + 0.25), top])
+
+    def judge(self, doc: np.ndarray, p: np.ndarray, count: np.ndarray, n: int, k: int, without: np.ndarray | None = None):
+        """Nearest examples of n texts, (text, example, cosine), and the votes over all and over the telling terms."""
         told = self.told[p] >= 0
+        near = self.search(*self.vectors(doc, p, count, n), k, without)
         few = self.telling.search(*self.telling.vectors(doc[told], self.told[p[told]], count[told], n), k, without)
-        for (best, score), other in zip(self.search(*self.vectors(doc, p, count, n), k, without), few, strict=True):
-            yield best, score, (*self.votes(best, score), *self.votes(*other))
+        return near, np.hstack([self.votes(*near, n), self.telling.votes(*few, n)])
 
-    def chance(self, votes) -> float:
-        return float(1 / (1 + np.exp(-np.clip(self.curve[0] + np.dot(self.curve[1:], votes), -40, 40))))
+    def chance(self, votes: np.ndarray) -> np.ndarray:
+        return 1 / (1 + np.exp(-np.clip(self.curve[0] + votes @ np.array(self.curve[1:]), -40, 40)))
 
     def calibrate(self, at: np.ndarray, term: np.ndarray, count: np.ndarray, k: int) -> None:
         """Fits the curve to examples, each searched without itself; the examples come in order of id, so every n-th is a fair part."""
@@ -327,16 +346,14 @@ class Index:
         place = np.full(len(self.docs), -1)
         place[chosen] = np.arange(len(chosen))
         s = place[at] >= 0
-        x, y, none = [], [], []
-        for d, (best, _, votes) in zip(chosen, self.judge(place[at[s]], term[s], count[s], len(chosen), k, chosen), strict=True):
-            (y if len(best) else none).append(int(self.toxic[d]))
-            if len(best):
-                x.append(votes)
-        self.none_rate = float((sum(none) + 0.5) / (len(none) + 10.0))
-        if len(set(y)) < 2:
+        near, votes = self.judge(place[at[s]], term[s], count[s], len(chosen), k, chosen)
+        found = np.bincount(near[0], minlength=len(chosen)) > 0
+        mark = self.toxic[chosen].astype(float)
+        self.none_rate = float((mark[~found].sum() + 0.5) / ((~found).sum() + 10.0))
+        y = mark[found]
+        if len(set(y.tolist())) < 2:
             return
-        x = np.column_stack([np.ones(len(x)), np.array(x)])
-        y, w = np.array(y, float), np.array(CENTRE)
+        x, w = np.column_stack([np.ones(len(y)), votes[found]]), np.array(CENTRE)
         ridge = np.diag([0.01, 0.01, 0.1, 0.01, 0.1])
         for _ in range(60):
             s = 1 / (1 + np.exp(-np.clip(x @ w, -40, 40)))
@@ -360,23 +377,25 @@ def build(docs: DataFrame, labels: DataFrame, most: int = MOST_EXAMPLES, k: int
     marks = labelled.training(labels.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic"), "toxic")
     marks = labelled.sample(marks, most, seed)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(marks), "doc_id").select("text", "doc_id", F.col("toxic").cast("int").alias("toxic"))
-    got = rows.mapInArrow(tw.lean(_packed), "doc_id long, toxic int, term binary, count binary").toArrow()
+    got = rows.mapInArrow(tw.lean(_packed), "doc_id long, toxic int, term binary, count binary").toArrow().sort_by("doc_id")
     if not got.num_rows:
         return None
     docs_, first, back = np.unique(np.asarray(got.column("doc_id")), return_index=True, return_inverse=True)
     toxic = np.asarray(got.column("toxic"))[first]
     data, edge = tw.raw(got.column("term"))
     at, term = np.repeat(back.astype(np.int32), np.diff(edge) // 8), data.view(np.int64)
-    count = tw.raw(got.column("count"))[0].view(np.int32)
-    del got
     terms = np.unique(term)
     term = np.searchsorted(terms, term).astype(np.int32)
+    del data, edge
+    count = tw.raw(got.column("count"))[0].view(np.int32)
     order = np.lexsort((term, at))
     at, term, count = at[order], term[order], count[order]
-    new = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (term[1:] != term[:-1]))) if len(at) else order
+    del got, order, back
+    new = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (term[1:] != term[:-1]))) if len(at) else np.zeros(0, np.int64)
     if len(new) < len(at):  # several texts of one id
         at, term, count = at[new], term[new], np.maximum.reduceat(count, new)
-    del order, new, data
+    del new
+    tw.give_back()
     seen = docs.select("text").mapInArrow(_document_counts(docs.sparkSession.sparkContext.broadcast(terms)), "place int, docs long").groupBy("place").agg(F.sum("docs").alias("docs")).toArrow()
     df = np.zeros(len(terms) + 1)  # the last place is that of -1
     df[np.asarray(seen.column("place"))] = np.asarray(seen.column("docs"))
@@ -386,6 +405,16 @@ def build(docs: DataFrame, labels: DataFrame, most: int = MOST_EXAMPLES, k: int
     return index
 
 
+def _evidence(index: Index | None, near, n: int, most: int) -> pa.Array:
+    """The first ``most`` neighbours of each of n texts."""
+    text, best, cosine = near if near else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
+    keep = np.arange(len(text)) - np.searchsorted(text, text) < most
+    text, best, cosine = text[keep], best[keep], cosine[keep]
+    docs, toxic = (index.docs[best], index.toxic[best]) if index else (best, best)
+    rows = pa.StructArray.from_arrays([pa.array(docs, pa.int64()), pa.array(cosine, pa.float64()), pa.array(toxic.astype(np.int32), pa.int32())], names=["doc_id", "cosine", "toxic"])
+    return pa.ListArray.from_arrays(pa.array(np.searchsorted(text, np.arange(n + 1)), pa.int32()), rows)
+
+
 def _score(shared, k: int, evidence: int):
     def run(batches):
         index = shared.value
@@ -396,16 +425,14 @@ def _score(shared, k: int, evidence: int):
                 texts = pc.dictionary_encode(pc.fill_null(part.column(0), ""))
                 back, texts = np.asarray(texts.indices), texts.dictionary
                 n = len(texts)
-                score, near = np.full(n, index.none_rate if index else 0.0), [[] for _ in range(n)]
+                score, near = np.full(n, index.none_rate if index else 0.0), None
                 if index and len(index.terms):
                     doc, term, count = term_counts(texts)
                     known, p = _known(index.terms, term)
-                    for d, (best, cosine, votes) in enumerate(index.judge(doc[known], p, count[known], n, k)):
-                        if len(best):
-                            score[d] = index.chance(votes)
-                            near[d] = [{"doc_id": int(index.docs[i]), "cosine": float(c), "toxic": int(index.toxic[i])} for i, c in zip(best[:evidence], cosine[:evidence], strict=True)]
-                kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64()), ("toxic", pa.int32())]))
-                yield pa.RecordBatch.from_arrays([part.column(1), pa.array(score[back]), pa.array(near, kind).take(pa.array(back))], names=["doc_id", "score", "evidence"])
+                    near, votes = index.judge(doc[known], p, count[known], n, k)
+                    found = np.bincount(near[0], minlength=n) > 0
+                    score[found] = index.chance(votes[found])
+                yield pa.RecordBatch.from_arrays([part.column(1), pa.array(score[back]), _evidence(index, near, n, evidence).take(pa.array(back))], names=["doc_id", "score", "evidence"])
 
     return tw.lean(run)
 

@@ -1,48 +1,57 @@
 """Main text of web pages by wrapper induction.
 
-For each host a few reference pages with different markup are parsed and
-their DOM trees aligned pairwise by simple tree matching. A node whose own
-text is the same in the aligned nodes of most references belongs to the
-host's template; what varies is content. Every page of the host is then read
-against that template: template nodes go, and so do elements that by name or
-class are navigation, page headers and footers, sidebars, notices, adverts,
-forms, comments of readers, scripts and styles. That second rule is all there
-is for a host of one page. The text comes from the page's article or main
-element where there is one, else from its body.
-
-Within an article a node counts as template only if nearly all of at least
-``ARTICLE_LEAST`` references agree, so that passages which several articles
-quote stay.
-
-The references are those pages of a host with the least hash in each of
-``REFERENCES`` classes of hashes of the markup: equal pages count once, and
-finding them is a plain aggregation, whatever share of all pages a host has.
-Every page is extracted; references only shape the template.
+Pages are grouped by host, and within a host by layout: the set of its
+sectioning elements with their classes. Of each group a few reference pages
+with different markup are parsed and their DOM trees aligned pairwise by
+simple tree matching. A node whose own text is the same in two aligned nodes
+is a candidate; every page of the group is then read, and a candidate that
+``OUTSIDE`` of the distinct pages have (``INSIDE`` within an article or main
+element, so that passages which several articles quote stay) is template.
+One page more than there are is counted against it: two pages alone can make
+a template around articles, four within. Of a template node its own text
+goes; what varies below it is content.
+
+Elements that by name or role are navigation, page headers and footers,
+sidebars, forms, scripts and styles also go, and those whose class says so.
+Within an article a class counts only on containers and only if it names an
+advert, comments of readers or the like (``SAYS_ADDED``); notices, tags and
+legal lines there go if the template says so. The text comes from all
+outermost article and main elements, else from the body.
+
+References are those pages of a group with the least hash in each of
+``REFERENCES`` classes of hashes of the markup, large pages last; finding
+them and counting pages are plain aggregations, whatever share of all pages
+a host has. Every page is extracted whole.
 
 Nulls: null or empty markup gives an empty text; a null url is the host "".
-Broken markup never raises. Extra columns are dropped.
+Equal pages count once; repeated rows each give a row. Broken, deep or wide
+markup never raises. Extra columns are dropped. An empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
-from collections import Counter
 from html import unescape
 from itertools import combinations
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .exchange import SMALL_BYTES, bytes_at
 from .scratch import cut
 
 REFERENCES = 6
-ARTICLE_LEAST = 5
-#: Most hosts whose templates are broadcast; with more, pages and templates are joined by a shuffle.
-MOST_HOSTS = 100_000
+#: Shares of a group's distinct pages, and one more, that have a template's node.
+OUTSIDE, INSIDE = 0.6, 0.8
+#: Markup of more characters is a reference only where there is no other.
+LARGE = 1 << 18
+#: Cells of an alignment that is traced back in one piece.
+CELLS = 1 << 20
 
 # Element names by their role in HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -56,6 +65,9 @@ SAYS_NOT_TEXT = re.compile(
     r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|breadcrumbs?|sidebar\w*|side|aside|footer|header|masthead|cookies?|consent|gdpr|notice\w*|alert\w*|popup|modal|overlay|newsletter|subscri\w*|sign-?up|login|share|sharing|social\w*|related|recommend\w*|comments?|commentlist|respond|replies|disqus|pagination|pager|toolbar|skip|widget\w*|copyright|legal|disclaimer|tags?)(?:$|[\s_-])",
     re.I,
 )
+#: The same within an article, for containers only.
+SAYS_ADDED = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|sponsor\w*|promo\w*|nav|navigation|menu|breadcrumbs?|sidebar|cookies?|consent|popup|modal|newsletter|subscribe|share|sharing|social|related|comments?|commentlist|disqus|pagination|pager)(?:$|[\s_-])", re.I)
+CONTAINERS = frozenset("div section ul ol dl table aside iframe ins".split())
 ROLES = re.compile(r"""\brole\s*=\s*["']?(?:navigation|banner|contentinfo|complementary|search|form|dialog|alert|menu|menubar)""", re.I)
 HIDDEN = re.compile(r"""\bhidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 TOKEN = re.compile(
@@ -66,23 +78,20 @@ NAMES = re.compile(r"""\b(?:class|id)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))"""
 
 
 class Node:
-    __slots__ = ("tag", "label", "kids", "up", "skip", "path")
+    __slots__ = ("tag", "label", "kids", "up", "skip", "path", "within")
 
     def __init__(self, tag: str, attrs: str, up: Node | None):
         self.tag, self.up, self.kids = tag, up, []
         names = " ".join(a or b or c for a, b, c in NAMES.findall(attrs)) if attrs else ""
         self.label = f"{tag}.{names}" if names else tag
-        inside = up is not None and up.within()
-        self.skip = tag in NOT_TEXT or (tag == "header" and not inside) or bool(names and tag not in ("body", "html", "article", "main") and SAYS_NOT_TEXT.search(names)) or bool(attrs and (ROLES.search(attrs) or HIDDEN.search(attrs)))
+        inside = up is not None and up.within
+        self.within = inside or tag in ("article", "main")
+        named = names and tag not in ("body", "html", "main") and ((tag in CONTAINERS and SAYS_ADDED.search(names)) if inside else SAYS_NOT_TEXT.search(names) if tag != "article" else SAYS_ADDED.search(names))
+        self.skip = tag in NOT_TEXT or (tag == "header" and not inside) or bool(named) or bool(attrs and (ROLES.search(attrs) or HIDDEN.search(attrs)))
         self.path = hash_of(f"{up.path if up else 0}/{self.label}")
 
-    def within(self) -> bool:
-        n = self
-        while n is not None:
-            if n.tag in ("article", "main"):
-                return True
-            n = n.up
-        return False
+    def elements(self) -> list[Node]:
+        return [k for k in self.kids if not isinstance(k, str)]
 
     def own(self) -> str:
         return " ".join("".join(k if isinstance(k, str) else " " for k in self.kids).split())
@@ -92,7 +101,7 @@ class Node:
         while stack:
             n = stack.pop()
             yield n
-            stack.extend(k for k in reversed(n.kids) if not isinstance(k, str))
+            stack.extend(reversed(n.elements()))
 
 
 _paths: dict[str, int] = {}
@@ -159,63 +168,172 @@ def parse(html: str | None) -> Node:
     return root
 
 
-def match(a: Node, b: Node) -> tuple[int, list[tuple[Node, Node]]]:
-    """Size of the largest common top-down tree of a and b that keeps the order of siblings, and its pairs."""
-    if a.label != b.label:
-        return 0, []
-    x, y = [k for k in a.kids if not isinstance(k, str)], [k for k in b.kids if not isinstance(k, str)]
-    pairs = [(a, b)]
-    # Equal heads and tails of leaves align one to one without the table.
-    size = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
-    part: dict[tuple[int, int], tuple[int, list]] = {}
-    for i, p in enumerate(x):
-        row, above = size[i + 1], size[i]
-        for j, q in enumerate(y):
-            best = above[j + 1] if above[j + 1] >= row[j] else row[j]
-            if p.label == q.label:
-                w = part[i, j] = match(p, q) if p.kids or q.kids else (1, [(p, q)])
-                if above[j] + w[0] > best:
-                    best = above[j] + w[0]
-            row[j + 1] = best
-    i, j = len(x), len(y)
-    while i and j:
-        w = part.get((i - 1, j - 1))
-        if w and size[i][j] == size[i - 1][j - 1] + w[0]:
-            pairs += w[1]
-            i, j = i - 1, j - 1
-        elif size[i][j] == size[i - 1][j]:
-            i -= 1
-        else:
-            j -= 1
-    return size[len(x)][len(y)] + 1, pairs
+class Matcher:
+    """Simple tree matching of trees that share their equal subtrees.
+
+    Subtrees alike in labels are one shape. The similarity of two shapes is 0
+    if their labels differ, else one more than the best alignment of their
+    children in order. Equal heads and tails of children align one to one in
+    some best alignment, so only what lies between them needs a table; a
+    table is a row of numbers at a time, and is traced back by halves.
+    """
+
+    def __init__(self) -> None:
+        self.names: dict[tuple, int] = {}
+        self.label: list[str] = []
+        self.kids: list[np.ndarray] = []
+        self.size: list[int] = []
+        self.known: dict[tuple[int, int], int] = {}
+
+    def shape(self, root: Node) -> dict[int, int]:
+        """The shape of every node, by id()."""
+        of: dict[int, int] = {}
+        for n in reversed(list(root.nodes())):  # children come before their parents
+            kids = tuple(of[id(k)] for k in n.elements())
+            key = (n.label, kids)
+            got = self.names.get(key)
+            if got is None:
+                got = self.names[key] = len(self.label)
+                self.label.append(n.label)
+                self.kids.append(np.array(kids, np.int64))
+                self.size.append(1 + sum(self.size[k] for k in kids))
+            of[id(n)] = got
+        return of
+
+    @staticmethod
+    def trimmed(x: np.ndarray, y: np.ndarray) -> tuple[int, int]:
+        """Lengths of the equal heads and of the equal tails after them."""
+        m = min(len(x), len(y))
+        differ = np.flatnonzero(x[:m] != y[:m])
+        head = int(differ[0]) if len(differ) else m
+        differ = np.flatnonzero(x[len(x) - m + head :][::-1] != y[len(y) - m + head :][::-1]) if head < m else np.zeros(0, np.int64)
+        return head, (int(differ[0]) if len(differ) else m - head) if head < m else 0
+
+    def similarity(self, a: int, b: int) -> int:
+        stack = [(a, b)]
+        while stack:
+            a, b = stack[-1]
+            if (a, b) in self.known:
+                stack.pop()
+                continue
+            if a == b or self.label[a] != self.label[b]:
+                self.known[a, b] = self.size[a] if a == b else 0
+                stack.pop()
+                continue
+            x, y = self.kids[a], self.kids[b]
+            head, tail = self.trimmed(x, y)
+            p, q = x[head : len(x) - tail], y[head : len(y) - tail]
+            first, second = np.unique(p).tolist(), np.unique(q).tolist()
+            missing = [(i, j) for i in first for j in second if (i, j) not in self.known]
+            if missing:
+                for i, j in missing:
+                    if self.label[i] == self.label[j] and i != j:
+                        stack.append((i, j))
+                    else:
+                        self.known[i, j] = self.size[i] if i == j else 0
+                continue
+            same = sum(self.size[k] for k in x[:head].tolist()) + sum(self.size[k] for k in x[len(x) - tail :].tolist() if tail)
+            self.known[a, b] = 1 + same + (int(self.last_row(*self.weights(p, q))[-1]) if len(p) and len(q) else 0)
+            stack.pop()
+        return self.known[a, b]
+
+    def weights(self, p: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Similarities of distinct shapes, and which of them each child has."""
+        first, i = np.unique(p, return_inverse=True)
+        second, j = np.unique(q, return_inverse=True)
+        return np.array([[self.known[x, y] for y in second.tolist()] for x in first.tolist()], np.int64).reshape(len(first), len(second)), i, j
+
+    @staticmethod
+    def last_row(w: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Best sums of all of ``i`` with each beginning of ``j``."""
+        row = np.zeros(len(j) + 1, np.int64)
+        for a in i.tolist():
+            row[1:] = np.maximum.accumulate(np.maximum(row[1:], row[:-1] + w[a][j]))
+        return row
+
+    def aligned(self, p: np.ndarray, q: np.ndarray) -> list[tuple[int, int]]:
+        """Places of a best alignment of two runs of children, in space linear in their lengths."""
+        w, i, j = self.weights(p, q)
+        out, stack = [], [(0, len(i), 0, len(j))]
+        while stack:
+            a, b, c, d = stack.pop()
+            if b - a == 0 or d - c == 0:
+                continue
+            if b - a == 1:
+                row = w[i[a]][j[c:d]]
+                if row.max() > 0:
+                    out.append((a, c + int(row.argmax())))
+                continue
+            if (b - a) * (d - c) <= CELLS:
+                out += [(a + x, c + y) for x, y in self.traced(w, i[a:b], j[c:d])]
+                continue
+            mid = (a + b) // 2
+            upper = self.last_row(w, i[a:mid], j[c:d])
+            lower = self.last_row(w, i[mid:b][::-1], j[c:d][::-1])[::-1]
+            cut = c + int((upper + lower).argmax())
+            stack += [(a, mid, c, cut), (mid, b, cut, d)]
+        return out
+
+    @staticmethod
+    def traced(w: np.ndarray, i: np.ndarray, j: np.ndarray) -> list[tuple[int, int]]:
+        rows = np.zeros((len(i) + 1, len(j) + 1), np.int64)
+        for r, a in enumerate(i.tolist()):
+            rows[r + 1, 1:] = np.maximum.accumulate(np.maximum(rows[r, 1:], rows[r, :-1] + w[a][j]))
+        out, r, c = [], len(i), len(j)
+        while r and c:
+            if rows[r, c] == rows[r - 1, c]:
+                r -= 1
+            elif rows[r, c] == rows[r, c - 1]:
+                c -= 1
+            else:
+                r, c = r - 1, c - 1
+                out.append((r, c))
+        return out
+
+    def match(self, a: Node, b: Node, of_a: dict[int, int], of_b: dict[int, int]) -> tuple[int, list[tuple[Node, Node]]]:
+        """Size of the largest common top-down tree of a and b that keeps the order of siblings, and its pairs."""
+        total = self.similarity(of_a[id(a)], of_b[id(b)])
+        pairs, stack = [], [(a, b)] if total else []
+        while stack:
+            n, m = stack.pop()
+            pairs.append((n, m))
+            x, y = n.elements(), m.elements()
+            p, q = self.kids[of_a[id(n)]], self.kids[of_b[id(m)]]
+            head, tail = self.trimmed(p, q)
+            stack += zip(x[:head], y[:head], strict=True)
+            if tail:
+                stack += zip(x[-tail:], y[-tail:], strict=True)
+            p, q = p[head : len(p) - tail], q[head : len(q) - tail]
+            if len(p) and len(q):
+                for i in set(p.tolist()):
+                    for j in set(q.tolist()):
+                        self.similarity(i, j)
+                stack += [(x[head + i], y[head + j]) for i, j in self.aligned(p, q)]
+        return total, pairs
 
 
 def mark(node: Node, own: str) -> int:
     return hash_of(f"{node.path}|{own}")
 
 
-def induce(pages: list[str]) -> list[int]:
-    """Marks of the constant nodes of pages of one host."""
+def induce(pages: list[str]) -> dict[int, bool]:
+    """Marks of the nodes with equal text in some two aligned pages, and whether they lie within an article."""
+    matcher, seen = Matcher(), {}
     trees = [parse(p) for p in pages]
-    seen: dict[int, set[int]] = {}
-    inside: dict[int, bool] = {}
-    for (i, a), (j, b) in combinations(enumerate(trees), 2):
-        for p, q in match(a, b)[1]:
-            own = p.own()
-            if own and own == q.own():
-                m = mark(p, own)
-                seen.setdefault(m, set()).update((i, j))
-                inside.setdefault(m, p.within())
-    n = len(trees)
-    return sorted(m for m, of in seen.items() if (len(of) >= max(ARTICLE_LEAST, n - 1) if inside[m] else len(of) >= max(2, -(-n * 3 // 5))))
+    shapes = [matcher.shape(t) for t in trees]
+    for i, j in combinations(range(len(trees)), 2):
+        for p, q in matcher.match(trees[i], trees[j], shapes[i], shapes[j])[1]:
+            if (own := p.own()) and own == q.own():
+                seen[mark(p, own)] = p.within
+    return seen
 
 
-def _weight(node: Node) -> int:
-    return sum(len(k) for n in node.nodes() for k in n.kids if isinstance(k, str))
+def is_template(have: int, pages: int, inside: bool) -> bool:
+    return have >= (INSIDE if inside else OUTSIDE) * (pages + 1)
 
 
-def region(root: Node) -> Node:
-    """The article or main element with most text that no skipped element holds; else all."""
+def regions(root: Node) -> list[Node]:
+    """The outermost article and main elements that no skipped element holds; else all."""
     found, stack = [], [root]
     while stack:
         n = stack.pop()
@@ -224,12 +342,17 @@ def region(root: Node) -> Node:
         if n.tag in ("article", "main"):
             found.append(n)
             continue
-        stack.extend(k for k in n.kids if not isinstance(k, str))
-    return max(found, key=_weight) if found else root
+        stack.extend(reversed(n.elements()))
+    return found or [root]
+
+
+def present(html: str | None, marks: frozenset[int]) -> list[int]:
+    """Which of the marks a page has."""
+    return sorted({m for n in parse(html).nodes() if (own := n.own()) and (m := mark(n, own)) in marks})
 
 
 def extract(html: str | None, template: frozenset[int] | set[int] = frozenset()) -> str:
-    top = region(parse(html))
+    tops = regions(parse(html))
     blocks: list[str] = []
     run: list[str] = []
 
@@ -238,21 +361,27 @@ def extract(html: str | None, template: frozenset[int] | set[int] = frozenset())
             blocks.append(said)
         run.clear()
 
-    stack: list = [top]
+    stack: list = []
+    for top in reversed(tops):
+        stack += [None, top]
+    first = {id(t) for t in tops}
     while stack:
         n = stack.pop()
         if n is None:
             flush()
         elif isinstance(n, str):
             run.append(n)
-        elif (n.skip and n is not top) or (template and n is not top and (own := n.own()) and mark(n, own) in template):
-            if n.tag in BLOCK:
-                flush()
         else:
             if n.tag in BLOCK:
                 flush()
+            if n.skip and id(n) not in first:
+                continue
+            if n.tag in BLOCK:
                 stack.append(None)
-            stack.extend(reversed(n.kids))
+            kids = n.kids
+            if template and id(n) not in first and (own := n.own()) and mark(n, own) in template:
+                kids = [" " if isinstance(k, str) else k for k in kids]
+            stack.extend(reversed(kids))
     flush()
     return "\n\n".join(blocks)
 
@@ -261,49 +390,105 @@ def host_of(url: Column) -> Column:
     return F.coalesce(F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.\-]*://(?:[^/?#@]*@)?([^/?#:]+)", 1)), F.lit(""))
 
 
-def _induce_host(pdf: pd.DataFrame) -> pd.DataFrame:
-    pages = list(dict.fromkeys(pdf.sort_values("_hash")["html"]))
-    return pd.DataFrame({"t_host": [pdf["host"].iloc[0]], "marks": [induce(pages) if len(pages) > 1 else []]})
+#: Sectioning elements with the class that is their first attribute.
+_SECTIONS = r'(?i)<(?:main|article|section|aside|nav|header|footer|form|table|div|ul|ol)\b(?:\s+class\s*=\s*"[^"]*+")?'
 
 
-def templates(pages: DataFrame) -> DataFrame:
-    """(t_host, marks) of each host with two references or more."""
-    keyed = pages.select(host_of(F.col("url")).alias("host"), F.coalesce(F.col("html"), F.lit("")).alias("html")).withColumn("_hash", F.xxhash64("html"))
-    least = keyed.groupBy("host", F.pmod("_hash", F.lit(REFERENCES)).alias("class")).agg(F.min("_hash").alias("r_hash"))
-    least = cut(least.select(F.col("host").alias("r_host"), "r_hash"), "wrapper-references")
-    hosts = least.groupBy("r_host").agg(F.count("*").alias("n")).filter("n > 1").select("r_host")
-    least = cut(least.join(hosts, "r_host"), "wrapper-hosts")
-    least = F.broadcast(least) if least.count() <= MOST_HOSTS * REFERENCES else least
-    chosen = keyed.join(least, (F.col("host") == F.col("r_host")) & (F.col("_hash") == F.col("r_hash"))).select("host", "_hash", "html")
+def layout_of(html: Column) -> Column:
+    """A name of the set of a page's sectioning elements, without the numbers in their classes; never 0."""
+    found = F.array_sort(F.array_distinct(F.transform(F.regexp_extract_all(html, F.lit(_SECTIONS), 0), lambda x: F.regexp_replace(F.lower(x), "[0-9]+", ""))))
+    return F.xxhash64(found).bitwiseOR(F.lit(1))
+
+
+def _induce_group(pdf: pd.DataFrame) -> pd.DataFrame:
+    found = induce(list(dict.fromkeys(pdf.sort_values("hash")["html"])))
+    return pd.DataFrame({"host": pdf["host"].iloc[0], "layout": pdf["layout"].iloc[0], "mark": list(found), "inside": list(found.values())})
+
+
+def _keyed(pages: DataFrame) -> DataFrame:
+    html = F.coalesce(F.col("html"), F.lit(""))
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), "url", html.alias("html"), host_of(F.col("url")).alias("host"), layout_of(html).alias("layout"), F.xxhash64(html).alias("hash"))
+
+
+def _small(df: DataFrame) -> DataFrame:
+    return F.broadcast(df) if bytes_at(df) <= SMALL_BYTES else df
+
+
+def candidates(rows: DataFrame, groups: DataFrame) -> DataFrame:
+    """(host, layout, mark, inside) of the groups of two distinct pages or more; layout 0 stands for all pages of a host."""
+    large = (F.length("html") > LARGE).cast("int")
+    least = rows.withColumn("layout", F.explode(F.array(F.lit(0).cast("long"), F.col("layout")))).groupBy("host", "layout", F.pmod("hash", F.lit(REFERENCES)).alias("class")).agg(F.min(F.struct(large.alias("large"), "hash")).alias("x"))
+    least = cut(least.join(groups.select("host", "layout"), ["host", "layout"], "left_semi").select(F.col("host").alias("r_host"), F.col("layout").alias("r_layout"), F.col("x.hash").alias("r_hash")), "wrapper-references")
+    wanted = _small(cut(least.select("r_host", "r_hash").distinct(), "wrapper-wanted"))
     # Equal pages are one reference; a hot group of copies is met by the partial aggregation.
-    chosen = chosen.groupBy("host", "_hash").agg(F.first("html").alias("html"))
-    return chosen.groupBy("host").applyInPandas(_induce_host, "t_host string, marks array<long>")
+    got = rows.join(wanted, (F.col("host") == F.col("r_host")) & (F.col("hash") == F.col("r_hash"))).groupBy("host", "hash").agg(F.first("html").alias("html"))
+    got = got.join(least, (F.col("host") == F.col("r_host")) & (F.col("hash") == F.col("r_hash"))).select("host", F.col("r_layout").alias("layout"), "hash", "html")
+    return got.groupBy("host", "layout").applyInPandas(_induce_group, "host string, layout long, mark long, inside boolean")
+
+
+def _with_marks(rows: DataFrame, marks: DataFrame) -> DataFrame:
+    """rows with the marks of their host and of their layout; ``marks`` is (host, layout, marks)."""
+    all_, some = (marks.filter(t).select(F.col("host").alias("m_host"), F.col("layout").alias("m_layout"), F.col("marks").alias(n)) for t, n in (("layout = 0", "m_all"), ("layout != 0", "m_some")))
+    all_, some = _small(cut(all_.drop("m_layout"), "wrapper-hosts")), _small(cut(some.withColumnRenamed("m_host", "n_host"), "wrapper-layouts"))
+    return rows.join(all_, F.col("host") == F.col("m_host"), "left").join(some, (F.col("host") == F.col("n_host")) & (F.col("layout") == F.col("m_layout")), "left").drop("m_host", "n_host", "m_layout")
+
+
+def templates(rows: DataFrame) -> DataFrame:
+    """(host, layout, marks) of the template nodes of hosts and layouts."""
+    distinct = cut(rows.groupBy("host", "layout", "hash").count().groupBy("host", "layout").agg(F.count("*").alias("pages")), "wrapper-groups")
+    whole = distinct.groupBy("host").agg(F.sum("pages").alias("pages"), F.count("*").alias("layouts")).filter("pages > 1")
+    # A host of one layout is one group.
+    several = distinct.filter("pages > 1").join(whole.filter("layouts > 1").select("host"), "host", "left_semi")
+    groups = cut(several.unionByName(whole.select("host", F.lit(0).cast("long").alias("layout"), "pages")), "wrapper-sizes")
+    tried = cut(candidates(rows, groups), "wrapper-candidates")
+    listed = tried.groupBy("host", "layout").agg(F.collect_list("mark").alias("marks"))
+    some = _with_marks(rows, listed).filter("m_all is not null or m_some is not null")
+    seen = some.select("host", "layout", "hash", "html", "m_all", "m_some").mapInArrow(_present, "host string, layout long, hash long, marks array<long>")
+    seen = seen.dropDuplicates(["host", "hash"]).select("host", "layout", F.explode("marks").alias("mark")).groupBy("host", "layout", "mark").agg(F.count("*").alias("have"))
+    seen = cut(seen, "wrapper-seen")
+    have = seen.unionByName(seen.groupBy("host", "mark").agg(F.sum("have").alias("have")).withColumn("layout", F.lit(0).cast("long")))
+    share = F.when(F.col("inside"), INSIDE).otherwise(OUTSIDE)
+    held = tried.join(have, ["host", "layout", "mark"]).join(groups, ["host", "layout"]).filter(F.col("have") >= share * (F.col("pages") + 1))
+    return held.groupBy("host", "layout").agg(F.collect_list("mark").alias("marks"))
+
+
+class _Held:
+    """Sets of marks by host and layout, for a while."""
+
+    def __init__(self):
+        self.known: dict[tuple, frozenset[int]] = {}
+
+    def get(self, host, layout, *marks) -> frozenset[int]:
+        key = host.as_py(), layout.as_py()
+        if key not in self.known:
+            if len(self.known) > 5000:
+                self.known.clear()
+            self.known[key] = frozenset(x for m in marks for x in m.as_py() or ())
+        return self.known[key]
+
+
+def _present(batches):
+    held = _Held()
+    for b in batches:
+        found = [present(html.as_py(), held.get(host, layout, x, y)) for host, layout, html, x, y in zip(b.column(0), b.column(1), b.column(3), b.column(4), b.column(5), strict=True)]
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(found, pa.list_(pa.int64()))], names=["host", "layout", "hash", "marks"])
 
 
 _OUT = T.StructType([T.StructField("page_id", T.LongType()), T.StructField("url", T.StringType()), T.StructField("text", T.StringType())])
 
 
 def _read(batches):
-    known: dict[str, frozenset[int]] = {}
+    held = _Held()
     for b in batches:
-        texts = []
-        for html, host, marks in zip(b.column(2), b.column(3), b.column(4), strict=True):
-            name = host.as_py()
-            if name not in known:
-                if len(known) > 5000:
-                    known.clear()
-                known[name] = frozenset(marks.as_py() or ())
-            texts.append(extract(html.as_py(), known[name]))
+        texts = [extract(html.as_py(), held.get(host, layout, x, y)) for html, host, layout, x, y in zip(*(b.column(i) for i in range(2, 7)), strict=True)]
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
 
 def extracted(pages: DataFrame) -> DataFrame:
     """page_id, url and main text of every page."""
-    made = cut(templates(pages).filter(F.size("marks") > 0), "wrapper-templates")
-    made = F.broadcast(made) if made.count() <= MOST_HOSTS else made
-    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host_of(F.col("url")).alias("host"))
-    rows = rows.join(made, F.col("host") == F.col("t_host"), "left").select("page_id", "url", "html", "host", "marks")
-    return rows.mapInArrow(_read, _OUT)
+    rows = _keyed(pages)
+    made = cut(templates(rows), "wrapper-templates")
+    return _with_marks(rows, made).select("page_id", "url", "html", "host", "layout", "m_all", "m_some").mapInArrow(_read, _OUT)
 
 
 def op9_wrapper(spark, sf_dir: str) -> DataFrame:
