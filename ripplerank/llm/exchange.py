@@ -11,7 +11,7 @@ from __future__ import annotations
 import struct
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .words import mix
@@ -51,9 +51,19 @@ def slices(batches, text_at: int):
             lo = hi
 
 
+def columns(names: list[str]) -> list[Column]:
+    """Columns by name, whatever characters the names have."""
+    return [F.col("`" + n.replace("`", "``") + "`") for n in names]
+
+
 def size_of(df: DataFrame) -> int:
-    """Bytes that the optimizer expects of a frame."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """Bytes of a frame with a column text, as the optimizer expects, but no more than its tables have; counted, if it knows nothing of one."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    if max(sizes, default=0) < 1 << 60:
+        return min(sum(sizes), int(str(plan.stats().sizeInBytes())))  # a join is taken for a product
+    return df.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).cast("long")).first()[0]
 
 
 def shards_for(docs: DataFrame) -> int:

@@ -324,20 +324,26 @@ def _verified(pairs: DataFrame, of: DataFrame, percent: int) -> DataFrame:
     return both.filter(100 * F.col("o") >= percent * (F.col("n") + F.col("m") - F.col("o"))).select("a", "b")
 
 
-def links(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> DataFrame:
-    """(a, b): links between ids that give the same components as all links of similarity percent or more."""
-    shards = shards or ex.shards_for(docs)
+def _prepared(docs: DataFrame, ngram: int, percent: int, shards: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The distinct sets, (id, rep) of every document with words, and the prefix tokens of the sets."""
     # A set is named by the least id that has it; copies are linked to that id.
     made = cut(sets(docs, ngram, percent, shards), "jaccard-sets")
     ex.collect_garbage(docs)
     named = made.groupBy("sig", "n", "alone").agg(F.min("id").alias("rep"))
     of = made.join(named.select("sig", "n", "rep"), ["sig", "n"]).filter("id = rep").groupBy("rep", "n", "alone", "sig").agg(F.first("tokens").alias("tokens"))
     of = cut(of.select("rep", "n", "alone", "tokens").mapInArrow(_with_parts, "rep long, n long, alone long, tokens array<long>, parts binary"), "jaccard-of")
-    copies = made.select("id", "sig", "n").join(named.select("sig", "n", "rep"), ["sig", "n"]).filter("id != rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
-    copies = cut(copies, "jaccard-copies")
+    member = cut(made.select("id", "sig", "n").join(named.select("sig", "n", "rep"), ["sig", "n"]).select("id", "rep"), "jaccard-members")
     drop(made)
     shared = F.slice("tokens", F.lit(1), (F.expr(f"n - (n * {percent} + 99) div 100 + 1 - alone").cast("int")))
     posts = of.select("rep", "n", "alone", F.posexplode(shared).alias("i", "token")).select("token", "rep", "n", (F.col("alone") + F.col("i")).alias("pos"))
+    return of, member, posts
+
+
+def links(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> DataFrame:
+    """(a, b): links between ids that give the same components as all links of similarity percent or more."""
+    shards = shards or ex.shards_for(docs)
+    of, member, posts = _prepared(docs, ngram, percent, shards)
+    copies = member.filter("id != rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     tried = cut(posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(tw.lean(_pairs(percent, "near")), "a long, b long").distinct(), "jaccard-near")
     found = cut(_verified(tried, of, percent), "jaccard-links").unionByName(copies)
     for mode in ("lead", "every"):
@@ -373,17 +379,59 @@ def op5_jaccard(spark, sf_dir: str) -> DataFrame:
     return out.select(F.when(F.col("id") < NO_ID, F.col("id")).alias("doc_id"), "n_shingles", F.when(F.col("c") < NO_ID, F.col("c")).alias("component_id"))
 
 
+def pairs(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> tuple[DataFrame, DataFrame]:
+    """All links between different sets, (a, b) with a < b named by the least id of each set, and (id, rep): whose set is whose.
+
+    Nothing is left out for being joined already, so the work grows with the
+    square of a group of near copies; copies are not expanded into pairs.
+    """
+    shards = shards or ex.shards_for(docs)
+    of, member, posts = _prepared(docs, ngram, percent, shards)
+    tried = posts.withColumn("comp", F.col("rep")).repartition(shards, "token").mapInArrow(tw.lean(_pairs(percent, "every")), "a long, b long").distinct()
+    return _verified(cut(tried, "jaccard-all"), of, percent), member
+
+
+def link_counts(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> DataFrame:
+    """(id, n_links): the other documents that each document with a link is linked with, copies included."""
+    found, member = pairs(docs, ngram, percent, shards)
+    size = member.groupBy("rep").agg(F.count("*").alias("size"))
+    ends = found.unionByName(found.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    out = ends.join(size.withColumnRenamed("rep", "b"), "b").groupBy(F.col("a").alias("rep")).agg(F.sum("size").alias("others"))
+    total = size.join(out, "rep", "left").select("rep", (F.coalesce("others", F.lit(0)) + F.col("size") - 1).alias("n_links"))
+    return member.join(total, "rep").filter("n_links > 0").select("id", "n_links")
+
+
 def kept(docs: DataFrame) -> DataFrame:
-    """docs with one document of each class: that of the least id; rows of one id are kept once."""
-    found = classes(docs)
-    key = F.coalesce(F.col("doc_id").cast("long"), F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).bitwiseAND(F.lit(NO_ID // 2 - 1)) + F.lit(NO_ID))
-    rows = docs.withColumn("_jaccard_id", key)
+    """docs with one document of each class: that of the least id.
+
+    Rows alike in id and text are one document: the least of them stays. An id
+    with different texts is no name: its rows are told apart by their texts,
+    as rows without an id are.
+    """
+    said = F.xxhash64(F.coalesce(F.col("text"), F.lit("")))
+    ident = F.col("doc_id").cast("long")
+    again = docs.select(ident.alias("k"), said.alias("h")).groupBy("k").agg(F.count("*").alias("n"), F.min("h").alias("a"), F.max("h").alias("b")).filter("n > 1 or k is null")
+    again = cut(again.select("k", "n", (F.col("a") != F.col("b")).alias("several")), "jaccard-again")
+    repeated = not again.filter("n > 1").isEmpty()
+    several = again.filter("several and k is not null").select(F.col("k").alias("_jaccard_k"))
+    rows = docs.withColumn("_jaccard_h", said.bitwiseAND(F.lit(NO_ID // 2 - 1)) + F.lit(NO_ID))
+    if repeated:
+        rows = ex.meet(rows.withColumn("_jaccard_i", ident), cut(several.withColumn("_jaccard_s", F.lit(True)), "jaccard-several"), [("_jaccard_i", "_jaccard_k")], "left").drop("_jaccard_k", "_jaccard_i")
+        key = F.when(F.col("_jaccard_s"), F.col("_jaccard_h")).otherwise(F.coalesce(ident, F.col("_jaccard_h")))
+    else:
+        key = F.coalesce(ident, F.col("_jaccard_h"))
+    rows = rows.withColumn("_jaccard_id", key)
+    found = classes(rows.select(F.when(F.col("_jaccard_id") < NO_ID, F.col("_jaccard_id")).alias("doc_id"), "text"))
     gone = cut(found.filter("node != least").select("node"), "jaccard-gone")
     left = ex.meet(rows, gone, [("_jaccard_id", "node")], "left_anti")
-    again = key.alias("k")
-    if docs.select(again).groupBy("k").count().filter("count > 1").isEmpty():
-        return left.drop("_jaccard_id")
-    return left.dropDuplicates(["_jaccard_id"]).drop("_jaccard_id")
+    if not repeated:
+        return left.select(*ex.columns(docs.columns))
+    # Only ids that occur again need their rows compared.
+    many = left.select("_jaccard_id").groupBy("_jaccard_id").count().filter("count > 1").select(F.col("_jaccard_id").alias("_jaccard_m"))
+    many = cut(many, "jaccard-many")
+    one = ex.meet(left, many, [("_jaccard_id", "_jaccard_m")], "left_anti").select(*ex.columns(docs.columns))
+    least = ex.meet(left, many, [("_jaccard_id", "_jaccard_m")], "left_semi").groupBy("_jaccard_id").agg(F.min(F.struct(*ex.columns(docs.columns))).alias("x"))
+    return one.union(least.select(*[F.col("x").getField(c).alias(c) for c in docs.columns]))
 
 
 #: All pairs that share a shingle, and their components.

@@ -15,7 +15,8 @@ final pass compares each row with its source's plan and shuffles nothing.
 Nulls: a null text has size 0; a null source is a source of its own, last in
 order; null ids sort first. Rows alike in id, text and source tie and are
 taken or left together. An empty table gives no rows. Extra columns pass
-through ``mix`` and never clash with its own, which start with ``mix_``.
+through and clash with nothing, as rows are carried as one value; ``mix``
+replaces columns of its own four names.
 """
 
 from __future__ import annotations
@@ -23,11 +24,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .exchange import columns
 from .scratch import cut
 
 WORDS = r"[^\x20\x09-\x0D]+"
 #: Marks of debris that lower a document's quality weight.
 DEBRIS = "*$%&#|!{}<>\\"
+DIGITS = "0123456789"
+#: Characters a word, with its space, of ordinary prose; outside, the weight is halved.
+SHORT, LONG = 3, 15
 #: Most sources whose plan is broadcast; with more, the plan is joined by a shuffle.
 MOST_SOURCES = 200_000
 CELLS = 4096
@@ -38,10 +43,12 @@ def size_of(text: Column) -> Column:
 
 
 def clean_weight(text: Column) -> Column:
-    """1 for text without debris, falling towards 1/11 as all characters are debris."""
-    size = F.length(F.coalesce(text, F.lit("")))
-    junk = size - F.length(F.translate(F.coalesce(text, F.lit("")), DEBRIS, ""))
-    return 1.0 / (1.0 + 10.0 * junk / F.greatest(size, F.lit(1)))
+    """1 for clean prose; lower with the shares of debris and of digits, halved where words are unusually short or long."""
+    said = F.coalesce(text, F.lit(""))
+    n, words = F.length(said), F.greatest(size_of(text), F.lit(1))
+    junk, digits = n - F.length(F.translate(said, DEBRIS, "")), n - F.length(F.translate(said, DIGITS, ""))
+    plain = F.when((n >= SHORT * words) & (n <= LONG * words), 1.0).otherwise(0.5)
+    return plain / (1.0 + (10.0 * junk + 4.0 * digits) / F.greatest(n, F.lit(1)))
 
 
 def key_of(doc_id: Column, text: Column, weight: Column, seed: int) -> Column:
@@ -122,29 +129,34 @@ def plan(rows: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float =
 
 def apply(rows: DataFrame, planned: DataFrame, cells: int = CELLS) -> DataFrame:
     """rows with mix_source_size, mix_target and mix_copies: the times the mix reads the document."""
-    planned = cut(planned, "mix-plan")
+    planned = cut(planned, "mix-plan").withColumnsRenamed({"source_size": "mix_source_size", "target": "mix_target", "epochs": "mix_epochs", "end_cell": "mix_end_cell", "last": "mix_last"})
     planned = F.broadcast(planned) if planned.count() <= MOST_SOURCES else planned
-    extra = (_cell(cells) < F.col("end_cell")) | ((_cell(cells) == F.col("end_cell")) & F.coalesce(_place() <= F.col("last"), F.lit(False)))
-    return (
-        rows.join(planned, F.col("source").eqNullSafe(F.col("mix_source")))
-        .withColumn("mix_copies", F.col("epochs") + extra.cast("long"))
-        .withColumnsRenamed({"source_size": "mix_source_size", "target": "mix_target"})
-        .drop("mix_source", "epochs", "end_cell", "last")
-    )
+    extra = (_cell(cells) < F.col("mix_end_cell")) | ((_cell(cells) == F.col("mix_end_cell")) & F.coalesce(_place() <= F.col("mix_last"), F.lit(False)))
+    return rows.join(planned, F.col("source").eqNullSafe(F.col("mix_source"))).withColumn("mix_copies", F.col("mix_epochs") + extra.cast("long")).drop("mix_source", "mix_epochs", "mix_end_cell", "mix_last")
 
 
-def mix(docs: DataFrame, weight: Column | None = None, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, cap: float = 2.0, seed: int = 17) -> DataFrame:
-    """docs with mix_size, mix_source_size, mix_target and mix_copies."""
+OWN = ("mix_size", "mix_source_size", "mix_target", "mix_copies")
+
+
+def _mixed(docs: DataFrame, weight: Column | None, weights: tuple[float, ...], share: float, cap: float, seed: int) -> DataFrame:
+    """The row as mix_row, and the columns of OWN."""
     w = clean_weight(F.col("text")) if weight is None else weight
     planned = plan(cut(digest(docs, w, seed), "mix-digest"), weights, share, cap)
-    rows = docs.withColumns({"mix_size": size_of(F.col("text")), "mix_key": key_of(F.col("doc_id"), F.col("text"), w, seed)})
-    return apply(rows, planned).drop("mix_key")
+    whole = F.struct(*columns(docs.columns))
+    rows = docs.select(whole.alias("mix_row"), "doc_id", "source", size_of(F.col("text")).alias("mix_size"), key_of(F.col("doc_id"), F.col("text"), w, seed).alias("mix_key"))
+    return apply(rows, planned).select("mix_row", *OWN)
+
+
+def mix(docs: DataFrame, weight: Column | None = None, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, cap: float = 2.0, seed: int = 17) -> DataFrame:
+    """docs with mix_size, mix_source_size, mix_target and mix_copies."""
+    out = _mixed(docs, weight, weights, share, cap, seed)
+    return out.select(*[F.col("mix_row").getField(c).alias(c) for c in docs.columns if c not in OWN], *OWN)
 
 
-def mixed(docs: DataFrame, **options) -> DataFrame:
+def mixed(docs: DataFrame, weight: Column | None = None, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, cap: float = 2.0, seed: int = 17) -> DataFrame:
     """The mix itself: each document as often as it is read, in the columns of docs."""
-    out = mix(docs, **options).filter(F.col("mix_copies") > 0)
-    return out.withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("mix_copies").cast("int")))).select(*[out[c] for c in docs.columns])
+    out = _mixed(docs, weight, weights, share, cap, seed).filter(F.col("mix_copies") > 0)
+    return out.select("mix_row", F.explode(F.sequence(F.lit(1), F.col("mix_copies").cast("int")))).select(*[F.col("mix_row").getField(c).alias(c) for c in docs.columns])
 
 
 def op3_mixing(spark, sf_dir: str) -> DataFrame:
@@ -158,11 +170,12 @@ def op3_mixing(spark, sf_dir: str) -> DataFrame:
 OP3_SQL = r"""
 WITH d AS (
   SELECT doc_id, source, text, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
-         length(coalesce(text, '')) AS n, length(coalesce(text, '')) - length(translate(coalesce(text, ''), '*$%&#|!{}<>\', '')) AS junk
+         length(coalesce(text, '')) AS n, length(coalesce(text, '')) - length(translate(coalesce(text, ''), '*$%&#|!{}<>\', '')) AS junk,
+         length(coalesce(text, '')) - length(translate(coalesce(text, ''), '0123456789', '')) AS digits
   FROM documents),
 k AS (
   SELECT *, -ln((('0x' || substr(md5('17:' || coalesce(doc_id::VARCHAR, '') || ':' || md5(coalesce(text, ''))), 1, 12))::BIGINT::DOUBLE + 0.5) / 281474976710656.0)
-            / (1.0 / (1.0 + 10.0 * junk / greatest(n, 1))) AS key
+            / ((CASE WHEN n >= 3 * greatest(size, 1) AND n <= 15 * greatest(size, 1) THEN 1.0::DOUBLE ELSE 0.5::DOUBLE END) / (1.0::DOUBLE + (10.0::DOUBLE * junk + 4.0::DOUBLE * digits) / greatest(n, 1))) AS key
   FROM d),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 w AS (
