@@ -17,7 +17,14 @@ hold every pair of the training texts and grow with them.
 A first exchange counts words: it gives the number of tokens and of distinct
 ones, and the words that are one in ``HOT`` tokens or more. There are at most
 ``HOT`` of those; their occurrences are dealt by word and context, so that no
-shard grows with a frequent word.
+shard grows with a frequent word. A pair that a slice of documents has
+``MANY`` times or more is counted in the slice and sent as one fact, and the
+places where it occurs wait for its value where the slice's sums are taken, so
+that no shard grows with a frequent pair either.
+
+``model`` keeps the tries as a table, a row for each shard, and ``scored_by``
+scores any texts with it; ``scored`` is both at once for the texts that the
+model is learnt from, in one exchange.
 
 Nulls: a null text is the end token alone. A null id has no remainder, so the
 row counts as training text. Rows of one id each count. Extra columns are
@@ -40,6 +47,7 @@ from .trie import Trie
 
 MASS = 8.0
 HOT = 2000
+MANY = 16
 SHARD_BYTES = 6 << 20
 _END = np.uint64(0xA5B35705E1D2C394)
 _BEGIN = np.uint64(0x1F83D9ABFB41BD6B)
@@ -103,6 +111,7 @@ class Facts:
         hot = sorted(hot, key=lambda x: x[0] % (1 << 64))
         self.hot = np.array([h for h, _ in hot], np.int64).view(np.uint64)
         self.counts = np.array([c for _, c in hot], np.int64)
+        self.kept = False
 
 
 def _send(shards: int, shared):
@@ -120,40 +129,82 @@ def _send(shards: int, shared):
             tok, before, doc, shard = tok[order], before[order], doc[order], shard[order]
             cuts = np.searchsorted(shard, np.arange(shards + 1))
             at = np.flatnonzero(np.diff(cuts))
-            blobs = []
-            for s in at:
+            blobs, few_and_many = [], []
+            for s in at.tolist():
                 part = slice(cuts[s], cuts[s + 1])
                 t, c, d = tok[part], before[part] & _CODE, doc[part]
-                lead = np.flatnonzero(np.append(True, t[1:] != t[:-1]))
+                run = np.flatnonzero(np.append(True, (t[1:] != t[:-1]) | (c[1:] != c[:-1])))
+                size = np.diff(np.append(run, len(t)))
+                often = size >= MANY
+                if often.any():
+                    whole = np.repeat(often, size)
+                    in_train = np.add.reduceat(train[d].astype(np.int64), run)[often]
+                    few_and_many.append((s, t[run[often]], c[run[often]], in_train, size[often], d[whole]))
+                    t, c, d = t[~whole], c[~whole], d[~whole]
+                lead = np.flatnonzero(np.append(True, t[1:] != t[:-1])) if len(t) else np.zeros(0, np.int64)
                 of, local = np.unique(d, return_inverse=True)
-                blobs.append(ex.pack(t[lead], np.diff(np.append(lead, len(t))).astype(np.uint32), (c & np.uint64(0xFFFFFFFF)).astype(np.uint32), (c >> np.uint64(32)).astype(np.uint8), local.astype(np.uint16), of.astype(np.uint16), train[of]))
+                _, mt, mc, mn = few_and_many[-1][:4] if often.any() else (s, t[:0], c[:0], np.zeros(0, np.int64))
+                blobs.append(ex.pack(t[lead], np.diff(np.append(lead, len(t))).astype(np.uint32), *_code_parts(c), local.astype(np.uint16), of.astype(np.uint16), train[of], mt, *_code_parts(mc), mn.astype(np.uint32)))
             known = np.asarray(ids.is_valid()).astype(np.uint8)
-            header = ex.pack(np.asarray(ids.fill_null(0)), known, counts.astype(np.int64), train)
+            held = [np.array([x[0] for x in few_and_many], np.uint32), np.array([len(x[1]) for x in few_and_many], np.uint32), _joined([x[4] for x in few_and_many], np.uint32), _joined([x[5] for x in few_and_many], np.uint16)]
+            header = ex.pack(np.asarray(ids.fill_null(0)), known, counts.astype(np.int64), train, *held)
             parts, kinds = [*at.tolist(), name % shards], [0] * len(at) + [1]
             yield pa.RecordBatch.from_arrays([pa.array(parts, pa.int32()), pa.array([name] * len(parts), pa.int64()), pa.array(kinds, pa.int32()), pa.array([*blobs, header], pa.binary())], schema=_ARROW)
 
     return run
 
 
-def _score_shard(parts: list, facts: Facts, mass: float):
-    """Partial sums of one shard, a blob for each slice."""
+def _joined(arrays: list[np.ndarray], kind) -> np.ndarray:
+    return np.concatenate(arrays).astype(kind) if arrays else np.zeros(0, kind)
+
+
+def _code_parts(code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return (code & np.uint64(0xFFFFFFFF)).astype(np.uint32), (code >> np.uint64(32)).astype(np.uint8)
+
+
+#: A blob of facts: words, their runs, contexts, texts by place among the shard's texts, those texts, if training; then frequent pairs and their training counts.
+_FACTS = ("<u8", "<u4", "<u4", "u1", "<u2", "<u2", "u1", "<u8", "<u4", "u1", "<u4")
+#: Of a slice: ids, if they are valid, tokens, if training; then shards with frequent pairs, pairs of each, occurrences of each pair, and their texts.
+_HEADER = ("<i8", "u1", "<i8", "u1", "<u4", "<u4", "<u4", "<u2")
+
+
+def _code(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    return low.astype(np.int64) | high.astype(np.int64) << 32
+
+
+def _counted(words: np.ndarray, count: np.ndarray, facts: Facts) -> np.ndarray:
+    """Training counts of words: those of hot words are known beforehand."""
+    if len(facts.hot):
+        where = np.minimum(np.searchsorted(facts.hot, words), len(facts.hot) - 1)
+        count = np.where(facts.hot[where] == words, facts.counts[where], count)
+    return count
+
+
+def _trie(words: np.ndarray, count: np.ndarray, owner: np.ndarray, code: np.ndarray, seen: np.ndarray, facts: Facts, mass: float) -> Trie:
+    """The trie of words with their counts, and of pairs (place of the word, context) with theirs; only what training has."""
+    share = mass * (count + 1) / (facts.n + facts.v + 1)
+    held, in_trie = seen > 0, np.flatnonzero(count > 0)
+    place = np.full(len(words), -1)
+    place[in_trie] = np.arange(len(in_trie))
+    return Trie.build((words[in_trie] >> np.uint64(1)).astype(np.int64), np.log10(share[in_trie]), place[owner[held]], code[held], np.log10(seen[held] + share[owner[held]]))
+
+
+def _score_shard(parts: list, facts: Facts, mass: float, kept: bytes | None = None):
+    """Partial sums of one shard, a blob for each slice: texts, base, score, known words; then base, score and known of its frequent pairs.
+
+    ``kept`` holds counts and trie of a model learnt before; else it is that of the training texts among these.
+    """
     sizes = np.array([len(p[5]) for p in parts])
     base = np.concatenate([[0], np.cumsum(sizes)])
-    lead = [p[1].astype(np.int64) for p in parts]
-    word = np.concatenate([np.repeat(p[0], c) for p, c in zip(parts, lead, strict=True)])
-    code = np.concatenate([p[2].astype(np.int64) | p[3].astype(np.int64) << 32 for p in parts])
+    word = np.concatenate([np.repeat(p[0], p[1].astype(np.int64)) for p in parts])
+    code = np.concatenate([_code(p[2], p[3]) for p in parts])
     doc = np.concatenate([p[4].astype(np.int64) + o for p, o in zip(parts, base, strict=False)])
-    train = np.concatenate([p[6] for p in parts]).astype(bool)
-    words, at = np.unique(word, return_inverse=True)
+    few, many = len(word), np.array([len(p[7]) for p in parts])
+    train = np.concatenate([p[6] for p in parts]).astype(np.int64)
+    weight = np.concatenate([train[doc], *[p[10].astype(np.int64) for p in parts]])
+    words, at = np.unique(np.concatenate([word, *[p[7] for p in parts]]), return_inverse=True)
+    code = np.concatenate([code, *[_code(p[8], p[9]) for p in parts]])
     del word
-    mine = train[doc]
-    count = np.bincount(at[mine], minlength=len(words))
-    if len(facts.hot):
-        where = np.minimum(np.searchsorted(facts.hot, words), len(facts.hot) - 1)
-        is_hot = facts.hot[where] == words
-        count = np.where(is_hot, facts.counts[where], count)
-    total = facts.n + facts.v + 1
-    share = mass * (count + 1) / total
     # Distinct pairs with their training counts.
     order = np.lexsort((code, at))
     a, c = at[order], code[order]
@@ -161,14 +212,13 @@ def _score_shard(parts: list, facts: Facts, mass: float):
     pair = np.empty(len(a), np.int64)
     pair[order] = np.cumsum(fresh) - 1
     pa_, pc_ = a[fresh], c[fresh]
-    seen = np.bincount(pair[mine], minlength=len(pa_))
-    held = seen > 0
+    if kept is None:
+        count = _counted(words, np.bincount(at, weight, minlength=len(words)), facts)
+        trie = _trie(words, count, pa_, pc_, np.bincount(pair, weight, minlength=len(pa_)), facts, mass).mapped()
+    else:
+        trie, count = _opened(kept, words, facts)
+    share = mass * (count + 1) / (facts.n + facts.v + 1)
     # Words unknown to training have no place in the trie; the first level keeps what a word has without context.
-    in_trie = np.flatnonzero(count > 0)
-    place = np.full(len(words), -1)
-    place[in_trie] = np.arange(len(in_trie))
-    owner = place[pa_[held]]
-    trie = Trie.build((words[in_trie] >> np.uint64(1)).astype(np.int64), np.log10(share[in_trie]), owner, pc_[held], np.log10(seen[held] + share[pa_[held]])).mapped()
     found, ok = trie.find((words >> np.uint64(1)).astype(np.int64))
     alone = np.log10(share)
     alone[ok] = trie.value1[found[ok]]
@@ -178,17 +228,54 @@ def _score_shard(parts: list, facts: Facts, mass: float):
     value[live[hit]] = got[hit]
     ends = words[at] == _END
     terms = value[pair] - np.where(ends, 0.0, np.log10(count + mass)[at])
+    plain, known = np.log10(count + 1.0)[at], (count > 0)[at]
     n = int(base[-1])
-    score = np.bincount(doc, terms, minlength=n)
-    plain = np.bincount(doc, np.log10(count + 1.0)[at], minlength=n)
-    known = np.bincount(doc, (count > 0)[at], minlength=n)
-    for p, lo, hi in zip(parts, base[:-1], base[1:], strict=True):
-        yield ex.pack(p[5], plain[lo:hi], score[lo:hi].astype(np.float32), known[lo:hi].astype(np.uint32))
+    sums = [np.bincount(doc, x[:few], minlength=n) for x in (plain, terms, known)]
+    edge = few + np.concatenate([[0], np.cumsum(many)])
+    for i, (p, lo, hi) in enumerate(zip(parts, base[:-1], base[1:], strict=True)):
+        x = slice(edge[i], edge[i + 1])
+        yield ex.pack(p[5], sums[0][lo:hi], sums[1][lo:hi].astype(np.float32), sums[2][lo:hi].astype(np.uint32), plain[x], terms[x].astype(np.float32), known[x].astype(np.uint8))
+
+
+def _opened(kept: bytes, words: np.ndarray, facts: Facts) -> tuple[Trie, np.ndarray]:
+    """A kept shard's trie, mapped, and the counts that it has of words."""
+    named, counts = ex.unpack(kept, "<u8", "<u8", "u1")[:2]
+    where = np.minimum(np.searchsorted(named, words), max(0, len(named) - 1))
+    count = np.where(named[where] == words, counts[where], 0) if len(named) else np.zeros(len(words), np.int64)
+    return Trie.from_bytes(ex.unpack(kept, "<u8", "<u8", "u1")[2].tobytes()), _counted(words, count.astype(np.int64), facts)
+
+
+def _keep(shared, mass: float):
+    """(part, blob): counts and trie of each shard."""
+
+    def run(batches):
+        held: dict[int, list] = {}
+        for b in batches:
+            for i in np.flatnonzero(np.asarray(b.column(2)) == 0):
+                p = ex.unpack(b.column(3)[int(i)].as_py(), *_FACTS)
+                # Of the occurrences only counts are needed.
+                mine = p[6].astype(bool)[p[4]]
+                word = np.concatenate([np.repeat(p[0], p[1].astype(np.int64))[mine], p[7]])
+                code = np.concatenate([_code(p[2], p[3])[mine], _code(p[8], p[9])])
+                held.setdefault(b.column(0)[int(i)].as_py(), []).append((word, code, np.concatenate([np.ones(int(mine.sum()), np.int64), p[10].astype(np.int64)])))
+        for s in sorted(held):
+            word, code, weight = (np.concatenate(x) for x in zip(*held.pop(s), strict=True))
+            words, at = np.unique(word, return_inverse=True)
+            order = np.lexsort((code, at))
+            fresh = ex.by_first(order, at, code) if len(order) else np.zeros(0, bool)
+            seen = np.bincount(np.cumsum(fresh) - 1, weight[order], minlength=int(fresh.sum()))
+            count = np.bincount(at, weight, minlength=len(words)).astype(np.int64)
+            trie = _trie(words, _counted(words, count, shared.value), at[order][fresh], code[order][fresh], seen, shared.value, mass)
+            blob = ex.pack(words, count, np.frombuffer(trie.to_bytes(), np.uint8))
+            yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([blob], pa.binary())], names=["part", "blob"])
+
+    return run
 
 
 def _partial(shared, mass: float):
     def run(batches):
         held: dict[int, list] = {}
+        kept: dict[int, bytes] = {}
         for b in batches:
             part, name, kind, blob = (b.column(i) for i in range(4))
             header = pa.array(np.flatnonzero(np.asarray(kind) == 1))
@@ -196,10 +283,12 @@ def _partial(shared, mass: float):
                 yield b.take(header)
             for i in np.flatnonzero(np.asarray(kind) == 0):
                 held.setdefault(part[int(i)].as_py(), []).append((name[int(i)].as_py(), blob[int(i)].as_py()))
+            for i in np.flatnonzero(np.asarray(kind) == 2):
+                kept[part[int(i)].as_py()] = blob[int(i)].as_py()
         for s in sorted(held):
             rows = held.pop(s)
-            parts = [ex.unpack(x, "<u8", "<u4", "<u4", "u1", "<u2", "<u2", "u1") for _, x in rows]
-            out = list(_score_shard(parts, shared.value, mass))
+            parts = [ex.unpack(x, *_FACTS) for _, x in rows]
+            out = list(_score_shard(parts, shared.value, mass, kept.get(s, _NOTHING) if shared.value.kept else None))
             yield pa.RecordBatch.from_arrays([pa.array([s] * len(rows), pa.int32()), pa.array([n for n, _ in rows], pa.int64()), pa.array(np.zeros(len(rows), np.int32)), pa.array(out, pa.binary())], schema=_ARROW)
 
     return run
@@ -212,20 +301,30 @@ def _total(shared, mass: float):
         facts: Facts = shared.value
         sums: dict[int, np.ndarray] = {}
         heads: dict[int, list[tuple]] = {}
+        values: dict[int, list[tuple]] = {}
         for b in batches:
-            for name, kind, blob in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
+            for part, name, kind, blob in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
                 if kind == 1:
-                    heads.setdefault(name, []).append(tuple(ex.unpack(blob.as_py(), "<i8", "u1", "<i8", "u1")))
+                    heads.setdefault(name, []).append(tuple(ex.unpack(blob.as_py(), *_HEADER)))
                 else:
-                    of, plain, score, known = ex.unpack(blob.as_py(), "<u2", "<f8", "<f4", "<u4")
+                    of, plain, score, known, *more = ex.unpack(blob.as_py(), "<u2", "<f8", "<f4", "<u4", "<f8", "<f4", "u1")
                     x = sums.setdefault(name, np.zeros((3, ex.SLICE)))
-                    x[0, of] += plain
-                    x[1, of] += score
-                    x[2, of] += known
+                    for j, y in enumerate((plain, score, known)):
+                        x[j, of] += y
+                    if len(more[0]):
+                        values.setdefault(name, []).append((part, more))
         total = np.log10(facts.n + facts.v + 1.0)
         start = np.log10(facts.texts + mass)
         for name, copies in heads.items():
-            for ids, valid, counts, train in copies:  # equal slices share a name and sum alike
+            shard, pairs, size, doc = copies[0][4:]
+            edge, places = np.append(0, np.cumsum(pairs, dtype=np.int64)), np.append(0, np.cumsum(size, dtype=np.int64))
+            for part, more in values.pop(name, ()):
+                i = int(np.searchsorted(shard, part))
+                a, e = edge[i], edge[i + 1]
+                of = doc[places[a] : places[e]]
+                for j, y in enumerate(more):
+                    sums[name][j] += np.bincount(of, np.repeat(y.astype(np.float64), size[a:e]), minlength=ex.SLICE)
+            for ids, valid, counts, train, *_ in copies:  # equal slices share a name and sum alike
                 x = sums[name][:, : len(ids)] / len(copies)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(ids, mask=valid == 0), pa.array(train == 0), pa.array(counts), pa.array(np.round(x[2]).astype(np.int64)), pa.array(np.full(len(ids), facts.n)), pa.array(x[0] - counts * total), pa.array(x[1] - start)],
@@ -235,25 +334,63 @@ def _total(shared, mass: float):
     return run
 
 
-def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> DataFrame:
-    """Scores of every text by the model of the training texts (remainder by 7 is not 2)."""
-    spark = docs.sparkSession
-    shards = shards or int(max(ex.shards_for(docs), min(1 << 20, ex.size_of(docs) // SHARD_BYTES)))
-    text = F.coalesce(F.col("text"), F.lit(""))
-    ident = F.col("doc_id").cast("long")
-    rows = docs.select(text.alias("text"), ident.alias("id"), F.coalesce(fold(ident, 7) != 2, F.lit(True)).alias("train"), F.xxhash64(text, ident).alias("key"))
+_NOTHING = ex.pack(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.frombuffer(Trie.build(*[np.zeros(0, np.int64)] * 5).to_bytes(), np.uint8))
+
+
+def _rows(docs: DataFrame) -> DataFrame:
+    text, ident = F.coalesce(F.col("text"), F.lit("")), F.col("doc_id").cast("long")
+    return docs.select(text.alias("text"), ident.alias("id"), F.coalesce(fold(ident, 7) != 2, F.lit(True)).alias("train"), F.xxhash64(text, ident).alias("key"))
+
+
+def _facts(rows: DataFrame, shards: int) -> Facts:
     vocabulary = cut(rows.mapInArrow(_count(shards), _SENT).repartition(shards, "part").mapInArrow(_vocabulary, "v long, n long, words array<long>, counts array<long>"), "lm-words")
     v, n = vocabulary.agg(F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
     often = F.filter(F.arrays_zip("words", "counts"), lambda x: x["counts"] * HOT >= n)
     hot = vocabulary.select(F.explode(often).alias("x")).select("x.words", "x.counts").collect()
     ends = [c for w, c in hot if np.int64(w).view(np.uint64) == _END]
     texts = ends[0] if ends else rows.filter("train").count()
-    ex.collect_garbage(docs)
-    shared = spark.sparkContext.broadcast(Facts(int(n), int(v), int(texts), [(r[0], r[1]) for r in hot]))
+    ex.collect_garbage(rows)
+    return Facts(int(n), int(v), int(texts), [(r[0], r[1]) for r in hot])
+
+
+def _shards(docs: DataFrame) -> int:
+    return int(max(ex.shards_for(docs), min(1 << 20, ex.size_of(docs) // SHARD_BYTES)))
+
+
+def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> DataFrame:
+    """Scores of every text by the model of the training texts (remainder by 7 is not 2)."""
+    shards, rows = shards or _shards(docs), _rows(docs)
+    shared = docs.sparkSession.sparkContext.broadcast(_facts(rows, shards))
     sent = rows.mapInArrow(_send(shards, shared), _SENT).repartition(shards, "part")
     sums = sent.mapInArrow(_partial(shared, mass), _SENT)
     return sums.repartition(shards, "slice").mapInArrow(_total(shared, mass), _OUT)
 
 
+class Model:
+    """What all shards need to know, and a table (part, blob) with the counts and the trie of each."""
+
+    def __init__(self, facts: Facts, tries: DataFrame, shards: int, mass: float):
+        self.facts, self.tries, self.shards, self.mass = facts, tries, shards, mass
+
+
+def model(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> Model:
+    """The model of the training texts, written to the shared folder."""
+    shards, rows = shards or _shards(docs), _rows(docs)
+    facts = _facts(rows, shards)
+    shared = docs.sparkSession.sparkContext.broadcast(facts)
+    sent = rows.filter("train").mapInArrow(_send(shards, shared), _SENT).repartition(shards, "part")
+    return Model(facts, cut(sent.mapInArrow(_keep(shared, mass), "part int, blob binary"), "lm-tries"), shards, mass)
+
+
+def scored_by(made: Model, docs: DataFrame) -> DataFrame:
+    """Scores of texts by a kept model; each shard's trie goes to the task that has the shard's facts, which maps it."""
+    facts = Facts(made.facts.n, made.facts.v, made.facts.texts, list(zip(made.facts.hot.view(np.int64).tolist(), made.facts.counts.tolist(), strict=True)))
+    facts.kept = True
+    shared = docs.sparkSession.sparkContext.broadcast(facts)
+    tries = made.tries.select("part", F.lit(0).cast("long").alias("slice"), F.lit(2).alias("kind"), "blob")
+    sent = _rows(docs).mapInArrow(_send(made.shards, shared), _SENT).unionByName(tries).repartition(made.shards, "part")
+    return sent.mapInArrow(_partial(shared, made.mass), _SENT).repartition(made.shards, "slice").mapInArrow(_total(shared, made.mass), _OUT)
+
+
 def op6_lm(spark, sf_dir: str) -> DataFrame:
     return scored(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))

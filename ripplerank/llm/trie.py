@@ -161,13 +161,10 @@ class Trie:
         base[some] = np.concatenate([[0], np.cumsum(tops)[:-1]]) if len(some) else 0
         return cls([EliasFano.build(word), EliasFano.build(known), EliasFano.build(starts), EliasFano.build(base[owner] + rank), Grid.build(value1), Grid.build(value2)])
 
-    def save(self, path: str) -> None:
+    def to_bytes(self) -> bytes:
         arrays = [a for p in (self.words, self.contexts, self.starts, self.level) for a in p.arrays()] + [self.value1.meta, self.value1.codes, self.value2.meta, self.value2.codes]
-        with open(path, "wb") as f:
-            head = np.array([len(arrays), *[a.nbytes for a in arrays]], np.int64)
-            f.write(head.tobytes())
-            for a in arrays:
-                f.write(a.tobytes() + b"\0" * (-a.nbytes % 8))
+        head = np.array([len(arrays), *[a.nbytes for a in arrays]], np.int64).tobytes()
+        return b"".join([head, *[a.tobytes() + b"\0" * (-a.nbytes % 8) for a in arrays]])
 
     @classmethod
     def open(cls, path: str) -> Trie:
@@ -181,16 +178,20 @@ class Trie:
             at += int(n) + int(-n % 8)
         return cls([*[EliasFano(*arrays[5 * i : 5 * i + 5]) for i in range(4)], Grid(*arrays[20:22]), Grid(*arrays[22:24])])
 
-    def mapped(self) -> Trie:
-        """This trie read back from a file of its own, which goes with the mapping."""
+    @classmethod
+    def from_bytes(cls, data: bytes) -> Trie:
+        """A trie in a file of the task's own, which goes with the mapping; executors share nothing through it."""
         fd, path = tempfile.mkstemp(suffix=".trie")
-        os.close(fd)
-        self.save(path)
         try:
-            return Trie.open(path)
+            with os.fdopen(fd, "wb") as f:
+                f.write(data)
+            return cls.open(path)
         finally:
             os.unlink(path)
 
+    def mapped(self) -> Trie:
+        return Trie.from_bytes(self.to_bytes())
+
     def bytes(self) -> int:
         return sum(a.nbytes for p in (self.words, self.contexts, self.starts, self.level) for a in p.arrays()) + self.value1.codes.nbytes + self.value2.codes.nbytes
 

@@ -130,3 +130,22 @@ def test_very_long_text(spark):
     assert {r["node"]: r["least"] for r in jaccard.classes(docs(spark, rows), shards=2).collect()} == {1: 1, 2: 1}
     bench = spark.createDataFrame([(4, " ".join(w[100:130]))], "item_id long, text string")
     assert {r["doc_id"]: [list(s) for s in r["hit"]["spans"]] for r in winnow.decontaminate(docs(spark, rows).drop("hit"), bench).collect()} == {1: [[100, 130]], 2: [[100, 130]], 3: []}
+
+
+def test_frequent_pairs_and_kept_model(spark, monkeypatch):
+    """Counting a slice's frequent pairs changes no score, and a kept model scores as the one made on the way."""
+    rows = [*texts(), *[(200 + i, "a b a b a b c " * 5 + str(i)) for i in range(30)], *[(300, "a b c")] * 3]
+
+    def key(df):
+        return sorted((str(r["doc_id"]), r["n_tokens"], r["n_known"], round(r["base_score"], 6), round(r["score"] / r["n_tokens"], 2)) for r in df.collect())
+
+    want = None
+    for many in (2, 16, 10**9):
+        monkeypatch.setattr(lm, "MANY", many)
+        d = docs(spark, rows)
+        a, b = key(lm.scored(d, shards=3)), key(lm.scored_by(lm.model(d, shards=3), d))
+        assert a == b and want in (None, a)
+        want = a
+    made = lm.model(d, shards=3)
+    new = {r["doc_id"]: r["score"] for r in lm.scored_by(made, docs(spark, [(1, "a b a b"), (2, "b b b b"), (3, "never seen")])).collect()}
+    assert new[1] > new[2] and all(x < 0 for x in new.values())
