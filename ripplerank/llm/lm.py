@@ -45,7 +45,8 @@ from .labelled import fold
 from .scratch import cut
 from .trie import Trie
 
-MASS = 8.0
+#: Weight of the unigram chances, in tokens; about the best of 2, 8, 32, 100, 300 and 1000 on held-out texts.
+MASS = 100.0
 HOT = 2000
 MANY = 16
 SHARD_BYTES = 6 << 20
