@@ -3,25 +3,31 @@
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.rng import uniform
 from ..operators.exact import ranked
 from ..operators.push import reverse_push
 from ..operators.walks import at_source, walk
-from ..plans.state import cut
+from ..plans.state import cut, table_bytes
 from ..sources.graphs import Graph
 
 
-def settings(graph: Graph, eps: float, delta: float | None, p_fail: float | None) -> tuple[float, int]:
+def settings_of(n: int, m: int, eps: float, delta: float | None, p_fail: float | None) -> tuple[float, int]:
     """Reverse threshold and walks; both parts of the work are of one order."""
-    delta, p_fail = delta or 1 / graph.n, p_fail or 1 / graph.n
+    delta, p_fail = delta or 1 / n, p_fail or 1 / n
     c = (2 * eps / 3 + 2) * math.log(2 / p_fail) / eps**2
-    r_max = math.sqrt(graph.m * delta / (graph.n * c))
+    r_max = math.sqrt(m * delta / (n * c))
     return r_max, math.ceil(c * r_max / delta)
 
 
+def settings(graph: Graph, eps: float, delta: float | None, p_fail: float | None) -> tuple[float, int]:
+    return settings_of(graph.n, graph.m, eps, delta, p_fail)
+
+
 def bidirectional(graph: Graph, pairs: DataFrame, alpha: float = 0.2, eps: float = 0.5, delta: float | None = None, p_fail: float | None = None, seed: int = 5, reverse: DataFrame | None = None, log: list | None = None) -> DataFrame:
     """(source, node, score) of the (source, target) pairs."""
     r_max, n_walks = settings(graph, eps, delta, p_fail)
@@ -33,26 +39,53 @@ def bidirectional(graph: Graph, pairs: DataFrame, alpha: float = 0.2, eps: float
     return pairs.join(met, ["source", "target"], "left").join(bank, ["source", "target"], "left").select("source", F.col("target").alias("node"), (F.coalesce("w", F.lit(0.0)) + F.coalesce("reserve", F.lit(0.0))).alias("score"))
 
 
-def _targets(graph: Graph, sources: DataFrame, k: int, alpha: float, seed: int) -> DataFrame:
-    """Nodes that a walk from the source ends at: the pool of candidates."""
-    n_walks = max(1000, 8 * k)
-    return cut(walk(graph, at_source(sources, n_walks), alpha, "endpoint", seed + 1).select("source", F.col("node").alias("target")).distinct(), "targets")
-
+def bidirectional_topk(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, eps: float = 0.5, delta: float | None = None, seed: int = 5, index: HubIndex | None = None, log: list | None = None) -> DataFrame:
+    """(source, rank, node, score) with all nodes as targets; with an index, hubs' reverse states are stored ones, and walks that meet a hub take a stored end.
 
-def bidirectional_topk(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, eps: float = 0.5, seed: int = 5, index: DataFrame | None = None) -> DataFrame:
-    """(source, rank, node, score); with an index, hub targets use their stored reverse state and the others a live one."""
-    pairs = _targets(graph, sources, k, alpha, seed)
+    Reverse pushes do not depend on the source: one state serves all sources.
+    """
+    r_max, n_walks = settings(graph, eps, delta, None)
+    targets = graph.nodes.select(F.col("node").alias("target"))
     if index is None:
-        return ranked(bidirectional(graph, pairs, alpha, eps, seed=seed), k)
-    r_max, _ = settings(graph, eps, None, None)
-    stored = index.join(pairs.select("target").distinct(), "target", "left_semi")
-    others = pairs.select("target").distinct().join(index.select("target").distinct(), "target", "left_anti")
-    live = reverse_push(graph, others, alpha, r_max)
-    return ranked(bidirectional(graph, pairs, alpha, eps, seed=seed, reverse=cut(stored.unionByName(live), "hub-reverse")), k)
-
-
-def build_hub_index(graph: Graph, hubs: int, alpha: float = 0.2, eps: float = 0.5) -> DataFrame:
-    """(target, node, residue, reserve) of the nodes of largest in-degree."""
-    r_max, _ = settings(graph, eps, None, None)
-    chosen = graph.nodes.orderBy(F.desc("in_deg"), "node").limit(hubs).select(F.col("node").alias("target"))
-    return cut(reverse_push(graph, chosen, alpha, r_max), "hub-index")
+        reverse = reverse_push(graph, targets, alpha, r_max, log=log)
+    else:
+        live = reverse_push(graph, targets.join(index.hubs, F.col("target") == F.col("hub"), "left_anti"), alpha, r_max, log=log)
+        reverse = index.reverse.unionByName(live)
+    starts = at_source(sources, n_walks)
+    ends = walk(graph, starts, alpha, "endpoint", seed, log=log) if index is None else spliced(graph, starts, alpha, seed, index)
+    share = cut(ends.groupBy("source", "node").agg((F.count("*") / n_walks).alias("share")), "shares")
+    met = share.join(reverse.filter("residue > 0"), "node").select("source", "target", (F.col("share") * F.col("residue")).alias("score"))
+    bank = reverse.filter("reserve > 0").join(sources.select("source"), F.col("node") == F.col("source")).select("source", "target", F.col("reserve").alias("score"))
+    return ranked(met.unionByName(bank).groupBy("source", F.col("target").alias("node")).agg(F.sum("score").alias("score")), k)
+
+
+@dataclass
+class HubIndex:
+    hubs: DataFrame  # hub
+    reverse: DataFrame  # target, node, residue, reserve
+    ends: DataFrame  # hub, no, endpoint
+    walks: int  # stored ends of a hub
+
+    def bytes(self) -> int:
+        return table_bytes(self.reverse) + table_bytes(self.ends)
+
+
+def build_hub_index(graph: Graph, hubs: int, alpha: float = 0.2, eps: float = 0.5, delta: float | None = None, seed: int = 9, walks: int | None = None) -> HubIndex:
+    """Reverse states and stored walk ends of the nodes of largest in-degree."""
+    r_max, n_walks = settings(graph, eps, delta, None)
+    chosen = cut(graph.nodes.orderBy(F.desc("in_deg"), "node").limit(hubs).select(F.col("node").alias("hub")), "hubs")
+    walks = walks or n_walks
+    ends = walk(graph, at_source(chosen.withColumnRenamed("hub", "source"), walks), alpha, "endpoint", seed)
+    ends = cut(ends.select(F.col("source").alias("hub"), F.col("walk_id").alias("no"), F.col("node").alias("endpoint")), "hub-ends")
+    return HubIndex(chosen, cut(reverse_push(graph, chosen.withColumnRenamed("hub", "target"), alpha, r_max), "hub-reverse"), ends, walks)
+
+
+def spliced(graph: Graph, starts: DataFrame, alpha: float, seed: int, index: HubIndex) -> DataFrame:
+    """(source, walk_id, node): ends of walks; one that comes to a hub ends where one of the hub's stored walks did."""
+    trail = walk(graph, starts, alpha, "visit", seed)
+    # A walk without memory: what follows its first hub is a fresh walk from there.
+    met = trail.join(index.hubs, F.col("node") == F.col("hub")).groupBy("source", "walk_id").agg(F.min_by("hub", "step").alias("hub"))
+    last = trail.groupBy("source", "walk_id").agg(F.max_by("node", "step").alias("node"))
+    pick = F.floor(uniform(seed, "hub", F.col("source"), F.col("walk_id"), mode="xx") * index.walks).cast("long")
+    stored = met.withColumn("no", pick).join(index.ends, ["hub", "no"]).select("source", "walk_id", "endpoint")
+    return last.join(stored, ["source", "walk_id"], "left").select("source", "walk_id", F.coalesce("endpoint", "node").alias("node"))

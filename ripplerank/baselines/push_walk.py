@@ -39,7 +39,7 @@ def push_walk(graph: Graph, sources: DataFrame, alpha: float = 0.2, eps: float =
     forward = forward_push(graph, sources, alpha, r_max, log=log)
     left = forward.filter("residue > 0").select("source", "node", "residue", F.ceil(F.col("residue") * w).alias("n_walks"))
     if index is None:
-        starts = numbered(left, "source", "node", "residue", first="i").select("source", F.concat_ws("/", "node", "i").alias("walk_id"), "node", (F.col("residue") / F.col("n_walks")).alias("worth"))
+        starts = numbered(left, "source", "node", "residue", first="i").select("source", F.xxhash64("node", "i").alias("walk_id"), "node", (F.col("residue") / F.col("n_walks")).alias("worth"))
         ends = walk(graph, starts, alpha, "endpoint", seed, log=log).select("source", "node", "worth")
     else:
         ends = left.join(index, "node").filter("no < n_walks").select("source", F.col("endpoint").alias("node"), (F.col("residue") / F.col("n_walks")).alias("worth"))

@@ -19,6 +19,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,7 +28,7 @@ from ..functions.bounds import half_width
 from ..params import PprParams, loop_schedule, pilot_schedule
 from ..plans.state import cut
 from ..sources.graphs import Graph
-from . import estimate
+from . import estimate, local
 from .candidates import update_candidates
 from .push import forward_push, grouped_reverse_push
 from .walks import start_nodes, walk
@@ -53,9 +55,50 @@ def _untouched(est: DataFrame, nodes: DataFrame, n_open: DataFrame) -> DataFrame
     return rest.select("source", F.lit(None).cast("long").alias("target"), zero.alias("base"), zero.alias("mean"), zero.alias("s2"), zero.alias("est"), F.lit(1.0).alias("r_top"), "r_sum", "n_walks", "mult")
 
 
-def precise_topk(graph: Graph, sources: DataFrame, k: int, rho: float = 1.0, params: PprParams | None = None, log: list | None = None, exclude_source: bool = False) -> DataFrame:
-    """(source, rank, node, score, lower, upper, certified): k nodes a source, of which rho * k are right with high probability."""
+_ANSWER = "source long, rank int, node long, score double, lower double, upper double, certified boolean"
+_HISTORY = "source long, step int, open long, accepted long, walks long, forward long, reverse long, steps long, r_sum double, beta double, backward boolean"
+
+
+def _on_lists(graph: Graph, sources: DataFrame, k: int, rho: float, p: PprParams, exclude_source: bool, history: bool) -> DataFrame:
+    """One run a source, spread over the workers, on neighbour lists that they hold."""
+    shared = graph.small_lists
+
+    def run(frames):
+        g = shared.value
+        for f in frames:
+            for s in f["source"].tolist():
+                a = local.precise_topk(g, s, k, rho, p, exclude_source)
+                if history:
+                    yield pd.DataFrame([{"source": s} | h for h in a.history])
+                else:
+                    yield pd.DataFrame({"source": s, "rank": np.arange(1, len(a.node) + 1), "node": g.nodes[a.node], "score": a.score, "lower": a.lower, "upper": a.upper, "certified": a.certified})
+
+    spread = sources.select("source").repartition(4 * sources.sparkSession.sparkContext.defaultParallelism, "source")
+    return spread.mapInPandas(run, _HISTORY if history else _ANSWER)
+
+
+def rounds_of(graph: Graph, sources: DataFrame, k: int, rho: float = 1.0, params: PprParams | None = None) -> DataFrame:
+    """A row for each round of each source: open and accepted nodes, and the work so far."""
+    return _on_lists(graph, sources, k, rho, params or PprParams(), False, True)
+
+
+def would_stop(bounds: DataFrame, gap: DataFrame) -> DataFrame:
+    """(source, stops): if all open nodes' half-widths are a quarter of the gap or less. ``bounds``: source, beta; ``gap``: source, gap."""
+    return bounds.groupBy("source").agg(F.max("beta").alias("beta")).join(gap, "source").select("source", (F.col("beta") <= F.col("gap") / 4).alias("stops"))
+
+
+def precise_topk(graph: Graph, sources: DataFrame, k: int, rho: float = 1.0, params: PprParams | None = None, log: list | None = None, exclude_source: bool = False, engine: str = "auto") -> DataFrame:
+    """(source, rank, node, score, lower, upper, certified): k nodes a source, of which rho * k are right with high probability.
+
+    ``engine``: ``lists`` runs each source on neighbour lists that every worker
+    holds, for graphs that fit; ``join`` takes all sources together, by joins,
+    for any size; ``auto`` chooses.
+    """
     p = params or PprParams()
+    if p.walk_kind == "visit":
+        raise ValueError("a visit walk's score has no bound, so it certifies nothing")
+    if engine == "lists" or engine == "auto" and graph.listed:
+        return _on_lists(graph, sources, k, rho, p, exclude_source, False)
     n, m = graph.n, graph.m
     k = min(k, n - int(exclude_source))
     need = math.ceil(rho * k)
@@ -89,7 +132,7 @@ def precise_topk(graph: Graph, sources: DataFrame, k: int, rho: float = 1.0, par
             r_b = loop_schedule(m, n, 1, loop_no, p.growth)["r_max_reverse"]
             reverse = grouped_reverse_push(graph, opened.select("source", F.col("node").alias("target")), p.alpha, r_b, pilot, p.push_rule, log=log)
             loop_no += 1
-        starts = start_nodes(forward, n_walks, p.seed * 1009 + step)
+        starts = start_nodes(forward, n_walks, p.seed * 1009 + step, "alias" if graph.listed else "cdf")
         trail = walk(graph, starts, p.alpha, p.walk_kind, p.seed * 1009 + step, log=log)
         est = estimate.combine(forward, reverse, estimate.walk_moments(trail, reverse), n_walks).withColumn("mult", F.lit(1).cast("long"))
         gone = accepted.select("source", F.col("node").alias("target"))

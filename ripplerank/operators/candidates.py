@@ -17,18 +17,20 @@ def update_candidates(cands: DataFrame, k: int) -> DataFrame:
     above, with ties left open.
     """
     left = F.lit(k) - F.col("n_in")
-    by = Window.partitionBy("source").rowsBetween(Window.unboundedPreceding, 0)
-    marked = (
-        cands.withColumn("_u", F.sum("mult").over(by.orderBy(F.desc("upper"), "target")))
-        .withColumn("_l", F.sum("mult").over(by.orderBy(F.desc("lower"), "target")))
-        .withColumn("_all", F.sum("mult").over(Window.partitionBy("source")))
-        .withColumn("_bar_in", F.max(F.when(F.col("_u") >= left + 1, F.col("upper"))).over(Window.partitionBy("source")))
-        .withColumn("_bar_out", F.max(F.when(F.col("_l") >= left, F.col("lower"))).over(Window.partitionBy("source")))
-    )
-    inside = (left > 0) & ((F.col("_all") <= left) | (F.col("lower") > F.col("_bar_in")))
-    outside = (left <= 0) | (F.coalesce(F.col("upper") < F.col("_bar_out"), F.lit(False)) & (F.col("_all") > left))
+
+    def bar(name: str, more: int) -> DataFrame:
+        # Each task passes on its k + 1 largest rows of a source only; what meets in one place is that few.
+        first = cands.select("source", "target", name, "mult", "n_in").withColumn("_r", F.row_number().over(Window.partitionBy("source").orderBy(F.desc(name), "target"))).filter(F.col("_r") <= k + 1)
+        upto = F.sum("mult").over(Window.partitionBy("source").orderBy("_r").rowsBetween(Window.unboundedPreceding, 0))
+        return first.withColumn("_c", upto).groupBy(F.col("source").alias(f"_s_{name}")).agg(F.max(F.when(F.col("_c") >= left + more, F.col(name))).alias(f"_bar_{name}"))
+
+    size = cands.groupBy(F.col("source").alias("_s")).agg(F.sum("mult").alias("_all"))
+    bars = size.join(bar("upper", 1), F.col("_s") == F.col("_s_upper")).join(bar("lower", 0), F.col("_s") == F.col("_s_lower"))
+    marked = cands.join(bars, F.col("source") == F.col("_s"))
+    inside = (left > 0) & ((F.col("_all") <= left) | (F.col("lower") > F.col("_bar_upper")))
+    outside = (left <= 0) | (F.coalesce(F.col("upper") < F.col("_bar_lower"), F.lit(False)) & (F.col("_all") > left))
     status = F.when(inside, "IN").when(outside, "OUT").otherwise("OPEN")
-    return marked.withColumn("status", status).drop("_u", "_l", "_all", "_bar_in", "_bar_out")
+    return marked.withColumn("status", status).drop("_s", "_s_upper", "_s_lower", "_all", "_bar_upper", "_bar_lower")
 
 
 def update_by_counting(cands: DataFrame, k: int) -> DataFrame:

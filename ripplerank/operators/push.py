@@ -13,7 +13,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.state import cut, size_checked
+from ..plans.state import cut_with, size_checked
 from ..sources.graphs import Graph
 
 
@@ -49,13 +49,13 @@ def forward_push(graph: Graph, sources: DataFrame, alpha: float, r_max: float, s
                 .groupBy("source", "node")
                 .agg(F.max("deg").alias("deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"), F.sum("work").alias("work"))
             )
-        state = cut(state, "forward")
+        state, seen = cut_with(state, "forward", work=F.sum("work"), over=F.sum((F.col("residue") > r_max * F.col("deg")).cast("long")))
         if log is not None:
-            log.append({"phase": "forward", "edge_visits": state.agg(F.sum("work")).first()[0] or 0})
+            log.append({"phase": "forward", "edge_visits": seen["work"] or 0})
         state = state.select("source", "node", "deg", "residue", "reserve")
-        if state.filter(F.col("residue") > r_max * F.col("deg")).isEmpty():
-            break
-    return state
+        if not seen["over"]:
+            return state
+    raise RuntimeError(f"residues above the threshold after {max_rounds} rounds")
 
 
 def push_threshold(rule: str, r_max: float, n: int, in_deg: Column, pilot: Column) -> Column:
@@ -95,13 +95,13 @@ def grouped_reverse_push(graph: Graph, targets: DataFrame, alpha: float, r_max:
                 .groupBy("source", "target", "node")
                 .agg(F.max("in_deg").alias("in_deg"), F.sum("residue").alias("residue"), F.sum("reserve").alias("reserve"), F.sum("work").alias("work"))
             )
-        state = cut(state, "reverse")
+        state, seen = cut_with(with_pilot(state), "reverse", work=F.sum("work"), over=F.sum(over.cast("long")))
         if log is not None:
-            log.append({"phase": "reverse", "edge_visits": state.agg(F.sum("work")).first()[0] or 0})
+            log.append({"phase": "reverse", "edge_visits": seen["work"] or 0})
         state = state.select("source", "target", "node", "in_deg", "residue", "reserve")
-        if with_pilot(state).filter(over).isEmpty():
-            break
-    return state
+        if not seen["over"]:
+            return state
+    raise RuntimeError(f"residues above the threshold after {max_rounds} rounds")
 
 
 def reverse_push(graph: Graph, targets: DataFrame, alpha: float, r_max: float, log: list | None = None) -> DataFrame:
@@ -113,8 +113,3 @@ def reverse_push(graph: Graph, targets: DataFrame, alpha: float, r_max: float, l
 def by_node(reverse: DataFrame) -> DataFrame:
     """The reverse lists laid out by node, for joins with walks and forward residues."""
     return reverse.repartition("node")
-
-
-def reverse_bound(m: int, r_max: float) -> float:
-    """Order of edge visits of a grouped reverse push."""
-    return math.sqrt(m) / r_max

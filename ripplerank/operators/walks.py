@@ -10,7 +10,6 @@ each visit of such a walk; ``discount`` stops less often, with chance
 from __future__ import annotations
 
 import math
-from hashlib import md5
 
 import numpy as np
 import pandas as pd
@@ -18,12 +17,12 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.rng import uniform
-from ..plans.state import cut
+from ..plans.state import cut_with
 from ..sources.graphs import Graph
 
 CHAIN = 5
-#: Most edges of a graph whose neighbour lists are sent to every worker (some 16 bytes each).
-MOST_LISTED = 4_000_000
+#: Blocks of nodes whose prefix sums are taken apart.
+BLOCKS = 1024
 KINDS = ("endpoint", "discount", "visit")
 
 
@@ -49,7 +48,7 @@ def alias_table(residues: DataFrame) -> DataFrame:
         pdf = pdf.sort_values("node")
         p = pdf["residue"].to_numpy() / pdf["residue"].sum() * len(pdf)
         prob, other = np.ones(len(p)), np.arange(len(p))
-        low, high = [i for i in range(len(p)) if p[i] < 1], [i for i in range(len(p)) if p[i] >= 1]
+        low, high = np.flatnonzero(p < 1).tolist(), np.flatnonzero(p >= 1).tolist()
         while low and high:
             a, b = low.pop(), high[-1]
             prob[a], other[a] = p[a], b
@@ -62,7 +61,7 @@ def alias_table(residues: DataFrame) -> DataFrame:
     return residues.filter("residue > 0").select("source", "node", "residue").groupBy("source").applyInPandas(build, "source long, bin long, bins long, node long, alias_node long, prob double")
 
 
-def start_nodes(residues: DataFrame, counts: DataFrame, seed: int, how: str = "alias") -> DataFrame:
+def start_nodes(residues: DataFrame, counts: DataFrame, seed: int, how: str = "alias", cells: int = 4096) -> DataFrame:
     """(source, walk_id, node): starts drawn by residue. ``counts`` is (source, n_walks).
 
     ``alias``: independent draws by equality join. ``cdf``: the same law by
@@ -73,23 +72,28 @@ def start_nodes(residues: DataFrame, counts: DataFrame, seed: int, how: str = "a
     if how == "rounded":
         total = live.groupBy("source").agg(F.sum("residue").alias("total"))
         share = live.join(total, "source").join(counts, "source").withColumn("x", F.col("n_walks") * F.col("residue") / F.col("total"))
-        whole = (F.floor("x") + (uniform(seed, "round", F.col("source"), F.col("node")) < F.col("x") - F.floor("x")).cast("int")).cast("long")
+        whole = (F.floor("x") + (uniform(seed, "round", F.col("source"), F.col("node"), mode="xx") < F.col("x") - F.floor("x")).cast("int")).cast("long")
         rows = numbered(share.select("source", "node", whole.alias("n_walks")), "source", "node", first="i")
         return rows.select("source", F.xxhash64("node", "i").alias("walk_id"), "node")
     draws = numbered(counts.select("source", "n_walks"), "source")
     if how == "alias":
         table = alias_table(live)
         bins = table.select("source", "bins").distinct()
-        u = draws.join(bins, "source").withColumn("bin", F.floor(uniform(seed, "bin", F.col("source"), F.col("walk_id")) * F.col("bins")).cast("long")).drop("bins")
-        coin = uniform(seed, "coin", F.col("source"), F.col("walk_id")) < F.col("prob")
+        u = draws.join(bins, "source").withColumn("bin", F.floor(uniform(seed, "bin", F.col("source"), F.col("walk_id"), mode="xx") * F.col("bins")).cast("long")).drop("bins")
+        coin = uniform(seed, "coin", F.col("source"), F.col("walk_id"), mode="xx") < F.col("prob")
         return u.join(table, ["source", "bin"]).select("source", "walk_id", F.when(coin, F.col("node")).otherwise(F.col("alias_node")).alias("node"))
     if how == "cdf":
-        cells = 4096
-        order = Window.partitionBy("source").orderBy("node")
-        cdf = live.withColumn("hi", F.sum("residue").over(order.rowsBetween(Window.unboundedPreceding, 0))).withColumn("total", F.sum("residue").over(Window.partitionBy("source")))
-        cdf = cdf.select("source", "node", ((F.col("hi") - F.col("residue")) / F.col("total")).alias("lo"), (F.col("hi") / F.col("total")).alias("hi"))
+        # Prefix sums within blocks of nodes, and over the blocks: no task has all of a source's nodes.
+        live = live.withColumn("block", F.pmod(F.xxhash64("node"), F.lit(BLOCKS)))
+        sums = live.groupBy("source", "block").agg(F.sum("residue").alias("mass"))
+        over = Window.partitionBy("source").orderBy("block")
+        sums = sums.select("source", "block", (F.sum("mass").over(over.rowsBetween(Window.unboundedPreceding, 0)) - F.col("mass")).alias("before"), F.sum("mass").over(Window.partitionBy("source")).alias("total"))
+        inside = F.sum("residue").over(Window.partitionBy("source", "block").orderBy("node").rowsBetween(Window.unboundedPreceding, 0))
+        cdf = live.withColumn("upto", inside).join(sums, ["source", "block"])
+        lo, hi = (F.col("before") + F.col("upto") - F.col("residue")) / F.col("total"), (F.col("before") + F.col("upto")) / F.col("total")
+        cdf = cdf.select("source", "node", lo.alias("lo"), hi.alias("hi"))
         cdf = cdf.withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") * cells), F.least(F.floor(F.col("hi") * cells), F.lit(cells - 1)))))
-        u = draws.withColumn("u", uniform(seed, "bin", F.col("source"), F.col("walk_id"))).withColumn("cell", F.floor(F.col("u") * cells))
+        u = draws.withColumn("u", uniform(seed, "bin", F.col("source"), F.col("walk_id"), mode="xx")).withColumn("cell", F.floor(F.col("u") * cells))
         return u.join(cdf, ["source", "cell"]).filter("lo <= u and u < hi").select("source", "walk_id", "node")
     raise ValueError(how)
 
@@ -99,65 +103,47 @@ def at_source(sources: DataFrame, n_walks: int) -> DataFrame:
     return numbered(sources.select("source", F.lit(n_walks).cast("long").alias("n_walks")), "source").select("source", "walk_id", F.col("source").alias("node"))
 
 
-def _draw(seed: int, purpose: str, source, walk_id, step: int) -> float:
-    return int(md5(f"{seed}:{purpose}:{source}:{walk_id}:{step}".encode()).hexdigest()[:8], 16) / 4294967296.0
-
-
-def _walk_small(graph: Graph, starts: DataFrame, alpha: float, kind: str, seed: int, max_steps: int) -> DataFrame:
+def _walk_small(graph: Graph, starts: DataFrame, alpha: float, kind: str, seed: int, max_steps: int, mode: str) -> DataFrame:
     """Whole walks in one map over the starts, on neighbour lists that every worker holds. Draws equal those of the joins."""
-    shared, stop, paths = graph.small_lists, stop_chance(kind, alpha), kind != "endpoint"
+    shared = graph.small_lists
     extra = [c for c in starts.columns if c not in ("source", "walk_id", "node")]
     kinds = dict(starts.dtypes)
-    schema = f"source long, walk_id {kinds['walk_id']}, step int, node long, {'_path array<long>, ' if paths else ''}" + ", ".join(f"`{c}` {kinds[c]}" for c in extra)
+    schema = "source long, walk_id long, step int, node long" + "".join(f", `{c}` {kinds[c]}" for c in extra)
 
     def run(frames):
-        nodes, first, dst = shared.value
+        g = shared.value
         for f in frames:
-            at = np.searchsorted(nodes, f["node"].to_numpy())
-            source, name = f["source"].tolist(), f["walk_id"].tolist()
-            steps, trail = np.zeros(len(f), np.int32), [[int(n)] for n in f["node"]] if paths else []
-            live = list(range(len(f)))
-            for step in range(max_steps):
-                moved = []
-                for i in live:
-                    a, b = first[at[i]], first[at[i] + 1]
-                    if b > a and _draw(seed, "stop", source[i], name[i], step) >= stop:
-                        at[i] = dst[a + int(_draw(seed, "slot", source[i], name[i], step) * (b - a))]
-                        steps[i] += 1
-                        if paths:
-                            trail[i].append(int(nodes[at[i]]))
-                        moved.append(i)
-                live = moved
-                if not live:
-                    break
-            out = {"source": f["source"], "walk_id": f["walk_id"], "step": steps, "node": nodes[at]} | ({"_path": trail} if paths else {}) | {c: f[c] for c in extra}
-            yield pd.DataFrame(out)
+            source, name = f["source"].to_numpy(), f["walk_id"].to_numpy()
+            of, step, place, _ = g.walk(np.searchsorted(g.nodes, f["node"].to_numpy()), source, name, alpha, kind, seed, max_steps, mode)
+            yield pd.DataFrame({"source": source[of], "walk_id": name[of], "step": step, "node": g.nodes[place]} | {c: f[c].to_numpy()[of] for c in extra})
 
     spread = starts.repartition(starts.sparkSession.sparkContext.defaultParallelism, "source", "walk_id")
-    return spread.mapInPandas(run, schema.rstrip(", "))
+    return spread.mapInPandas(run, schema)
 
 
 def _scored(done: DataFrame, alpha: float, kind: str, extra: list[str]) -> DataFrame:
-    if kind == "endpoint":
-        return done.select("source", "walk_id", "step", "node", F.lit(1.0).alias("weight"), *extra)
-    rows = done.select("source", "walk_id", *extra, F.posexplode("_path").alias("step", "node"))
-    return rows.select("source", "walk_id", "step", "node", weight_at(kind, alpha, F.col("step")).alias("weight"), *extra)
+    if "_path" in done.columns:
+        done = done.select("source", "walk_id", *extra, F.posexplode("_path").alias("step", "node"))
+    weight = F.lit(1.0) if kind == "endpoint" else weight_at(kind, alpha, F.col("step"))
+    return done.select("source", "walk_id", "step", "node", weight.alias("weight"), *extra)
 
 
-def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint", seed: int = 42, max_steps: int = 240, log: list | None = None, engine: str = "auto") -> DataFrame:
+def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint", seed: int = 42, max_steps: int = 240, log: list | None = None, engine: str = "auto", mode: str = "xx") -> DataFrame:
     """(source, walk_id, step, node, weight): the last node of each walk (``endpoint``) or all its nodes.
 
     Extra columns of ``starts`` are carried along. ``engine``: ``lists`` walks
     on neighbour lists sent to every worker, for graphs of at most
     ``MOST_LISTED`` edges; ``join`` joins the walkers with the edges step by
-    step, for any size; ``auto`` chooses. Both give the same walks.
+    step, for any size; ``auto`` chooses. Both give the same walks. ``mode``
+    names the hash of the draws. A walk still alive at ``max_steps`` counts as
+    ended there; ``log`` tells how many were (0.8^240 of the endpoint kind).
     """
     if kind not in KINDS:
         raise ValueError(kind)
-    if engine == "lists" or engine == "auto" and graph.m <= MOST_LISTED:
-        done = cut(_walk_small(graph, starts, alpha, kind, seed, max_steps), "walk")
+    if engine == "lists" or engine == "auto" and graph.listed:
+        done, seen = cut_with(_walk_small(graph, starts, alpha, kind, seed, max_steps, mode), "walk", steps=F.sum(F.col("step") if kind == "endpoint" else (F.col("step") > 0).cast("long")), cut_off=F.sum((F.col("step") >= max_steps).cast("long")))
         if log is not None:
-            log.append({"phase": "walk", "edge_visits": done.agg(F.sum("step")).first()[0] or 0})
+            log.append({"phase": "walk", "edge_visits": seen["steps"] or 0, "cut_off": seen["cut_off"] or 0})
         return _scored(done, alpha, kind, [c for c in starts.columns if c not in ("source", "walk_id", "node")])
     paths = kind != "endpoint"
     extra = [c for c in starts.columns if c not in ("source", "walk_id", "node")]
@@ -170,8 +156,8 @@ def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint",
     while step < max_steps:
         for _ in range(CHAIN):
             key = (F.col("source"), F.col("walk_id"), F.lit(step))
-            go = F.col("_alive") & (uniform(seed, "stop", *key) >= stop)
-            pick = F.when(go & (F.col("_deg") > 0), F.floor(uniform(seed, "slot", *key) * F.col("_deg")).cast("long"))
+            go = F.col("_alive") & (uniform(seed, "stop", *key, mode=mode) >= stop)
+            pick = F.when(go & (F.col("_deg") > 0), F.floor(uniform(seed, "slot", *key, mode=mode) * F.col("_deg")).cast("long"))
             moved = live.withColumn("_pick", pick).join(adjacency, (F.col("node") == F.col("src")) & (F.col("_pick") == F.col("_slot")), "left")
             went = F.col("_dst").isNotNull()
             columns = ["source", "walk_id", F.coalesce("_dst", "node").alias("node"), *extra, F.coalesce("_dd", "_deg").alias("_deg"), went.alias("_alive"), (F.col("_step") + went.cast("int")).alias("_step")]
@@ -179,18 +165,18 @@ def walk(graph: Graph, starts: DataFrame, alpha: float, kind: str = "endpoint",
                 columns.append(F.when(went, F.concat("_path", F.array("_dst"))).otherwise(F.col("_path")).alias("_path"))
             live = moved.select(*columns)
             step += 1
-        live = cut(live, "walk")
+        live, seen = cut_with(live, "walk", alive=F.sum(F.col("_alive").cast("long")))
         ended = live.filter(~F.col("_alive"))
         done = ended if done is None else done.unionByName(ended)
         live = live.filter("_alive")
-        if live.isEmpty():
+        if not seen["alive"]:
             break
     done = done.unionByName(live)  # cut off at max_steps
     if log is not None:
-        log.append({"phase": "walk", "edge_visits": done.agg(F.sum("_step")).first()[0] or 0})
+        log.append({"phase": "walk", "edge_visits": done.agg(F.sum("_step")).first()[0] or 0, "cut_off": seen["alive"] or 0})
     return _scored(done.withColumnRenamed("_step", "step"), alpha, kind, extra)
 
 
-def monte_carlo(graph: Graph, sources: DataFrame, n_walks: int, kind: str = "endpoint", alpha: float = 0.2, seed: int = 42) -> DataFrame:
+def monte_carlo(graph: Graph, sources: DataFrame, n_walks: int, kind: str = "endpoint", alpha: float = 0.2, seed: int = 42, mode: str = "xx") -> DataFrame:
     """(source, node, score) from walks alone."""
-    return walk(graph, at_source(sources, n_walks), alpha, kind, seed).groupBy("source", "node").agg((F.sum("weight") / n_walks).alias("score"))
+    return walk(graph, at_source(sources, n_walks), alpha, kind, seed, mode=mode).groupBy("source", "node").agg((F.sum("weight") / n_walks).alias("score"))

@@ -14,7 +14,7 @@ class PprParams:
     seed: int = 42
     fail_exponent: int = 3
     gap_min: float = 1e-10
-    max_rounds: int = 14
+    max_rounds: int = 40
     walk_kind: str = "discount"
     spread: str = "raw"
     range_mode: str = "observed"
@@ -29,6 +29,14 @@ class PprParams:
     use_forward: bool = True
     use_reverse: bool = True
     use_envelope: bool = True
+    #: The ablation that does not raise walks as nodes are settled.
+    fixed_open: bool = False
+    #: Accept and reject again until a round changes nothing.
+    fixpoint: bool = False
+    #: ``power``: exact iteration for the rest once reverse pushes would cost more than it.
+    fallback: str = ""
+    #: Edge visits and walk steps of a query after which it ends uncertified; 0 for no bound.
+    budget_edges: int = 0
 
 
 def rounds_for(alpha: float, tol: float) -> int:

@@ -10,7 +10,7 @@ import atexit
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 _made: list[tuple[SparkSession, str]] = []
@@ -19,6 +19,8 @@ _made: list[tuple[SparkSession, str]] = []
 def folder(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:  # as in tests
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ranks-"))
         named = spark.sparkContext.getCheckpointDir()
     return named.rstrip("/")
@@ -32,6 +34,13 @@ def cut(df: DataFrame, name: str = "state") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def cut_with(df: DataFrame, name: str, **seen: Column) -> tuple[DataFrame, dict]:
+    """``cut``, and aggregates of the rows that the same write observes."""
+    watch = Observation()
+    cut_off = cut(df.observe(watch, *[c.alias(n) for n, c in seen.items()]), name)
+    return cut_off, watch.get
+
+
 def path_of(df: DataFrame) -> str:
     return df.inputFiles()[0].rsplit("/", 1)[0]
 

@@ -20,6 +20,10 @@ from pyspark.sql import functions as F
 from ..plans.state import cut, size_checked
 
 
+#: Most edges of a graph whose neighbour lists are sent to every worker.
+MOST_LISTED = 4_000_000
+
+
 @dataclass
 class Graph:
     edges: DataFrame
@@ -67,14 +71,23 @@ class Graph:
         slot = F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1
         return size_checked(cut(self.edges.select("src", slot.cast("long").alias("slot"), "dst", "dst_deg"), "adjacency"))
 
+    @property
+    def listed(self) -> bool:
+        """If the neighbour lists fit a worker."""
+        return self.m <= MOST_LISTED
+
     @cached_property
     def small_lists(self):
-        """Broadcast (nodes, first, dst): neighbours of node i are dst[first[i]:first[i+1]] as places in nodes. The caller checks the size."""
+        """The neighbour lists, broadcast; for graphs of at most MOST_LISTED edges (some 24 bytes each on a worker)."""
+        if not self.listed:
+            raise ValueError(f"more than {MOST_LISTED} edges: {self.m}")
+        from ..operators.local import Lists
+
         e = self.edges.select("src", "dst").toPandas()
         nodes = np.sort(self.nodes.select("node").toPandas()["node"].to_numpy())
         src, dst = np.searchsorted(nodes, e["src"]), np.searchsorted(nodes, e["dst"])
         order = np.lexsort((dst, src))
-        return self.edges.sparkSession.sparkContext.broadcast((nodes, np.searchsorted(src[order], np.arange(len(nodes) + 1)), dst[order]))
+        return self.edges.sparkSession.sparkContext.broadcast(Lists(nodes, src[order], dst[order]))
 
     def bucketed(self, buckets: int, name: str) -> tuple[str, str]:
         """Saves the edges as two tables, bucketed by src and by dst: joins on either end then need no exchange of edges."""

@@ -24,18 +24,12 @@ def register(spark: SparkSession, graph: Graph, truth: DataFrame | None = None)
         """The k nearest nodes of a source, by push iteration on the neighbour lists that every worker holds."""
 
         def eval(self, source: int, k: int):
-            import numpy as np
-
-            nodes, first, dst = shared.value
-            deg = np.diff(first)
-            mass, score = np.zeros(len(nodes)), np.zeros(len(nodes))
-            mass[np.searchsorted(nodes, source)] = 1.0
-            of = np.repeat(np.arange(len(nodes)), deg)
-            for _ in range(60):
-                score += 0.2 * mass
-                mass = np.bincount(dst, (0.8 * mass / np.maximum(deg, 1))[of], minlength=len(nodes))
-            for i in np.lexsort((nodes, -np.round(score, 12)))[:k]:
-                yield int(nodes[i]), float(score[i])
+            from ripplerank.operators.local import ranked
+
+            g = shared.value
+            score = g.power(g.place(source), 0.2, 60)
+            for i in ranked(score, g.nodes, k):
+                yield int(g.nodes[i]), float(score[i])
 
     spark.udtf.register("ppr_topk", TopK)
 
