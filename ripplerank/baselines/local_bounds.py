@@ -8,10 +8,13 @@ so nodes outside the visited set are bounded by its border.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.exact import ranked
+from ..operators.local import Lists, runs
 from ..plans.state import cut
 from ..sources.graphs import Graph
 
@@ -30,23 +33,29 @@ def _relax(graph: Graph, visited: DataFrame, alpha: float, rounds: int) -> DataF
     return state
 
 
-def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, tau: float = 1e-5, most_rounds: int = 8, sweeps: int = 12) -> DataFrame:
+def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, tau: float = 1e-5, u: float = 1e-5, most_rounds: int = 60, sweeps: int = 12) -> DataFrame:
     """(source, rank, node, score, low, high, certified); scores are deg * h, proportional to the exact ones.
 
-    A source is certified once the bounds tell its k nodes from all others, up to ``tau``; rounds can run out before.
+    The visited set grows while what lies outside could be among the first k;
+    then sweeps go on until the k-th lower bound is above all other upper
+    bounds, but for ``u`` of the k-th (nodes that near count as equal), or the
+    bounds are within ``tau`` of each other. A source is certified in the first
+    case, not in the second or when rounds run out.
     """
     if graph.directed:
         raise ValueError("local bounds need an undirected graph")
+    if graph.listed:
+        return _on_lists(graph, sources, k, alpha, tau, u)
     top_deg = graph.nodes.agg(F.max("out_deg")).first()[0]
     deg = graph.nodes.select(F.col("node").alias("n_"), F.col("out_deg").alias("deg"))
     seen = sources.select("source", F.col("source").alias("node")).join(deg, F.col("node") == F.col("n_")).select("source", "node", "deg", F.lit(1.0).alias("low"), F.lit(1.0).alias("high"), F.lit(1.0).alias("top"))
-    size = 0
+    grow, apart = True, None
     for _ in range(most_rounds):
-        grown = seen.select("source", "node").join(graph.out.select("src", "dst", "dst_deg"), F.col("node") == F.col("src")).select("source", F.col("dst").alias("node"), F.col("dst_deg").alias("deg")).distinct()
-        fresh = grown.join(seen, ["source", "node"], "left_anti").join(seen.groupBy("source").agg(F.max("top").alias("top")), "source")
-        seen = cut(seen.unionByName(fresh.select("source", "node", "deg", F.lit(0.0).alias("low"), F.col("top").alias("high"), "top")), "visited")
-        now = seen.count()
-        seen = _relax(graph, seen, alpha, sweeps if now > size else 4 * sweeps)
+        if grow:
+            grown = seen.select("source", "node").join(graph.out.select("src", "dst", "dst_deg"), F.col("node") == F.col("src")).select("source", F.col("dst").alias("node"), F.col("dst_deg").alias("deg")).distinct()
+            fresh = grown.join(seen, ["source", "node"], "left_anti").join(seen.groupBy("source").agg(F.max("top").alias("top")), "source")
+            seen = cut(seen.unionByName(fresh.select("source", "node", "deg", F.lit(0.0).alias("low"), F.col("top").alias("high"), "top")), "visited")
+        seen = _relax(graph, seen, alpha, sweeps)
         # The border: visited nodes with a neighbour outside. What lies beyond is at most (1 - alpha) of its largest.
         inner = seen.select(F.col("source").alias("s_"), F.col("node").alias("v"))
         out = seen.select("source", "node", "high").join(graph.out.select("src", "dst"), F.col("node") == F.col("src")).join(inner, (F.col("source") == F.col("s_")) & (F.col("dst") == F.col("v")), "left_anti")
@@ -56,11 +65,66 @@ def local_bounds(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, t
         cand = ranked(seen.withColumn("score", low))
         kth = cand.filter(F.col("rank") == k).select("source", low.alias("kth"))
         rival = cand.filter(F.col("rank") > k).groupBy("source").agg(F.max(high).alias("rival"))
-        left = sources.join(kth, "source", "left").join(rival, "source", "left").join(seen.groupBy("source").agg(F.max("top").alias("top")), "source", "left")
-        apart = left.select("source", (F.coalesce(F.col("kth"), F.lit(0.0)) + tau >= F.greatest(F.coalesce("rival", F.lit(0.0)), F.col("top") * top_deg)).alias("certified"))
-        open_ = apart.filter("not certified").count()
-        if not open_ or (now == size and seen.agg(F.max(high - low)).first()[0] < tau):
+        wide = seen.groupBy("source").agg(F.max("top").alias("top"), F.max(F.col("high") - F.col("low")).alias("wide"), F.count("*").alias("size"))
+        left = sources.join(kth, "source", "left").join(rival, "source", "left").join(wide, "source")
+        bar, outside = F.coalesce(F.col("kth"), F.lit(0.0)) * (1 + u), F.col("top") * top_deg
+        apart = cut(left.select("source", ((bar >= F.coalesce("rival", F.lit(0.0))) & (bar >= outside)).alias("certified"), (bar < outside).alias("short"), "wide"), "apart")
+        state = apart.agg(F.min("certified"), F.max("short"), F.max("wide")).first()
+        if state[0] or (not state[1] and state[2] < tau * 1e-3):
             break
-        size = now
+        grow = bool(state[1])
     out = ranked(seen.withColumn("score", F.col("deg") * (F.col("low") + F.col("high")) / 2), k)
-    return out.join(apart, "source").select("source", "rank", "node", "score", (F.col("deg") * F.col("low")).alias("low"), (F.col("deg") * F.col("high")).alias("high"), "certified")
+    return out.join(apart.select("source", "certified"), "source").select("source", "rank", "node", "score", (F.col("deg") * F.col("low")).alias("low"), (F.col("deg") * F.col("high")).alias("high"), "certified")
+
+
+def run_on(g: Lists, source: int, k: int, alpha: float = 0.2, tau: float = 1e-5, u: float = 1e-5, most_rounds: int = 400, sweeps: int = 4) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool, int]:
+    """(places, low, high, certified, edges visited) of the first k, for lists that one worker holds."""
+    s, n, work = g.place(source), g.n, 0
+    seen = np.zeros(n, bool)
+    seen[s] = True
+    low, high, top, grow, certified = np.zeros(n), np.zeros(n), 1.0, True, False
+    low[s] = high[s] = 1.0
+    order = np.array([s])
+    for _ in range(most_rounds):
+        if grow:
+            at = np.flatnonzero(seen)
+            to = np.unique(g.dst[runs(g.first[at], g.out_deg[at])])
+            fresh = to[~seen[to]]
+            seen[fresh], high[fresh] = True, top
+        at = np.flatnonzero(seen)
+        place = runs(g.first[at], g.out_deg[at])
+        to, owner, size = g.dst[place], np.repeat(np.arange(len(at)), g.out_deg[at]), np.maximum(g.out_deg[at], 1)
+        out = ~seen[to]
+        for _ in range(sweeps):
+            low[at] = (1 - alpha) * np.bincount(owner, np.where(out, 0.0, low[to]), minlength=len(at)) / size
+            high[at] = (1 - alpha) * np.bincount(owner, np.where(out, top, high[to]), minlength=len(at)) / size
+            low[s] = high[s] = 1.0
+            work += 2 * len(to)
+        top = (1 - alpha) * float(high[at[np.unique(owner[out])]].max(initial=0.0))
+        a, b = low[at] * g.out_deg[at], high[at] * g.out_deg[at]
+        order = at[np.lexsort((at, -np.round(a, 12)))]
+        bar = (a.max(initial=0.0) if not len(at) else np.sort(a)[::-1][min(k, len(at)) - 1]) * (1 + u) if len(at) >= k else 0.0
+        rest = order[k:]
+        rival = float((high[rest] * g.out_deg[rest]).max(initial=0.0))
+        outside = top * float(g.out_deg.max())
+        certified = bar >= rival and bar >= outside and len(at) >= min(k, n)
+        if certified or (bar >= outside and (b - a).max() < tau * 1e-3):
+            break
+        grow = bar < outside
+    mid = (low + high) / 2 * g.out_deg
+    at = np.flatnonzero(seen)
+    first = at[np.lexsort((at, -np.round(mid[at], 12)))][:k]
+    return first, low[first] * g.out_deg[first], high[first] * g.out_deg[first], certified, work
+
+
+def _on_lists(graph: Graph, sources: DataFrame, k: int, alpha: float, tau: float, u: float) -> DataFrame:
+    shared = graph.small_lists
+
+    def run(frames):
+        g = shared.value
+        for f in frames:
+            for s in f["source"].tolist():
+                place, low, high, certified, _ = run_on(g, s, k, alpha, tau, u)
+                yield pd.DataFrame({"source": s, "rank": np.arange(1, len(place) + 1), "node": g.nodes[place], "score": (low + high) / 2, "low": low, "high": high, "certified": certified})
+
+    return sources.select("source").repartition(4 * sources.sparkSession.sparkContext.defaultParallelism, "source").mapInPandas(run, "source long, rank int, node long, score double, low double, high double, certified boolean")
