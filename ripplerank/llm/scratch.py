@@ -1,40 +1,12 @@
-"""Tables in the folder that driver and executors share.
-
-``cut`` writes a frame to Parquet under ``spark.checkpoint.dir`` and reads it
-back: what follows no longer depends on the plan above it, and a lost
-executor costs a reread only. The files go when the driver's Python ends, or
-with ``clear``.
-"""
+"""Tables in the folder that driver and executors share: those of the library's plans, and their end."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_made: list[tuple[SparkSession, str]] = []
+from pyspark.sql import DataFrame
 
+from ..plans.state import cut, folder
 
-def folder(spark: SparkSession) -> str:
-    """The shared folder; one of our own only where the session names none, as in tests."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named:
-        kept = spark.sparkContext.getCheckpointDir()
-        if not kept:
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="scratch-"))
-            kept = spark.sparkContext.getCheckpointDir()
-        named = kept
-    return named.rstrip("/")
-
-
-def cut(df: DataFrame, name: str) -> DataFrame:
-    spark = df.sparkSession
-    path = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["cut", "drop", "folder"]
 
 
 def drop(df: DataFrame) -> None:
@@ -44,22 +16,3 @@ def drop(df: DataFrame) -> None:
     for f in folders:
         at = jvm.org.apache.hadoop.fs.Path(f)
         at.getFileSystem(conf).delete(at, True)
-
-
-def clear(mark: int = 0) -> None:
-    """Deletes what was written since ``mark`` (see ``mark()``)."""
-    while len(_made) > mark:
-        spark, path = _made.pop()
-        try:
-            jvm = spark.sparkContext._jvm
-            at = jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
-        except Exception:  # the session has ended
-            return
-
-
-def mark() -> int:
-    return len(_made)
-
-
-atexit.register(clear)

@@ -157,7 +157,7 @@ def _hits(batch: pa.RecordBatch, w: tw.Words, starts: np.ndarray, ends: np.ndarr
 def _pass(block, text_at: int):
     def run(batches):
         b = block.value
-        for batch in batches:
+        for batch in ex.slices(batches, text_at):
             w = tw.split(batch.column(text_at), tw.ALNUM, lower=True)
             starts, ends, items = b.hits(w)
             named: dict[int, set[int]] = {}
@@ -265,7 +265,7 @@ def _found(text_at: int):
     """The last columns in are windows, as places and lengths, and items."""
 
     def run(batches):
-        for b in batches:
+        for b in ex.slices(batches, text_at):
             w = tw.split(b.column(text_at), tw.ALNUM, lower=True)
             starts, ends, named = [], [], {}
             for d, (wins, items) in enumerate(zip(b.column(b.num_columns - 2).to_pylist(), b.column(b.num_columns - 1).to_pylist(), strict=True)):
