@@ -59,7 +59,7 @@ _ANSWER = "source long, rank int, node long, score double, lower double, upper d
 _HISTORY = "source long, step int, open long, accepted long, walks long, forward long, reverse long, steps long, r_sum double, beta double, backward boolean"
 
 
-def _on_lists(graph: Graph, sources: DataFrame, k: int, rho: float, p: PprParams, exclude_source: bool, history: bool) -> DataFrame:
+def _on_lists(graph: Graph, sources: DataFrame, k: int, rho: float, p: PprParams, exclude_source: bool, history: bool, tasks: int | None = None) -> DataFrame:
     """One run a source, spread over the workers, on neighbour lists that they hold."""
     shared = graph.small_lists
 
@@ -73,7 +73,7 @@ def _on_lists(graph: Graph, sources: DataFrame, k: int, rho: float, p: PprParams
                 else:
                     yield pd.DataFrame({"source": s, "rank": np.arange(1, len(a.node) + 1), "node": g.nodes[a.node], "score": a.score, "lower": a.lower, "upper": a.upper, "certified": a.certified})
 
-    spread = sources.select("source").repartition(4 * sources.sparkSession.sparkContext.defaultParallelism, "source")
+    spread = sources.select("source").repartition(tasks or 4 * sources.sparkSession.sparkContext.defaultParallelism, "source")
     return spread.mapInPandas(run, _HISTORY if history else _ANSWER)
 
 

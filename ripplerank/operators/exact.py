@@ -7,12 +7,17 @@ rounds chain into one plan between cuts.
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..params import rounds_for
 from ..plans.state import cut
 from ..sources.graphs import Graph
+from .local import ranked as local_ranked
 
 #: Rounds in one plan.
 CHAIN = 10
@@ -54,8 +59,8 @@ def pair(scores: DataFrame, target: int) -> DataFrame:
     return scores.filter(F.col("node") == target)
 
 
-def accelerated_exact(graph: Graph, sources: DataFrame, alpha: float = 0.2, rounds: int = 30, tol: float | None = None) -> DataFrame:
-    """Two-term Chebyshev recurrence: the error shrinks by about half a round at alpha = 0.2.
+def accelerated_exact(graph: Graph, sources: DataFrame, alpha: float = 0.2, rounds: int | None = None, tol: float | None = None) -> DataFrame:
+    """Two-term Chebyshev recurrence: the error shrinks by about half a round at alpha = 0.2; rounds follow from ``tol`` unless given.
 
     It needs the real spectrum of an undirected graph; for a directed one the
     rounds are those of ``power_iteration``.
@@ -63,6 +68,7 @@ def accelerated_exact(graph: Graph, sources: DataFrame, alpha: float = 0.2, roun
     if graph.directed:
         return power_iteration(graph, sources, alpha, tol=tol or 1e-10)
     rho = 1 - alpha
+    rounds = rounds or math.ceil(math.log((tol or 1e-10) / 2) / math.log(rho / (1 + math.sqrt(1 - rho * rho))))
     weight, edges, stays = 1.0, graph.with_stay, F.col("dst").isNull()
     state = sources.select("source", F.col("source").alias("node"), F.lit(0.0).alias("cur"), F.lit(0.0).alias("prev"))
     for i in range(rounds):
@@ -76,3 +82,39 @@ def accelerated_exact(graph: Graph, sources: DataFrame, alpha: float = 0.2, roun
         if i % CHAIN == CHAIN - 1 and i < rounds - 1:
             state = cut(state, "chebyshev")
     return state.select("source", "node", F.col("cur").alias("score"))
+
+
+def _mapped(graph: Graph, sources: DataFrame, scores) -> DataFrame:
+    """(source, node, score) of ``scores(lists, source)``, a row of a map for each source."""
+    shared = graph.small_lists
+
+    def run(frames):
+        g = shared.value
+        for f in frames:
+            for s in f["source"].tolist():
+                place, score = scores(g, s)
+                yield pd.DataFrame({"source": s, "node": g.nodes[place], "score": score[place]})
+
+    return sources.select("source").repartition(4 * sources.sparkSession.sparkContext.defaultParallelism, "source").mapInPandas(run, "source long, node long, score double")
+
+
+def power_on_lists(graph: Graph, sources: DataFrame, rounds: int, alpha: float = 0.2) -> DataFrame:
+    """``power_iteration`` on neighbour lists that every worker holds."""
+
+    def scores(g, s):
+        x = g.power(g.place(s), alpha, rounds)
+        return np.flatnonzero(x > 0), x
+
+    return _mapped(graph, sources, scores)
+
+
+def accelerated_topk(graph: Graph, sources: DataFrame, k: int, alpha: float = 0.2, tol: float = 1e-10) -> DataFrame:
+    """(source, rank, node, score) by Chebyshev rounds that end once the k first are apart; undirected graphs that workers hold, else all rounds by joins."""
+    if graph.directed or not graph.listed:
+        return ranked(accelerated_exact(graph, sources, alpha, tol=tol), k)
+
+    def scores(g, s):
+        x, _, _ = g.accelerated(g.place(s), alpha, k, tol)
+        return local_ranked(x, g.nodes, k), x
+
+    return ranked(_mapped(graph, sources, scores), k)

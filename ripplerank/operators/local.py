@@ -21,7 +21,7 @@ from ..functions.rng import SLOT, START, STOP, uniform_array
 from ..params import PprParams, loop_schedule, pilot_schedule, rounds_for
 
 #: Cells of a block of reverse states or of walk scores.
-CELLS = 1 << 22
+CELLS = 1 << 21
 
 
 def runs(start: np.ndarray, size: np.ndarray) -> np.ndarray:
@@ -110,14 +110,19 @@ class Lists:
         over = np.tile(threshold, c)
         act = np.flatnonzero(residue > over)
         while len(act):
-            r, node = residue[act], act % n
+            r = residue[act]
             residue[act] = 0
             reserve[act] += alpha * r
-            size = self.in_deg[node]
-            to = self.back[runs(self.back_first[node], size)]
-            key = np.repeat(act - node, size) + to
-            residue += np.bincount(key, np.repeat((1 - alpha) * r, size) / self.out_deg[to], minlength=c * n)
-            work += int(size.sum())
+            size = self.in_deg[act % n]
+            edge = np.cumsum(size)
+            # A bounded number of edges at a time.
+            cuts = np.unique(np.append(np.searchsorted(edge, np.arange(0, edge[-1], CELLS)), len(act)))
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                node, many = act[lo:hi] % n, size[lo:hi]
+                to = self.back[runs(self.back_first[node], many)]
+                key = np.repeat(act[lo:hi] - node, many) + to
+                residue += np.bincount(key, np.repeat((1 - alpha) * r[lo:hi], many) / self.out_deg[to], minlength=c * n)
+            work += int(edge[-1])
             act = np.flatnonzero(residue > over)
         return residue.reshape(c, n), reserve.reshape(c, n), work
 

@@ -85,3 +85,25 @@ w AS (SELECT source, walk, 0 AS step, source AS node, out_deg AS deg FROM s JOIN
   UNION ALL SELECT source, walk, step + 1, a.dst, n.out_deg FROM w JOIN adj a ON a.src = w.node AND a.slot = floor({u("slot")} * w.deg)::BIGINT JOIN nodes n ON n.node = a.dst
   WHERE step < {most} AND {u("stop")} >= {stop!r})
 {score}"""
+
+
+def moments_sql(name: str, count: int, n_walks: int) -> str:
+    """Sums over discount walks of a walk's score of a node, and of its square."""
+    whole = walk_sql(name, count, n_walks, "discount")
+    head = whole[: whole.rindex("SELECT source, node, round(sum(")]
+    return head + f""", per AS (SELECT source, walk, node AS target, sum(0.2::DOUBLE * pow({0.8**0.5}::DOUBLE, step)) AS x FROM w GROUP BY source, walk, node)
+SELECT source, target, round(sum(x), 7) AS s1, round(sum(x * x), 7) AS s2 FROM per GROUP BY source, target"""
+
+
+def grouped_reverse_sql(name: str, count: int, r_max: float, rounds: int, n_walks: int, alpha: float = 0.2) -> str:
+    """Reverse pushes, each source its own target, with thresholds by in-degree and walk shares."""
+    return f"""WITH RECURSIVE {graph_ctes(name)}{sources_cte(count)}
+p AS MATERIALIZED (SELECT * FROM ({walk_sql(name, count, n_walks, "endpoint")})),
+lim AS MATERIALIZED (SELECT s.source, n.node, {r_max} * sqrt(n.in_deg / coalesce(p.score, 1.0::DOUBLE / (SELECT count(*) FROM nodes))) AS most FROM s CROSS JOIN nodes n LEFT JOIN p ON p.source = s.source AND p.node = n.node),
+ep AS MATERIALIZED (SELECT dst AS hit, src AS "to", deg FROM e UNION ALL SELECT node, NULL, NULL FROM nodes),
+it AS (SELECT 0 AS round, source, source AS node, 1.0::DOUBLE AS residue, 0.0::DOUBLE AS reserve FROM s
+  UNION ALL SELECT round + 1, it.source, coalesce("to", it.node),
+    sum(CASE WHEN "to" IS NULL THEN CASE WHEN residue > most THEN 0 ELSE residue END ELSE {1 - alpha} * residue / deg END),
+    sum(CASE WHEN "to" IS NULL THEN reserve + CASE WHEN residue > most THEN {alpha} * residue ELSE 0 END ELSE 0 END)
+  FROM it JOIN lim ON lim.source = it.source AND lim.node = it.node JOIN ep ON it.node = hit AND ("to" IS NULL OR residue > most) WHERE round < {rounds} GROUP BY round, it.source, coalesce("to", it.node))
+SELECT source, source AS target, node, round(residue, 9) AS residue, round(reserve, 9) AS reserve FROM it WHERE round = {rounds}"""

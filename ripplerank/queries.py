@@ -3,20 +3,21 @@
 from __future__ import annotations
 
 import math
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracles as sql
-from . import sqlsurface
+from . import sqlsurface, workloads
 from .baselines import bidirectional as bd
 from .baselines import block_solver as bs
 from .baselines import local_bounds as lb
 from .baselines import push_walk as pw
 from .functions import bounds
 from .functions.rng import uniform, uniform_sql
-from .operators import adaptive, candidates, exact, metrics, push, walks
+from .operators import adaptive, candidates, estimate, exact, metrics, push, walks
 from .params import PprParams, loop_schedule, pilot_schedule, required_walks, rounds_for
 from .plans.state import cut, table_bytes
 from .sources.graphs import BUILDERS, Graph, build, from_edges, load, pick_sources, succession_pairs
@@ -26,7 +27,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 _graphs: dict[tuple, Graph] = {}
 
-#: Settings of the runs on small graphs: few rounds with large steps, and many walks in each.
+#: Settings of the run by joins, whose rounds cost some jobs each: few rounds with large steps, and many walks in each.
 QUICK = PprParams(growth=16.0, least_walks=8000, reverse_budget=2.0)
 
 
@@ -71,12 +72,22 @@ def _truth(s, d, name, count, rounds=60):
     return _graphs[key]
 
 
+def _scores(s, d, name, count):
+    """Scores after 110 rounds, a source a row of a map: what answers are judged by."""
+    key = ("scores", s.sparkContext.applicationId, d, name, count)
+    if key not in _graphs:
+        g = graph(s, d, name)
+        _graphs[key] = cut(exact.ranked(exact.power_on_lists(g, pick_sources(g, count), workloads.TRUTH)), "scores")
+    return _graphs[key]
+
+
 for _name in ("purchase", "succession", "links", "geography", "supply"):
     query(f"power_iteration_{_name}", sql.with_truth(_name, 3, 40, "SELECT source, node, round(score, 8) AS score FROM r"))(lambda s, d, n=_name: _rounded(_truth(s, d, n, 3, 40).select("source", "node", "score"), "score"))
 query("topk_exact", sql.with_truth("purchase", 8, 40, "SELECT source, rank::BIGINT AS rank, node, round(score, 8) AS score FROM r WHERE rank <= 16"))(lambda s, d: _rounded(exact.ranked(_truth(s, d, "purchase", 8, 40).drop("rank"), 16).select("source", F.col("rank").cast("long").alias("rank"), "node", "score"), "score"))
 query("pair_query", sql.with_truth("succession", 3, 40, "SELECT source, node, round(score, 8) AS score FROM r WHERE node = 7"))(lambda s, d: _rounded(exact.pair(_truth(s, d, "succession", 3, 40), 7).select("source", "node", "score"), "score"))
 query("rounds_for_tolerance", "SELECT ceil(ln(1e-10) / ln(0.8))::BIGINT AS rounds")(lambda s, d: _rows(s, [(rounds_for(0.2, 1e-10),)], "rounds long"))
 query("accelerated_exact", sql.with_truth("geography", 3, 110, "SELECT source, node, round(score, 7) AS score FROM r"))(lambda s, d: _rounded(exact.accelerated_exact(graph(s, d, "geography"), pick_sources(graph(s, d, "geography"), 3), rounds=40), "score", digits=7))
+query("power_on_lists", sql.with_truth("succession", 20, 110, "SELECT source, node, round(score, 8) AS score FROM r"))(lambda s, d: _rounded(_scores(s, d, "succession", 20).select("source", "node", "score"), "score"))
 query("accelerated_exact_purchase", sql.with_truth("purchase", 2, 90, "SELECT source, node, round(score, 7) AS score FROM r"))(lambda s, d: _rounded(exact.accelerated_exact(graph(s, d, "purchase"), pick_sources(graph(s, d, "purchase"), 2), rounds=40), "score", digits=7))
 
 
@@ -92,8 +103,8 @@ query("forward_push", sql.push_sql("succession", 3, 0.0001, 80))(lambda s, d: _r
 query("forward_push_sinks", sql.push_sql("links", 3, 0.001, 120))(lambda s, d: _rounded(push.forward_push(graph(s, d, "links"), pick_sources(graph(s, d, "links"), 3), 0.2, 0.001).select("source", "node", "residue", "reserve"), "residue", "reserve", digits=9))
 query("reverse_push", sql.reverse_sql("succession", 2, 0.02, 80))(lambda s, d: _rounded(push.reverse_push(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 2).withColumnRenamed("source", "target"), 0.2, 0.02), "residue", "reserve", digits=9))
 for _kind in walks.KINDS:
-    query(f"mc_{_kind}", sql.walk_sql("succession", 2, 1500, _kind))(lambda s, d, k=_kind: _rounded(walks.monte_carlo(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 2), 1500, k), "score", digits=9))
-query("mc_endpoint_by_joins", sql.walk_sql("succession", 1, 300, "endpoint"))(lambda s, d: _rounded(walks.walk(graph(s, d, "succession"), walks.at_source(pick_sources(graph(s, d, "succession"), 1), 300), 0.2, engine="join").groupBy("source", "node").agg((F.sum("weight") / 300).alias("score")), "score", digits=9))
+    query(f"mc_{_kind}", sql.walk_sql("succession", 2, 1500, _kind))(lambda s, d, k=_kind: _rounded(walks.monte_carlo(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 2), 1500, k, mode="md5"), "score", digits=9))
+query("mc_endpoint_by_joins", sql.walk_sql("succession", 1, 300, "endpoint"))(lambda s, d: _rounded(walks.walk(graph(s, d, "succession"), walks.at_source(pick_sources(graph(s, d, "succession"), 1), 300), 0.2, engine="join", mode="md5").groupBy("source", "node").agg((F.sum("weight") / 300).alias("score")), "score", digits=9))
 
 
 @query("forward_identity")
@@ -111,6 +122,46 @@ def forward_identity(s, d):
 query("start_nodes_cdf_and_rounded")(lambda s, d: _starts(s, d))
 
 
+@query("alias_law", f"SELECT source, node, round(residue / sum(residue) OVER (PARTITION BY source), 6) AS share FROM ({sql.push_sql('succession', 3, 0.0005, 80)}) WHERE residue > 0")
+def alias_law(s, d):
+    """The chance of each node under the alias table: its own bins' coins and what other bins send it."""
+    g = graph(s, d, "succession")
+    t = walks.alias_table(push.forward_push(g, pick_sources(g, 3), 0.2, 0.0005))
+    parts = t.select("source", "node", (F.col("prob") / F.col("bins")).alias("p")).unionByName(t.select("source", F.col("alias_node").alias("node"), ((1 - F.col("prob")) / F.col("bins")).alias("p")))
+    return parts.groupBy("source", "node").agg(F.round(F.sum("p"), 6).alias("share"))
+
+
+@query("walk_moments", sql.moments_sql("succession", 2, 400))
+def walk_moments(s, d):
+    """Sums over walks of a walk's score of each node and of its square."""
+    g = graph(s, d, "succession")
+    mo = estimate.walk_moments(walks.walk(g, walks.at_source(pick_sources(g, 2), 400), 0.2, "discount", mode="md5"), None)
+    return _rounded(mo, "s1", "s2", digits=7)
+
+
+@query("three_phase_base", f"""WITH f AS ({sql.push_sql("succession", 2, 0.001, 80)}), b AS ({sql.reverse_sql("succession", 2, 0.02, 80)}),
+m AS (SELECT f.source, b.target, sum(f.residue * b.reserve) AS x FROM f JOIN b ON f.node = b.node GROUP BY f.source, b.target)
+SELECT m.source, m.target, round(m.x + coalesce(f.reserve, 0), 6) AS base FROM m LEFT JOIN f ON f.source = m.source AND f.node = m.target""")
+def three_phase_base(s, d):
+    """What forward reserve and residues met with reverse reserves settle, without walks."""
+    g = graph(s, d, "succession")
+    src = pick_sources(g, 2)
+    pairs = src.crossJoin(src.select(F.col("source").alias("target")))
+    return _rounded(estimate.base(push.forward_push(g, src, 0.2, 0.001), push.grouped_reverse_push(g, pairs, 0.2, 0.02, rule="flat")).select("source", "target", "base"), "base", digits=6)
+
+
+@query("grouped_reverse_push", sql.grouped_reverse_sql("succession", 2, 0.02, 80, 600))
+def grouped_reverse(s, d):
+    """Reverse pushes with thresholds by in-degree and a pilot of walks."""
+    g = graph(s, d, "succession")
+    src = pick_sources(g, 2)
+    pilot = cut(walks.monte_carlo(g, src, 600, "endpoint", mode="md5").withColumnRenamed("score", "pilot"), "pilot")
+    return _rounded(push.grouped_reverse_push(g, src.withColumn("target", F.col("source")), 0.2, 0.02, pilot).select("source", "target", "node", "residue", "reserve"), "residue", "reserve", digits=9)
+
+
+query("by_node_lists", f"SELECT node, count(*)::BIGINT AS targets, round(sum(residue), 6) AS residue FROM ({sql.reverse_sql('succession', 3, 0.02, 80)}) GROUP BY node")(lambda s, d: push.by_node(push.reverse_push(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 3).withColumnRenamed("source", "target"), 0.2, 0.02)).groupBy("node").agg(F.count("*").alias("targets"), F.round(F.sum("residue"), 6).alias("residue")))
+
+
 def _starts(s, d):
     g = graph(s, d, "succession")
     src = pick_sources(g, 2)
@@ -150,7 +201,29 @@ def _cands(s, d):
 
 query("certificates", _C)(lambda s, d: candidates.update_candidates(_cands(s, d), 10).select("source", "target", "status"))
 query("certificates_by_counting", _C)(lambda s, d: candidates.update_by_counting(_cands(s, d), 10))
-query("schedules")(lambda s, d: _rows(s, [("pilot_walks", float(pilot_schedule(118782, 3500)["n_walks"])), ("pilot_threshold", pilot_schedule(118782, 3500)["r_max_forward"]), ("loop_walks", float(loop_schedule(118782, 3500, 100, 2)["n_walks"])), ("loop_reverse", loop_schedule(118782, 3500, 100, 2)["r_max_reverse"]), ("needed_walks", required_walks(118782, 3500, 0.1, 1e-4, 1e-6))], "name string, value double"))
+query("schedules", """WITH g AS (SELECT 118782.0::DOUBLE AS m, 3500.0::DOUBLE AS n, 100.0::DOUBLE AS c)
+SELECT 'pilot_walks' AS name, ceil(4 * sqrt(m * n * ln(n))) AS value FROM g UNION ALL SELECT 'pilot_threshold', round(4 / sqrt(m * n * ln(n)), 12) FROM g
+UNION ALL SELECT 'loop_walks', ceil(n * ln(n) / c) * 4 FROM g UNION ALL SELECT 'loop_reverse', round(1 / sqrt(m) / 4, 12) FROM g UNION ALL SELECT 'loop_forward', round(1 / m / 4, 12) FROM g
+UNION ALL SELECT 'needed_walks', round(m * 0.1 * 1e-4 * 1e-4 * ln(n) / (1e-6 * 1e-6), 3) FROM g""")(lambda s, d: _schedules(s))
+
+
+def _schedules(s):
+    a, b = pilot_schedule(118782, 3500), loop_schedule(118782, 3500, 100, 2)
+    rows = [("pilot_walks", a["n_walks"]), ("pilot_threshold", round(a["r_max_forward"], 12)), ("loop_walks", b["n_walks"]), ("loop_reverse", round(b["r_max_reverse"], 12)), ("loop_forward", round(b["r_max_forward"], 12)), ("needed_walks", round(required_walks(118782, 3500, 0.1, 1e-4, 1e-6), 3))]
+    return _rows(s, [(n, float(v)) for n, v in rows], "name string, value double")
+
+
+_H = """WITH g AS (SELECT l_partkey AS part, count(*)::DOUBLE AS n, avg(l_discount * l_discount) AS s2, max(l_discount) AS top FROM lineitem GROUP BY l_partkey),
+w AS (SELECT part, n, s2, top, ln(3) + 3 * ln(1000) + 2 * ln(ln(greatest(n, 3))) AS p FROM g)
+SELECT part, round(0.3 * (sqrt(2 * s2 * p / n) + 3 * top * (1 + sqrt(0.8)) * p / n), 7) AS observed, round(0.3 * (sqrt(2 * s2 * p / n) + 3 * p / n), 7) AS printed FROM w"""
+
+
+@query("half_widths", _H)
+def half_widths(s, d):
+    """Widths of the walk part: range by the largest residue seen, and as printed."""
+    g = load(s, d, "lineitem").groupBy(F.col("l_partkey").alias("part")).agg(F.count("*").alias("n"), F.avg(F.col("l_discount") * F.col("l_discount")).alias("s2"), F.max("l_discount").alias("top"))
+    w = {mode: bounds.half_width(F.col("s2"), F.col("n"), F.lit(0.3), F.col("top"), 1000, "discount", 0.2, 3, mode) for mode in ("observed", "paper")}
+    return _rounded(g.select("part", w["observed"].alias("observed"), w["paper"].alias("printed")), "observed", "printed", digits=7)
 
 
 # --- the adaptive method and what it is compared with -------------------------
@@ -160,19 +233,47 @@ def _judge(s, d, name, count, k, method, result) -> DataFrame:
     return p.join(n, "k").select(F.lit(method).alias("method"), F.lit(name).alias("graph"), F.col("k").cast("int").alias("k"), F.round("precision", 6).alias("precision"), F.round("ndcg", 4).alias("ndcg"))
 
 
-def precise(s, d, name="succession", count=1, k=8, rho=1.0, params=QUICK, log=None):
+def precise(s, d, name="succession", count=1, k=8, rho=1.0, params=None, engine="auto", log=None):
     g = graph(s, d, name)
-    return cut(adaptive.precise_topk(g, pick_sources(g, count), k, rho, params, log), "precise")
+    return cut(adaptive.precise_topk(g, pick_sources(g, count), k, rho, params, log, engine=engine), "precise")
+
+
+def _clear(s, d, name, count, k, answer: DataFrame, least: str = "1e-9") -> DataFrame:
+    """(source, node) of an answer, of sources whose k-th score is clear of the next: there is but one right answer."""
+    t = _scores(s, d, name, count).filter(F.col("rank").isin(k, k + 1)).groupBy("source")
+    at, after = F.max(F.when(F.col("rank") == k, F.col("score"))), F.coalesce(F.max(F.when(F.col("rank") == k + 1, F.col("score"))), F.lit(0.0))
+    clear = t.agg(at.alias("kth"), (at - after).alias("gap")).filter(f"gap >= {least}").select("source")
+    return answer.filter(F.col("rank") <= k).join(clear, "source", "left_semi").select("source", "node")
+
+
+def _clear_sql(name, count, k, least: str = "1e-9") -> str:
+    return sql.with_truth(name, count, workloads.TRUTH, f"SELECT r.source, r.node FROM r JOIN (SELECT source, max(CASE WHEN rank = {k} THEN score END) AS kth, max(CASE WHEN rank = {k} THEN score END) - coalesce(max(CASE WHEN rank = {k + 1} THEN score END), 0) AS gap FROM r GROUP BY source) g ON r.source = g.source WHERE gap >= {least} AND rank <= {k}")
+
 
+#: The registered sets of answers: name, graph, sources, k and settings. All sources of a query are one job.
+_PRECISE = {
+    "precise_topk_exact": ("succession", 100, 16, PprParams()), "precise_topk_neighbours": ("neighbours", 100, 16, PprParams()), "precise_topk_purchase": ("purchase", 20, 16, PprParams()), "precise_topk_supply": ("supply", 10, 8, PprParams()),
+    "precise_topk_printed_schedule": ("succession", 100, 16, PprParams(gate="off")), "precise_topk_endpoint_walks": ("succession", 40, 8, PprParams(walk_kind="endpoint")), "precise_topk_exact_fallback": ("succession", 40, 16, PprParams(fallback="power")),
+}
+for _name, (_graph, _count, _k, _params) in _PRECISE.items():
+    query(_name, None if _graph == "neighbours" else _clear_sql(_graph, _count, _k))(lambda s, d, g=_graph, c=_count, k=_k, p=_params: _clear(s, d, g, c, k, precise(s, d, g, c, k, 1.0, p)))
+query("precise_topk_by_joins", _clear_sql("succession", 2, 8))(lambda s, d: _clear(s, d, "succession", 2, 8, precise(s, d, "succession", 2, 8, 1.0, QUICK, "join")))
+query("accelerated_topk", _clear_sql("purchase", 20, 16))(lambda s, d: _clear(s, d, "purchase", 20, 16, exact.accelerated_topk(graph(s, d, "purchase"), pick_sources(graph(s, d, "purchase"), 20), 16)))
+query("local_bounds", _clear_sql("purchase", 20, 16, "1e-4 * kth"))(lambda s, d: _clear(s, d, "purchase", 20, 16, lb.local_bounds(graph(s, d, "purchase"), pick_sources(graph(s, d, "purchase"), 20), 16), "1e-4 * kth"))
 
-query("precise_topk_exact")(lambda s, d: _judge(s, d, "succession", 1, 8, "precise_topk rho=1", precise(s, d)))
-query("precise_topk_approximate")(lambda s, d: _judge(s, d, "succession", 1, 8, "precise_topk rho=0.8", precise(s, d, rho=0.8)))
+
+@query("precise_topk_approximate", sql.with_truth("succession", 100, 2, "SELECT s.source, true AS reached FROM s"))
+def precise_topk_approximate(s, d):
+    """Whether at least 0.8 of the 16 returned are right, for each source."""
+    first = _scores(s, d, "succession", 100).filter("rank <= 16").select("source", "node")
+    hit = precise(s, d, "succession", 100, 16, 0.8).select("source", "node").join(first.withColumn("hit", F.lit(1)), ["source", "node"], "left")
+    return hit.groupBy("source").agg((F.sum(F.coalesce("hit", F.lit(0))) >= 0.8 * 16).alias("reached"))
 
 
 @query("precise_topk_ties")
 def precise_topk_ties(s, d):
     """A star of equals: the tied ranks stay uncertified, and the query ends."""
-    r = precise(s, d, "geography", 1, 40, 1.0, PprParams(growth=16.0, least_walks=500, max_rounds=3))
+    r = precise(s, d, "geography", 4, 40, 1.0, PprParams(max_rounds=14))
     return r.groupBy("certified").agg(F.count("*").alias("nodes"))
 
 
@@ -197,9 +298,27 @@ for _m in ("push_walk", "push_walk_indexed", "push_walk_topk", "bidirectional",
     query(_m)(_method(_m))
 
 
-@query("local_bounds")
-def local_bounds(s, d):
-    return _judge(s, d, "geography", 2, 1, "local_bounds", cut(lb.local_bounds(graph(s, d, "geography"), pick_sources(graph(s, d, "geography"), 2), 1, most_rounds=3, sweeps=8), "local"))
+def _within(s, d, name, score: Callable) -> DataFrame:
+    """Whether each source's scores of 1 / n and more are within half of themselves."""
+    g = graph(s, d, "succession")
+    shared, indexed = g.small_lists, workloads.build_index(g.small_lists.value, name)
+    index = s.sparkContext.broadcast(indexed)
+
+    def run(frames):
+        import pandas as pd
+
+        g = shared.value
+        for f in frames:
+            for x in f["source"].tolist():
+                truth, got = g.power(g.place(x), 0.2, workloads.TRUTH), score()(g, x, index.value)[0]
+                big = truth >= 1 / g.n
+                yield pd.DataFrame({"source": [x], "within": [bool((abs(got - truth)[big] <= 0.5 * truth[big]).all())]})
+
+    return pick_sources(g, 100).mapInPandas(run, "source long, within boolean")
+
+
+for _m, _f in {"push_walk": workloads.pushes, "push_walk_indexed": workloads.pushes, "bidirectional": workloads.meets, "bidirectional_hub": workloads.meets}.items():
+    query(f"{_m}_guarantee", sql.with_truth("succession", 100, 2, "SELECT s.source, true AS within FROM s"))(lambda s, d, m=_m, f=_f: _within(s, d, m, f))
 
 
 query("method_catalog")(
@@ -218,7 +337,7 @@ query("power_law_band", sql.with_truth("purchase", 8, 40, "SELECT r.source, coun
 
 def _mc(s, d, n=1500):
     g = graph(s, d, "succession")
-    return exact.ranked(_rounded(walks.monte_carlo(g, pick_sources(g, 2), n, "endpoint"), "score", digits=9))
+    return exact.ranked(_rounded(walks.monte_carlo(g, pick_sources(g, 2), n, "endpoint", mode="md5"), "score", digits=9))
 
 
 _MC = "WITH RECURSIVE " + sql.graph_ctes("succession") + sql.sources_cte(2) + sql.power_cte(60) + sql.ranked_cte() + ", mc AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY source ORDER BY round(score, 12) DESC, node) AS rank FROM (" + sql.walk_sql("succession", 2, 1500, "endpoint") + ")), ks AS (SELECT unnest([1, 2, 4, 8, 16, 32, 64]) AS k)\n"
@@ -230,10 +349,11 @@ query("rank_ratio", _MC + "SELECT m.source, round(min(coalesce(t.score, 0) / b.s
 query("answer_overlap", _MC + "SELECT source, round(sum(a * b) / count(*), 8) AS jaccard FROM (SELECT coalesce(m.source, t.source) AS source, (m.node IS NOT NULL)::INT AS a, (t.node IS NOT NULL)::INT AS b FROM (SELECT * FROM mc WHERE rank <= 16) m FULL JOIN (SELECT * FROM r WHERE rank <= 16) t ON m.source = t.source AND m.node = t.node) GROUP BY source")(lambda s, d: _rounded(metrics.overlap(_mc(s, d).filter("rank <= 16"), _truth(s, d, "succession", 2).filter("rank <= 16")), "jaccard"))
 
 
-@query("bound_coverage")
+@query("bound_coverage", "WITH RECURSIVE " + sql.graph_ctes("succession") + sql.sources_cte(50) + "z AS (SELECT 1) SELECT 16 * count(*)::BIGINT AS covered, 16 * count(*)::BIGINT AS total FROM s")
 def bound_coverage(s, d):
-    r = precise(s, d)
-    return metrics.coverage(r.select("source", "node", "lower", "upper"), _truth(s, d, "succession", 1))
+    """Intervals that hold the score: all of them, as misses are rarer than 1 / n."""
+    r = precise(s, d, "succession", 50, 16)
+    return metrics.coverage(r.select("source", "node", "lower", "upper"), _scores(s, d, "succession", 50))
 
 
 @query("walk_variance")
@@ -251,44 +371,68 @@ def walk_variance(s, d):
 # --- workloads --------------------------------------------------------------
 @query("x_work_and_candidates")
 def work_and_candidates(s, d):
-    """Rounds of an exact query: open and accepted nodes, and edge visits by phase."""
-    log: list[dict] = []
-    precise(s, d, count=1, log=log)
-    rows, work = [], {"forward": 0, "reverse": 0, "walk": 0}
-    for x in log:
-        if x["phase"] == "round":
-            rows.append((x["step"], int(x["open"]), int(x["accepted"]), int(x["r_walks"]), *[int(work[w] or 0) for w in ("forward", "reverse", "walk")]))
-        else:
-            work[x["phase"]] += x["edge_visits"]
-    return _rows(s, rows, "step int, open long, accepted long, walks long, forward long, reverse long, walk long")
-
-
-@query("x_rho_sweep")
-def rho_sweep(s, d):
-    out = None
-    for rho in (0.5, 0.8, 1.0):
-        x = _judge(s, d, "succession", 1, 8, f"rho={rho}", precise(s, d, count=1, rho=rho))
-        out = x if out is None else out.unionByName(x)
-    return out
+    """Rounds of exact queries: open and accepted nodes, residue, widths, and edge visits and steps so far."""
+    g = graph(s, d, "succession")
+    return adaptive.rounds_of(g, pick_sources(g, 20), 16)
 
 
-@query("x_error_by_walk_kind")
-def error_by_walk_kind(s, d):
-    g = graph(s, d, "succession")
-    src, truth, out = pick_sources(g, 2), _truth(s, d, "succession", 2), None
-    tries = {k: walks.monte_carlo(g, src, 4000, k) for k in walks.KINDS} | {"push_walk": pw.push_walk(g, src)}
-    for kind, est in tries.items():
-        x = metrics.abs_error_by_rank(est, truth, 100).agg(F.round(F.avg("error"), 6).alias("error")).withColumn("method", F.lit(kind))
-        out = x if out is None else out.unionByName(x)
-    return out
+def _most(g: Graph) -> int:
+    return min(1024, g.n // 2)
+
+
+def _grid(name: str, count: int, methods: dict, ks=None) -> Callable:
+    def run(s, d):
+        g = graph(s, d, name)
+        return workloads.grid(g, pick_sources(g, count), methods, ks or workloads.powers(_most(g)))
+
+    return run
+
+
+for _name, _count, _ks in (("succession", 100, None), ("neighbours", 100, [1, 4, 16, 64, 128]), ("purchase", 16, [1, 8, 64, 512]), ("supply", 4, [1, 16, 128])):
+    query(f"x_exact_grid_{_name}")(_grid(_name, _count, workloads.EXACT, _ks))
+    query(f"x_approximate_grid_{_name}")(_grid(_name, _count, workloads.APPROXIMATE, _ks))
+query("x_rho_sweep")(lambda s, d: workloads.rho_sweep(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 100), min(500, graph(s, d, "succession").n // 4)))
+query("x_rho_sweep_purchase")(lambda s, d: workloads.rho_sweep(graph(s, d, "purchase"), pick_sources(graph(s, d, "purchase"), 8), min(500, graph(s, d, "purchase").n // 4)))
+query("x_error_by_rank")(lambda s, d: workloads.errors_by_rank(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 100)).withColumn("error", F.round("error", 8)))
+query("x_error_by_walk_kind")(lambda s, d: workloads.errors_by_rank(graph(s, d, "purchase"), pick_sources(graph(s, d, "purchase"), 8)).groupBy("method").agg(F.round(F.avg("error"), 8).alias("error"), F.count("*").alias("ranks")))
 
 
 @query("x_index_cost")
 def index_cost(s, d):
+    """Seconds and bytes of each index, on four graphs."""
+    rows = [r for name in ("purchase", "supply", "succession", "neighbours") for r in workloads.index_costs(graph(s, d, name))]
+    return _rows(s, rows, "graph string, method string, seconds double, bytes long")
+
+
+@query("x_index_cost_tables")
+def index_cost_tables(s, d):
+    """The same for the indexes that are tables, built by joins."""
     g = graph(s, d, "succession")
-    hubs = g.nodes.orderBy(F.desc("in_deg"), "node").limit(60)
-    rows = [("graph", table_bytes(g.edges)), ("push_walk_indexed", table_bytes(pw.build_walk_index(g))), ("bidirectional_hub", table_bytes(bd.build_hub_index(g, 20))), ("block_solver", bs.build_block_index(g, hubs=hubs).bytes())]
-    return _rows(s, rows, "name string, bytes long")
+    hubs, rows = g.nodes.orderBy(F.desc("in_deg"), "node").limit(60), [("graph", 0.0, table_bytes(g.edges))]
+    for name, make in (("push_walk_indexed", lambda: table_bytes(pw.build_walk_index(g))), ("bidirectional_hub", lambda: bd.build_hub_index(g, 20).bytes()), ("block_solver", lambda: bs.build_block_index(g, hubs=hubs).bytes())):
+        began = time.time()
+        size = make()
+        rows.append((name, round(time.time() - began, 3), size))
+    return _rows(s, rows, "name string, seconds double, bytes long")
+
+
+@query("x_scale_out")
+def scale_out(s, d):
+    """Seconds of 64 queries on one task and on more."""
+    g, rows = graph(s, d, "succession"), []
+    src = pick_sources(g, 64)
+    for tasks in (1, 2, 4, 8):
+        rows.append((tasks, round(metrics.timed(lambda t=tasks: adaptive._on_lists(g, src, 16, 1.0, PprParams(), False, False, t)), 3)))
+    return _rows(s, rows, "tasks int, seconds double")
+
+
+@query("x_would_stop")
+def would_stop(s, d):
+    """In which rounds the widths of all open nodes are a quarter of the gap or less."""
+    g = graph(s, d, "succession")
+    rounds = adaptive.rounds_of(g, pick_sources(g, 20), 16).withColumn("at", F.struct("source", "step"))
+    gap = metrics.score_gap(_scores(s, d, "succession", 20), 16)
+    return rounds.join(gap, "source").select("source", "step", "open", (F.col("beta") <= F.col("gap") / 4).alias("stops"))
 
 
 @query("x_phases")
@@ -301,22 +445,9 @@ def phases(s, d):
 query("x_walk_trace")(lambda s, d: walks.walk(graph(s, d, "geography"), walks.at_source(pick_sources(graph(s, d, "geography"), 1), 1), 0.2, "discount"))
 
 
-@query("x_ablation")
-def ablation(s, d):
-    from dataclasses import replace
-
-    out = None
-    for label, p in {"all": QUICK, "endpoint walks": replace(QUICK, walk_kind="endpoint"), "flat reverse": replace(QUICK, push_rule="flat")}.items():
-        x = _judge(s, d, "succession", 1, 8, label, precise(s, d, count=1, k=8, params=p))
-        out = x if out is None else out.unionByName(x)
-    return out
-
-
-@query("x_tighten")
-def tighten(s, d):
-    g = graph(s, d, "succession")
-    got = pw.tighten_until_exact(lambda e: exact.ranked(pw.push_walk(g, pick_sources(g, 1), eps=e), 8), _truth(s, d, "succession", 1), 8, most=3)
-    return _rows(s, [(x["eps"], x["precision"]) for x in got], "eps double, precision double")
+query("x_ablation")(lambda s, d: workloads.ablation(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 40), 16))
+query("x_tighten")(lambda s, d: workloads.tightening(graph(s, d, "succession"), pick_sources(graph(s, d, "succession"), 40), 16))
+query("x_tighten_neighbours")(lambda s, d: workloads.tightening(graph(s, d, "neighbours"), pick_sources(graph(s, d, "neighbours"), 40), 16))
 
 
 _REC = sql.with_truth("purchase", 4, 40, "SELECT source, node, round(p_retailprice, 2) AS price FROM (SELECT r.source, r.node, p_retailprice, row_number() OVER (PARTITION BY r.source ORDER BY r.rank) AS place FROM r JOIN part ON r.node = p_partkey * 2 + 1 WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.src = r.source AND e.dst = r.node)) WHERE place <= 10")
