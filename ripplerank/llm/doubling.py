@@ -210,9 +210,9 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select(text.alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("id"), F.xxhash64(text).alias("key"))
 
 
-def _level(rows: DataFrame, n: int, length: int, shards: int, with_places: bool) -> DataFrame:
-    """(p_id, p_key, places) of the documents with places that survive the level."""
-    final = n == length
+def _level(rows: DataFrame, n: int, length: int, shards: int, with_places: bool, final: bool | None = None) -> DataFrame:
+    """(p_id, p_key, places) of the documents with places that survive the level; at a final one, that are not the first."""
+    final = n == length if final is None else final
     sent = rows.mapInArrow(_send(n, length, final, shards, with_places), _SENT).repartition(shards, "part")
     back = sent.mapInArrow(_settle(final, shards), _SENT).repartition(shards, "slice")
     # Rows alike in id and text share what any of them has.
@@ -234,6 +234,26 @@ def repeats(docs: DataFrame, length: int = LENGTH, first: int = FIRST, shards: i
     return alive
 
 
+def levels(docs: DataFrame, first: int = FIRST, most: int | None = None, shards: int | None = None) -> list[tuple[int, DataFrame]]:
+    """(n, (p_id, p_key, places)) for n = first, twice that and so on: starts of all windows of n words that occur again.
+
+    Only what repeats at one length is looked at at twice that length; it ends
+    with the first length at which nothing repeats, which is not listed, or
+    above ``most``.
+    """
+    shards = shards or ex.shards_for(docs)
+    rows, n, out = _keyed(docs), first, []
+    alive = _level(rows, n, n, shards, False, False)
+    while not alive.isEmpty():
+        out.append((n, alive))
+        n *= 2
+        if most and n > most:
+            break
+        ex.collect_garbage(docs)
+        alive = _level(ex.meet(rows, alive, [("id", "p_id"), ("key", "p_key")], "inner").select("text", "id", "key", "places"), n, n, shards, True, False)
+    return out
+
+
 def _strip(length: int):
     def run(batches):
         for b in ex.slices(batches, 0):

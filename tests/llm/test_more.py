@@ -149,3 +149,26 @@ def test_frequent_pairs_and_kept_model(spark, monkeypatch):
     made = lm.model(d, shards=3)
     new = {r["doc_id"]: r["score"] for r in lm.scored_by(made, docs(spark, [(1, "a b a b"), (2, "b b b b"), (3, "never seen")])).collect()}
     assert new[1] > new[2] and all(x < 0 for x in new.values())
+
+
+def test_levels_until_nothing_repeats(spark):
+    """At every level all windows that occur again are found, and the last level is the last with any."""
+    rows = [(i, t) for i, t in texts() if i is not None and i not in (3, 16)]
+    split = {i: re.findall(r"[^\x20\x09-\x0D]+", t or "") for i, t in rows}
+    found = {n: {r["p_id"]: {int(x) for b in r["places"] for x in doubling.from_runs(bytes(b))} for r in df.collect()} for n, df in doubling.levels(docs(spark, rows), first=5, shards=2)}
+    n = 5
+    while True:
+        at: dict[tuple, list] = {}
+        for i, w in split.items():
+            for j in range(len(w) - n + 1):
+                at.setdefault(tuple(w[j : j + n]), []).append((i, j))
+        want: dict[int, set] = {}
+        for places in at.values():
+            if len(places) > 1:
+                for i, j in places:
+                    want.setdefault(i, set()).add(j)
+        if not want:
+            assert n not in found and n > 40
+            break
+        assert found[n] == want
+        n *= 2
