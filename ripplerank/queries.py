@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import math
 import time
+import uuid
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -17,10 +19,10 @@ from .baselines import local_bounds as lb
 from .baselines import push_walk as pw
 from .functions import bounds
 from .functions.rng import uniform, uniform_sql
-from .operators import adaptive, candidates, estimate, exact, metrics, push, walks
+from .operators import adaptive, candidates, estimate, exact, local, metrics, push, walks
 from .params import PprParams, loop_schedule, pilot_schedule, required_walks, rounds_for
-from .plans.state import cut, table_bytes
-from .sources.graphs import BUILDERS, Graph, build, from_edges, load, pick_sources, succession_pairs
+from .plans.state import cut, folder, table_bytes
+from .sources.graphs import BUILDERS, Graph, build, from_edges, load, pick_sources, read_edge_list, succession_pairs
 from .streaming import edges as arriving
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -305,8 +307,6 @@ def _within(s, d, name, score: Callable) -> DataFrame:
     index = s.sparkContext.broadcast(indexed)
 
     def run(frames):
-        import pandas as pd
-
         g = shared.value
         for f in frames:
             for x in f["source"].tolist():
@@ -471,15 +471,12 @@ query("transition_rows", _E + "z AS (SELECT 1) SELECT src, round(sum(1.0::DOUBLE
 query("window_graph", "SELECT DISTINCT o_custkey * 2 AS src, l_partkey * 2 + 1 AS dst FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1997-01-01'")(lambda s, d: load(s, d, "orders").filter("o_orderdate >= timestamp_ntz '1996-01-01' and o_orderdate < timestamp_ntz '1997-01-01'").join(load(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey")).select((F.col("o_custkey") * 2).alias("src"), (F.col("l_partkey") * 2 + 1).alias("dst")).distinct())
 for _hint in ("broadcast", "merge", "shuffle_hash"):
     query(f"join_{_hint}", "SELECT o_custkey, count(*)::BIGINT AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey")(lambda s, d, h=_hint: load(s, d, "lineitem").join(load(s, d, "orders").hint(h), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_custkey").agg(F.count("*").alias("n")))
-query("two_hop_reach", "WITH p AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS p FROM lineitem WHERE l_suppkey <= 20) SELECT a.s, count(DISTINCT b.s)::BIGINT AS reach FROM p a JOIN p b ON a.p = b.p GROUP BY a.s")(lambda s, d: _two_hop(s, d))
-
-
-query("two_hop_reach_all")(lambda s, d: _two_hop(s, d, "true"))
+query("two_hop_reach", "WITH p AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS p FROM lineitem) SELECT a.s, count(DISTINCT b.s)::BIGINT AS reach FROM p a JOIN p b ON a.p = b.p GROUP BY a.s")(lambda s, d: _two_hop(s, d))
 
 
-def _two_hop(s, d, which="l_suppkey <= 20"):
-    """How many suppliers have a part in common with each, among those that ``which`` keeps."""
-    p = load(s, d, "lineitem").filter(which).select(F.col("l_suppkey").alias("s"), F.col("l_partkey").alias("p")).distinct()
+def _two_hop(s, d):
+    """How many suppliers have a part in common with each."""
+    p = load(s, d, "lineitem").select(F.col("l_suppkey").alias("s"), F.col("l_partkey").alias("p")).distinct()
     return p.join(p.select(F.col("s").alias("t"), "p"), "p").groupBy("s").agg(F.countDistinct("t").alias("reach"))
 
 
@@ -513,14 +510,80 @@ query("daily_slices", "SELECT date_trunc('day', ts)::DATE::VARCHAR AS day, count
 query("uniform_draws", "SELECT event_id, " + uniform_sql("42", "'draw'", "event_id") + " AS u FROM events")(lambda s, d: load(s, d, "events").select("event_id", uniform(42, "draw", F.col("event_id")).alias("u")))
 query("neighbour_lists", "WITH " + sql.graph_ctes("succession") + "z AS (SELECT 1) SELECT src, len(list(dst))::BIGINT AS size, list_min(list(dst)) AS first FROM e GROUP BY src")(lambda s, d: graph(s, d, "succession").edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("l")).select("src", F.size("l").cast("long").alias("size"), F.element_at("l", 1).alias("first")))
 query("json_edges", "SELECT user_id, (props->>'$.k')::BIGINT AS k, count(*)::BIGINT AS n FROM events GROUP BY 1, 2")(lambda s, d: load(s, d, "events").groupBy("user_id", F.get_json_object("props", "$.k").cast("long").alias("k")).agg(F.count("*").alias("n")))
-query("vector_cosine", "SELECT a.vec_id, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS cosine FROM embeddings a, (SELECT embedding FROM embeddings WHERE vec_id = 0) b")(lambda s, d: _cosine(s, d))
+query("vector_cosine", "SELECT a.vec_id, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS cosine FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1")(lambda s, d: _cosine(s, d))
 
 
 def _cosine(s, d):
+    """Cosine of each vector with the next."""
     e = load(s, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    one = e.filter("vec_id = 0").select(F.col("v").alias("q"))
+    after = e.select((F.col("vec_id") - 1).alias("vec_id"), F.col("v").alias("q"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda x, y: x + y)
-    return e.join(F.broadcast(one)).select("vec_id", F.round(dot("v", "q") / F.sqrt(dot("v", "v") * dot("q", "q")), 5).alias("cosine"))
+    return e.join(after, "vec_id").select("vec_id", F.round(dot("v", "q") / F.sqrt(dot("v", "v") * dot("q", "q")), 5).alias("cosine"))
+
+
+query("outer_merge", "SELECT coalesce(a.nation, b.nation) AS nation, coalesce(customers, 0)::BIGINT AS customers, coalesce(suppliers, 0)::BIGINT AS suppliers FROM (SELECT c_nationkey AS nation, count(*) AS customers FROM customer WHERE c_acctbal > 0 GROUP BY 1) a FULL JOIN (SELECT s_nationkey AS nation, count(*) AS suppliers FROM supplier GROUP BY 1) b ON a.nation = b.nation")(
+    lambda s, d: load(s, d, "customer").filter("c_acctbal > 0").groupBy(F.col("c_nationkey").alias("nation")).agg(F.count("*").alias("customers")).join(load(s, d, "supplier").groupBy(F.col("s_nationkey").alias("nation")).agg(F.count("*").alias("suppliers")), "nation", "full").na.fill(0, ["customers", "suppliers"])
+)
+query("approximate_reach", "SELECT l_suppkey AS supplier, true AS close FROM lineitem GROUP BY l_suppkey")(lambda s, d: load(s, d, "lineitem").groupBy(F.col("l_suppkey").alias("supplier")).agg((F.abs(F.approx_count_distinct("l_partkey", 0.01) - F.countDistinct("l_partkey")) <= 0.1 * F.countDistinct("l_partkey")).alias("close")))
+query("time_frames", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW)::BIGINT AS recent FROM events")(
+    lambda s, d: load(s, d, "events").withColumn("at", F.unix_micros(F.col("ts").cast("timestamp"))).select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("at").rangeBetween(-86_400_000_000, 0)).alias("recent"))
+)
+query("nested_answer", sql.with_truth("succession", 20, 110, "SELECT source, string_agg(node::VARCHAR, ',' ORDER BY rank) AS nodes, count(*)::BIGINT AS size FROM r WHERE rank <= 10 GROUP BY source"))(lambda s, d: _nested(s, d))
+
+
+def _nested(s, d):
+    """An answer as one array of structs a source."""
+    rows = _scores(s, d, "succession", 20).filter("rank <= 10").groupBy("source").agg(F.sort_array(F.collect_list(F.struct("rank", "node", "score"))).alias("answer"))
+    return rows.select("source", F.array_join(F.transform("answer", lambda x: x["node"].cast("string")), ",").alias("nodes"), F.size("answer").cast("long").alias("size"))
+
+
+query("uniform_draws_arrow", "SELECT event_id, " + uniform_sql("42", "'draw'", "event_id") + " AS u FROM events")(lambda s, d: load(s, d, "events").select("event_id", _draw_arrow()("event_id").alias("u")))
+
+
+def _draw_arrow():
+    """The same draws by a vectorised function of Python."""
+
+    @F.pandas_udf("double")
+    def draw(x: pd.Series) -> pd.Series:
+        from hashlib import md5
+
+        return x.map(lambda i: int(md5(f"42:draw:{i}".encode()).hexdigest()[:8], 16) / 4294967296.0)
+
+    return draw
+
+
+query("spread_aggregate", "SELECT user_id, round(var_pop(value), 6) AS spread FROM events GROUP BY user_id")(lambda s, d: load(s, d, "events").groupBy("user_id").agg(_spread()("value").alias("spread")).withColumn("spread", F.round("spread", 6)))
+
+
+def _spread():
+    """Variance as a grouped function of Python, for what the built-in aggregates lack."""
+
+    @F.pandas_udf("double")
+    def spread(x: pd.Series) -> float:
+        return float(x.var(ddof=0))
+
+    return spread
+
+
+def _edge_list(kind):
+    def run(s, d):
+        path = f"{folder(s)}/edge-list-{uuid.uuid4().hex}"
+        graph(s, d, "succession").edges.select("src", "dst").write.format(kind).save(path)
+        return read_edge_list(s, path, kind).groupBy("src").agg(F.count("*").alias("n"))
+
+    return run
+
+
+for _kind in ("csv", "json"):
+    query(f"edge_list_{_kind}", "WITH " + sql.graph_ctes("succession") + "z AS (SELECT 1) SELECT src, count(*)::BIGINT AS n FROM e GROUP BY src")(_edge_list(_kind))
+
+
+@query("partitioned_answer", sql.with_truth("succession", 20, 110, "SELECT (source % 4)::INT AS bucket, count(*)::BIGINT AS n FROM r WHERE rank <= 10 AND source % 4 IN (1, 2) GROUP BY 1"))
+def partitioned_answer(s, d):
+    """An answer stored in folders by source, of which two are read back."""
+    path = f"{folder(s)}/answers-{uuid.uuid4().hex}"
+    _scores(s, d, "succession", 20).filter("rank <= 10").withColumn("bucket", (F.col("source") % 4).cast("int")).write.partitionBy("bucket").parquet(path)
+    return s.read.parquet(path).filter("bucket in (1, 2)").groupBy("bucket").agg(F.count("*").alias("n"))
 
 
 query("pivot_types", "SELECT user_id, count(*) FILTER (event_type = 'click')::BIGINT AS click, count(*) FILTER (event_type = 'view')::BIGINT AS view FROM events GROUP BY user_id")(lambda s, d: load(s, d, "events").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0))
@@ -530,8 +593,6 @@ query("mass_moments", "SELECT user_id, count(*)::BIGINT AS n, round(sum(value),
 
 @query("bucketed_edges", _E + "z AS (SELECT 1) SELECT src, count(*)::BIGINT AS n FROM e GROUP BY src")
 def bucketed_edges(s, d):
-    import uuid
-
     by_src, _ = graph(s, d, "purchase").bucketed(8, f"edges_{uuid.uuid4().hex[:8]}")
     return s.table(by_src).groupBy("src").agg(F.count("*").alias("n"))
 
@@ -545,18 +606,46 @@ query("stream_distinct", "SELECT DISTINCT event_id FROM events")(lambda s, d: ar
 query("stream_degrees", "SELECT user_id, count(*)::BIGINT AS events FROM events GROUP BY user_id")(lambda s, d: arriving.degrees(s, d))
 
 
+query("stream_batches", "SELECT count(*)::BIGINT AS events, count(DISTINCT user_id)::BIGINT AS users, 5 AS batches FROM events")(lambda s, d: arriving.batches(s, d, 5))
+query("stream_late_rows")(lambda s, d: _rows(s, [arriving.late_rows(s, d)], "kept long, dropped long"))
+
+
+def _arrived(s, d) -> DataFrame:
+    day = load(s, d, "events").select("ts", "event_id", "user_id", F.floor(F.dayofmonth("ts") / 11).cast("int").alias("part"))
+    e = day.withColumn("dst", F.lead("user_id").over(Window.partitionBy("part").orderBy("ts", "event_id"))).filter("dst is not null and user_id <> dst")
+    return cut(e.select(F.col("user_id").alias("src"), "dst", "part"), "arriving")
+
+
 @query("x_evolving_graph")
 def evolving_graph(s, d):
     """The nearest nodes after each ten days of events, from the edges so far."""
-    day = load(s, d, "events").select("ts", "event_id", "user_id", F.floor(F.dayofmonth("ts") / 11).cast("int").alias("part"))
-    e = day.withColumn("dst", F.lead("user_id").over(Window.partitionBy("part").orderBy("ts", "event_id"))).filter("dst is not null and user_id <> dst").select(F.col("user_id").alias("src"), "dst", "part")
     out = None
-    for i, x in enumerate(arriving.versions(cut(e, "arriving"), "ts", "part", lambda g: exact.topk(g, pick_sources(g, 1), 5, rounds=30))):
-        x = x.withColumn("version", F.lit(i))
+    for i, x in enumerate(arriving.versions(_arrived(s, d), "ts", "part", lambda g: adaptive.precise_topk(g, pick_sources(g, 1), 5))):
+        x = x.select("source", "rank", "node", F.round("score", 6).alias("score"), "certified").withColumn("version", F.lit(i))
         out = x if out is None else out.unionByName(x)
     return out
 
 
+@query("x_evolving_cost")
+def evolving_cost(s, d):
+    """After each ten days: seconds of an index-free query, and of building the indexes anew before they can answer."""
+    rows = []
+
+    def measure(g):
+        lists = g.small_lists.value
+        source = int(pick_sources(g, 1).first()[0])
+        spent = [local.precise_topk(lists, source, 5).seconds]
+        for method in ("push_walk_indexed", "bidirectional_hub", "block_solver"):
+            began = time.perf_counter()
+            workloads.build_index(lists, method)
+            spent.append(time.perf_counter() - began)
+        rows.append((len(rows), g.n, g.m, *[round(x, 5) for x in spent]))
+        return g.nodes
+
+    arriving.versions(_arrived(s, d), "ts", "part", measure)
+    return _rows(s, rows, "version int, nodes long, edges long, precise_topk double, push_walk_indexed double, bidirectional_hub double, block_solver double")
+
+
 _TOP = sql.with_truth("succession", 3, 60, "SELECT source, node, round(score, 7) AS score FROM r WHERE source = (SELECT min(source) FROM s) AND rank <= 10")
 
 

@@ -66,3 +66,32 @@ def versions(edges: DataFrame, at: str, batch: str, answer: Callable[[object], D
         out.append(answer(from_edges(seen, directed, name=f"{at}-{r[0]}")))
     return out
 
+
+def batches(spark: SparkSession, sf_dir: str, files: int) -> DataFrame:
+    """(events, users, batches): events that arrive in files, each micro-batch appended to a table of its own version by ``foreachBatch``."""
+    name = f"arrived-{uuid.uuid4().hex}"
+    source, sink = f"{folder(spark)}/{name}-in", f"{folder(spark)}/{name}-out"
+    spark.read.schema(SCHEMA).parquet(f"{sf_dir}/events.parquet").withColumn("part", F.pmod("event_id", F.lit(files))).repartition(files, "part").write.partitionBy("part").parquet(source)
+
+    def append(rows: DataFrame, number: int) -> None:
+        # A batch that is run again after a failure writes its own folder again.
+        rows.select("event_id", "user_id").write.mode("overwrite").parquet(f"{sink}/version={number}")
+
+    q = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(source).writeStream.foreachBatch(append).option("checkpointLocation", f"{sink}-state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.parquet(sink).agg(F.count("*").alias("events"), F.countDistinct("user_id").alias("users"), F.countDistinct("version").cast("int").alias("batches"))
+
+
+def late_rows(spark: SparkSession, sf_dir: str, late: str = "1 hour") -> tuple[int, int]:
+    """Rows counted, and rows dropped as too late, when the last days arrive first."""
+    name = f"late-{uuid.uuid4().hex}"
+    source = f"{folder(spark)}/{name}"
+    rows = spark.read.schema(SCHEMA).parquet(f"{sf_dir}/events.parquet")
+    for newest in (True, False):
+        rows.filter(F.col("ts") >= F.lit("2024-01-16").cast("timestamp_ntz") if newest else F.col("ts") < F.lit("2024-01-16").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(source)
+    found = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(source).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+    path = f"{source}-out"
+    q = found.groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n")).select("n").writeStream.outputMode("append").format("parquet").option("path", path).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    dropped = sum(o.get("numRowsDroppedByWatermark", 0) for p in q.recentProgress for o in p["stateOperators"])
+    return int(spark.read.schema("n long").parquet(path).agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]), int(dropped)

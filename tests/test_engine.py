@@ -140,7 +140,7 @@ def test_phases_cover_all_targets(spark):
 def test_reach_of_all_suppliers(spark, tmp_path):
     pairs = [(1, 7), (30, 7), (30, 8), (31, 8), (40, 9), (40, 9), (None, 9)]
     spark.createDataFrame(pairs, "l_suppkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
-    got = {r["s"]: r["reach"] for r in queries.QUERIES["two_hop_reach_all"](spark, str(tmp_path)).collect() if r["s"] is not None}
+    got = {r["s"]: r["reach"] for r in queries.QUERIES["two_hop_reach"](spark, str(tmp_path)).collect() if r["s"] is not None}
     assert got == {1: 2, 30: 3, 31: 2, 40: 1}
 
 
