@@ -1,11 +1,15 @@
 """Language-model scores from Elias-Fano n-gram tries.
 
-The model is a bigram model with Dirichlet smoothing: the chance of word w
-after h is (c(h w) + M p(w)) / (c(h) + M), where p is the add-one unigram
-chance. It sums to one over all words. Its logarithm is a sum of a term of
-the pair (h, w), looked up in the trie below w, and a term of h as context,
-which sits with h's own count; so a text's score is a sum of terms that each
-belong to one word.
+The model smooths by Dirichlet: the chance of word w after h is
+(c(h w) + M p(w)) / (c(h) + M), where p is the add-one unigram chance. With
+``order`` 3, a context that is one in ``CONTEXTS`` tokens or more is told
+apart by the word g before it: the chance after g h is (c(g h w) + M' p(w|h))
+/ (c(g h) + M'); a rarer one, which says more by itself, is not. For each
+context the chances of all words sum to one. The logarithm is a sum of a term
+of w and its context, looked up in the trie below w, and a term of the context
+itself, which sits with its own count below its last word; so a text's score
+is a sum of terms that each belong to one word. The counts of the at most
+``CONTEXTS`` frequent contexts are known to all tasks.
 
 Words are dealt to shards of the hash space. All texts, training or not, are
 sent there once as packed word and context codes; a shard counts the training
@@ -33,6 +37,8 @@ dropped. An empty table gives no rows.
 
 from __future__ import annotations
 
+import copy
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -49,6 +55,10 @@ from .trie import Trie
 MASS = 100.0
 HOT = 2000
 MANY = 16
+#: A context told apart by the word before it is one in so many tokens at least.
+CONTEXTS = 20_000
+#: Weight of the chances after h in those after g h.
+MASS3 = 30.0
 SHARD_BYTES = 6 << 20
 _END = np.uint64(0xA5B35705E1D2C394)
 _BEGIN = np.uint64(0x1F83D9ABFB41BD6B)
@@ -99,16 +109,21 @@ def _vocabulary(batches):
     held.clear()
     word, at = np.unique(word, return_inverse=True)
     count = np.bincount(at, count, minlength=len(word)).astype(np.int64)
-    # No word that is one in HOT of all tokens is missed: only the largest of a shard can be.
-    top = np.argsort(-count)[:HOT]
+    # No word that is one in CONTEXTS of all tokens is missed: only the largest of a shard can be.
+    top = np.argsort(-count)[:CONTEXTS]
     yield pa.RecordBatch.from_arrays([pa.array([len(word)]), pa.array([int(count.sum())]), pa.array([word[top].view(np.int64)], pa.list_(pa.int64())), pa.array([count[top]], pa.list_(pa.int64()))], names=["v", "n", "words", "counts"])
 
 
 class Facts:
-    """Counts that every shard needs: tokens, distinct tokens, training texts and the hot words."""
-
-    def __init__(self, n: int, v: int, texts: int, hot: list[tuple[int, int]]):
-        self.n, self.v, self.texts = n, v, texts
+    """Counts that every shard needs: tokens, distinct tokens, training texts, the hot words and the frequent contexts."""
+
+    def __init__(self, n: int, v: int, texts: int, often: list[tuple[int, int]], order: int = 2):
+        self.n, self.v, self.texts, self.order = n, v, texts, order
+        hot = [(h, c) for h, c in often if c * HOT >= n]
+        code = np.array([h for h, _ in often], np.int64).view(np.uint64) & _CODE if order > 2 else np.zeros(0, np.uint64)
+        by = np.argsort(code, kind="stable")
+        #: Codes of the contexts told apart, and their counts; the end is no context.
+        self.often, self.often_counts = code[by], np.array([c for _, c in often], np.int64)[by] if order > 2 else np.zeros(0, np.int64)
         hot = sorted(hot, key=lambda x: x[0] % (1 << 64))
         self.hot = np.array([h for h, _ in hot], np.int64).view(np.uint64)
         self.counts = np.array([c for _, c in hot], np.int64)
@@ -122,30 +137,31 @@ def _send(shards: int, shared):
             ids = b.column(1)
             train = np.asarray(b.column(2).cast(pa.uint8()))
             tok, before, doc, counts = tokens(b.column(0))
+            farther = _farther(before, doc, facts)
             key = np.asarray(b.column(3)).view(np.uint64)
             name = int(tw.mix(np.array([(tw.mix(key + np.arange(len(key), dtype=np.uint64))).sum()], np.uint64))[0] >> np.uint64(1))
             hot = np.isin(tok, facts.hot) if len(facts.hot) else np.zeros(len(tok), bool)
             shard = _spread(np.where(hot, tw.mix(tok ^ tw.mix(before)), tok), shards)
-            order = np.lexsort((before & _CODE, tok, shard))
-            tok, before, doc, shard = tok[order], before[order], doc[order], shard[order]
+            order = np.lexsort((farther, before & _CODE, tok, shard) if facts.order > 2 else (before & _CODE, tok, shard))
+            tok, before, farther, doc, shard = tok[order], before[order], farther[order], doc[order], shard[order]
             cuts = np.searchsorted(shard, np.arange(shards + 1))
             at = np.flatnonzero(np.diff(cuts))
             blobs, few_and_many = [], []
             for s in at.tolist():
                 part = slice(cuts[s], cuts[s + 1])
-                t, c, d = tok[part], before[part] & _CODE, doc[part]
-                run = np.flatnonzero(np.append(True, (t[1:] != t[:-1]) | (c[1:] != c[:-1])))
+                t, c, f, d = tok[part], before[part] & _CODE, farther[part], doc[part]
+                run = np.flatnonzero(np.append(True, (t[1:] != t[:-1]) | (c[1:] != c[:-1]) | (f[1:] != f[:-1])))
                 size = np.diff(np.append(run, len(t)))
                 often = size >= MANY
                 if often.any():
                     whole = np.repeat(often, size)
                     in_train = np.add.reduceat(train[d].astype(np.int64), run)[often]
-                    few_and_many.append((s, t[run[often]], c[run[often]], in_train, size[often], d[whole]))
-                    t, c, d = t[~whole], c[~whole], d[~whole]
+                    few_and_many.append((s, t[run[often]], c[run[often]], in_train, size[often], d[whole], f[run[often]]))
+                    t, c, f, d = t[~whole], c[~whole], f[~whole], d[~whole]
                 lead = np.flatnonzero(np.append(True, t[1:] != t[:-1])) if len(t) else np.zeros(0, np.int64)
                 of, local = np.unique(d, return_inverse=True)
-                _, mt, mc, mn = few_and_many[-1][:4] if often.any() else (s, t[:0], c[:0], np.zeros(0, np.int64))
-                blobs.append(ex.pack(t[lead], np.diff(np.append(lead, len(t))).astype(np.uint32), *_code_parts(c), local.astype(np.uint16), of.astype(np.uint16), train[of], mt, *_code_parts(mc), mn.astype(np.uint32)))
+                _, mt, mc, mn, _, _, mf = few_and_many[-1] if often.any() else (s, t[:0], c[:0], np.zeros(0, np.int64), t[:0], d[:0], f[:0])
+                blobs.append(ex.pack(t[lead], np.diff(np.append(lead, len(t))).astype(np.uint32), *_code_parts(c), local.astype(np.uint16), of.astype(np.uint16), train[of], mt, *_code_parts(mc), mn.astype(np.uint32), *((f, mf) if facts.order > 2 else (f[:0], mf[:0]))))
             known = np.asarray(ids.is_valid()).astype(np.uint8)
             held = [np.array([x[0] for x in few_and_many], np.uint32), np.array([len(x[1]) for x in few_and_many], np.uint32), _joined([x[4] for x in few_and_many], np.uint32), _joined([x[5] for x in few_and_many], np.uint16)]
             header = ex.pack(np.asarray(ids.fill_null(0)), known, counts.astype(np.int64), train, *held)
@@ -155,6 +171,18 @@ def _send(shards: int, shared):
     return run
 
 
+def _farther(before: np.ndarray, doc: np.ndarray, facts: Facts) -> np.ndarray:
+    """A code, never 0, of the word before each context that is told apart by it; else 0."""
+    out = np.zeros(len(before), np.uint32)
+    if facts.order > 2 and len(facts.often):
+        code = before & _CODE
+        p = np.minimum(np.searchsorted(facts.often, code), len(facts.often) - 1)
+        at = np.flatnonzero((facts.often[p] == code) & (before != _BEGIN))
+        at = at[at > 0]
+        out[at] = (before[at - 1] & np.uint64(0xFFFFFFFF)).astype(np.uint32) | np.uint32(1)
+    return out
+
+
 def _joined(arrays: list[np.ndarray], kind) -> np.ndarray:
     return np.concatenate(arrays).astype(kind) if arrays else np.zeros(0, kind)
 
@@ -163,8 +191,8 @@ def _code_parts(code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return (code & np.uint64(0xFFFFFFFF)).astype(np.uint32), (code >> np.uint64(32)).astype(np.uint8)
 
 
-#: A blob of facts: words, their runs, contexts, texts by place among the shard's texts, those texts, if training; then frequent pairs and their training counts.
-_FACTS = ("<u8", "<u4", "<u4", "u1", "<u2", "<u2", "u1", "<u8", "<u4", "u1", "<u4")
+#: A blob of facts: words, their runs, contexts, texts by place among the shard's texts, those texts, if training; then frequent pairs and their training counts; the words before the contexts of both, in order 3.
+_FACTS = ("<u8", "<u4", "<u4", "u1", "<u2", "<u2", "u1", "<u8", "<u4", "u1", "<u4", "<u4", "<u4")
 #: Of a slice: ids, if they are valid, tokens, if training; then shards with frequent pairs, pairs of each, occurrences of each pair, and their texts.
 _HEADER = ("<i8", "u1", "<i8", "u1", "<u4", "<u4", "<u4", "<u2")
 
@@ -181,13 +209,49 @@ def _counted(words: np.ndarray, count: np.ndarray, facts: Facts) -> np.ndarray:
     return count
 
 
-def _trie(words: np.ndarray, count: np.ndarray, owner: np.ndarray, code: np.ndarray, seen: np.ndarray, facts: Facts, mass: float) -> Trie:
-    """The trie of words with their counts, and of pairs (place of the word, context) with theirs; only what training has."""
+def _trie(words: np.ndarray, count: np.ndarray, entries: Entries, weight: np.ndarray, facts: Facts, mass: float) -> Trie:
+    """The trie of words with their counts, of pairs and of triples with theirs; only what training has."""
     share = mass * (count + 1) / (facts.n + facts.v + 1)
-    held, in_trie = seen > 0, np.flatnonzero(count > 0)
+    in_trie = np.flatnonzero(count > 0)
     place = np.full(len(words), -1)
     place[in_trie] = np.arange(len(in_trie))
-    return Trie.build((words[in_trie] >> np.uint64(1)).astype(np.int64), np.log10(share[in_trie]), place[owner[held]], code[held], np.log10(seen[held] + share[owner[held]]))
+    seen3 = np.bincount(entries.of, weight, minlength=len(entries.owner3))
+    seen2 = np.bincount(entries.pair_of, seen3, minlength=len(entries.owner2))
+    two = np.flatnonzero(seen2 > 0)
+    number = np.full(len(entries.owner2), -1)
+    number[two] = np.arange(len(two))
+    value2 = seen2 + share[entries.owner2]
+    three = np.flatnonzero((seen3 > 0) & (entries.farther > 0))
+    pair = entries.pair_of[three]
+    below = value2[pair] / (_context_counts(entries.context2[pair], facts) + mass)
+    return Trie.build(
+        (words[in_trie] >> np.uint64(1)).astype(np.int64), np.log10(share[in_trie]), place[entries.owner2[two]], entries.context2[two], np.log10(value2[two]), np.log10(seen2[two] + MASS3),
+        number[pair], entries.farther[three].astype(np.int64), np.log10(seen3[three] + MASS3 * below),
+    )
+
+
+def _context_counts(code: np.ndarray, facts: Facts) -> np.ndarray:
+    """Training counts of contexts that are told apart."""
+    if not len(facts.often):
+        return np.zeros(len(code), np.int64)
+    return facts.often_counts[np.minimum(np.searchsorted(facts.often, code.astype(np.uint64)), len(facts.often) - 1)]
+
+
+class Entries:
+    """Distinct (word place, context, word before it) of a shard's facts, in order, and the pairs they belong to."""
+
+    def __init__(self, at: np.ndarray, code: np.ndarray, farther: np.ndarray):
+        order = np.lexsort((farther, code, at))
+        a, c, f = at[order], code[order], farther[order]
+        pair = np.append(True, (a[1:] != a[:-1]) | (c[1:] != c[:-1])) if len(a) else np.zeros(0, bool)
+        fresh = pair.copy()
+        fresh[1:] |= f[1:] != f[:-1]
+        #: The entry of each fact.
+        self.of = np.empty(len(a), np.int64)
+        self.of[order] = np.cumsum(fresh) - 1
+        self.owner3, self.farther = a[fresh], f[fresh]
+        self.pair_of = (np.cumsum(pair) - 1)[fresh]
+        self.owner2, self.context2 = a[pair], c[pair]
 
 
 def _score_shard(parts: list, facts: Facts, mass: float, kept: bytes | None = None):
@@ -198,24 +262,20 @@ def _score_shard(parts: list, facts: Facts, mass: float, kept: bytes | None = No
     sizes = np.array([len(p[5]) for p in parts])
     base = np.concatenate([[0], np.cumsum(sizes)])
     word = np.concatenate([np.repeat(p[0], p[1].astype(np.int64)) for p in parts])
-    code = np.concatenate([_code(p[2], p[3]) for p in parts])
+    code = np.concatenate([*[_code(p[2], p[3]) for p in parts], *[_code(p[8], p[9]) for p in parts]])
+    farther = np.concatenate([*[p[11] for p in parts], *[p[12] for p in parts]])
+    farther = farther if len(farther) else np.zeros(len(code), np.uint32)
     doc = np.concatenate([p[4].astype(np.int64) + o for p, o in zip(parts, base, strict=False)])
     few, many = len(word), np.array([len(p[7]) for p in parts])
     train = np.concatenate([p[6] for p in parts]).astype(np.int64)
     weight = np.concatenate([train[doc], *[p[10].astype(np.int64) for p in parts]])
     words, at = np.unique(np.concatenate([word, *[p[7] for p in parts]]), return_inverse=True)
-    code = np.concatenate([code, *[_code(p[8], p[9]) for p in parts]])
     del word
-    # Distinct pairs with their training counts.
-    order = np.lexsort((code, at))
-    a, c = at[order], code[order]
-    fresh = np.append(True, (a[1:] != a[:-1]) | (c[1:] != c[:-1])) if len(a) else np.zeros(0, bool)
-    pair = np.empty(len(a), np.int64)
-    pair[order] = np.cumsum(fresh) - 1
-    pa_, pc_ = a[fresh], c[fresh]
+    entries = Entries(at, code, farther)
+    del code, farther
     if kept is None:
         count = _counted(words, np.bincount(at, weight, minlength=len(words)), facts)
-        trie = _trie(words, count, pa_, pc_, np.bincount(pair, weight, minlength=len(pa_)), facts, mass).mapped()
+        trie = _trie(words, count, entries, weight, facts, mass).mapped()
     else:
         trie, count = _opened(kept, words, facts)
     share = mass * (count + 1) / (facts.n + facts.v + 1)
@@ -223,12 +283,32 @@ def _score_shard(parts: list, facts: Facts, mass: float, kept: bytes | None = No
     found, ok = trie.find((words >> np.uint64(1)).astype(np.int64))
     alone = np.log10(share)
     alone[ok] = trie.value1[found[ok]]
-    value = alone[pa_].copy()
-    live = np.flatnonzero(ok[pa_])
-    got, hit = trie.look(found[pa_[live]], pc_[live])
-    value[live[hit]] = got[hit]
-    ends = words[at] == _END
-    terms = value[pair] - np.where(ends, 0.0, np.log10(count + mass)[at])
+    # Of each pair: its own term, and its term as the context of the next word.
+    value, back = alone[entries.owner2], np.full(len(entries.owner2), np.log10(MASS3))
+    live = np.flatnonzero(ok[entries.owner2])
+    node, hit = trie.pair(found[entries.owner2[live]], entries.context2[live])
+    place = np.full(len(value), -1)
+    place[live[hit]] = node[hit]
+    there = place >= 0
+    value[there], back[there] = trie.value2[place[there]], trie.back2[place[there]]
+    # Of each triple: its own, or what its pair has, as far as MASS3 goes.
+    top = value[entries.pair_of]
+    deep = np.flatnonzero(entries.farther > 0)
+    if len(deep):
+        pair = entries.pair_of[deep]
+        top[deep] += np.log10(MASS3) - np.log10(_context_counts(entries.context2[pair], facts) + mass)
+        live = deep[place[pair] >= 0]
+        node, hit = trie.triple(place[entries.pair_of[live]], entries.farther[live].astype(np.int64))
+        top[live[hit]] = trie.value3[node[hit]]
+    ends = words == _END
+    told = np.zeros(len(words), bool)
+    if len(facts.often):
+        low = words & _CODE
+        told = facts.often[np.minimum(np.searchsorted(facts.often, low), len(facts.often) - 1)] == low
+    as_context = np.where(ends, 0.0, np.log10(count + mass))[entries.owner3]
+    apart = (told & ~ends)[entries.owner3]
+    as_context[apart] = back[entries.pair_of[apart]]
+    terms = (top - as_context)[entries.of]
     plain, known = np.log10(count + 1.0)[at], (count > 0)[at]
     n = int(base[-1])
     sums = [np.bincount(doc, x[:few], minlength=n) for x in (plain, terms, known)]
@@ -258,15 +338,13 @@ def _keep(shared, mass: float):
                 mine = p[6].astype(bool)[p[4]]
                 word = np.concatenate([np.repeat(p[0], p[1].astype(np.int64))[mine], p[7]])
                 code = np.concatenate([_code(p[2], p[3])[mine], _code(p[8], p[9])])
-                held.setdefault(b.column(0)[int(i)].as_py(), []).append((word, code, np.concatenate([np.ones(int(mine.sum()), np.int64), p[10].astype(np.int64)])))
+                farther = np.concatenate([p[11][mine] if len(p[11]) else np.zeros(int(mine.sum()), np.uint32), p[12] if len(p[12]) else np.zeros(len(p[7]), np.uint32)])
+                held.setdefault(b.column(0)[int(i)].as_py(), []).append((word, code, farther, np.concatenate([np.ones(int(mine.sum()), np.int64), p[10].astype(np.int64)])))
         for s in sorted(held):
-            word, code, weight = (np.concatenate(x) for x in zip(*held.pop(s), strict=True))
+            word, code, farther, weight = (np.concatenate(x) for x in zip(*held.pop(s), strict=True))
             words, at = np.unique(word, return_inverse=True)
-            order = np.lexsort((code, at))
-            fresh = ex.by_first(order, at, code) if len(order) else np.zeros(0, bool)
-            seen = np.bincount(np.cumsum(fresh) - 1, weight[order], minlength=int(fresh.sum()))
             count = np.bincount(at, weight, minlength=len(words)).astype(np.int64)
-            trie = _trie(words, _counted(words, count, shared.value), at[order][fresh], code[order][fresh], seen, shared.value, mass)
+            trie = _trie(words, _counted(words, count, shared.value), Entries(at, code, farther), weight, shared.value, mass)
             blob = ex.pack(words, count, np.frombuffer(trie.to_bytes(), np.uint8))
             yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([blob], pa.binary())], names=["part", "blob"])
 
@@ -343,25 +421,25 @@ def _rows(docs: DataFrame) -> DataFrame:
     return docs.select(text.alias("text"), ident.alias("id"), F.coalesce(fold(ident, 7) != 2, F.lit(True)).alias("train"), F.xxhash64(text, ident).alias("key"))
 
 
-def _facts(rows: DataFrame, shards: int) -> Facts:
+def _facts(rows: DataFrame, shards: int, order: int) -> Facts:
     vocabulary = cut(rows.mapInArrow(tw.lean(_count(shards)), _SENT).repartition(shards, "part").mapInArrow(_vocabulary, "v long, n long, words array<long>, counts array<long>"), "lm-words")
     v, n = vocabulary.agg(F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
-    often = F.filter(F.arrays_zip("words", "counts"), lambda x: x["counts"] * HOT >= n)
-    hot = vocabulary.select(F.explode(often).alias("x")).select("x.words", "x.counts").collect()
-    ends = [c for w, c in hot if np.int64(w).view(np.uint64) == _END]
+    often = F.filter(F.arrays_zip("words", "counts"), lambda x: x["counts"] * CONTEXTS >= n)
+    often = vocabulary.select(F.explode(often).alias("x")).select("x.words", "x.counts").collect()
+    ends = [c for w, c in often if np.int64(w).view(np.uint64) == _END]
     texts = ends[0] if ends else rows.filter("train").count()
     ex.collect_garbage(rows)
-    return Facts(int(n), int(v), int(texts), [(r[0], r[1]) for r in hot])
+    return Facts(int(n), int(v), int(texts), [(r[0], r[1]) for r in often], order)
 
 
 def _shards(docs: DataFrame) -> int:
     return int(max(ex.shards_for(docs), min(1 << 20, ex.size_of(docs) // SHARD_BYTES)))
 
 
-def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> DataFrame:
+def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None, order: int = 2) -> DataFrame:
     """Scores of every text by the model of the training texts (remainder by 7 is not 2)."""
     shards, rows = shards or _shards(docs), _rows(docs)
-    shared = docs.sparkSession.sparkContext.broadcast(_facts(rows, shards))
+    shared = docs.sparkSession.sparkContext.broadcast(_facts(rows, shards, order))
     sent = rows.mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartition(shards, "part")
     sums = sent.mapInArrow(tw.lean(_partial(shared, mass)), _SENT)
     return sums.repartition(shards, "slice").mapInArrow(_total(shared, mass), _OUT)
@@ -374,10 +452,10 @@ class Model:
         self.facts, self.tries, self.shards, self.mass = facts, tries, shards, mass
 
 
-def model(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> Model:
+def model(docs: DataFrame, mass: float = MASS, shards: int | None = None, order: int = 2) -> Model:
     """The model of the training texts, written to the shared folder."""
     shards, rows = shards or _shards(docs), _rows(docs)
-    facts = _facts(rows, shards)
+    facts = _facts(rows, shards, order)
     shared = docs.sparkSession.sparkContext.broadcast(facts)
     sent = rows.filter("train").mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartition(shards, "part")
     return Model(facts, cut(sent.mapInArrow(_keep(shared, mass), "part int, blob binary"), "lm-tries"), shards, mass)
@@ -385,7 +463,7 @@ def model(docs: DataFrame, mass: float = MASS, shards: int | None = None) -> Mod
 
 def scored_by(made: Model, docs: DataFrame) -> DataFrame:
     """Scores of texts by a kept model; each shard's trie goes to the task that has the shard's facts, which maps it."""
-    facts = Facts(made.facts.n, made.facts.v, made.facts.texts, list(zip(made.facts.hot.view(np.int64).tolist(), made.facts.counts.tolist(), strict=True)))
+    facts = copy.copy(made.facts)
     facts.kept = True
     shared = docs.sparkSession.sparkContext.broadcast(facts)
     tries = made.tries.select("part", F.lit(0).cast("long").alias("slice"), F.lit(2).alias("kind"), "blob")
@@ -394,4 +472,4 @@ def scored_by(made: Model, docs: DataFrame) -> DataFrame:
 
 
 def op6_lm(spark, sf_dir: str) -> DataFrame:
-    return scored(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    return scored(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"), order=3)

@@ -139,30 +139,46 @@ class Grid:
 
 
 class Trie:
-    """Words, and for each word the contexts that it was seen after, with a value each.
+    """Words, the contexts that each was seen after, and the contexts before those; nodes have values.
 
-    ``word`` and ``value1`` describe the first level, sorted by word;
-    ``owner`` (place of the word), ``context`` and ``value2`` the second,
-    sorted by both. Contexts are held by their rank among all contexts.
+    Levels are sequences of children, found by rank among all keys of their
+    level: ``level`` below words, ``deeper`` below (word, context). A word and
+    a deeper node have one value; a (word, context) has two: its own, and one
+    as a context of the next word.
     """
 
     def __init__(self, parts: list):
-        self.words, self.contexts, self.starts, self.level = parts[:4]
-        self.value1, self.value2 = parts[4:]
+        self.words, self.contexts, self.starts, self.level, self.farther, self.runs, self.deeper = parts[:7]
+        self.value1, self.value2, self.back2, self.value3 = parts[7:]
 
-    @classmethod
-    def build(cls, word: np.ndarray, value1: np.ndarray, owner: np.ndarray, context: np.ndarray, value2: np.ndarray) -> Trie:
-        known, rank = np.unique(context, return_inverse=True)
-        starts = np.searchsorted(owner, np.arange(len(word) + 1))
+    @staticmethod
+    def _children(parents: int, owner: np.ndarray, key: np.ndarray) -> list[EliasFano]:
+        """Keys of a level, where the runs of children start, and the children."""
+        known, rank = np.unique(key, return_inverse=True)
+        starts = np.searchsorted(owner, np.arange(parents + 1))
         # Runs are made monotone: each starts above the last value of the run before.
         some = np.flatnonzero(np.diff(starts))
         tops = rank[starts[some + 1] - 1] + 1 if len(some) else np.zeros(0, np.int64)
-        base = np.zeros(len(word), np.int64)
+        base = np.zeros(parents, np.int64)
         base[some] = np.concatenate([[0], np.cumsum(tops)[:-1]]) if len(some) else 0
-        return cls([EliasFano.build(word), EliasFano.build(known), EliasFano.build(starts), EliasFano.build(base[owner] + rank), Grid.build(value1), Grid.build(value2)])
+        return [EliasFano.build(known), EliasFano.build(starts), EliasFano.build(base[owner] + rank)]
+
+    @classmethod
+    def build(cls, word: np.ndarray, value1: np.ndarray, owner: np.ndarray, context: np.ndarray, value2: np.ndarray, back2: np.ndarray | None = None, pair: np.ndarray | None = None, farther: np.ndarray | None = None, value3: np.ndarray | None = None) -> Trie:
+        """``owner`` and ``context`` (sorted by both) are the second level, ``pair`` (place in it) and ``farther`` the third."""
+        none = np.zeros(0, np.int64)
+        pair, farther = none if pair is None else pair, none if farther is None else farther
+        one, two = cls._children(len(word), owner, context), cls._children(len(owner), pair, farther)
+        return cls([EliasFano.build(word), *one, *two, Grid.build(value1), Grid.build(value2), Grid.build(np.zeros(len(owner)) if back2 is None else back2), Grid.build(np.zeros(0) if value3 is None else value3)])
+
+    def _sequences(self) -> list[EliasFano]:
+        return [self.words, self.contexts, self.starts, self.level, self.farther, self.runs, self.deeper]
+
+    def _grids(self) -> list[Grid]:
+        return [self.value1, self.value2, self.back2, self.value3]
 
     def to_bytes(self) -> bytes:
-        arrays = [a for p in (self.words, self.contexts, self.starts, self.level) for a in p.arrays()] + [self.value1.meta, self.value1.codes, self.value2.meta, self.value2.codes]
+        arrays = [a for p in self._sequences() for a in p.arrays()] + [a for g in self._grids() for a in (g.meta, g.codes)]
         head = np.array([len(arrays), *[a.nbytes for a in arrays]], np.int64).tobytes()
         return b"".join([head, *[a.tobytes() + b"\0" * (-a.nbytes % 8) for a in arrays]])
 
@@ -171,12 +187,12 @@ class Trie:
         data = np.memmap(path, np.uint8, "r")
         count = int(data[:8].view(np.int64)[0])
         sizes = data[8 : 8 + 8 * count].view(np.int64)
-        kinds = [np.int64, _U, _U, np.int64, np.int64] * 4 + [np.float64, np.uint16] * 2
+        kinds = [np.int64, _U, _U, np.int64, np.int64] * 7 + [np.float64, np.uint16] * 4
         at, arrays = 8 + 8 * count, []
         for n, kind in zip(sizes, kinds, strict=True):
             arrays.append(data[at : at + n].view(kind))
             at += int(n) + int(-n % 8)
-        return cls([*[EliasFano(*arrays[5 * i : 5 * i + 5]) for i in range(4)], Grid(*arrays[20:22]), Grid(*arrays[22:24])])
+        return cls([*[EliasFano(*arrays[5 * i : 5 * i + 5]) for i in range(7)], *[Grid(*arrays[35 + 2 * i : 37 + 2 * i]) for i in range(4)]])
 
     @classmethod
     def from_bytes(cls, data: bytes) -> Trie:
@@ -193,7 +209,7 @@ class Trie:
         return Trie.from_bytes(self.to_bytes())
 
     def bytes(self) -> int:
-        return sum(a.nbytes for p in (self.words, self.contexts, self.starts, self.level) for a in p.arrays()) + self.value1.codes.nbytes + self.value2.codes.nbytes
+        return sum(a.nbytes for p in self._sequences() for a in p.arrays()) + sum(g.codes.nbytes for g in self._grids())
 
     @staticmethod
     def _place(of: EliasFano, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -205,19 +221,33 @@ class Trie:
         """Place of each word, and whether it is there."""
         return self._place(self.words, word)
 
-    def look(self, at: np.ndarray, context: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Values of (word place, context), and whether the pair is there."""
-        out = np.zeros(len(at))
-        rank, known = self._place(self.contexts, context)
-        lo, hi = self.starts[at], self.starts[at + 1]
+    def _child(self, keys: EliasFano, starts: EliasFano, level: EliasFano, at: np.ndarray, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Place of the child with a key below each node, by successor search in the node's run; and whether it is there."""
+        place, found = np.zeros(len(at), np.int64), np.zeros(len(at), bool)
+        rank, known = self._place(keys, key)
+        lo, hi = starts[at], starts[at + 1]
         live = np.flatnonzero(known & (hi > lo))
         lo, hi = lo[live], hi[live]
-        base = np.where(lo > 0, self.level[np.maximum(lo - 1, 0)] + 1, 0) if len(live) else lo
+        base = np.where(lo > 0, level[np.maximum(lo - 1, 0)] + 1, 0) if len(live) else lo
         x = base + rank[live]
-        place = self.level.successor(x, lo, hi)
-        hit = place < hi
-        hit[hit] = self.level[place[hit]] == x[hit]
-        found = np.zeros(len(at), bool)
+        there = level.successor(x, lo, hi)
+        hit = there < hi
+        hit[hit] = level[there[hit]] == x[hit]
         found[live[hit]] = True
-        out[live[hit]] = self.value2[place[hit]]
+        place[live[hit]] = there[hit]
+        return place, found
+
+    def pair(self, at: np.ndarray, context: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Place of (word place, context), and whether it is there."""
+        return self._child(self.contexts, self.starts, self.level, at, context)
+
+    def triple(self, pair: np.ndarray, farther: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Place of (pair place, context before), and whether it is there."""
+        return self._child(self.farther, self.runs, self.deeper, pair, farther)
+
+    def look(self, at: np.ndarray, context: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Values of (word place, context), and whether the pair is there."""
+        place, found = self.pair(at, context)
+        out = np.zeros(len(at))
+        out[found] = self.value2[place[found]]
         return out, found

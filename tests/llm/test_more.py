@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import hashlib
+import math
 import random
 import re
 import zlib
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -146,6 +148,7 @@ def test_frequent_pairs_and_kept_model(spark, monkeypatch):
         a, b = key(lm.scored(d, shards=3)), key(lm.scored_by(lm.model(d, shards=3), d))
         assert a == b and want in (None, a)
         want = a
+        assert key(lm.scored(d, shards=3, order=3)) == key(lm.scored_by(lm.model(d, shards=3, order=3), d))
     made = lm.model(d, shards=3)
     new = {r["doc_id"]: r["score"] for r in lm.scored_by(made, docs(spark, [(1, "a b a b"), (2, "b b b b"), (3, "never seen")])).collect()}
     assert new[1] > new[2] and all(x < 0 for x in new.values())
@@ -172,3 +175,37 @@ def test_levels_until_nothing_repeats(spark):
             break
         assert found[n] == want
         n *= 2
+
+
+def test_model_of_order_three(spark, monkeypatch):
+    """Scores by brute force; contexts that are one in CONTEXTS tokens are told apart by the word before."""
+    monkeypatch.setattr(lm, "CONTEXTS", 60)
+    rows = [*texts(), *[(200 + i, "a b a b a b c " * 3 + f"x{i} a b d") for i in range(25)]]
+    toks = [[*(w.translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")) for w in re.findall(r"[^\x20\x09-\x0D]+", t or "")), None] for _, t in rows]
+    train = [i is None or zlib.crc32(str(i).encode()) % 7 != 2 for i, _ in rows]
+    c1, c2, c3 = Counter(), Counter(), Counter()
+    for w, use in zip(toks, train, strict=True):
+        if use:
+            past = ["<s>", "<s>", *w]
+            c1.update(w)
+            c2.update(zip(past[1:], w))
+            c3.update(zip(past, past[1:], w))
+    n, v, texts_ = sum(c1.values()), len(c1), sum(train)
+    told = {x for x, c in c1.items() if c * 60 >= n and x is not None}
+    assert {"a", "b"} <= told and len(told) < 30
+    as_pair = Counter()
+    for (g, h, _), c in c3.items():
+        as_pair[g, h] += c
+
+    def log10(g, h, x):
+        p1 = (c1[x] + 1) / (n + v + 1)
+        p2 = (c2[h, x] + lm.MASS * p1) / ((texts_ if h == "<s>" else c1[h]) + lm.MASS)
+        return math.log10((c3[g, h, x] + lm.MASS3 * p2) / (as_pair[g, h] + lm.MASS3)) if h in told else math.log10(p2)
+
+    want = Counter()
+    for (i, _), w in zip(rows, toks, strict=True):
+        past = ["<s>", "<s>", *w]
+        want[i, len(w), round(sum(map(log10, past, past[1:], w)) / len(w), 2)] += 1
+    got = Counter((r["doc_id"], r["n_tokens"], round(r["score"] / r["n_tokens"], 2)) for r in lm.scored(docs(spark, rows), shards=3, order=3).collect())
+    assert sum((got & want).values()) >= len(rows) - 2  # two places of a quantised mean
+    assert abs(sum(math.exp(math.log(10) * log10("a", "b", x)) for x in c1) + math.exp(math.log(10) * log10("a", "b", "unseen")) - 1) < 1e-9
