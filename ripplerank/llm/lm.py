@@ -422,7 +422,7 @@ def _rows(docs: DataFrame) -> DataFrame:
 
 
 def _facts(rows: DataFrame, shards: int, order: int) -> Facts:
-    vocabulary = cut(rows.mapInArrow(tw.lean(_count(shards)), _SENT).repartition(shards, "part").mapInArrow(_vocabulary, "v long, n long, words array<long>, counts array<long>"), "lm-words")
+    vocabulary = cut(rows.mapInArrow(tw.lean(_count(shards)), _SENT).repartitionById(shards, "part").mapInArrow(_vocabulary, "v long, n long, words array<long>, counts array<long>"), "lm-words")
     v, n = vocabulary.agg(F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
     often = F.filter(F.arrays_zip("words", "counts"), lambda x: x["counts"] * CONTEXTS >= n)
     often = vocabulary.select(F.explode(often).alias("x")).select("x.words", "x.counts").collect()
@@ -440,7 +440,7 @@ def scored(docs: DataFrame, mass: float = MASS, shards: int | None = None, order
     """Scores of every text by the model of the training texts (remainder by 7 is not 2)."""
     shards, rows = shards or _shards(docs), _rows(docs)
     shared = docs.sparkSession.sparkContext.broadcast(_facts(rows, shards, order))
-    sent = rows.mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartition(shards, "part")
+    sent = rows.mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartitionById(shards, "part")
     sums = sent.mapInArrow(tw.lean(_partial(shared, mass)), _SENT)
     return sums.repartition(shards, "slice").mapInArrow(_total(shared, mass), _OUT)
 
@@ -457,7 +457,7 @@ def model(docs: DataFrame, mass: float = MASS, shards: int | None = None, order:
     shards, rows = shards or _shards(docs), _rows(docs)
     facts = _facts(rows, shards, order)
     shared = docs.sparkSession.sparkContext.broadcast(facts)
-    sent = rows.filter("train").mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartition(shards, "part")
+    sent = rows.filter("train").mapInArrow(tw.lean(_send(shards, shared)), _SENT).repartitionById(shards, "part")
     return Model(facts, cut(sent.mapInArrow(_keep(shared, mass), "part int, blob binary"), "lm-tries"), shards, mass)
 
 
@@ -467,7 +467,7 @@ def scored_by(made: Model, docs: DataFrame) -> DataFrame:
     facts.kept = True
     shared = docs.sparkSession.sparkContext.broadcast(facts)
     tries = made.tries.select("part", F.lit(0).cast("long").alias("slice"), F.lit(2).alias("kind"), "blob")
-    sent = _rows(docs).mapInArrow(tw.lean(_send(made.shards, shared)), _SENT).unionByName(tries).repartition(made.shards, "part")
+    sent = _rows(docs).mapInArrow(tw.lean(_send(made.shards, shared)), _SENT).unionByName(tries).repartitionById(made.shards, "part")
     return sent.mapInArrow(tw.lean(_partial(shared, made.mass)), _SENT).repartition(made.shards, "slice").mapInArrow(_total(shared, made.mass), _OUT)
 
 
