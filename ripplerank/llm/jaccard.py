@@ -213,7 +213,7 @@ def _decide(percent: int):
 def sets(docs: DataFrame, ngram: int = NGRAM, percent: int = PERCENT, shards: int | None = None) -> DataFrame:
     """(id, n, alone, sig, tokens) of the documents that can have a link."""
     shards = shards or ex.shards_for(docs)
-    sent = keyed(docs).mapInArrow(tw.lean(_send(shards, ngram)), _SENT).repartition(shards, "part")
+    sent = keyed(docs).mapInArrow(tw.lean(_send(shards, ngram)), _SENT).repartitionById(shards, "part")
     return sent.mapInArrow(tw.lean(_count(shards)), _SENT).repartition(shards, "slice").mapInArrow(tw.lean(_decide(percent)), _SET)
 
 
