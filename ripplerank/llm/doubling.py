@@ -213,7 +213,7 @@ def _keyed(docs: DataFrame) -> DataFrame:
 def _level(rows: DataFrame, n: int, length: int, shards: int, with_places: bool, final: bool | None = None) -> DataFrame:
     """(p_id, p_key, places) of the documents with places that survive the level; at a final one, that are not the first."""
     final = n == length if final is None else final
-    sent = rows.mapInArrow(_send(n, length, final, shards, with_places), _SENT).repartition(shards, "part")
+    sent = rows.mapInArrow(_send(n, length, final, shards, with_places), _SENT).repartitionById(shards, "part")
     back = sent.mapInArrow(_settle(final, shards), _SENT).repartition(shards, "slice")
     # Rows alike in id and text share what any of them has.
     return cut(back.mapInArrow(_gather, _PLACES).groupBy("p_id", "p_key").agg(F.collect_set("places").alias("places")), f"doubling-{n}")
