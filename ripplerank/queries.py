@@ -40,6 +40,11 @@ def graph(spark: SparkSession, d: str, name: str) -> Graph:
     return _graphs[key]
 
 
+def forget() -> None:
+    """Lets go of cached graphs and scores."""
+    _graphs.clear()
+
+
 def query(name: str, oracle: str | None = None):
     def add(f):
         QUERIES[name] = f
