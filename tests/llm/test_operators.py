@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import hashlib
 import math
 import random
 import re
@@ -85,7 +84,6 @@ def test_decontamination(spark):
                 if tuple(w[j : j + len(x)]) == x:
                     hit |= set(range(j, j + len(x)))
                     named |= {i} - {None}
-        assert r["hit"]["n_words"] == len(w) if isinstance(r["hit"], dict) else True
         h = r[len(r) - 1]
         assert (h["n_words"], sum(e - s for s, e in h["spans"]), set(h["items"])) == (len(w), len(hit), named)
 
@@ -292,4 +290,20 @@ def test_pipeline(spark, tmp_path):
     out = pipeline.run(spark, str(tmp_path)).collect()
     ids = {r["doc_id"] for r in out}
     assert 1 not in ids and sum(i % 6 == 0 for i in ids if i is not None) < 10 and len(ids) > 150
-    assert hashlib.sha256(b"").hexdigest()
+    # Each stage by brute force on what the one before kept.
+    kept = d.unionByName(d.limit(0))
+    for name, stage in pipeline.STAGES[:-1]:
+        kept = pipeline.cut(stage(spark, kept, str(tmp_path)), f"test-{name}")
+        assert kept.columns == d.columns, name
+        rows = [(r["doc_id"], r["text"]) for r in kept.collect()]
+        if name == "near_duplicates":
+            sets = [shingle_set(t) for _, t in rows]
+            assert not any(a and 100 * len(a & b) >= 80 * len(a | b) for i, a in enumerate(sets) for b in sets[:i])
+        if name == "decontamination":
+            assert not any(i == 1 for i, _ in rows)
+            clean = [i for i, _ in rows]
+        if name == "mixture":
+            assert {i for i, _ in rows} <= set(clean) and max(Counter(i for i, _ in rows).values()) <= 2
+            mixed = Counter(str(i) for i, _ in rows)
+    shards = Counter(r["shard"] for r in out)
+    assert Counter(str(r["doc_id"]) for r in out) == mixed and max(shards.values()) - min(shards.values()) <= 1
