@@ -26,10 +26,11 @@ def folder(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
-def cut(df: DataFrame, name: str = "state") -> DataFrame:
+def cut(df: DataFrame, name: str = "state", **options: str) -> DataFrame:
+    """df written to the shared folder and read back; ``options`` are the writer's."""
     spark = df.sparkSession
     path = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.options(**options).parquet(path)
     _made.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
 
