@@ -13,6 +13,9 @@ frames. Free-format streams (bitrate 0) are not indexed and count as foreign.
 Checksums cover fixed fields in Layers I and III; Layer II frames count as
 unchecked, since their protected length depends on tables of allocations.
 
+``store`` makes the media column and ``index`` or ``probe`` read one; the query
+writes the column to a table in the shared folder and reads it from there.
+
 Nulls in other columns pass through; equal texts give equal values.
 """
 
@@ -28,6 +31,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .scratch import cut
+
 # Fixed values of the format: bitrates in kbit/s by (MPEG-1?, layer), sample rates by version, versions and layers by code.
 BITRATES = {
     (True, 1): (0, 32, 64, 96, 128, 160, 192, 224, 256, 288, 320, 352, 384, 416, 448),
@@ -299,5 +304,6 @@ def op1_mpeg_audio(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     docs = docs.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n_bytes"), "text")
     arrow = pa.struct([("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string())])
-    out = with_column(store(docs).drop("text"), "media", "read", READ, arrow, _digest)
+    media = cut(store(docs).drop("text"), "media", compression="zstd")
+    out = with_column(media, "media", "read", READ, arrow, _digest)
     return out.select("doc_id", "n_bytes", "read.*")
