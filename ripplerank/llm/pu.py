@@ -7,13 +7,15 @@ is surest that a text is positive, the ratio of unlabelled to positive texts
 is the prior. The second model minimises the non-negative unbiased risk: the
 risk of positives, and of unlabelled text less the part that positives
 account for; that difference is not let fall below zero. Labels of bad
-text are never used.
+text are never used: all text without a trusted label is unlabelled.
 
 A text is described by shares of byte classes and by its words: lengths,
 repetition of words, of neighbours and of three-word runs. Each description
-is cut at quantiles of the sample into steps, so the model is a sum of step
-functions. Fitting takes at most ``MOST_POSITIVE`` labelled and
-``MOST_UNLABELLED`` other rows; every row is scored, whole.
+is cut at quantiles into steps, so the model is a sum of step functions. The
+quantiles are counted over all documents outside the held-out fold, the class
+prior over all unlabelled ones of them, from one written table of descriptions; only the weights are
+fitted on a sample, of at most ``MOST_POSITIVE`` labelled and
+``MOST_UNLABELLED`` other rows. Every row is scored, whole.
 
 Nulls: a null text is scored as an empty one; null ids are scored but never
 learnt from. With no positive rows every score is the prior, 0.5.
@@ -30,11 +32,16 @@ from pyspark.sql import types as T
 
 from . import labelled
 from . import words as tw
+from .scratch import cut, drop
 
 MOST_POSITIVE = 10_000
 MOST_UNLABELLED = 20_000
 THRESHOLD = 0.3
 STEPS = 6
+#: Shares of documents below the cuts of a description.
+SHARES = [*np.linspace(0, 1, STEPS + 1)[1:-1], 0.005, 0.02, 0.98, 0.995]
+#: Bits of a float that its bin leaves out: bins are a thousandth of their values wide.
+_LOW_BITS = 13
 
 
 def _class(chars: str) -> np.ndarray:
@@ -99,12 +106,10 @@ def describe(texts: pa.Array) -> np.ndarray:
 
 
 class Steps:
-    """Descriptions as indicators of quantile steps."""
+    """Descriptions as indicators of the steps between cuts."""
 
-    def __init__(self, x: np.ndarray):
-        q = np.linspace(0, 1, STEPS + 1)[1:-1]
-        tails = [0.005, 0.02, 0.98, 0.995]
-        self.cuts = [np.unique(np.quantile(x[:, j], [*q, *tails])) for j in range(x.shape[1])]
+    def __init__(self, cuts: list[np.ndarray]):
+        self.cuts = cuts
         self.width = sum(len(c) + 1 for c in self.cuts)
 
     def __call__(self, x: np.ndarray) -> np.ndarray:
@@ -135,12 +140,14 @@ def _fit(steps: np.ndarray, width: int, gradient, rounds: int, rate: float = 0.0
     return p[:width], float(p[width])
 
 
-def class_prior(pos: np.ndarray, unl: np.ndarray) -> float:
-    """Least ratio of unlabelled to positive texts among the surest, over cuts that leave 3 in 10 positives or more."""
+def class_prior(pos: np.ndarray, reaching) -> float:
+    """Least ratio of unlabelled to positive texts among the surest, over cuts that leave 3 in 10 positives or more.
+
+    ``reaching`` maps cuts to the share of unlabelled texts with at least that score.
+    """
     cuts = np.quantile(pos, np.linspace(0.0, 0.7, 36))
     p = np.array([(pos >= c).mean() for c in cuts])
-    u = np.array([(unl >= c).mean() for c in cuts])
-    return float(np.clip(np.min(u / p), 0.05, 0.99))
+    return float(np.clip(np.min(reaching(cuts) / p), 0.05, 0.99))
 
 
 class Model:
@@ -153,27 +160,33 @@ class Model:
         return _sigmoid(self.weights[self.steps(x)].sum(axis=1) + self.bias)
 
 
-def learn(pos: np.ndarray, unl: np.ndarray, rounds: int = 600) -> Model:
-    """The model of least non-negative risk for descriptions of positive and unlabelled texts."""
-    if not len(pos) or not len(unl):
-        return Model(None, np.zeros(0), 0.0, 0.5)
-    steps = Steps(np.concatenate([pos, unl]))
-    both = np.concatenate([steps(pos), steps(unl)])
-    a, b = slice(0, len(pos)), slice(len(pos), len(both))
-
-    # Each half is told apart by the model of the other half: on its own rows a model sees less overlap than there is.
-    z = np.empty(len(both))
+def tell_apart(steps: Steps, pos: np.ndarray, unl: np.ndarray, halves: tuple[np.ndarray, np.ndarray], rounds: int = 300) -> list[tuple[np.ndarray, float]]:
+    """Two models that tell positive from unlabelled texts, each fitted on the rows of one half."""
+    out = []
     for half in (0, 1):
-        mine = np.arange(len(both)) % 2 == half
-        of_pos = np.flatnonzero(~mine) < len(pos)
-        n1, n0 = max(1, of_pos.sum()), max(1, (~of_pos).sum())
+        a, b = pos[halves[0] == half], unl[halves[1] == half]
+        of_pos = np.arange(len(a) + len(b)) < len(a)
+        n1, n0 = max(1, len(a)), max(1, len(b))
 
         def plain(z: np.ndarray, of_pos=of_pos, n1=n1, n0=n0) -> np.ndarray:
             return np.where(of_pos, (_sigmoid(z) - 1) / (2 * n1), _sigmoid(z) / (2 * n0))
 
-        w, c = _fit(both[~mine], steps.width, plain, rounds // 2)
-        z[mine] = w[both[mine]].sum(axis=1) + c
-    prior = class_prior(z[a], z[b])
+        out.append(_fit(np.concatenate([a, b]), steps.width, plain, rounds))
+    return out
+
+
+def other_half(models: list[tuple[np.ndarray, float]], steps: np.ndarray, half: np.ndarray) -> np.ndarray:
+    """Scores by the model of the half that a row is not in: on its own rows a model sees less overlap than there is."""
+    z = np.empty(len(steps))
+    for side in (0, 1):
+        w, c = models[1 - side]
+        z[half == side] = w[steps[half == side]].sum(axis=1) + c
+    return z
+
+
+def least_risk(steps: Steps, pos: np.ndarray, unl: np.ndarray, prior: float, rounds: int = 600) -> Model:
+    """The model of least non-negative risk for the steps of positive and unlabelled texts."""
+    a, b = slice(0, len(pos)), slice(len(pos), len(pos) + len(unl))
 
     def nonnegative(z: np.ndarray) -> np.ndarray:
         # The loss is the sigmoid, which is bounded: one sure mistake cannot outweigh the rest.
@@ -186,33 +199,103 @@ def learn(pos: np.ndarray, unl: np.ndarray, rounds: int = 600) -> Model:
         out[a] = -((prior if left >= 0 else 0.0) + sign * prior) * slope[a] / len(pos)
         return out
 
-    w, c = _fit(both, steps.width, nonnegative, rounds)
+    w, c = _fit(np.concatenate([pos, unl]), steps.width, nonnegative, rounds)
     return Model(steps, w, c, prior)
 
 
+def _matrix(x: pa.Array) -> np.ndarray:
+    return np.asarray(x.flatten(), np.float32).reshape(-1, N_FEATURES)
+
+
 def _described(batches):
     for b in batches:
         for at in range(0, b.num_rows, 512):
             part = b.slice(at, 512)
             x = describe(part.column(0))
-            yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), N_FEATURES).cast(pa.list_(pa.float32()))], names=["doc_id", "role", "x"])
+            yield pa.RecordBatch.from_arrays([part.column(1), pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), N_FEATURES).cast(pa.list_(pa.float32()))], names=["doc_id", "x"])
+
+
+def described(docs: DataFrame) -> DataFrame:
+    """(doc_id, x): descriptions of all texts, written to the shared folder."""
+    return cut(docs.select("text", F.col("doc_id").cast("long").alias("doc_id")).mapInArrow(tw.lean(_described), "doc_id long, x array<float>"), "descriptions")
 
 
-def train(docs: DataFrame, labels: DataFrame, most_positive: int = MOST_POSITIVE, most_unlabelled: int = MOST_UNLABELLED, seed: int = 11) -> Model:
+def _bins(batches):
+    """Counts of the bins that a task sees; values are never negative, so their bits sort as they do."""
+    seen: list[dict[int, int]] = [{} for _ in range(N_FEATURES)]
+    for b in batches:
+        bits = _matrix(b.column(0)).view(np.int32) >> _LOW_BITS
+        for j, had in enumerate(seen):
+            for v, n in zip(*map(np.ndarray.tolist, np.unique(bits[:, j], return_counts=True)), strict=True):
+                had[v] = had.get(v, 0) + n
+    for j, had in enumerate(seen):
+        yield pa.RecordBatch.from_arrays([pa.array([j] * len(had), pa.int32()), pa.array(list(had), pa.int32()), pa.array(list(had.values()), pa.int64())], names=["j", "bin", "n"])
+
+
+def quantiles(seen: DataFrame) -> list[np.ndarray]:
+    """Of each description, the upper ends of the bins in which the ``SHARES`` of all rows lie.
+
+    The counts of bins, the same in any order of tasks, come to the driver: a
+    thousand for each power of two that a description takes, however many rows.
+    """
+    got = seen.select("x").mapInArrow(_bins, "j int, bin int, n long").groupBy("j", "bin").agg(F.sum("n").alias("n")).orderBy("j", "bin").toArrow()
+    j, low, n = (np.asarray(got.column(c)) for c in ("j", "bin", "n"))
+    top = (((low.astype(np.int64) + 1) << _LOW_BITS) - 1).astype(np.int32).view(np.float32)
+    out = []
+    for k in range(N_FEATURES):
+        upto = np.cumsum(n[j == k])
+        out.append(np.unique(top[j == k][np.searchsorted(upto, np.array(SHARES) * upto[-1], side="left")]))
+    return out
+
+
+def shares_reaching(seen: DataFrame, steps: Steps, models: list[tuple[np.ndarray, float]], cuts: np.ndarray) -> np.ndarray:
+    """The share of all rows of (x, half) whose score by the other half's model is at least each cut."""
+    shared = seen.sparkSession.sparkContext.broadcast((steps, models, cuts))
+
+    def run(batches):
+        steps, models, cuts = shared.value
+        total = np.zeros(len(cuts) + 1, np.int64)
+        for b in batches:
+            for at in range(0, b.num_rows, 4096):
+                part = b.slice(at, 4096)
+                z = np.sort(other_half(models, steps(_matrix(part.column(0))), np.asarray(part.column(1))))
+                total += np.append(len(z) - np.searchsorted(z, cuts, side="left"), len(z))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total)), pa.int32()), pa.array(total)], names=["at", "n"])
+
+    got = seen.select("x", "half").mapInArrow(run, "at int, n long").groupBy("at").agg(F.sum("n").alias("n")).orderBy("at").toArrow()
+    n = np.asarray(got.column("n"))
+    return n[:-1] / n[-1]
+
+
+def train(docs: DataFrame, labels: DataFrame, most_positive: int = MOST_POSITIVE, most_unlabelled: int = MOST_UNLABELLED, seed: int = 11, seen: DataFrame | None = None) -> Model:
+    """The model learnt from the documents and labels outside the held-out fold; ``seen`` are their descriptions, if already made."""
+    mine = described(docs.filter(F.col("doc_id").isNotNull() & ~labelled.held_out(F.col("doc_id")))) if seen is None else None
+    rows = (mine if seen is None else seen).filter(F.col("doc_id").isNotNull() & ~labelled.held_out(F.col("doc_id")))
     good = labelled.training(labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality"), "quality").filter("quality = 1").select("doc_id")
-    good = labelled.sample(good, most_positive, seed).select("doc_id", F.lit(1).alias("role"))
-    pool = docs.select(F.col("doc_id").cast("long").alias("doc_id")).filter(F.col("doc_id").isNotNull() & ~labelled.held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.lit(0).alias("role"))
-    rest = labelled.sample(pool, most_unlabelled, seed + 1)
-    ids = good.unionByName(rest).groupBy("doc_id").agg(F.max("role").alias("role"))
+    rest = rows.join(good, "doc_id", "left_anti")
+    pool = rest.groupBy("doc_id").agg(F.lit(0).alias("role"))
+    ids = labelled.sample(good, most_positive, seed).select("doc_id", F.lit(1).alias("role")).unionByName(labelled.sample(pool, most_unlabelled, seed + 1))
     # At most most_positive + most_unlabelled ids; a repeated id gives one row.
-    chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(ids), "doc_id").select("text", "doc_id", "role")
-    seen = chosen.mapInArrow(tw.lean(_described), "doc_id long, role int, x array<float>").groupBy("doc_id").agg(F.min("role").alias("role"), F.min("x").alias("x"))
-    got = seen.orderBy("doc_id").toArrow()
-    if not got.num_rows:
-        return learn(np.zeros((0, N_FEATURES)), np.zeros((0, N_FEATURES)))
-    x = np.asarray(got.column("x").combine_chunks().flatten()).reshape(-1, N_FEATURES)
+    chosen = rows.join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.min("role").alias("role"), F.min("x").alias("x"))
+    got = chosen.orderBy("doc_id").toArrow().combine_chunks()
     role = np.asarray(got.column("role"))
-    return learn(x[role == 1], x[role == 0])
+    if (role == 1).any() and (role == 0).any():
+        steps = Steps(quantiles(rows))
+        x = steps(_matrix(got.column("x").combine_chunks()))
+        pos, unl = x[role == 1], x[role == 0]
+        halves = np.arange(len(pos)) % 2, np.arange(len(unl)) % 2
+        models = tell_apart(steps, pos, unl, halves)
+        # Fitted rows are scored by the model that has not seen them, others by either.
+        sides = docs.sparkSession.createDataFrame(pa.table({"doc_id": got.column("doc_id").filter(pa.array(role == 0)), "side": pa.array(halves[1], pa.int32())}), "doc_id long, side int")
+        either = F.xxhash64(F.lit(seed + 2), "doc_id").bitwiseAND(F.lit(1)).cast("int")
+        rest = rest.join(F.broadcast(sides), "doc_id", "left").withColumn("half", F.coalesce("side", either))
+        prior = class_prior(other_half(models, pos, halves[0]), lambda cuts: shares_reaching(rest, steps, models, cuts))
+        model = least_risk(steps, pos, unl, prior)
+    else:
+        model = Model(None, np.zeros(0), 0.0, 0.5)
+    if mine is not None:
+        drop(mine)
+    return model
 
 
 def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
@@ -232,7 +315,21 @@ def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
     return docs.toDF(*inner).mapInArrow(tw.lean(run), schema).toDF(*docs.columns, name)
 
 
+def scores_of(seen: DataFrame, model: Model) -> DataFrame:
+    """(doc_id, score) of described texts."""
+    shared = seen.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        for b in batches:
+            for at in range(0, b.num_rows, 4096):
+                part = b.slice(at, 4096)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(shared.value.score(_matrix(part.column(1))), pa.float64())], names=["doc_id", "score"])
+
+    return seen.select("doc_id", "x").mapInArrow(run, "doc_id long, score double")
+
+
 def op8_quality(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    out = scored(docs, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+    seen = described(docs)  # each text is described once
+    out = scores_of(seen, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), seen=seen))
     return out.select("doc_id", labelled.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))

@@ -232,6 +232,37 @@ def test_quality(spark):
     assert {r["score"] for r in pu.scored(d, pu.train(d, empty)).collect()} == {0.5}
 
 
+def test_quality_statistics_cover_all_documents(spark):
+    d, labels = labelled_docs(spark)
+    seen = pu.described(d)
+    rows = seen.toPandas()
+    x = np.stack(rows["x"].to_numpy()).astype(np.float32)
+    # Cuts: the exact quantile of all rows, up to the width of a bin.
+    for j, cuts in enumerate(pu.quantiles(seen)):
+        want = np.quantile(x[:, j], sorted(pu.SHARES), method="inverted_cdf")
+        assert all(np.min(np.abs(cuts - v)) <= v / 1000 + 1e-30 for v in want)
+        assert {int((x[:, j] <= c).sum()) for c in cuts} >= {int((x[:, j] <= c).sum()) for c in want if (x[:, j] <= c * (1 + 1 / 500)).sum() == (x[:, j] <= c).sum()}
+    # Shares of rows that reach a score, by the model of the other half.
+    steps = pu.Steps(pu.quantiles(seen))
+    rnd = np.random.default_rng(1)
+    models = [(rnd.normal(size=steps.width), 0.5), (rnd.normal(size=steps.width), -0.5)]
+    half = rows["doc_id"].fillna(0).to_numpy().astype(np.int64) % 2
+    at = steps(x)
+    z = np.array([models[1 - h][0][a].sum() + models[1 - h][1] for h, a in zip(half, at, strict=True)])
+    cuts = np.quantile(z, [0.1, 0.5, 0.9])
+    got = pu.shares_reaching(seen.withColumn("half", (F.coalesce("doc_id", F.lit(0)) % 2).cast("int")), steps, models, cuts)
+    assert np.allclose(got, [(z >= c - 1e-9).mean() for c in cuts], atol=1.5 / len(z))
+    # The same model from the descriptions of all rows as from the documents, and the same scores from either.
+    a, b = pu.train(d, labels), pu.train(d, labels, seen=seen)
+    assert a.prior == b.prior and np.array_equal(a.weights, b.weights)
+    key = lambda rows: sorted((r["doc_id"] is None, r["doc_id"] or 0, r["score"]) for r in rows)
+    assert key(pu.scores_of(seen, a).collect()) == key(pu.scored(d, a).collect())
+    # Bad labels are never used.
+    assert np.array_equal(pu.train(d, labels.filter("quality = 1")).weights, a.weights)
+    nothing = d.limit(0)
+    assert pu.train(nothing, labels).prior == 0.5 and pu.scores_of(pu.described(nothing), a).count() == 0
+
+
 def test_toxicity(spark):
     d, labels = labelled_docs(spark)
     index = toxicity.build(d, labels)
