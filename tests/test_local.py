@@ -232,3 +232,33 @@ def test_counting_candidates_left(spark):
     assert {r["target"]: r["status"] for r in candidates.update_candidates(c, 2).collect()} == {None: "OUT", 7: "IN", 8: "IN"}
     assert estimate.r_sums(spark.createDataFrame([(1, 0.5), (1, 0.25)], "source long, residue double")).first()["r_sum"] == 0.75
     assert exact.rounds_for(0.2, 1e-10) == 104
+
+
+def test_walks_of_a_round_are_bounded_and_the_answer_is_right(monkeypatch):
+    """Close scores ask for ever more walks: few are on their way at a time, and pushes go deeper instead of more walks."""
+    g = lists(some_edges(200, 5))
+    most, many = [], local.Lists.walk
+
+    def walk(self, at, *rest, **more):
+        most.append(len(at))
+        return many(self, at, *rest, **more)
+
+    monkeypatch.setattr(local.Lists, "walk", walk)
+    monkeypatch.setattr(local, "WALKS", 500)
+    for s in (3, 50, 120):
+        a, truth = local.precise_topk(g, s, 16), g.power(g.place(s), 0.2, 150)
+        assert set(a.node.tolist()) == set(local.ranked(truth, g.nodes, 16).tolist()) and a.certified.all()
+        assert (a.lower <= truth[a.node] + 1e-9).all() and (truth[a.node] <= a.upper + 1e-9).all()
+        assert max(h["walks"] for h in a.history[1:]) <= local.MOST_STEPS * g.m
+    assert max(most) <= 500
+
+
+def test_reverse_rounds_by_changed_cells_are_those_over_all_cells():
+    """A narrow and a wide block of targets have the same states."""
+    g = lists(some_edges(90, 8))
+    limit = np.full(g.n, 1e-4)
+    every = g.reverse(np.arange(g.n), 0.2, limit)
+    for t in (0, 7, 88):
+        one = g.reverse(np.array([t]), 0.2, limit)
+        assert np.allclose(one[0][0], every[0][t], atol=1e-12) and np.allclose(one[1][0], every[1][t], atol=1e-12)
+        assert (every[0][t] <= limit).all()
