@@ -262,3 +262,27 @@ def test_reverse_rounds_by_changed_cells_are_those_over_all_cells():
         one = g.reverse(np.array([t]), 0.2, limit)
         assert np.allclose(one[0][0], every[0][t], atol=1e-12) and np.allclose(one[1][0], every[1][t], atol=1e-12)
         assert (every[0][t] <= limit).all()
+
+
+def test_neighbours_in_slices_are_those_of_all_cosines(spark, tmp_path, monkeypatch):
+    """Few cosines at a time, equal vectors among them: ties go by id."""
+    from ripplerank.sources import graphs
+
+    rnd = np.random.default_rng(3)
+    v = rnd.integers(-2, 3, (70, 3)).astype(float) + 0.25
+    spark.createDataFrame([(i, [float(x) for x in v[i]]) for i in range(70)], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    u = v / np.linalg.norm(v, axis=1, keepdims=True)
+    s = np.round(u @ u.T, 9)
+    want = {(i, j) for i in range(70) for j in sorted((j for j in range(70) if j != i), key=lambda j: (-s[i, j], j))[:4]}
+    monkeypatch.setattr(graphs, "NEAR_CELLS", 100)
+    got = graphs.neighbour_pairs(spark, str(tmp_path), 4, 32)
+    assert {(r.src, r.dst) for r in got.collect()} == want
+
+
+def test_lists_of_a_table_are_its_edges(spark):
+    edges = some_edges(80, 2)
+    g = from_edges(spark.createDataFrame([(a * 7, b * 7) for a, b in edges], "src long, dst long"), True)
+    x = g.small_lists.value
+    assert {(int(x.nodes[a]), int(x.nodes[b])) for a, b in zip(x.src, x.dst, strict=True)} == {(r.src, r.dst) for r in g.edges.collect()}
+    assert x.src.dtype == x.dst.dtype == x.back.dtype == np.int32 and (np.diff(x.src) >= 0).all()
+    assert sorted(zip(x.back.tolist(), np.repeat(np.arange(x.n), x.in_deg).tolist(), strict=True)) == sorted(zip(x.src.tolist(), x.dst.tolist(), strict=True))
