@@ -7,7 +7,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from ripplerank import queries
-from ripplerank.operators import blocks, exact
+from ripplerank.baselines import local_bounds as lb
+from ripplerank.operators import adaptive, blocks, exact
+from ripplerank.sources import graphs
 from ripplerank.sources.graphs import from_edges
 from tests.test_local import some_edges
 
@@ -53,3 +55,54 @@ def test_base_has_pairs_whose_pushes_meet(spark, tmp_path):
     want = {(int(a), int(b)): c for a, b, c in con.sql(queries.ORACLES["three_phase_base"]).fetchall()}
     got = {(r.source, r.target): r.base for r in queries.QUERIES["three_phase_base"](spark, str(tmp_path)).collect()}
     assert got == pytest.approx(want) and 0 < len(want) < 4
+
+
+def _copies(spark, directed, sizes=(40, 40, 12, 130)):
+    """Graphs side by side, numbered apart: of 40 nodes twice, of fewer, and one of too many edges."""
+    edges = [(1000 * i + a, 1000 * i + b) for i, n in enumerate(sizes) for a, b in some_edges(n, 5, directed)]
+    return from_edges(spark.createDataFrame(edges, "src long, dst long"), directed)
+
+
+@pytest.fixture
+def small_limits(monkeypatch):
+    for where, name, value in ((graphs, "MOST_LISTED", 420), (blocks, "FROM_EDGES", 420), (blocks, "BLOCK", 200), (blocks, "CELLS", 64)):
+        monkeypatch.setattr(where, name, value)
+
+
+@pytest.mark.parametrize("directed", [True, False])
+def test_large_graphs_go_by_what_a_source_reaches(spark, monkeypatch, small_limits, directed):
+    """Edges are not joined with degrees, and no step goes over the whole graph, but for the source that reaches too much."""
+    g, small = _copies(spark, directed), (0, 3, 1005, 2001)
+    assert not g.listed and g.nodes.filter("node >= 3000").agg(F.sum("out_deg")).first()[0] > (0 if directed else 420)
+    whole = {s: g.nodes.sparkSession.createDataFrame([(s,)], "source long") for s in (*small, 3002)}
+    with monkeypatch.context() as m:
+        m.setattr(graphs, "MOST_LISTED", 10**6)
+        lists = g.small_lists.value
+    want = {s: {int(n): x for n, x in zip(lists.nodes, lists.power(lists.place(s), 0.2, 30), strict=True) if x > 0} for s in whole}
+    with monkeypatch.context() as m:
+        m.setattr(blocks, "power", None)
+        got: dict = {}
+        for r in exact.power_iteration(g, spark.createDataFrame([(s,) for s in small], "source long"), rounds=30).collect():
+            got.setdefault(r.source, {})[r.node] = r.score
+        assert set(got) == set(small) and all(got[s] == pytest.approx(want[s], abs=1e-15) for s in small)
+        assert "edges" not in g.__dict__
+    every = {(r.source, r.node): r.score for r in exact.power_iteration(g, spark.createDataFrame([(0,), (3002,)], "source long"), rounds=30).collect()}
+    assert every == pytest.approx({(s, n): x for s in (0, 3002) for n, x in want[s].items()}, abs=1e-14)
+
+
+def test_topk_on_what_a_source_reaches(spark, monkeypatch, small_limits):
+    """Without joins; a part of fewer than k nodes is filled with the least ids elsewhere, at score 0."""
+    g, src = _copies(spark, False), spark.createDataFrame([(0,), (1005,), (2001,)], "source long")
+    truth = {s: [] for s in (0, 1005, 2001)}
+    for r in exact.ranked(exact.power_iteration(g, src, rounds=110)).orderBy("source", "rank").collect():
+        truth[r.source].append(r.node)
+    assert len(truth[2001]) == 12
+    monkeypatch.setattr(exact, "accelerated_exact", None)
+    monkeypatch.setattr(adaptive, "forward_push", None)
+    monkeypatch.setattr(lb, "_by_joins", None)
+    for run in (lambda k: exact.accelerated_topk(g, src, k), lambda k: adaptive.precise_topk(g, src, k), lambda k: lb.local_bounds(g, src, k)):
+        got = {s: {r.node for r in run(3).filter(F.col("source") == s).collect()} for s in (0, 1005)}
+        assert got == {s: set(truth[s][:3]) for s in got}
+    for run in (lambda: exact.accelerated_topk(g, src, 15), lambda: adaptive.precise_topk(g, src, 15)):
+        rows = run().filter("source = 2001").orderBy("rank").collect()
+        assert {r.node for r in rows[:12]} == set(truth[2001]) and [(r.rank, r.node, r.score) for r in rows[12:]] == [(13, 0, 0.0), (14, 1, 0.0), (15, 2, 0.0)]
