@@ -7,8 +7,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from ripplerank import queries
+from ripplerank.baselines import bidirectional as bd
 from ripplerank.baselines import local_bounds as lb
-from ripplerank.operators import adaptive, blocks, exact
+from ripplerank.operators import adaptive, blocks, exact, local, meet
+from ripplerank.params import PprParams
 from ripplerank.sources import graphs
 from ripplerank.sources.graphs import from_edges
 from tests.test_local import some_edges
@@ -106,3 +108,54 @@ def test_topk_on_what_a_source_reaches(spark, monkeypatch, small_limits):
     for run in (lambda: exact.accelerated_topk(g, src, 15), lambda: adaptive.precise_topk(g, src, 15)):
         rows = run().filter("source = 2001").orderBy("rank").collect()
         assert {r.node for r in rows[:12]} == set(truth[2001]) and [(r.rank, r.node, r.score) for r in rows[12:]] == [(13, 0, 0.0), (14, 1, 0.0), (15, 2, 0.0)]
+
+
+def test_cells_of_reverse_pushes(monkeypatch):
+    """Some targets at a time, cells that are touched only: what whole rows have."""
+    edges = np.array(some_edges(60, 3))
+    g = local.Lists(np.arange(60) * 7, edges[:, 0], edges[:, 1])
+    targets, limit = np.array([5, 0, 33, 59, 2, 41]), 0.01 * (1 + np.arange(60) % 3)
+    residue, reserve, work = g.reverse(targets, 0.2, limit)
+    monkeypatch.setattr(local, "CELLS", 90)
+    got, seen, visited = np.zeros((2, 60, 60)), [], 0
+    for t, row, node, a, b, more in g.reverse_some(targets, 0.2, limit):
+        got[0][t[row], node], got[1][t[row], node] = a, b
+        visited += more
+        seen.append(t)
+    assert len(seen) > 1 and (np.concatenate(seen) == targets).all() and visited == work
+    assert np.allclose(got[0][targets], residue, atol=1e-15) and np.allclose(got[1][targets], reserve, atol=1e-15)
+
+
+def _few(spark):
+    g = from_edges(spark.createDataFrame([(a * 3, b * 3) for a, b in some_edges(25, 8)], "src long, dst long"), True)
+    return g, spark.createDataFrame([(0,), (12,)], "source long")
+
+
+def test_walks_meet_reverse_pushes_on_lists(spark, monkeypatch):
+    """All sources at once as each alone; no state of a target is written, and both engines agree."""
+    (g, src), other = _few(spark), _few(spark)[0]
+    lists = g.small_lists.value
+    for index in (None, local.hub_index(lists, 4, *bd.settings(g, 0.5, None, None))):
+        got = {(r.source, r.node): r.score for r in meet.bidirectional(g, src, index=index).collect()}
+        want = {(s, int(n)): x for s in (0, 12) for n, x in zip(lists.nodes, local.bidirectional(lists, s, index=index)[0], strict=True) if x > 0}
+        assert got == pytest.approx(want, abs=1e-14)
+    index = bd.build_hub_index(g, 4, walks=50)
+    with monkeypatch.context() as m:
+        m.setattr(bd, "reverse_push", None)
+        log: list = []
+        a = [bd.bidirectional_topk(g, src, 6, log=log).collect(), bd.bidirectional_topk(g, src, 6, index=index).collect()]
+    assert any(x["phase"] == "reverse" and x["edge_visits"] > 0 for x in log)
+    monkeypatch.setattr(graphs, "MOST_LISTED", 1)
+    b = [bd.bidirectional_topk(other, src, 6).collect(), bd.bidirectional_topk(other, src, 6, index=index).collect()]
+    for x, y in zip(a, b, strict=True):
+        assert {(r.source, r.rank): (r.node, pytest.approx(r.score)) for r in x} == {(r.source, r.rank): (r.node, r.score) for r in y}
+
+
+def test_phases_on_lists_equal_joins(spark, monkeypatch):
+    (g, src), other = _few(spark), _few(spark)[0]
+    with monkeypatch.context() as m:
+        m.setattr(adaptive, "grouped_reverse_push", None)
+        a = sorted(map(tuple, adaptive.explain_phases(g, src, PprParams(), 0.01, 0.05, 40).collect()))
+    monkeypatch.setattr(graphs, "MOST_LISTED", 1)
+    b = sorted(map(tuple, adaptive.explain_phases(other, src, PprParams(), 0.01, 0.05, 40).collect()))
+    assert len(a) == 50 and np.allclose(a, b, atol=1e-12)
