@@ -159,3 +159,26 @@ def test_phases_on_lists_equal_joins(spark, monkeypatch):
     monkeypatch.setattr(graphs, "MOST_LISTED", 1)
     b = sorted(map(tuple, adaptive.explain_phases(other, src, PprParams(), 0.01, 0.05, 40).collect()))
     assert len(a) == 50 and np.allclose(a, b, atol=1e-12)
+
+
+def test_touched_cells_serve_the_adaptive_method(monkeypatch):
+    """Bases, ranges and moments of walks by touched cells, and the answer, are those of whole rows."""
+    edges = np.array(some_edges(60, 3))
+    g = local.Lists(np.arange(60) * 7, edges[:, 0], edges[:, 1])
+    rnd, residue = np.random.default_rng(1), np.random.default_rng(2).random(60)
+    w, place, x = np.sort(rnd.integers(0, 30, 200)), rnd.integers(0, 60, 200), rnd.random(200)
+    targets, limit = np.arange(0, 60, 2), np.full(60, 0.02)
+    monkeypatch.setattr(local, "CELLS", 300)
+
+    def of(states):
+        return [np.concatenate(c) for c in zip(*((met(residue), top, *moments(w, place, x)) for _, met, top, moments, _ in states), strict=True)]
+
+    assert len(list(local.cell_states(g, targets, 0.2, limit))) > 1
+    for a, b in zip(of(local.cell_states(g, targets, 0.2, limit)), of(local.row_states(g, targets, 0.2, limit, 7)), strict=True):
+        assert np.allclose(a, b, atol=1e-13)
+    p = PprParams(gate="off", use_forward=False, walk_factor=0.02, max_rounds=4)
+    whole = local.precise_topk(g, 14, 5, 1.0, p)
+    monkeypatch.setattr(local, "MOST_DENSE", 10)
+    monkeypatch.setattr(local.Lists, "reverse", None)
+    cells = local.precise_topk(g, 14, 5, 1.0, p)
+    assert whole.reverse == cells.reverse > 0 and (whole.node == cells.node).all() and np.allclose(whole.lower, cells.lower, atol=1e-12) and np.allclose(whole.upper, cells.upper, atol=1e-12)
