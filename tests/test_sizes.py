@@ -182,3 +182,36 @@ def test_touched_cells_serve_the_adaptive_method(monkeypatch):
     monkeypatch.setattr(local.Lists, "reverse", None)
     cells = local.precise_topk(g, 14, 5, 1.0, p)
     assert whole.reverse == cells.reverse > 0 and (whole.node == cells.node).all() and np.allclose(whole.lower, cells.lower, atol=1e-12) and np.allclose(whole.upper, cells.upper, atol=1e-12)
+
+
+def _scores_of(rows):
+    return {(r.source, r.node): r.score for r in rows.collect() if abs(r.score) > 1e-15}
+
+
+def test_a_task_with_all_blocks_equals_steps(spark, monkeypatch):
+    """All rounds of some sources in one task, two sources at a time; no step is a job."""
+    g = from_edges(spark.createDataFrame([(a * 5, b * 5) for a, b in some_edges(70, 6, False)], "src long, dst long"), False)
+    src = spark.createDataFrame([(5 * i,) for i in range(19)], "source long")
+    for name, value in {"FROM_EDGES": 10, "BLOCK": 60, "CELLS": 8, "MOST_WHOLE": 0, "MOST_ALONE": 140}.items():
+        monkeypatch.setattr(blocks, name, value)
+    runs = [lambda: blocks.power(g, src, 0.2, 9), lambda: blocks.chebyshev(g, src, 0.2, 9)]
+    want = [_scores_of(r()) for r in runs]
+    monkeypatch.setattr(blocks, "MOST_WHOLE", 10**6)
+    monkeypatch.setattr(blocks.Blocks, "send", None)
+    for run, w in zip(runs, want, strict=True):
+        got = _scores_of(run())
+        assert len({s for s, _ in got}) == 19 and got == pytest.approx(w, abs=1e-15)
+
+
+def test_degrees_are_counted_in_parts(spark, monkeypatch):
+    """Repeated edges, both ways, loops and nulls; ids far apart; few ends at a time."""
+    monkeypatch.setattr(graphs, "ENDS", 8)
+    edges = [(a * 10**14 - 7, b * 10**14 - 7) for a, b in some_edges(30, 4, False)]
+    g = from_edges(spark.createDataFrame([*edges, *edges[:9], (5, 5), (None, 3), (edges[0][1], edges[0][0])], "src long, dst long"), False)
+    want: dict = {}
+    for a, b in {(min(e), max(e)) for e in edges if e[0] != e[1]}:
+        want[a], want[b] = want.get(a, 0) + 1, want.get(b, 0) + 1
+    assert {r.node: (r.out_deg, r.in_deg) for r in g.nodes.collect()} == {n: (x, x) for n, x in want.items()}
+    assert g.m == sum(want.values()) == g.pairs.count()
+    none = from_edges(spark.createDataFrame([(5, 5)], "src long, dst long"), False)
+    assert none.m == none.n == 0
