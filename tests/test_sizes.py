@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from ripplerank import queries
 from ripplerank.baselines import bidirectional as bd
 from ripplerank.baselines import local_bounds as lb
-from ripplerank.operators import adaptive, blocks, exact, local, meet
+from ripplerank.operators import adaptive, blocks, exact, local, meet, parts
 from ripplerank.params import PprParams
 from ripplerank.sources import graphs
 from ripplerank.sources.graphs import from_edges
@@ -188,6 +188,46 @@ def _scores_of(rows):
     return {(r.source, r.node): r.score for r in rows.collect() if abs(r.score) > 1e-15}
 
 
+@pytest.mark.parametrize("held", [True, False])
+def test_first_of_what_a_source_reaches(spark, monkeypatch, small_limits, held):
+    """Graphs sent in one direction need no blocks, whatever a source reaches; larger ones find what is reached once."""
+    g = _copies(spark, False)
+    src = spark.createDataFrame([(0,), (3,), (1005,), (3002,)] if held else [(0,), (3,), (1005,)], "source long")
+    with monkeypatch.context() as m:
+        m.setattr(graphs, "MOST_LISTED", 10**6)
+        lists = g.small_lists.value
+    want = {}
+    for s in [r.source for r in src.collect()]:
+        x = lists.power(lists.place(s), 0.2, 60)
+        want[s] = [(int(lists.nodes[i]), pytest.approx(x[i], abs=1e-13)) for i in local.ranked(x, lists.nodes, 4)]
+    calls = []
+    monkeypatch.setattr(graphs, "MOST_HELD", 10**6 if held else 0)
+    monkeypatch.setattr(parts, "reached", None if held else lambda *a, real=parts.reached: calls.append(1) or real(*a))
+    monkeypatch.setattr(blocks, "Blocks", None if held else blocks.Blocks)
+    for name in ("power", "chebyshev"):
+        monkeypatch.setattr(blocks, name, None)
+    monkeypatch.setattr(lb, "_by_joins", None)
+    got: dict = {}
+    for r in exact.first_scores(g, src, 4, 60).orderBy("source", "rank").collect():
+        got.setdefault(r.source, []).append((r.node, r.score))
+    assert got == want
+    for run in (exact.accelerated_topk, lb.local_bounds, adaptive.precise_topk):
+        assert {(r.source, r.node) for r in run(g, src, 4).collect()} == {(s, n) for s, x in want.items() for n, _ in x}
+    assert len(calls) == (0 if held else 1) and "edges" not in g.__dict__
+
+
+def test_part_of_neighbours_equals_lists(spark, monkeypatch):
+    """Directed and undirected: what a source reaches, with edges in and out."""
+    for directed in (True, False):
+        g = _copies(spark, directed, (15, 30))
+        lists, n = g.small_lists.value, g.held.value
+        part = n.part(1004)
+        x, y = lists.power(lists.place(1004), 0.2, 30), part.power(part.place(1004), 0.2, 30)
+        at = np.searchsorted(lists.nodes, part.nodes)
+        assert np.allclose(x[at], y, atol=1e-15) and (np.delete(x, at) == 0).all() and 0 < part.n < lists.n
+        assert part.m == len(part.dst) == len(part.back) and (part.in_deg.sum(), part.out_deg.sum()) == (part.m, part.m)
+
+
 def test_a_task_with_all_blocks_equals_steps(spark, monkeypatch):
     """All rounds of some sources in one task, two sources at a time; no step is a job."""
     g = from_edges(spark.createDataFrame([(a * 5, b * 5) for a, b in some_edges(70, 6, False)], "src long, dst long"), False)
