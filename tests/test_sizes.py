@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from ripplerank import queries
 from ripplerank.baselines import bidirectional as bd
 from ripplerank.baselines import local_bounds as lb
-from ripplerank.operators import adaptive, blocks, exact, local, meet, parts
+from ripplerank.operators import adaptive, blocks, exact, local, meet, parts, push, walks
 from ripplerank.params import PprParams
 from ripplerank.sources import graphs
 from ripplerank.sources.graphs import from_edges
@@ -255,3 +255,26 @@ def test_degrees_are_counted_in_parts(spark, monkeypatch):
     assert g.m == sum(want.values()) == g.pairs.count()
     none = from_edges(spark.createDataFrame([(5, 5)], "src long, dst long"), False)
     assert none.m == none.n == 0
+
+
+def test_lists_too_large_to_broadcast(spark, monkeypatch):
+    """Joins send lists to all workers only if they are small where they are hashed, whatever their files; walkers then go on a part that grows, or on all lists."""
+    pairs = spark.createDataFrame([(i, (i + 1) % 40) for i in range(40)] + [(i, (i + 7) % 40) for i in range(0, 40, 2)], "src long, dst long")
+    src = spark.createDataFrame([(0,), (7,)], "source long")
+
+    def rows(df):
+        return sorted(tuple(round(x, 12) if isinstance(x, float) else x for x in r) for r in df.collect())
+
+    small = from_edges(pairs, True)
+    pushed = rows(push.forward_push(small, src, 0.2, 0.05).filter("residue + reserve > 0"))
+    walked = rows(walks.walk(small, walks.at_source(src, 20), 0.2, "discount", 5, 10, engine="lists"))
+    assert not small.wide and "hint" in small.adjacency._jdf.queryExecution().logical().toString().lower()
+    monkeypatch.setattr(graphs, "CHUNK", 1)
+    monkeypatch.setattr(walks, "CHUNK", 1)
+    for most, grows in ((9000, True), (0, False)):
+        monkeypatch.setattr(graphs, "MOST_BROADCAST", most)
+        g = from_edges(pairs, True)
+        assert g.wide and "hint" not in g.adjacency._jdf.queryExecution().logical().toString().lower()
+        assert rows(walks.walk(g, walks.at_source(src, 20), 0.2, "discount", 5, 10, engine="join")) == walked
+        assert (g.extra["near_nodes"] is not None) == grows
+    assert rows(push.forward_push(g, src, 0.2, 0.05).filter("residue + reserve > 0")) == pushed
