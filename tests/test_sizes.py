@@ -278,3 +278,28 @@ def test_lists_too_large_to_broadcast(spark, monkeypatch):
         assert rows(walks.walk(g, walks.at_source(src, 20), 0.2, "discount", 5, 10, engine="join")) == walked
         assert (g.extra["near_nodes"] is not None) == grows
     assert rows(push.forward_push(g, src, 0.2, 0.05).filter("residue + reserve > 0")) == pushed
+
+
+@pytest.mark.parametrize("directed", [True, False])
+def test_reverse_pushes_where_neighbours_are_sent_one_way(spark, monkeypatch, directed):
+    """A graph beyond MOST_LISTED, also one of which a source reaches a part only: no joins, and the rows of the lists."""
+    edges = [(a * 3, b * 3) for a, b in some_edges(25, 4, directed)] + [(100, 103), (103, 106), (106, 100)]
+    a, b = (from_edges(spark.createDataFrame(edges, "src long, dst long"), directed) for _ in range(2))
+    src = spark.createDataFrame([(0,), (12,), (103,)], "source long")
+
+    def rows(g):
+        hubs = local.hub_index(g.neighbours.value.whole, 4, *bd.settings(g, 0.5, None, None))
+        met = [meet.bidirectional(g, src, index=i) for i in (None, hubs)]
+        found = [bd.bidirectional_topk(g, src, 6, index=i) for i in (None, bd.build_hub_index(g, 4, walks=50))]
+        return [sorted(map(tuple, x.collect())) for x in (*met, *found, adaptive.explain_phases(g, src, PprParams(), 0.01, 0.05, 40))]
+
+    want = rows(a)
+    monkeypatch.setattr(graphs, "MOST_LISTED", 1)
+    monkeypatch.setattr(bd, "reverse_push", None)
+    monkeypatch.setattr(adaptive, "grouped_reverse_push", None)
+    monkeypatch.setattr(adaptive, "forward_push", None)
+    got = rows(b)
+    assert all(len(x) for x in got) and all(len(x) == len(y) and np.allclose(x, y, atol=1e-12) for x, y in zip(got, want, strict=True))
+    assert not {"small_lists", "edges", "adjacency"} & set(b.__dict__)
+    lists = a.small_lists.value
+    assert (lists.back == b.held.value.whole.back).all() and (lists.src == b.held.value.whole.src).all()
