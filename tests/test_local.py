@@ -286,3 +286,29 @@ def test_lists_of_a_table_are_its_edges(spark):
     assert {(int(x.nodes[a]), int(x.nodes[b])) for a, b in zip(x.src, x.dst, strict=True)} == {(r.src, r.dst) for r in g.edges.collect()}
     assert x.src.dtype == x.dst.dtype == x.back.dtype == np.int32 and (np.diff(x.src) >= 0).all()
     assert sorted(zip(x.back.tolist(), np.repeat(np.arange(x.n), x.in_deg).tolist(), strict=True)) == sorted(zip(x.src.tolist(), x.dst.tolist(), strict=True))
+
+
+@pytest.mark.parametrize("kind", ["discount", "visit"])
+def test_trails_are_the_walks(monkeypatch, kind):
+    """Walks by lengths drawn first have the draws, and the moments, of walks step by step."""
+    edges = np.array(some_edges(60, 3))
+    g = local.Lists(np.arange(60) * 7, edges[:, 0], edges[:, 1])
+    p, at = PprParams(walk_kind=kind), np.arange(500) % 60
+    w, step, place, taken = g.walk(at, np.full(500, 14), np.arange(900, 1400), 0.2, kind, 5)
+    want = np.sort(w << 40 | step.astype(np.int64) << 32 | place)
+    got, steps = g.trails(at, 14, 900, 0.2, kind, 5, False)
+    by_node, _ = g.trails(at, 14, 900, 0.2, kind, 5, True)
+    assert (np.sort(got) == want).all() and steps == taken
+    assert (np.sort(by_node) == np.sort(w << 40 | place << 8 | step)).all()
+    residue = np.zeros(60)
+    residue[[3, 17, 40]] = 0.2, 0.1, 0.4
+    monkeypatch.setattr(local, "WALKS", 150)
+    a, b = np.zeros(60), np.zeros(60)
+    for lo in range(0, 400, 150):
+        size = min(150, 400 - lo)
+        w, step, place, _ = g.walk(g.starts(residue, size, 3, 14, lo), np.full(size, 14), np.arange(lo, lo + size), 0.2, kind, 3)
+        x, y = local.pilot_moments(g, w, place, local.weights(kind, 0.2, step))
+        a, b = a + x, b + y
+    spent: list = []
+    assert all(np.allclose(x, y, atol=1e-13) for x, y in zip(g.pilot(residue, 400, 14, p, 3, spent), (a, b), strict=True)) and len(spent) == 3
+    assert sum(len(x[0]) for x in g.scored(residue, 400, 14, p, 3, [])) == sum(spent) + 400
