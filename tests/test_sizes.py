@@ -303,3 +303,31 @@ def test_reverse_pushes_where_neighbours_are_sent_one_way(spark, monkeypatch, di
     assert not {"small_lists", "edges", "adjacency"} & set(b.__dict__)
     lists = a.small_lists.value
     assert (lists.back == b.held.value.whole.back).all() and (lists.src == b.held.value.whole.src).all()
+
+
+def test_exact_fallback_by_joins(spark, monkeypatch):
+    """Sources that reach too much fall back to exact rounds, as on lists, instead of reverse pushes and more walks."""
+    g = from_edges(spark.createDataFrame([(i, (i + 1) % 60) for i in range(60)], "src long, dst long"), True)
+    src = spark.createDataFrame([(0,), (12,)], "source long")
+    p = PprParams(alpha=0.9, fallback="power", gap_min=1e-3, max_rounds=3, least_walks=8, walk_factor=0.001, use_forward=False)
+    monkeypatch.setattr(adaptive, "grouped_reverse_push", None)
+    log: list = []
+    got = adaptive.precise_topk(g, src, 3, 1.0, p, log, engine="join").collect()
+    assert [x["edge_visits"] for x in log if x["phase"] == "power"] == [60 * 3 * 2]
+    assert sorted((r.source, r.rank, r.node, round(r.score, 9), r.certified) for r in got) == [(s, i + 1, s + i, round(0.9 * 0.1**i, 9), True) for s in (0, 12) for i in range(3)]
+
+
+@pytest.mark.parametrize("held", [True, False])
+def test_a_source_is_run_on_what_it_reaches_at_every_size(spark, monkeypatch, small_limits, held):
+    """A graph that is listed, one that is sent one way, and one that is not sent: the same rows and rounds."""
+    src, p = spark.createDataFrame([(0,), (1005,)], "source long"), PprParams(fallback="power", max_rounds=4)
+
+    def rows(g):
+        return sorted(map(tuple, adaptive.precise_topk(g, src, 4, 1.0, p).collect())), sorted(map(tuple, adaptive.rounds_of(g, src, 4, 1.0, p).collect()))
+
+    with monkeypatch.context() as m:
+        m.setattr(graphs, "MOST_LISTED", 10**6)
+        want = rows(_copies(spark, False))
+    monkeypatch.setattr(graphs, "MOST_HELD", 10**6 if held else 0)
+    for got, x in zip(rows(_copies(spark, False)), want, strict=True):
+        assert len(got) == len(x) > 0 and all(a == pytest.approx(b, abs=1e-12) for a, b in zip(got, x, strict=True))
