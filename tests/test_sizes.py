@@ -331,3 +331,40 @@ def test_a_source_is_run_on_what_it_reaches_at_every_size(spark, monkeypatch, sm
     monkeypatch.setattr(graphs, "MOST_HELD", 10**6 if held else 0)
     for got, x in zip(rows(_copies(spark, False)), want, strict=True):
         assert len(got) == len(x) > 0 and all(a == pytest.approx(b, abs=1e-12) for a, b in zip(got, x, strict=True))
+
+
+def test_sources_that_reach_too_much_take_lists_of_all_blocks(spark, monkeypatch, small_limits):
+    """Local bounds and the adaptive method: no joins, some edges at a time, the rows of lists."""
+    src, p = spark.createDataFrame([(3,), (3002,), (3050,)], "source long"), PprParams(max_rounds=6)
+
+    def rows(g):
+        return [sorted(map(tuple, x.collect())) for x in (lb.local_bounds(g, src, 4), adaptive.precise_topk(g, src, 4, 1.0, p))]
+
+    with monkeypatch.context() as m:
+        m.setattr(graphs, "MOST_LISTED", 10**6)
+        want = rows(_copies(spark, False))
+    monkeypatch.setattr(graphs, "MOST_HELD", 0)
+    monkeypatch.setattr(lb, "_by_joins", None)
+    monkeypatch.setattr(adaptive, "forward_push", None)
+    for got, x in zip(rows(_copies(spark, False)), want, strict=True):
+        assert len(got) == len(x) == 12 and all(a == pytest.approx(b, abs=1e-12) for a, b in zip(got, x, strict=True))
+
+
+def test_some_edges_at_a_time(monkeypatch):
+    """Pushes, gathers and sweeps over few edges at a time are those over all."""
+    edges = np.array(some_edges(90, 5, False))
+    edges = np.unique(np.concatenate([edges, edges[:, ::-1]]), axis=0)
+    g = local.Lists(np.arange(90), edges[:, 0], edges[:, 1], None, True)
+
+    def run():
+        residue, reserve = np.zeros(90), np.zeros(90)
+        residue[7] = 1.0
+        work = g.forward(residue, reserve, 0.2, 1e-4)
+        return [residue, reserve, g.gathered(np.arange(90) * 0.1), *lb.run_on(g, 7, 5)[1:3]], work
+
+    want, work = run()
+    assert g.m > 3 * 40
+    for where in (local, lb):
+        monkeypatch.setattr(where, "PASSED", 40)
+    got, more = run()
+    assert more == work and all(np.allclose(a, b, atol=1e-13) for a, b in zip(got, want, strict=True))
